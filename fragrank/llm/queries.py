@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, sharding, url_filter
+from . import exact_dedup, line_dedup, mixing, sharding, url_filter
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_hash_tree": sharding.op1_hash_tree,
         "op2_url_filter": url_filter.op2_url_filter,
         "op3_cuckoo_dedup": exact_dedup.op3_cuckoo_dedup,
+        "op7_ipf_mixing": mixing.op7_ipf_mixing,
+        "op10_line_spread": line_dedup.op10_line_spread,
     }
 
 
@@ -22,4 +24,6 @@ def oracle_sql() -> dict[str, str]:
         "op1_hash_tree": sharding.oracle(),
         "op2_url_filter": url_filter.oracle(),
         "op3_cuckoo_dedup": exact_dedup.ORACLE,
+        "op7_ipf_mixing": mixing.oracle(),
+        "op10_line_spread": line_dedup.ORACLE,
     }
