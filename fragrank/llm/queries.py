@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import exact_dedup, line_dedup, mixing, sharding, url_filter
+from . import exact_dedup, line_dedup, mixing, near_dup, sharding, url_filter
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -15,6 +15,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_url_filter": url_filter.op2_url_filter,
         "op3_cuckoo_dedup": exact_dedup.op3_cuckoo_dedup,
         "op7_ipf_mixing": mixing.op7_ipf_mixing,
+        "op9_minhash_components": near_dup.op9_minhash_components,
         "op10_line_spread": line_dedup.op10_line_spread,
     }
 
