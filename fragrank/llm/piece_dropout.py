@@ -20,6 +20,7 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import cached_property
 from hashlib import blake2b
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
@@ -37,6 +38,8 @@ CHUNK = re.compile(r"\n| *[^ \n]+| +")
 _MASK = (1 << 64) - 1
 CACHE_ENTRIES, CACHE_CHARS = 300_000, 30_000_000
 PART = 50_000  # chunks of a text at a time
+GROUP = 300_000  # chunks that are cut together
+WIDTHS, WIDEST = (4, 8, 12, 16, 24, 40), 40  # longer chunks go one by one
 
 
 @dataclass(frozen=True)
@@ -120,34 +123,190 @@ def segment(chunk: str, vocabulary: Vocabulary, key: int = 0, rate: int = 0) ->
     return out
 
 
+class PairTable:
+    """Adjacent pieces and what they merge to, as an open-addressed table for whole arrays."""
+
+    BITS = 20
+
+    def __init__(self, vocabulary: Vocabulary):
+        merges = vocabulary.merges
+        order = np.argsort([merges[p][0] if p in merges else np.inf for p in vocabulary.pieces], kind="stable")
+        rank = np.empty(len(order), np.int32)
+        rank[order] = np.arange(len(order))
+        self.piece_of, self.none = order.astype(np.int32), np.int32(len(order))
+        self.ids = np.full(0x110000, -1, np.int32)
+        keys, values = [], []
+        for piece, (_, k) in merges.items():
+            if len(piece) == 1:
+                self.ids[ord(piece)] = k
+            elif any(c not in merges for c in piece):
+                raise ValueError("a piece holds a character without a piece of its own")
+            for cut in range(1, len(piece)):
+                if piece[:cut] in merges and piece[cut:] in merges:
+                    keys.append(merges[piece[:cut]][1] << 32 | merges[piece[cut:]][1])
+                    values.append(rank[k])
+        self.ids[ord(" ")], self.ids[ord(SPACE)] = self.ids[ord(SPACE)], -1
+        size = 1 << self.BITS
+        self.keys, self.values = np.full(size, -1, np.int64), np.full(size, self.none, np.int32)
+        left, value, at = np.array(keys, np.int64), np.array(values, np.int32), self._home(np.array(keys, np.int64))
+        self.probes = 0
+        while len(left):
+            self.probes += 1
+            first = np.unique(at, return_index=True)[1]
+            own = first[self.keys[at[first]] == -1]
+            self.keys[at[own]], self.values[at[own]] = left[own], value[own]
+            rest = np.delete(np.arange(len(left)), own)
+            left, value, at = left[rest], value[rest], (at[rest] + 1) & (size - 1)
+
+    def _home(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.BITS)).astype(np.int64)
+
+    def ranks(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Rank of the merged piece of each pair (lower merges first), or ``none``."""
+        keys = left.astype(np.int64) << 32 | right.astype(np.int64)
+        at = self._home(keys)
+        held = self.keys[at]
+        out = np.where(held == keys, self.values[at], self.none)
+        again = np.flatnonzero((held != keys) & (held != -1) & (left >= 0) & (right >= 0))
+        while len(again):
+            at[again] = (at[again] + 1) & ((1 << self.BITS) - 1)
+            held = self.keys[at[again]]
+            hit = held == keys[again]
+            out[again[hit]] = self.values[at[again[hit]]]
+            again = again[~hit & (held != -1)]
+        return out
+
+
+def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, keys: np.ndarray, rate: int) -> list[bytes]:
+    """segment() of many short chunks at once: each round takes the best candidate of every chunk."""
+    out: list[bytes] = [b""] * len(chunks)
+    sizes = np.fromiter(map(len, chunks), np.int64, len(chunks))
+    points = np.frombuffer("".join(chunks).encode("utf-32-le", "surrogatepass"), np.uint32)
+    symbols = table.ids[points]
+    starts = np.cumsum(sizes) - sizes
+    strange = np.zeros(len(chunks), bool)
+    strange[np.repeat(np.arange(len(chunks)), sizes)[symbols < 0]] = True
+    strange |= sizes > WIDEST
+    for row in np.flatnonzero(strange):
+        out[row] = np.array(segment(chunks[row], vocabulary, int(keys[row]), rate), np.int32).tobytes()
+    low = 1
+    for high in WIDTHS:
+        rows = np.flatnonzero(~strange & (sizes >= low) & (sizes <= high))
+        low = high + 1
+        for group in np.array_split(rows, max(1, -(-len(rows) // 65_536))):
+            if len(group):
+                _merge_rows(group, high, symbols, starts, sizes, table, keys, rate, out)
+    return out
+
+
+def _merge_rows(group, width, symbols, starts, sizes, table, keys, rate, out) -> None:
+    n = sizes[group]
+    column = np.arange(width)
+    inside = column < n[:, None]
+    s = np.where(inside, symbols[np.minimum(starts[group][:, None] + column, len(symbols) - 1)], -1).astype(np.int32)
+    place = np.broadcast_to(column, s.shape).astype(np.int16)
+    none = table.none
+    r = np.full((len(group), width), none, np.int32)
+    r[:, :-1] = table.ranks(s[:, :-1].ravel(), s[:, 1:].ravel()).reshape(len(group), width - 1)
+    done_rows, done_symbols, done_sizes = [], [], []
+    key, at, size = keys[group], group, n.copy()
+    while True:
+        j = r.argmin(1)
+        row = np.arange(len(at))
+        best = r[row, j]
+        over = best == none
+        if over.any():
+            done_rows.append(at[over]), done_symbols.append(s[over]), done_sizes.append(size[over])
+            go = ~over
+            s, place, r, key, at, size, j, best = s[go], place[go], r[go], key[go], at[go], size[go], j[go], best[go]
+            row = np.arange(len(at))
+        if not len(at):
+            break
+        piece = table.piece_of[best]
+        merge = np.ones(len(at), bool)
+        if rate:
+            left, right = place[row, j].astype(np.uint64), place[row, j + 1].astype(np.uint64)
+            h = C.mix64(key + piece.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + left * np.uint64(0xBF58476D1CE4E5B9) + right * np.uint64(0x94D049BB133111EB))
+            merge = (h >> np.uint64(11)) >= np.uint64(rate)
+            r[row[~merge], j[~merge]] = none
+        m = np.flatnonzero(merge)
+        if not len(m):
+            continue
+        jm = j[m]
+        # Columns behind the right symbol move up by one.
+        take = np.minimum(column + (column > jm[:, None]), width - 1)
+        sm, pm, rm = (np.take_along_axis(x[m], take, 1) for x in (s, place, r))
+        sm[:, -1], rm[:, -1] = -1, none
+        rows = np.arange(len(m))
+        sm[rows, jm] = piece[m]
+        after = np.where(jm + 1 < width, sm[rows, np.minimum(jm + 1, width - 1)], -1)
+        rm[rows, jm] = table.ranks(piece[m], after)
+        inner = np.flatnonzero(jm > 0)
+        rm[inner, jm[inner] - 1] = table.ranks(sm[inner, jm[inner] - 1], piece[m][inner])
+        s[m], place[m], r[m] = sm, pm, rm
+        size[m] -= 1
+    for rows, found, counts in zip(done_rows, done_symbols, done_sizes, strict=True):
+        flat = found[column < counts[:, None]].tobytes()
+        ends = (np.cumsum(counts) * 4).tolist()
+        start = 0
+        for row, end in zip(rows.tolist(), ends, strict=True):
+            out[row] = flat[start:end]
+            start = end
+
+
 class Encoder:
     """Encodes texts of one vocabulary, rate and seed, keeping the chunks it has met within bounds."""
 
     def __init__(self, vocabulary: Vocabulary, dropout: float = DROPOUT, seed: int = 0, variants: int = VARIANTS):
-        self.vocabulary, self.seed = vocabulary, seed
+        self.vocabulary, self.seed, self.table = vocabulary, seed, PairTable(vocabulary)
         self.rate = round(dropout * (1 << 53))
         self.variants = variants if self.rate else 1
         self._forget()
 
     def _forget(self) -> None:
-        self.numbers: dict[str, int] = _Numbers()
-        self.cut: dict[int, bytes] = _Cut(self)
+        self.numbers, self.cut = _Numbers(), {}
 
     def encode(self, text: str, key: object) -> np.ndarray:
         """Ids of a text; ``key`` names the document."""
-        chunks = CHUNK.findall(" " + text)
-        own = int.from_bytes(blake2b(f"{self.seed}/{key}".encode(), digest_size=8).digest(), "little")
-        parts = []
-        for start in range(0, len(chunks), PART):
-            if len(self.cut) > CACHE_ENTRIES or self.numbers.chars > CACHE_CHARS:
-                self._forget()
-            part = chunks[start : start + PART]
-            codes = np.fromiter(map(self.numbers.__getitem__, part), np.int64, len(part))
-            if self.variants > 1:
-                place = np.arange(start, start + len(part), dtype=np.uint64) + np.uint64(own)
-                codes = codes * self.variants + (C.mix64(place) % np.uint64(self.variants)).astype(np.int64)
-            parts += map(self.cut.__getitem__, codes.tolist())
-        return np.frombuffer(b"".join(parts), np.int32)
+        return self.encode_many([text], [key])[0]
+
+    def encode_many(self, texts: list[str], keys: list) -> list[np.ndarray]:
+        """Ids of each text, all chunks that are new cut together."""
+        parts: list[list[bytes]] = [[] for _ in texts]
+        waiting: list[tuple[int, list[int]]] = []
+        held = 0
+        for k, (text, key) in enumerate(zip(texts, keys, strict=True)):
+            chunks = CHUNK.findall(" " + text)
+            own = np.uint64(int.from_bytes(blake2b(f"{self.seed}/{key}".encode(), digest_size=8).digest(), "little"))
+            for start in range(0, len(chunks), PART):
+                part = chunks[start : start + PART]
+                codes = np.fromiter(map(self.numbers.__getitem__, part), np.int64, len(part))
+                if self.variants > 1:
+                    place = np.arange(start, start + len(part), dtype=np.uint64) + own
+                    codes = codes * self.variants + (C.mix64(place) % np.uint64(self.variants)).astype(np.int64)
+                waiting.append((k, codes.tolist()))
+                held += len(part)
+                if held >= GROUP:
+                    self._settle(waiting, parts)
+                    waiting, held = [], 0
+        self._settle(waiting, parts)
+        return [np.frombuffer(b"".join(x), np.int32) for x in parts]
+
+    def _settle(self, waiting: list[tuple[int, list[int]]], parts: list[list[bytes]]) -> None:
+        new = list({c for _, codes in waiting for c in codes} - self.cut.keys())
+        if new:
+            at, variant = np.divmod(np.array(new, np.int64), self.variants)
+            chunks = [self.numbers.chunks[n] for n in at.tolist()]
+            self.cut.update(zip(new, segment_many(chunks, self.vocabulary, self.table, self._keys(chunks, variant), self.rate), strict=True))
+        for k, codes in waiting:
+            parts[k].append(b"".join(map(self.cut.__getitem__, codes)))
+        if len(self.cut) > CACHE_ENTRIES or self.numbers.chars > CACHE_CHARS:
+            self._forget()
+
+    def _keys(self, chunks: list[str], variant: np.ndarray) -> np.ndarray:
+        """Key of the draws of each chunk: of the seed, the variant and the chunk itself."""
+        hashed = np.fromiter(map(crc32, map(str.encode, chunks)), np.uint64, len(chunks))
+        return C.mix64(hashed + C.mix64(variant.astype(np.uint64) + np.uint64(self.seed % (1 << 32) << 20)))
 
     def decode(self, ids: np.ndarray) -> bytes:
         return decode(ids, self.vocabulary)
@@ -168,23 +327,6 @@ class _Numbers(dict):
         return number
 
 
-class _Cut(dict):
-    """Ids, as bytes, of a chunk's number times the variants plus its variant."""
-
-    def __init__(self, encoder: Encoder):
-        super().__init__()
-        self.encoder = encoder
-
-    def __missing__(self, code: int) -> bytes:
-        e = self.encoder
-        number, variant = divmod(code, e.variants)
-        chunk, key = e.numbers.chunks[number], 0
-        if e.rate:
-            key = int.from_bytes(blake2b(f"{e.seed}/{variant}/{chunk}".encode(), digest_size=8).digest(), "little")
-        out = self[code] = np.array(segment(chunk, e.vocabulary, key, e.rate), np.int32).tobytes()
-        return out
-
-
 def decode(ids: np.ndarray, vocabulary: Vocabulary) -> bytes:
     """UTF-8 bytes of the text that the ids encode, without the space put before it."""
     return b"".join(map(vocabulary.texts.__getitem__, ids.tolist()))[1:]
@@ -208,22 +350,27 @@ def encode_documents(docs: DataFrame, path: str = MODEL, dropout: float = DROPOU
         at = (path, dropout, seed)
         encoder = _encoders.get(at) or _encoders.setdefault(at, Encoder(shared.value, dropout, seed))
         for batch in batches:
-            rows: list[tuple] = []
+            group: list[tuple] = []
             held = 0
             for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"].to_pylist(), strict=True):
-                ids = encoder.encode(text, doc_id) if text is not None else None
-                rows.append((doc_id, ids, ids is None or encoder.decode(ids) == text.encode()))
-                held += 0 if ids is None else ids.nbytes
-                if held > 8_000_000:
-                    yield _batch(rows)
-                    rows, held = [], 0
-            yield _batch(rows)
+                group.append((doc_id, text))
+                held += len(text or "")
+                if held > 2_000_000:
+                    yield _encoded(encoder, group)
+                    group, held = [], 0
+            yield _encoded(encoder, group)
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows.mapInArrow(run, ENCODED)
 
 
-def _batch(rows: list[tuple]) -> pa.RecordBatch:
+def _encoded(encoder: Encoder, group: list[tuple]) -> pa.RecordBatch:
+    there = [(doc_id, text) for doc_id, text in group if text is not None]
+    found = iter(encoder.encode_many([t for _, t in there], [d for d, _ in there]))
+    rows = []
+    for doc_id, text in group:
+        ids = next(found) if text is not None else None
+        rows.append((doc_id, ids, ids is None or encoder.decode(ids) == text.encode()))
     sizes = np.array([0 if ids is None else len(ids) for _, ids, _ in rows], np.int64)
     flat = np.concatenate([np.zeros(0, np.int32), *[ids for _, ids, _ in rows if ids is not None]])
     offsets = pa.array(np.append(0, np.cumsum(sizes)).astype(np.int32), mask=np.array([ids is None for _, ids, _ in rows] + [False]))

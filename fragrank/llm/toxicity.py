@@ -1,14 +1,15 @@
 """Operator 5: severity of toxicity by cumulative-link ordinal regression.
 
-Grades: 0 not toxic, 1 toxic, 2 toxic and of low quality. All thresholds share
-one weight vector: P(grade >= k) is the logistic of the features' weight minus
-threshold k, thresholds in order. Expected severity is the sum of both.
-
-Features are the words of a text and their beginnings of three to five letters,
-present or not, so a stem learned from a few forms meets the others. They are
-chosen by a likelihood-ratio test on the labelled sample, which is bounded
-(SAMPLE rows, by a keyed hash of the id); the fit runs on the driver over the
-sample's few chosen features.
+Grades: 0 not toxic, 1 toxic, 2 toxic with many signs of it. The labels say only
+toxic or not; a toxic row is of grade 2 if it holds at least as many distinct
+features as the median toxic row that holds any. All thresholds share one weight
+vector: P(grade >= k) is the logistic of the features' weight minus threshold k,
+thresholds in order. Expected severity is the sum of both.
+
+Features are words and their beginnings of three to five letters, present or not,
+so a stem learned from a few words meets the others. They are chosen by a likelihood-ratio test on
+the labelled sample, which is bounded (SAMPLE rows, by a keyed hash of the id);
+the fit runs on the driver over the sample's few chosen features.
 """
 
 from __future__ import annotations
@@ -28,10 +29,9 @@ SAMPLE = 12_000  # labelled rows of the fit at most
 FEATURES = 4_096  # features of the model at most
 MIN_ROWS = 3  # toxic rows that hold a feature, at least
 MIN_TEST = 15.0  # of the likelihood-ratio test of a feature
-REJECT = 0.5  # chance of grade 1 or more from which a document goes
 GRADES = 3
 EDGES = ".,!?;:\"'()[]|-"
-PREFIXES = (3, 4, 5)
+PREFIXES = (5, 4, 3)
 
 
 class _Forms(dict):
@@ -61,13 +61,14 @@ class OrdinalModel:
     vocabulary: dict[str, int] = field(default_factory=dict)
     weights: np.ndarray = field(default_factory=lambda: np.zeros(0))
     thresholds: np.ndarray = field(default_factory=lambda: np.full(GRADES - 1, 30.0))
+    cut: float = 0.5  # chance of grade 1 or more from which a document goes
 
     def chances(self, sums: np.ndarray) -> np.ndarray:
         """P(grade >= 1), P(grade >= 2), ... for each weight sum."""
         return 1 / (1 + np.exp(-np.clip(sums[:, None] - self.thresholds[None, :], -500, 500)))
 
 
-def fit_ordinal(rows: list[list[int]], grades: np.ndarray, features: int, steps: int = 400, ridge: float = 1e-3) -> tuple[np.ndarray, np.ndarray]:
+def fit_ordinal(rows: list[list[int]], grades: np.ndarray, features: int, steps: int = 1_000, ridge: float = 1e-6) -> tuple[np.ndarray, np.ndarray]:
     """Weights and ordered thresholds of the least penalised mean log loss (Adam over the whole sample)."""
     n = len(rows)
     at = np.repeat(np.arange(n), [len(x) for x in rows])
@@ -92,7 +93,7 @@ def fit_ordinal(rows: list[list[int]], grades: np.ndarray, features: int, steps:
         for k in range(1, GRADES):
             by_threshold[k - 1] = (slopes[:, k] * ((grades == k).astype(float) - (grades == k - 1)) / chance).sum() / n
         gradient = np.empty_like(parameters)
-        gradient[:features] = np.bincount(of, by_sum[at], features) + ridge / 100 * parameters[:features]
+        gradient[:features] = np.bincount(of, by_sum[at], features) + ridge * parameters[:features]
         gradient[features] = by_threshold.sum()
         gradient[features + 1 :] = np.cumsum(by_threshold[::-1])[::-1][1:] * gaps
         first = 0.9 * first + 0.1 * gradient
@@ -101,6 +102,17 @@ def fit_ordinal(rows: list[list[int]], grades: np.ndarray, features: int, steps:
     return parameters[:features], parameters[features] + np.append(0, np.cumsum(np.exp(parameters[features + 1 :])))
 
 
+def best_cut(chances: np.ndarray, toxic: np.ndarray) -> float:
+    """The chance of grade 1 or more that parts the sample with the best F1, midway (in log odds) to the next lower."""
+    order = np.argsort(-chances, kind="stable")
+    p, hits = chances[order], np.cumsum(toxic[order] > 0)
+    ends = np.flatnonzero(np.append(p[1:] != p[:-1], True))  # equal chances fall on one side
+    best = ends[np.argmax(2 * hits[ends] / (ends + 1 + (toxic > 0).sum()))]
+    high, low = (np.clip(x, 1e-12, 1 - 1e-12) for x in (p[best], p[min(best + 1, len(p) - 1)]))
+    middle = (np.log(high / (1 - high)) + np.log(low / (1 - low))) / 2
+    return float(1 / (1 + np.exp(-middle)))
+
+
 def _count_forms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     forms, clean, toxic = _Forms(), Counter(), Counter()
 
@@ -118,15 +130,13 @@ def _count_forms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> OrdinalModel:
-    """The model of labels(doc_id, toxic, quality) over docs(doc_id, text).
+    """The model of labels(doc_id, toxic) over docs(doc_id, text).
 
-    Of repeated labels of an id the most toxic and the worst quality count; nulls
-    in toxic are no label, in quality good quality. Without a toxic and a clean row
-    every document gets severity 0.
+    Of repeated labels of an id the most toxic counts; a null is no label.
+    Without a toxic and a clean row every document gets severity 0.
     """
     scratch = C.Scratch(docs.sparkSession)
-    graded = labels.where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.min(F.coalesce("quality", F.lit(1))).alias("quality"))
-    graded = graded.select(F.col("doc_id").alias("_id"), F.when(F.col("toxic") > 0, F.lit(2) - F.least("quality", F.lit(1))).otherwise(0).cast("int").alias("grade"))
+    graded = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").alias("_id")).agg((F.max("toxic") > 0).cast("int").alias("grade"))
     chosen = graded.orderBy(F.xxhash64(F.lit("toxicity"), "_id"), "_id").limit(sample)
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("_id")).select("text", "grade")
     rows = scratch.keep(rows, "labelled")
@@ -155,8 +165,13 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> OrdinalMo
 
     # At most SAMPLE rows of at most FEATURES small numbers.
     taken = sorted((r.grade, list(r.found)) for r in rows.mapInArrow(sparse, "grade int, found array<int>").collect())
-    weights, thresholds = fit_ordinal([x for _, x in taken], np.array([g for g, _ in taken]), len(names))
-    return OrdinalModel(vocabulary, weights, thresholds)
+    found, toxic, signs = [x for _, x in taken], np.array([g for g, _ in taken]), np.array([len(x) for _, x in taken])
+    held = signs[(toxic > 0) & (signs > 0)]
+    many = max(2, float(np.median(held))) if len(held) else 2
+    weights, thresholds = fit_ordinal(found, toxic + ((toxic > 0) & (signs >= many)), len(names))
+    model = OrdinalModel(vocabulary, weights, thresholds)
+    model.cut = best_cut(model.chances(np.array([weights[x].sum() for x in found]))[:, 0], toxic)
+    return model
 
 
 def _judge(shared):
@@ -183,13 +198,13 @@ def _forms_of(shared) -> _Forms:
 SCORED = "doc_id long, severity double, p_toxic double, p_severe double, grade int, rejected boolean"
 
 
-def score(docs: DataFrame, model: OrdinalModel, reject: float = REJECT) -> DataFrame:
+def score(docs: DataFrame, model: OrdinalModel, reject: float | None = None) -> DataFrame:
     """doc_id, expected severity, chances, likeliest grade and rejected of every row.
 
     A null or empty text has no feature and is judged by the thresholds alone.
     Repeated rows are judged alike; other columns are ignored.
     """
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    shared, reject = docs.sparkSession.sparkContext.broadcast(model), model.cut if reject is None else reject
     judge = _judge(shared)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -205,10 +220,10 @@ def score(docs: DataFrame, model: OrdinalModel, reject: float = REJECT) -> DataF
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, SCORED)
 
 
-def keep_clean(docs: DataFrame, model: OrdinalModel, reject: float = REJECT) -> DataFrame:
+def keep_clean(docs: DataFrame, model: OrdinalModel, reject: float | None = None) -> DataFrame:
     """The documents that aren't rejected, with all their columns."""
     shared, names = docs.sparkSession.sparkContext.broadcast(model), docs.columns
-    judge, at = _judge(shared), docs.columns.index("text")
+    judge, at, reject = _judge(shared), docs.columns.index("text"), model.cut if reject is None else reject
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
