@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -52,6 +53,13 @@ class Scratch:
         path = jvm.org.apache.hadoop.fs.Path(f"{self.root}/{name}")
         path.getFileSystem(conf).delete(path, True)
 
+    def tidy(self, *names: str) -> None:
+        """Drop tables, and let the driver see which shuffles nobody refers to any more."""
+        for name in names:
+            self.drop(name)
+        gc.collect()
+        self.spark._jvm.System.gc()
+
 
 def binary(column: pa.Array | pa.ChunkedArray) -> list[bytes | None]:
     """UTF-8 bytes of a string column, without decoding them."""

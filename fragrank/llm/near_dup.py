@@ -2,17 +2,19 @@
 
 Rows with equal word sequences become one node. A node's signature is the least
 value of each of 128 universal hash functions over its shingles; 32 bands of four
-values deal nodes to buckets. Two rounds make every link:
+values deal nodes to buckets. Links are made in rounds:
 
 1. each member of a bucket is held against the bucket's least node;
 2. in buckets that still span several components, every member outside the
-   largest component is held against all members of other components, in blocks.
+   largest one is held against its most similar members of other components (by
+   signature), until a round makes no link or BEST_ROUNDS are over;
+3. in the buckets that are then left, against all members of other components.
 
-A candidate passes the estimate of the signatures (with a margin of over five
+A candidate passes the estimate of the signatures (with a margin of over four
 standard errors) and is then confirmed on the full shingle sets. Pairs inside one
-component need no test, so a large group of near copies costs a star, not all its
-pairs, and no link between components is lost. Components come from alternating
-large-star and small-star over the confirmed links.
+component need no test, so a large group of near copies costs a few stars, not all
+its pairs, and no link between components is lost. Components come from
+alternating large-star and small-star over the confirmed links.
 
 Only texts of candidate nodes are read again: a blocked Bloom filter of fixed
 size names them.
@@ -32,7 +34,8 @@ from . import common as C
 
 HASHES, BANDS = 128, 32
 ROWS = HASHES // BANDS
-MARGIN = 0.2
+MARGIN = 0.16
+BEST, BEST_ROUNDS = 4, 2  # partners of a member in a round of the second kind
 BLOCK = 1_024  # members of a bucket that are held against others at a time
 PIVOT_CHUNK = 256  # members that share one copy of a pivot's shingles
 BLOOM_BLOCKS, BLOOM_BYTES = 1_024, 8_192  # 8 MB whatever the input
@@ -231,7 +234,9 @@ def components(links: DataFrame, scratch: C.Scratch, name: str) -> DataFrame:
             break
         before = state
     roots = now.select(F.col("u").alias("node"), F.col("v").alias("root"))
-    return roots.unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
+    roots = scratch.keep(roots.unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct()), f"{name}-roots")
+    scratch.tidy(f"{name}-{turn - 1}", f"{name}-{turn}")
+    return roots
 
 
 class _Run:
@@ -247,9 +252,10 @@ class _Run:
         self.rows = self.scratch.keep(signed, "rows")
         nodes = self.rows.groupBy("digest").agg(F.min("doc_id").alias("least_id"), F.min("key").alias("key"), F.max("n_shingles").alias("n_shingles"), F.first("sig", True).alias("sig"))
         self.nodes = self.scratch.keep(nodes.withColumn("node", F.monotonically_increasing_id()), "nodes")
-        signed_nodes = self.nodes.where("sig is not null")
         bands = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda k: F.xxhash64(k, F.substring(F.col("sig"), k * (4 * ROWS) + 1, F.lit(4 * ROWS))))
-        self.bands = signed_nodes.select("node", F.explode(bands).alias("band"))
+        dealt = self.nodes.where("sig is not null").select("node", F.posexplode(bands).alias("at", "band"))
+        shared = dealt.groupBy("band").agg(F.min("node").alias("least"), F.count("*").alias("n")).where("n > 1").select("band", "least")
+        self.members = self.scratch.keep(dealt.join(shared, "band"), "members")
 
     def confirmed(self, pairs: DataFrame, name: str) -> DataFrame:
         """Links among pairs(a, b): estimate of the signatures, then the full sets."""
@@ -266,59 +272,111 @@ class _Run:
         pivots = sets.withColumnRenamed("node", "a").join(chunks, "a").select("a", F.lit(None).cast("long").alias("b"), F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "found")
         members = pairs.join(chunks, "a").join(sets.withColumnRenamed("node", "b"), "b").select("a", "b", F.pmod(F.xxhash64("b"), F.col("chunks")).cast("int").alias("chunk"), "found")
         dealt = pivots.unionByName(members).repartition("a", "chunk").sortWithinPartitions("a", "chunk", F.asc_nulls_first("b"))
-        return self.scratch.keep(dealt.mapInArrow(_confirm(self.percent), "a long, b long"), f"{name}-links")
+        links = self.scratch.keep(dealt.mapInArrow(_confirm(self.percent), "a long, b long"), f"{name}-links")
+        self.scratch.tidy(f"{name}-pairs", f"{name}-wanted", f"{name}-sets")
+        return links
 
     def stars(self) -> DataFrame:
         """Each member of a bucket with the bucket's least node."""
-        buckets = self.bands.groupBy("band").agg(F.min("node").alias("a"), F.count("*").alias("n")).where("n > 1")
-        return self.bands.join(buckets, "band").where("node <> a").select("a", F.col("node").alias("b")).distinct()
+        return self.members.where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b")).distinct()
 
-    def across(self, roots: DataFrame) -> DataFrame:
-        """Pairs of different components that share a bucket and may be alike.
+    def across(self, roots: DataFrame, best: int | None) -> DataFrame:
+        """Pairs of different components that share a bucket and may be alike; ``best``: of each member the so many most similar.
 
         A bucket's largest component sends each member once to every block of
         the members outside it, which are the only ones held against others.
         """
-        placed = self.bands.join(roots, "node", "left").select("band", "node", F.coalesce("root", "node").alias("root"))
+        placed = self.members.join(roots, "node", "left").select("band", "at", "node", F.coalesce("root", "node").alias("root"))
         sizes = placed.groupBy("band", "root").agg(F.count("*").alias("n"))
         buckets = sizes.groupBy("band").agg(F.max_by("root", F.struct("n", "root")).alias("major"), (F.sum("n") - F.max("n")).alias("minors")).where("minors > 0")
         buckets = buckets.withColumn("blocks", F.ceil(F.col("minors") / BLOCK).cast("int"))
-        open_ = placed.join(buckets, "band").withColumn("minor", F.col("root") != F.col("major"))
-        open_ = open_.withColumn("own", F.when(F.col("minor"), F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")))
-        sent = open_.select("band", "node", "root", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
-        # The larger side is cut as well, so a block meets at most a few thousand members at a time.
+        open_ = placed.join(buckets, "band").withColumn("own", F.when(F.col("root") != F.col("major"), F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")))
+        sent = open_.select("band", "at", "node", "root", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
         signed = sent.join(self.nodes.select("node", "sig"), "node")
         dealt = signed.repartition("band", "block").sortWithinPartitions("band", "block", F.expr("coalesce(own <> block, true)"))
-        return dealt.select("band", "block", "own", "node", "root", "sig").mapInArrow(_cross(self.percent / 100 - MARGIN), "a long, b long").distinct()
-
-
-def _cross(floor: float):
+        dealt = dealt.select("band", "block", "own", "at", "node", "root", "sig")
+        return dealt.mapInArrow(_cross(self.percent / 100 - MARGIN, best), "a long, b long").distinct()
+
+
+class _Block:
+    """The members of one block of a bucket, against which rows are held as they come."""
+
+    def __init__(self, best: int | None):
+        self.best, self.n = best, 0
+        self.nodes, self.roots = np.zeros(64, np.int64), np.zeros(64, np.int64)
+        self.signs = np.zeros((64, HASHES), np.uint32)
+        self.top = np.zeros((64, best or 1)), np.zeros((64, best or 1), np.int64)
+
+    def add(self, node: int, root: int, sign: np.ndarray) -> None:
+        if self.n == len(self.nodes):
+            self.nodes, self.roots, self.signs = (np.concatenate([x, np.zeros_like(x)]) for x in (self.nodes, self.roots, self.signs))
+            self.top = tuple(np.concatenate([x, np.zeros_like(x)]) for x in self.top)
+        self.nodes[self.n], self.roots[self.n], self.signs[self.n] = node, root, sign
+        for x in self.top:
+            x[self.n] = 0
+        self.n += 1
+
+    def hold(self, node: int, root: int, sign: np.ndarray, at: int, floor: float, own: bool) -> list[tuple[int, int]]:
+        """Pairs to send now; with ``best``, members only note their best partners until flush()."""
+        others = np.flatnonzero(self.roots[: self.n] != root)
+        if not len(others):
+            return []
+        same = self.signs[others] == sign
+        share = same.mean(1)
+        near = share >= floor
+        others, same, share = others[near], same[near], share[near]
+        if self.best is None:
+            # A pair that shares an earlier band too is sent from there.
+            others = others[~same.reshape(-1, BANDS, ROWS).all(2)[:, :at].any(1)] if at else others
+            return [(node, other) for other in self.nodes[others].tolist()]
+        shares, partners = self.top
+        worst = shares[others].argmin(1)
+        better = shares[others, worst] < share
+        shares[others[better], worst[better]] = share[better]
+        partners[others[better], worst[better]] = node
+        if own:  # the row is a member itself and notes its best so far
+            best = np.argsort(-share)[: self.best]
+            self.first = [(s, int(self.nodes[o])) for s, o in zip(share[best], others[best], strict=True)]
+        return []
+
+    def flush(self) -> list[tuple[int, int]]:
+        shares, partners = self.top
+        rows, columns = np.nonzero(shares[: self.n] > 0)
+        out = list(zip(self.nodes[rows].tolist(), partners[rows, columns].tolist(), strict=True))
+        self.n = 0
+        return out
+
+
+def _cross(floor: float, best: int | None):
     """Rows by bucket and block, the block's own members first; yields pairs of different components with signatures near enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, n = None, 0
-        nodes, roots, signs = np.zeros(64, np.int64), np.zeros(64, np.int64), np.zeros((64, HASHES), np.uint32)
+        at, block_ = None, _Block(best)
         for batch in batches:
-            out_a, out_b = [], []
-            for band, block, own, node, root, sign in zip(*(batch[k].to_pylist() for k in ("band", "block", "own", "node", "root", "sig")), strict=True):
+            pairs: list[tuple[int, int]] = []
+            columns = (batch[k].to_pylist() for k in ("band", "block", "own", "at", "node", "root", "sig"))
+            for band, block, own, place, node, root, sign in zip(*columns, strict=True):
                 if (band, block) != at:
-                    at, n = (band, block), 0
+                    pairs += block_.flush()
+                    at = band, block
                 sign = np.frombuffer(sign, np.uint32)
-                others = np.flatnonzero(roots[:n] != root)
-                if len(others):
-                    near = others[(signs[others] == sign).mean(1) >= floor]
-                    for other in nodes[near].tolist():
-                        out_a.append(min(node, other)), out_b.append(max(node, other))
+                block_.first = []
+                pairs += block_.hold(node, root, sign, place, floor, own == block)
                 if own == block:
-                    if n == len(nodes):
-                        nodes, roots, signs = (np.concatenate([x, np.zeros_like(x)]) for x in (nodes, roots, signs))
-                    nodes[n], roots[n], signs[n] = node, root, sign
-                    n += 1
-            yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], ["a", "b"])
+                    block_.add(node, root, sign)
+                    for k, (share, partner) in enumerate(block_.first):
+                        block_.top[0][block_.n - 1, k], block_.top[1][block_.n - 1, k] = share, partner
+            yield _pairs(pairs)
+        yield _pairs(block_.flush())
 
     return run
 
 
+def _pairs(pairs: list[tuple[int, int]]) -> pa.RecordBatch:
+    both = np.sort(np.array(pairs, np.int64).reshape(-1, 2), 1)
+    return pa.RecordBatch.from_arrays([pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy())], ["a", "b"])
+
+
 def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, kept of every row.
 
@@ -330,11 +388,15 @@ def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataF
     kept. Other columns are ignored.
     """
     run = _Run(docs, width, percent)
-    first = run.confirmed(run.stars(), "first")
-    roots = run.scratch.keep(components(first, run.scratch, "star"), "star-roots")
-    second = run.confirmed(run.across(roots), "second")
-    joined = components(first.unionByName(second), run.scratch, "all")
-    roots = run.scratch.keep(joined, "roots")
+    links = run.confirmed(run.stars(), "stars")
+    roots = components(links, run.scratch, "stars")
+    for turn in range(BEST_ROUNDS + 1):
+        name = f"round{turn}"
+        found = run.confirmed(run.across(roots, BEST if turn < BEST_ROUNDS else None), name)
+        if found.isEmpty():
+            continue
+        links = links.unionByName(found)
+        roots = components(links, run.scratch, name)
     placed = run.nodes.join(roots, "node", "left").select("digest", "least_id", "n_shingles", F.coalesce("root", "node").alias("root"))
     least = placed.groupBy("root").agg(F.min("least_id").alias("component_id"))
     named = placed.join(least, "root").select("digest", "n_shingles", "component_id")
