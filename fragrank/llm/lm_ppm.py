@@ -5,11 +5,11 @@ with its count over the total plus the number of distinct symbols, which is the
 escape's weight; an escape goes to the next shorter context, where the symbols
 that the longer one has seen are excluded.
 
-Pretrained: n-grams of all training documents are counted exactly, and contexts
-that reach a share of all positions become nodes of a trie. As counts are static,
-the symbols excluded below a context are a property of that context, so each
-node's full distribution is computed once and a text is scored by gathers from
-tables. Adaptive: one text at a time, the trie growing as it is read.
+Pretrained: n-grams of all training documents are counted exactly; the contexts
+with the most positions become nodes of a trie, whose size is a parameter. As
+counts are static, the symbols excluded below a context are a property of that
+context, so each node's full distribution is computed once and a text is scored
+by gathers from tables. Adaptive: one text at a time, the trie growing as it is read.
 
 The baseline is the smoothed unigram model of words. Words frequent enough to be
 bounded in number are broadcast; the others are joined.
@@ -21,6 +21,7 @@ import math
 import zlib
 from collections import Counter
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -30,7 +31,7 @@ from pyspark.sql import functions as F
 from . import common as C
 
 ORDER = 5
-NODE_SHARE = 30_000  # a context is a node if it holds 1/NODE_SHARE of all positions: so many nodes an order at most
+MAX_NODES = 120_000  # contexts of the trie: those with the most positions, of all orders together
 HEAD_SHARE = 1_000_000  # a word is broadcast if it holds 1/HEAD_SHARE of all tokens: so many words at most
 END = 256
 SYMBOLS = 257
@@ -121,8 +122,10 @@ def _count(order: int):
 class Trie:
     """Contexts by reversed bytes, each with the log10 distribution of its next symbol.
 
-    Node 0 is the empty context. step[node, byte] is the context longer by that
-    byte in front, or -1. logp[node, symbol] covers all 257 symbols.
+    Symbols seen in training have a column each; all others share the last column,
+    which holds the probability of one of them. Node 0 is the empty context.
+    step[node, column of a byte] is the context longer by that byte in front, or
+    -1; logp[node, column] is the log10 probability.
     """
 
     def __init__(self, tables: list[tuple[np.ndarray, np.ndarray]]):
@@ -132,52 +135,51 @@ class Trie:
         contexts that reach a common number of positions.
         """
         self.order = len(tables) - 1
-        ids = []  # the contexts of each order, sorted
-        base = [0]
-        rows: list[np.ndarray] = []
+        known = np.unique(np.asarray(tables[0][0], np.int64) & 511)
+        width = len(known) + 1
+        self.column = np.full(SYMBOLS, width - 1, np.int64)
+        self.column[known] = np.arange(len(known))
+        self.before = self.column[:256].copy()  # of a byte in front; the padding has a column though no text may hold it
+        if START not in known:
+            self.before[START] = width
+        copies = np.append(np.ones(len(known)), max(0, SYMBOLS - len(known)))  # symbols behind each column
+        ids, base, rows = [], [0], []
         for k, (codes, counts) in enumerate(tables):
             codes = np.asarray(codes, np.int64)
             found, at = np.unique(codes >> 9, return_inverse=True) if k else (np.zeros(1, np.int64), np.zeros(len(codes), np.int64))
-            table = np.zeros((len(found), SYMBOLS))
-            np.add.at(table, (at, codes & 511), np.asarray(counts, float))
+            table = np.zeros((len(found), width))
+            np.add.at(table, (at, self.column[codes & 511]), np.asarray(counts, float))
             if k:
                 base.append(base[-1] + len(rows[-1]))
             ids.append(found.astype(np.uint64))
             rows.append(table)
         nodes = base[-1] + len(rows[-1])
-        self.step = np.full((nodes, 256), -1, np.int32)
-        below = np.full((1, SYMBOLS), 1.0 / SYMBOLS)
-        probabilities = []
+        self.step = np.full((nodes, width + 1), -1, np.int32)
+        self.logp = np.empty((nodes, width), np.float32)
         for k, table in enumerate(rows):
-            total, distinct = table.sum(1), (table > 0).sum(1)
             seen = table > 0
+            total, distinct = table.sum(1), seen.sum(1)
             if not k:
-                escape = distinct / np.maximum(total + distinct, 1)
-                left = SYMBOLS - distinct
-                full = left == 0
-                rest = np.where(full, 0, escape / np.maximum(left, 1)) if len(table) else below
-                weight = np.where(full, total, total + distinct)
-                p = np.where(seen, table / np.maximum(weight, 1)[:, None], rest[:, None]) if total.sum() else below
-                escapes = [escape]
+                left = SYMBOLS - distinct[0]
+                weight = total[0] + (distinct[0] if left else 0)
+                p = np.where(seen, table / max(weight, 1), distinct[0] / weight / left if left and weight else 1 / SYMBOLS)
+                escape = np.where(weight, distinct / max(weight, 1), 1.0)
             else:
-                suffix = ids[k] & np.uint64((1 << (8 * (k - 1))) - 1)
-                up = np.searchsorted(ids[k - 1], suffix)
-                shorter, p_up, e_up = rows[k - 1][up], probabilities[k - 1][up], escapes[k - 1][up]
-                left_total = shorter.sum(1) - np.where(seen, shorter, 0).sum(1)
-                left_distinct = (shorter > 0).sum(1) - distinct
-                weight = left_total + left_distinct
+                up = np.searchsorted(ids[k - 1], ids[k] & np.uint64((1 << (8 * (k - 1))) - 1))
+                shorter = rows[k - 1][up]
+                fresh = (shorter > 0) & ~seen
+                weight = np.where(fresh, shorter, 0).sum(1) + fresh.sum(1)
+                again = np.where(weight > 0, fresh.sum(1) / np.maximum(weight, 1), 1.0)
+                p_up, e_up = last[0][up], last[1][up]
+                below = np.where(fresh, shorter / np.maximum(weight, 1)[:, None], (again / np.maximum(e_up, 1e-300))[:, None] * p_up)
                 escape = distinct / (total + distinct)
-                again = np.where(left_distinct > 0, left_distinct / np.maximum(weight, 1), 1.0)
-                fresh = np.where(shorter > 0, shorter / np.maximum(weight, 1)[:, None], (again / np.maximum(e_up, 1e-300))[:, None] * p_up)
-                p = np.where(seen, table / (total + distinct)[:, None], escape[:, None] * fresh)
-                # Where a shorter context has seen all symbols and none is left, nothing escapes.
-                closed = (p.sum(1) < 1 - 1e-9) & (distinct == SYMBOLS)
-                p[closed] = table[closed] / total[closed, None]
-                escapes.append(escape)
+                p = np.where(seen, table / (total + distinct)[:, None], escape[:, None] * below)
                 byte = (ids[k] >> np.uint64(8 * (k - 1))).astype(np.int64) & 255
-                self.step[base[k - 1] + up, byte] = base[k] + np.arange(len(ids[k]))
-            probabilities.append(p)
-        self.logp = np.log10(np.concatenate(probabilities)).astype(np.float32)
+                self.step[base[k - 1] + up, self.before[byte]] = base[k] + np.arange(len(ids[k]))
+                rows[k - 1] = None
+            last = p, escape
+            # Where all symbols are seen nothing is left below to escape to.
+            self.logp[base[k] : base[k] + len(p)] = np.log10(np.maximum(p / np.where(copies > 0, p * copies, 0).sum(1, keepdims=True), 1e-300))
 
     def score(self, texts: list[bytes]) -> np.ndarray:
         """log10 probability of each lower-cased text with its end."""
@@ -185,15 +187,16 @@ class Trie:
         pad = bytes([START]) * self.order
         flat = np.frombuffer(b"".join(pad + x + b"\0" for x in texts), np.uint8)
         at = C.ranges(np.cumsum(sizes + self.order) - sizes, sizes)
+        before = self.before[flat]
         node = np.zeros(len(at), np.int32)
         open_ = np.arange(len(at))
         for k in range(self.order):
-            child = self.step[node[open_], flat[at[open_] - 1 - k]]
+            child = self.step[node[open_], before[at[open_] - 1 - k]]
             more = child >= 0
             open_ = open_[more]
             node[open_] = child[more]
-        symbol = flat[at].astype(np.int64)
-        symbol[np.cumsum(sizes) - 1] = END
+        symbol = self.column[flat[at]]
+        symbol[np.cumsum(sizes) - 1] = self.column[END]
         each = self.logp[node, symbol].astype(np.float64)
         return np.add.reduceat(each, np.cumsum(sizes) - sizes)
 
@@ -290,7 +293,7 @@ def _score(shared):
     return run
 
 
-def score_documents(docs: DataFrame, order: int = ORDER, node_share: int = NODE_SHARE, head_share: int = HEAD_SHARE) -> DataFrame:
+def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = MAX_NODES, head_share: int = HEAD_SHARE) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row.
 
     A null text counts as empty: one token, the end. A null doc_id has the
@@ -305,9 +308,7 @@ def score_documents(docs: DataFrame, order: int = ORDER, node_share: int = NODE_
     counts = scratch.keep(docs.mapInArrow(_count(order), COUNTS).groupBy("word", "gram").agg(F.sum("n").alias("n")), "counts")
     words, grams = counts.where("word is not null").select("word", "n"), counts.where("word is null").select("gram", "n")
     tokens, types = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    positions = grams.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
-    least = max(1, -(-positions // node_share))
-    model = _trained(grams, order, least)
+    model = _trained(grams, order, max_nodes)
     cut = max(1, -(-tokens // head_share))
     below = 0.5 * (types + 1) + tokens
     frequent = words.where(F.col("n") >= cut).toPandas()
@@ -332,22 +333,23 @@ def score_documents(docs: DataFrame, order: int = ORDER, node_share: int = NODE_
     )
 
 
-def _trained(grams: DataFrame, order: int, least: int) -> Trie:
-    """Nodes need contexts of ``least`` positions, so few grams of the longest contexts go to the driver.
+def _trained(grams: DataFrame, order: int, max_nodes: int) -> Trie:
+    """The trie of the contexts that reach a common number of positions, set so that at most ``max_nodes`` do.
 
     Every order's grams come from all of the longest ones, so all orders rest on
-    the same counts: 256 times ``1 / least`` of the positions bounds each table.
+    the same counts. The driver gets ``max_nodes`` numbers, then at most 257 grams
+    of each node.
     """
-    tables = []
-    for k in range(order + 1):
-        own = grams.groupBy(F.col("gram").bitwiseAND(F.lit((1 << (8 * k + 9)) - 1)).alias("gram")).agg(F.sum("n").alias("n"))
-        if k:
-            context = F.shiftright("gram", 9)
-            large = own.groupBy(context.alias("context")).agg(F.sum("n").alias("held")).where(F.col("held") >= least)
-            own = own.join(large, context == F.col("context"), "left_semi")
-        found = own.toPandas()
-        tables.append((found["gram"].to_numpy(np.int64), found["n"].to_numpy(np.int64)))
-    return Trie(tables)
+    each = [grams.select(F.lit(k).alias("k"), F.col("gram").bitwiseAND(F.lit((1 << (8 * k + 9)) - 1)).alias("gram"), "n") for k in range(order + 1)]
+    counted = reduce(DataFrame.unionByName, each).groupBy("k", "gram").agg(F.sum("n").alias("n"))
+    context = F.shiftright("gram", 9)
+    held = counted.where("k > 0").groupBy("k", context.alias("context")).agg(F.sum("n").alias("held"))
+    top = held.orderBy(F.desc("held")).limit(max_nodes + 1).select("held").toPandas()["held"]
+    least = int(top.iloc[-1]) + 1 if len(top) > max_nodes else 1
+    nodes = held.where(F.col("held") >= least).select("k", "context")
+    kept = counted.where("k = 0").unionByName(counted.join(nodes, (counted["k"] == nodes["k"]) & (context == nodes["context"]), "left_semi"))
+    found = kept.toPandas()
+    return Trie([tuple(found.loc[found["k"] == k, c].to_numpy(np.int64) for c in ("gram", "n")) for k in range(order + 1)])
 
 
 def op8_ppm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:

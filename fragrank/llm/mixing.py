@@ -86,7 +86,7 @@ def tempered(cells: DataFrame, temper: dict[str, float]) -> dict[str, DataFrame]
     out = {}
     for d in DIMS:
         sums = cells.groupBy(d).agg(F.pow(F.sum("tokens").cast("double"), F.lit(temper[d])).alias("w"))
-        out[d] = sums.crossJoin(F.broadcast(sums.agg(F.sum("w").alias("all")))).select(d, (F.col("w") / F.col("all")).alias("share"))  # one row
+        out[d] = sums.select(d, (F.col("w") / F.lit(sums.agg(F.sum("w")).first()[0] or 1.0)).alias("share"))
     return out
 
 
