@@ -8,7 +8,9 @@ values deal nodes to buckets. Links are made in rounds:
 2. in buckets that still span several components, every member outside the
    largest one is held against its most similar members of other components (by
    signature), until a round makes no link or BEST_ROUNDS are over;
-3. in the buckets that are then left, against all members of other components.
+3. in the buckets that are then left, against all members of other components:
+   a pass over signatures names the members with a candidate, and a second one
+   brings their shingle sets together and sends on nothing but links.
 
 A candidate passes the estimate of the signatures (with a margin of over four
 standard errors) and is then confirmed on the full shingle sets. Pairs inside one
@@ -35,7 +37,7 @@ from . import common as C
 HASHES, BANDS = 128, 32
 ROWS = HASHES // BANDS
 MARGIN = 0.16
-BEST, BEST_ROUNDS = 4, 2  # partners of a member in a round of the second kind
+BEST, BEST_ROUNDS = 2, 2  # partners of a member in a round of the second kind
 BLOCK = 1_024  # members of a bucket that are held against others at a time
 PIVOT_CHUNK = 256  # members that share one copy of a pivot's shingles
 BLOOM_BLOCKS, BLOOM_BYTES = 1_024, 8_192  # 8 MB whatever the input
@@ -198,11 +200,7 @@ def _confirm(percent: int):
                     continue
                 if a != pivot:
                     raise RuntimeError("a pivot's shingles are missing")
-                small, large = (own, held) if len(own) < len(held) else (held, own)
-                if 100 * len(small) < percent * len(large):
-                    continue
-                both = int((large[np.minimum(np.searchsorted(large, small), len(large) - 1)] == small).sum())
-                if 100 * both >= percent * (len(own) + len(held) - both):
+                if _alike(own, held, percent):
                     out_a.append(a), out_b.append(b)
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], ["a", "b"])
 
@@ -257,17 +255,19 @@ class _Run:
         shared = dealt.groupBy("band").agg(F.min("node").alias("least"), F.count("*").alias("n")).where("n > 1").select("band", "least")
         self.members = self.scratch.keep(dealt.join(shared, "band"), "members")
 
+    def sets(self, nodes: DataFrame, name: str) -> DataFrame:
+        """node, found: the shingles of some nodes, from the texts read again."""
+        wanted = self.scratch.keep(nodes.distinct().join(self.nodes.select("node", "key", "digest"), "node"), f"{name}-wanted")
+        filled = self.nodes.sparkSession.sparkContext.broadcast(bloom(wanted))
+        sets = self.docs.select("key", "text").mapInArrow(_sets(self.width, filled), "key long, digest binary, found binary")
+        return self.scratch.keep(sets.join(wanted, ["key", "digest"]).dropDuplicates(["node"]).select("node", "found"), f"{name}-sets")
+
     def confirmed(self, pairs: DataFrame, name: str) -> DataFrame:
         """Links among pairs(a, b): estimate of the signatures, then the full sets."""
         signs = self.nodes.select("node", "sig")
         pairs = pairs.join(signs.toDF("a", "sig_a"), "a").join(signs.toDF("b", "sig_b"), "b")
         pairs = self.scratch.keep(pairs.select("a", "b", "sig_a", "sig_b").mapInArrow(_estimated(self.percent / 100 - MARGIN), "a long, b long"), f"{name}-pairs")
-        wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct().join(self.nodes.select("node", "key", "digest"), "node")
-        wanted = self.scratch.keep(wanted, f"{name}-wanted")
-        filled = self.nodes.sparkSession.sparkContext.broadcast(bloom(wanted))
-        sets = self.docs.select("key", "text").mapInArrow(_sets(self.width, filled), "key long, digest binary, found binary")
-        sets = sets.join(wanted, ["key", "digest"]).dropDuplicates(["node"]).select("node", "found")
-        sets = self.scratch.keep(sets, f"{name}-sets")
+        sets = self.sets(pairs.select(F.explode(F.array("a", "b")).alias("node")), name)
         chunks = pairs.groupBy("a").agg(F.ceil(F.count("*") / PIVOT_CHUNK).cast("int").alias("chunks"))
         pivots = sets.withColumnRenamed("node", "a").join(chunks, "a").select("a", F.lit(None).cast("long").alias("b"), F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), "found")
         members = pairs.join(chunks, "a").join(sets.withColumnRenamed("node", "b"), "b").select("a", "b", F.pmod(F.xxhash64("b"), F.col("chunks")).cast("int").alias("chunk"), "found")
@@ -280,8 +280,8 @@ class _Run:
         """Each member of a bucket with the bucket's least node."""
         return self.members.where("node <> least").select(F.col("least").alias("a"), F.col("node").alias("b")).distinct()
 
-    def across(self, roots: DataFrame, best: int | None) -> DataFrame:
-        """Pairs of different components that share a bucket and may be alike; ``best``: of each member the so many most similar.
+    def blocks(self, roots: DataFrame) -> DataFrame:
+        """band, block, own, at, node, root of the buckets with several components.
 
         A bucket's largest component sends each member once to every block of
         the members outside it, which are the only ones held against others.
@@ -292,82 +292,174 @@ class _Run:
         buckets = buckets.withColumn("blocks", F.ceil(F.col("minors") / BLOCK).cast("int"))
         open_ = placed.join(buckets, "band").withColumn("own", F.when(F.col("root") != F.col("major"), F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")))
         sent = open_.select("band", "at", "node", "root", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"))
-        signed = sent.join(self.nodes.select("node", "sig"), "node")
-        dealt = signed.repartition("band", "block").sortWithinPartitions("band", "block", F.expr("coalesce(own <> block, true)"))
-        dealt = dealt.select("band", "block", "own", "at", "node", "root", "sig")
-        return dealt.mapInArrow(_cross(self.percent / 100 - MARGIN, best), "a long, b long").distinct()
+        return sent.select("band", "block", "own", "at", "node", "root")
+
+    def _dealt(self, rows: DataFrame) -> DataFrame:
+        """Rows of a block together with their signatures, its own members first."""
+        signed = rows.join(self.nodes.select("node", "sig"), "node")
+        return signed.repartition("band", "block").sortWithinPartitions("band", "block", F.expr("coalesce(own <> block, true)"))
+
+    def nearest(self, roots: DataFrame) -> DataFrame:
+        """Links to the most similar members of other components."""
+        rows = self._dealt(self.blocks(roots)).select("band", "block", "own", "at", "node", "root", "sig")
+        return rows.mapInArrow(_cross(self.percent / 100 - MARGIN, BEST), "a long, b long").distinct()
+
+    def rest(self, roots: DataFrame) -> DataFrame:
+        """All links between components that are left, enough of them to join what they join."""
+        floor = self.percent / 100 - MARGIN
+        rows = self._dealt(self.blocks(roots)).select("band", "block", "own", "at", "node", "root", "sig")
+        rows = self.scratch.keep(rows.mapInArrow(_candidates(floor), ROWS_OF_BLOCKS), "rest-rows")
+        whole = self._dealt(rows.join(self.sets(rows.select("node"), "rest"), "node"))
+        links = whole.select("band", "block", "own", "at", "node", "root", "sig", "found").mapInArrow(_cross_exact(self.percent, floor), "a long, b long")
+        links = self.scratch.keep(links.distinct(), "rest-links")
+        self.scratch.tidy("rest-rows", "rest-wanted", "rest-sets")
+        return links
+
+
+ROWS_OF_BLOCKS = "band long, block int, own int, at int, node long, root long"
 
 
 class _Block:
     """The members of one block of a bucket, against which rows are held as they come."""
 
-    def __init__(self, best: int | None):
+    def __init__(self, best: int = 1):
         self.best, self.n = best, 0
         self.nodes, self.roots = np.zeros(64, np.int64), np.zeros(64, np.int64)
         self.signs = np.zeros((64, HASHES), np.uint32)
-        self.top = np.zeros((64, best or 1)), np.zeros((64, best or 1), np.int64)
+        self.shares, self.partners = np.zeros((64, best)), np.zeros((64, best), np.int64)
 
     def add(self, node: int, root: int, sign: np.ndarray) -> None:
         if self.n == len(self.nodes):
-            self.nodes, self.roots, self.signs = (np.concatenate([x, np.zeros_like(x)]) for x in (self.nodes, self.roots, self.signs))
-            self.top = tuple(np.concatenate([x, np.zeros_like(x)]) for x in self.top)
-        self.nodes[self.n], self.roots[self.n], self.signs[self.n] = node, root, sign
-        for x in self.top:
-            x[self.n] = 0
+            for name in ("nodes", "roots", "signs", "shares", "partners"):
+                held = getattr(self, name)
+                setattr(self, name, np.concatenate([held, np.zeros_like(held)]))
+        self.nodes[self.n], self.roots[self.n], self.signs[self.n], self.shares[self.n] = node, root, sign, 0
         self.n += 1
 
-    def hold(self, node: int, root: int, sign: np.ndarray, at: int, floor: float, own: bool) -> list[tuple[int, int]]:
-        """Pairs to send now; with ``best``, members only note their best partners until flush()."""
+    def near(self, root: int, sign: np.ndarray, floor: float, at: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Members of other components whose signatures agree well enough, and how well; with ``at``, not those that share an earlier band."""
         others = np.flatnonzero(self.roots[: self.n] != root)
-        if not len(others):
-            return []
         same = self.signs[others] == sign
         share = same.mean(1)
-        near = share >= floor
-        others, same, share = others[near], same[near], share[near]
-        if self.best is None:
-            # A pair that shares an earlier band too is sent from there.
-            others = others[~same.reshape(-1, BANDS, ROWS).all(2)[:, :at].any(1)] if at else others
-            return [(node, other) for other in self.nodes[others].tolist()]
-        shares, partners = self.top
-        worst = shares[others].argmin(1)
-        better = shares[others, worst] < share
-        shares[others[better], worst[better]] = share[better]
-        partners[others[better], worst[better]] = node
-        if own:  # the row is a member itself and notes its best so far
-            best = np.argsort(-share)[: self.best]
-            self.first = [(s, int(self.nodes[o])) for s, o in zip(share[best], others[best], strict=True)]
-        return []
-
-    def flush(self) -> list[tuple[int, int]]:
-        shares, partners = self.top
-        rows, columns = np.nonzero(shares[: self.n] > 0)
-        out = list(zip(self.nodes[rows].tolist(), partners[rows, columns].tolist(), strict=True))
-        self.n = 0
-        return out
-
-
-def _cross(floor: float, best: int | None):
-    """Rows by bucket and block, the block's own members first; yields pairs of different components with signatures near enough."""
+        good = share >= floor
+        if at:
+            good[good] = ~same[good].reshape(-1, BANDS, ROWS).all(2)[:, :at].any(1)
+        return others[good], share[good]
+
+    def note(self, others: np.ndarray, share: np.ndarray, node: int) -> None:
+        """The row is a partner of these members if it is among their best."""
+        worst = self.shares[others].argmin(1)
+        better = self.shares[others, worst] < share
+        self.shares[others[better], worst[better]] = share[better]
+        self.partners[others[better], worst[better]] = node
+
+    def best_pairs(self) -> list[tuple[int, int]]:
+        rows, columns = np.nonzero(self.shares[: self.n] > 0)
+        return list(zip(self.nodes[rows].tolist(), self.partners[rows, columns].tolist(), strict=True))
+
+
+def _rows(batch: pa.RecordBatch, *more: str):
+    return zip(*(batch[k].to_pylist() for k in ("band", "block", "own", "at", "node", "root", "sig", *more)), strict=True)
+
+
+def _cross(floor: float, best: int):
+    """Rows by bucket and block, the block's own members first; yields each member's best partners of other components."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at, block_ = None, _Block(best)
+        now, held = None, _Block(best)
         for batch in batches:
             pairs: list[tuple[int, int]] = []
-            columns = (batch[k].to_pylist() for k in ("band", "block", "own", "at", "node", "root", "sig"))
-            for band, block, own, place, node, root, sign in zip(*columns, strict=True):
-                if (band, block) != at:
-                    pairs += block_.flush()
-                    at = band, block
+            for band, block, own, _, node, root, sign in _rows(batch):
+                if (band, block) != now:
+                    pairs += held.best_pairs()
+                    now, held.n = (band, block), 0
                 sign = np.frombuffer(sign, np.uint32)
-                block_.first = []
-                pairs += block_.hold(node, root, sign, place, floor, own == block)
+                others, share = held.near(root, sign, floor)
+                held.note(others, share, node)
                 if own == block:
-                    block_.add(node, root, sign)
-                    for k, (share, partner) in enumerate(block_.first):
-                        block_.top[0][block_.n - 1, k], block_.top[1][block_.n - 1, k] = share, partner
+                    held.add(node, root, sign)
+                    top = np.argsort(-share)[:best]
+                    held.shares[held.n - 1, : len(top)], held.partners[held.n - 1, : len(top)] = share[top], held.nodes[others[top]]
             yield _pairs(pairs)
-        yield _pairs(block_.flush())
+        yield _pairs(held.best_pairs())
+
+    return run
+
+
+def _candidates(floor: float):
+    """The same rows; yields those with any candidate that no earlier band brings together."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held = None, _Block()
+        out: list[tuple] = []
+
+        def members():
+            hit = np.flatnonzero(held.shares[: held.n, 0] > 0)
+            return [(*now, now[1], place, n, r) for n, r in zip(held.nodes[hit].tolist(), held.roots[hit].tolist(), strict=True)]
+
+        for batch in batches:
+            for band, block, own, at, node, root, sign in _rows(batch):
+                if (band, block) != now:
+                    out += members() if now else []
+                    now, held.n = (band, block), 0
+                place = at
+                sign = np.frombuffer(sign, np.uint32)
+                others, _ = held.near(root, sign, floor, at)
+                held.shares[others, 0] = 1
+                if own == block:
+                    held.add(node, root, sign)
+                    held.shares[held.n - 1, 0] = bool(len(others))
+                elif len(others):
+                    out.append((band, block, own, at, node, root))
+            yield _block_rows(out)
+            out = []
+        yield _block_rows(members() if now else [])
+
+    return run
+
+
+def _block_rows(rows: list[tuple]) -> pa.RecordBatch:
+    kinds = (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.int64())
+    return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)], [x.split()[0] for x in ROWS_OF_BLOCKS.split(", ")])
+
+
+def _alike(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
+    """Whether two sorted sets reach the similarity."""
+    small, large = (a, b) if len(a) < len(b) else (b, a)
+    if not len(small) or 100 * len(small) < percent * len(large):
+        return False
+    both = int((large[np.minimum(np.searchsorted(large, small), len(large) - 1)] == small).sum())
+    return 100 * both >= percent * (len(a) + len(b) - both)
+
+
+def _cross_exact(percent: int, floor: float):
+    """The rows with their shingles; yields links between components, which are one from then on in this block."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, sets, into = None, _Block(), [], {}
+
+        def top(root: int) -> int:
+            while root in into:
+                root = into[root]
+            return root
+
+        for batch in batches:
+            links = []
+            for band, block, own, at, node, root, sign, found in _rows(batch, "found"):
+                if (band, block) != now:
+                    now, held.n, sets, into = (band, block), 0, [], {}
+                sign, shingles_, root = np.frombuffer(sign, np.uint32), np.frombuffer(found, _U), top(root)
+                others, share = held.near(root, sign, floor, at)
+                for other in others[np.argsort(-share)].tolist():
+                    old = int(held.roots[other])
+                    if old != root and _alike(shingles_, sets[other], percent):
+                        links.append((node, int(held.nodes[other])))
+                        into[old] = root
+                        held.roots[: held.n][held.roots[: held.n] == old] = root
+                if own == block:
+                    held.add(node, root, sign)
+                    sets.append(shingles_)
+            yield _pairs(links)
 
     return run
 
@@ -390,13 +482,15 @@ def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataF
     run = _Run(docs, width, percent)
     links = run.confirmed(run.stars(), "stars")
     roots = components(links, run.scratch, "stars")
-    for turn in range(BEST_ROUNDS + 1):
-        name = f"round{turn}"
-        found = run.confirmed(run.across(roots, BEST if turn < BEST_ROUNDS else None), name)
+    for turn in range(BEST_ROUNDS):
+        found = run.confirmed(run.nearest(roots), f"best{turn}")
         if found.isEmpty():
-            continue
+            break
         links = links.unionByName(found)
-        roots = components(links, run.scratch, name)
+        roots = components(links, run.scratch, f"best{turn}")
+    found = run.rest(roots)
+    if not found.isEmpty():
+        roots = components(links.unionByName(found), run.scratch, "all")
     placed = run.nodes.join(roots, "node", "left").select("digest", "least_id", "n_shingles", F.coalesce("root", "node").alias("root"))
     least = placed.groupBy("root").agg(F.min("least_id").alias("component_id"))
     named = placed.join(least, "root").select("digest", "n_shingles", "component_id")
