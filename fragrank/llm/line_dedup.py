@@ -98,18 +98,19 @@ def _strip_broadcast(docs: DataFrame, found: DataFrame) -> DataFrame:
 
 def _strip_shuffle(docs: DataFrame, found: DataFrame) -> DataFrame:
     """The same with joins alone; what is removed from a text depends on the text, which keys the join."""
-    keyed = docs.select("*", F.xxhash64(F.lit(3), "text").alias("_t1"), F.xxhash64(F.lit(4), "text").alias("_t2"))
-    pairs = F.arrays_zip(_hashes(F.col("text"), 1).alias("h1"), _hashes(F.col("text"), 2).alias("h2"))
-    lines = keyed.select("_t1", "_t2", F.posexplode(pairs).alias("_at", "line")).select("_t1", "_t2", "_at", F.col("line.h1").alias("h1"), F.col("line.h2").alias("h2"))
-    gone = lines.join(found, ["h1", "h2"], "left_semi").distinct().groupBy("_t1", "_t2").agg(F.collect_set("_at").alias("_gone"))
-    joined = keyed.join(gone, ["_t1", "_t2"], "left")
-    kept = F.filter(_lines(F.col("text")), lambda _, k: ~F.array_contains(F.coalesce("_gone", F.array().cast("array<int>")), k))
-    text = F.when(F.col("_gone").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))
-    return joined.select(
-        *[(text if n == "text" else F.col(f"`{n}`")).alias(n) for n in docs.columns],
-        F.size(_lines(F.col("text"))).cast("long").alias("_n_lines"),
-        F.when(F.col("_gone").isNull(), F.lit(0)).otherwise(F.size("_gone")).cast("long").alias("_n_removed"),
-    )
+    names = docs.columns
+    given = docs.toDF(*[f"c{k}" for k in range(len(names))])
+    text = F.col(f"c{names.index('text')}")
+    keyed = given.select("*", F.xxhash64(F.lit(3), text).alias("t1"), F.xxhash64(F.lit(4), text).alias("t2"))
+    pairs = F.arrays_zip(_hashes(text, 1).alias("h1"), _hashes(text, 2).alias("h2"))
+    lines = keyed.select("t1", "t2", F.posexplode(pairs).alias("at", "line")).select("t1", "t2", "at", F.col("line.h1").alias("h1"), F.col("line.h2").alias("h2"))
+    gone = lines.join(found, ["h1", "h2"], "left_semi").distinct().groupBy("t1", "t2").agg(F.collect_set("at").alias("gone"))
+    joined = keyed.join(gone, ["t1", "t2"], "left")
+    hit = F.col("gone").isNotNull()
+    kept = F.filter(_lines(text), lambda _, k: ~F.array_contains("gone", k))
+    columns = [F.when(hit, F.array_join(kept, "\n")).otherwise(text) if n == "text" else F.col(f"c{k}") for k, n in enumerate(names)]
+    counts = F.size(_lines(text)).cast("long"), F.when(hit, F.size("gone")).otherwise(0).cast("long")
+    return joined.select(*columns, *counts).toDF(*names, "_n_lines", "_n_removed")
 
 
 def remove_boilerplate(docs: DataFrame, sites: int = SITES, max_broadcast: int = MAX_BROADCAST) -> DataFrame:

@@ -20,7 +20,7 @@ from . import common as C
 DIMS = ("source", "lang", "topic")
 #: Tempering of each marginal: shares in proportion to tokens to this power.
 TEMPER = {"source": 0.5, "lang": 0.5, "topic": 0.7}
-FRACTION = 0.5  # of all tokens that the mixture shall hold
+FRACTION = 0.8  # of all tokens that the mixture shall hold
 ROUNDS = 12
 MAX_DRIVER_CELLS = 200_000  # more cells are raked as a distributed table
 DIGITS = 13
