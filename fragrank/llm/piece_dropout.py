@@ -36,7 +36,7 @@ SPACE = "▁"
 LITERAL = "▁\x00"  # stands for U+2581 in a text; no piece holds U+0000
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
 _MASK = (1 << 64) - 1
-CACHE_ENTRIES, CACHE_CHARS = 300_000, 30_000_000
+CACHE_ENTRIES, CACHE_CHARS = 1_500_000, 30_000_000
 PART = 50_000  # chunks of a text at a time
 GROUP = 300_000  # chunks that are cut together
 WIDTHS, WIDEST = (4, 8, 12, 16, 24, 40), 40  # longer chunks go one by one
@@ -177,9 +177,11 @@ class PairTable:
         return out
 
 
-def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, keys: np.ndarray, rate: int) -> list[bytes]:
-    """segment() of many short chunks at once: each round takes the best candidate of every chunk."""
-    out: list[bytes] = [b""] * len(chunks)
+def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, keys: np.ndarray, rate: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """segment() of many chunks at once: ids of all, and each chunk's first place in them and count.
+
+    Each round takes the best candidate of every short chunk.
+    """
     sizes = np.fromiter(map(len, chunks), np.int64, len(chunks))
     points = np.frombuffer("".join(chunks).encode("utf-32-le", "surrogatepass"), np.uint32)
     symbols = table.ids[points]
@@ -187,71 +189,66 @@ def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, ke
     strange = np.zeros(len(chunks), bool)
     strange[np.repeat(np.arange(len(chunks)), sizes)[symbols < 0]] = True
     strange |= sizes > WIDEST
+    place, count = np.zeros(len(chunks), np.int64), np.zeros(len(chunks), np.int64)
+    parts, end = [], 0
     for row in np.flatnonzero(strange):
-        out[row] = np.array(segment(chunks[row], vocabulary, int(keys[row]), rate), np.int32).tobytes()
+        ids = np.array(segment(chunks[row], vocabulary, int(keys[row]), rate), np.int32)
+        place[row], count[row] = end, len(ids)
+        parts.append(ids)
+        end += len(ids)
     low = 1
     for high in WIDTHS:
         rows = np.flatnonzero(~strange & (sizes >= low) & (sizes <= high))
         low = high + 1
         for group in np.array_split(rows, max(1, -(-len(rows) // 65_536))):
             if len(group):
-                _merge_rows(group, high, symbols, starts, sizes, table, keys, rate, out)
-    return out
-
-
-def _merge_rows(group, width, symbols, starts, sizes, table, keys, rate, out) -> None:
-    n = sizes[group]
-    column = np.arange(width)
-    inside = column < n[:, None]
-    s = np.where(inside, symbols[np.minimum(starts[group][:, None] + column, len(symbols) - 1)], -1).astype(np.int32)
-    place = np.broadcast_to(column, s.shape).astype(np.int16)
-    none = table.none
-    r = np.full((len(group), width), none, np.int32)
-    r[:, :-1] = table.ranks(s[:, :-1].ravel(), s[:, 1:].ravel()).reshape(len(group), width - 1)
-    done_rows, done_symbols, done_sizes = [], [], []
-    key, at, size = keys[group], group, n.copy()
+                ids, counts = _merge_rows(high, symbols, starts[group], sizes[group], table, keys[group], rate)
+                place[group], count[group] = end + np.cumsum(counts) - counts, counts
+                parts.append(ids)
+                end += len(ids)
+    return np.concatenate(parts) if parts else np.zeros(0, np.int32), place, count
+
+
+def _merge_rows(width: int, symbols: np.ndarray, starts: np.ndarray, sizes: np.ndarray, table: PairTable, keys: np.ndarray, rate: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and counts of rows of symbols; a merged symbol keeps its left column, and columns are linked to those before and behind."""
+    column, n, none = np.arange(width), len(starts), table.none
+    inside = column < sizes[:, None]
+    w = width + 1  # the last column stands for no symbol
+    s = np.full((n, w), -1, np.int32)
+    s[:, :width] = np.where(inside, symbols[np.minimum(starts[:, None] + column, len(symbols) - 1)], -1)
+    r = np.full((n, w), none, np.int32)
+    r[:, : width - 1] = table.ranks(s[:, : width - 1].ravel(), s[:, 1:width].ravel()).reshape(n, width - 1)
+    behind, before = np.full((n, w), width, np.int16), np.full((n, w), width, np.int16)
+    behind[:, :width] = np.where(column + 1 < sizes[:, None], column + 1, width)
+    before[:, 1:width] = column[:-1]
+    flat_s, flat_behind, flat_before, flat_r = s.ravel(), behind.ravel(), before.ravel(), r.ravel()
+    open_ = np.arange(n)
     while True:
-        j = r.argmin(1)
-        row = np.arange(len(at))
-        best = r[row, j]
-        over = best == none
-        if over.any():
-            done_rows.append(at[over]), done_symbols.append(s[over]), done_sizes.append(size[over])
-            go = ~over
-            s, place, r, key, at, size, j, best = s[go], place[go], r[go], key[go], at[go], size[go], j[go], best[go]
-            row = np.arange(len(at))
-        if not len(at):
+        held = r[open_]
+        j = held.argmin(1)
+        best = held[np.arange(len(open_)), j]
+        go = best != none
+        open_, j, best = open_[go], j[go], best[go]
+        if not len(open_):
             break
-        piece = table.piece_of[best]
-        merge = np.ones(len(at), bool)
+        row, piece = open_ * w, table.piece_of[best]
+        at = row + j
+        right = flat_behind[at].astype(np.int64)
         if rate:
-            left, right = place[row, j].astype(np.uint64), place[row, j + 1].astype(np.uint64)
-            h = C.mix64(key + piece.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + left * np.uint64(0xBF58476D1CE4E5B9) + right * np.uint64(0x94D049BB133111EB))
+            h = C.mix64(keys[open_] + piece.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + j.astype(np.uint64) * np.uint64(0xBF58476D1CE4E5B9) + right.astype(np.uint64) * np.uint64(0x94D049BB133111EB))
             merge = (h >> np.uint64(11)) >= np.uint64(rate)
-            r[row[~merge], j[~merge]] = none
-        m = np.flatnonzero(merge)
-        if not len(m):
-            continue
-        jm = j[m]
-        # Columns behind the right symbol move up by one.
-        take = np.minimum(column + (column > jm[:, None]), width - 1)
-        sm, pm, rm = (np.take_along_axis(x[m], take, 1) for x in (s, place, r))
-        sm[:, -1], rm[:, -1] = -1, none
-        rows = np.arange(len(m))
-        sm[rows, jm] = piece[m]
-        after = np.where(jm + 1 < width, sm[rows, np.minimum(jm + 1, width - 1)], -1)
-        rm[rows, jm] = table.ranks(piece[m], after)
-        inner = np.flatnonzero(jm > 0)
-        rm[inner, jm[inner] - 1] = table.ranks(sm[inner, jm[inner] - 1], piece[m][inner])
-        s[m], place[m], r[m] = sm, pm, rm
-        size[m] -= 1
-    for rows, found, counts in zip(done_rows, done_symbols, done_sizes, strict=True):
-        flat = found[column < counts[:, None]].tobytes()
-        ends = (np.cumsum(counts) * 4).tolist()
-        start = 0
-        for row, end in zip(rows.tolist(), ends, strict=True):
-            out[row] = flat[start:end]
-            start = end
+            flat_r[at[~merge]] = none
+            row, piece, at, right, j = row[merge], piece[merge], at[merge], right[merge], j[merge]
+        gone = row + right
+        after, left = flat_behind[gone], flat_before[at]
+        flat_s[at], flat_s[gone] = piece, -1
+        flat_r[gone] = none
+        flat_behind[at] = after
+        flat_before[row + after] = j
+        flat_r[at] = table.ranks(piece, flat_s[row + after])
+        flat_r[row + left] = table.ranks(flat_s[row + left], piece)
+    alive = s[:, :width] >= 0
+    return s[:, :width][alive], alive.sum(1)
 
 
 class Encoder:
@@ -264,7 +261,10 @@ class Encoder:
         self._forget()
 
     def _forget(self) -> None:
-        self.numbers, self.cut = _Numbers(), {}
+        self.numbers = _Numbers()
+        self.cut = np.full(1 << 16, -1, np.int32)  # entry of a chunk's number times the variants plus its variant
+        self.place, self.count = np.zeros(0, np.int64), np.zeros(0, np.int64)  # of an entry's ids in the pool
+        self.pool = np.zeros(0, np.int32)
 
     def encode(self, text: str, key: object) -> np.ndarray:
         """Ids of a text; ``key`` names the document."""
@@ -272,8 +272,8 @@ class Encoder:
 
     def encode_many(self, texts: list[str], keys: list) -> list[np.ndarray]:
         """Ids of each text, all chunks that are new cut together."""
-        parts: list[list[bytes]] = [[] for _ in texts]
-        waiting: list[tuple[int, list[int]]] = []
+        parts: list[list[np.ndarray]] = [[] for _ in texts]
+        waiting: list[tuple[int, np.ndarray]] = []
         held = 0
         for k, (text, key) in enumerate(zip(texts, keys, strict=True)):
             chunks = CHUNK.findall(" " + text)
@@ -284,23 +284,38 @@ class Encoder:
                 if self.variants > 1:
                     place = np.arange(start, start + len(part), dtype=np.uint64) + own
                     codes = codes * self.variants + (C.mix64(place) % np.uint64(self.variants)).astype(np.int64)
-                waiting.append((k, codes.tolist()))
+                waiting.append((k, codes))
                 held += len(part)
                 if held >= GROUP:
                     self._settle(waiting, parts)
                     waiting, held = [], 0
         self._settle(waiting, parts)
-        return [np.frombuffer(b"".join(x), np.int32) for x in parts]
-
-    def _settle(self, waiting: list[tuple[int, list[int]]], parts: list[list[bytes]]) -> None:
-        new = list({c for _, codes in waiting for c in codes} - self.cut.keys())
-        if new:
-            at, variant = np.divmod(np.array(new, np.int64), self.variants)
+        return [np.concatenate(x) if len(x) != 1 else x[0] for x in parts]
+
+    def _settle(self, waiting: list[tuple[int, np.ndarray]], parts: list[list[np.ndarray]]) -> None:
+        """Cut what is new and deal out the ids of the chunks that wait."""
+        if not waiting:
+            return
+        codes = np.concatenate([x for _, x in waiting])
+        while len(self.cut) <= len(self.numbers.chunks) * self.variants:
+            self.cut = np.concatenate([self.cut, np.full_like(self.cut, -1)])
+        new = np.unique(codes[self.cut[codes] < 0])
+        if len(new):
+            at, variant = np.divmod(new, self.variants)
             chunks = [self.numbers.chunks[n] for n in at.tolist()]
-            self.cut.update(zip(new, segment_many(chunks, self.vocabulary, self.table, self._keys(chunks, variant), self.rate), strict=True))
-        for k, codes in waiting:
-            parts[k].append(b"".join(map(self.cut.__getitem__, codes)))
-        if len(self.cut) > CACHE_ENTRIES or self.numbers.chars > CACHE_CHARS:
+            ids, place, count = segment_many(chunks, self.vocabulary, self.table, self._keys(chunks, variant), self.rate)
+            self.cut[new] = len(self.place) + np.arange(len(new))
+            self.place, self.count = np.concatenate([self.place, place + len(self.pool)]), np.concatenate([self.count, count])
+            self.pool = np.concatenate([self.pool, ids])
+        entry = self.cut[codes]
+        counts = self.count[entry]
+        ids = self.pool[C.ranges(self.place[entry], counts)]
+        ends = np.cumsum(counts)[np.cumsum([len(x) for _, x in waiting]) - 1]
+        start = 0
+        for (k, _), end in zip(waiting, ends.tolist(), strict=True):
+            parts[k].append(ids[start:end])
+            start = end
+        if len(self.place) > CACHE_ENTRIES or self.numbers.chars > CACHE_CHARS:
             self._forget()
 
     def _keys(self, chunks: list[str], variant: np.ndarray) -> np.ndarray:
