@@ -146,8 +146,8 @@ def test_bulk_merging_is_the_agenda(vocabulary):
     chunks = [" hello", " internationalization", " Ééêan", " a", "\n", "   ", " 日本x", " " + "ab" * 60, "▁", " ononedth"]
     for n in range(20):
         keys = np.arange(len(chunks), dtype=np.uint64) * np.uint64(7919) + np.uint64(n)
-        bulk = piece_dropout.segment_many(chunks, vocabulary, encoder.table, keys, encoder.rate)
-        assert [np.frombuffer(x, np.int32).tolist() for x in bulk] == [piece_dropout.segment(c, vocabulary, int(k), encoder.rate) for c, k in zip(chunks, keys, strict=True)]
+        ids, place, count = piece_dropout.segment_many(chunks, vocabulary, encoder.table, keys, encoder.rate)
+        assert [ids[p : p + n].tolist() for p, n in zip(place, count, strict=True)] == [piece_dropout.segment(c, vocabulary, int(k), encoder.rate) for c, k in zip(chunks, keys, strict=True)]
 
 
 def test_dropout_varies_and_repeats(vocabulary):
