@@ -192,7 +192,7 @@ def clicks_by_day(spark: SparkSession, sf_dir: str) -> DataFrame:
     """day, src, dst, n of the same transitions by the day of the later click."""
     events = read_table(spark, sf_dir, "events").select("user_id", "ts", "event_id", F.get_json_object("props", "$.k").cast("long").alias("dst"))
     before = F.lag("dst").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
-    return events.select(F.to_date("ts").alias("day"), before.alias("src"), "dst").where("src <> dst").groupBy("day", "src", "dst").agg(F.count("*").alias("n"))
+    return events.select(F.date_format("ts", "yyyy-MM-dd").alias("day"), before.alias("src"), "dst").where("src <> dst").groupBy("day", "src", "dst").agg(F.count("*").alias("n"))
 
 
 def graph_replies(spark: SparkSession, sf_dir: str) -> DataFrame:

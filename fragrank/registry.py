@@ -4,16 +4,242 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from fragrank.functions import synopsis
+from fragrank.operators import chain, crawl, graphs, meetings, metrics, ranking, relational, search
+from fragrank.operators.state import EXT, EXT_LINK, LINK, PAGE, WORLD, create_state, part
+from fragrank.oracle import sql
+from fragrank.plans import config, driver, workloads
+from fragrank.sources.store import Store
+from fragrank.sources.tables import read_table
+from fragrank.streaming import feed
+
+PEERS = sql.PEERS
+FIXED = config.light_max(fixed_iters=sql.STEPS)
+_kept: dict = {}
+
+
+def once(spark: SparkSession, key: tuple, make: Callable[[], DataFrame]) -> DataFrame:
+    """A table that several queries need, written once a session."""
+    at = (spark.sparkContext.applicationId, *key)
+    if at not in _kept:
+        _kept[at] = Store(spark).keep(make(), "table")
+    return _kept[at]
+
+
+def network(spark: SparkSession, d: str, name: str) -> tuple[DataFrame, DataFrame]:
+    links = once(spark, (d, name, "links"), lambda: graphs.GRAPHS[name][0](spark, d))
+    return once(spark, (d, name, "nodes"), lambda: graphs.nodes_of(links, graphs.GRAPHS[name][1](spark, d))), links
+
+
+def hosted_state(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
+    nodes, links = network(spark, d, "products")
+    n = nodes.count()
+    return once(spark, (d, "hosted"), lambda: create_state(crawl.host_three_of_four(nodes), links, nodes, n, ["fixed"])), n
+
+
+def hosted_init(spark: SparkSession, d: str, by: str = "arrow") -> tuple[DataFrame, int]:
+    state, n = hosted_state(spark, d)
+    make = (lambda: meetings.init_peers(state, n, {"fixed": FIXED})) if by == "arrow" else (lambda: chain.init_peers_sql(state, n, FIXED))
+    return once(spark, (d, "init", by), make), n
+
+
+def neighbours(state: DataFrame) -> DataFrame:
+    """Everybody meets the neighbour 2i, 2i + 1."""
+    p = F.col("peer_id")
+    return part(state, WORLD).select("run", "peer_id", F.when(p % 2 == 0, p + 1).otherwise(p - 1).cast("int").alias("partner_id"), F.lit("fixed").alias("reason"), F.lit(0).cast("long").alias("bytes_synopsis"))
+
+
+def met(spark: SparkSession, d: str, merge: str, combine: str, by: str = "arrow") -> DataFrame:
+    state, n = hosted_init(spark, d)
+    cfg = FIXED.but(merge=merge, combine=combine)
+
+    def make() -> DataFrame:
+        if by == "arrow":
+            return meetings.meeting_round(state, neighbours(state), n, {"fixed": cfg})
+        return (chain.meet_light_sql if merge == "light" else chain.meet_full_sql)(state, neighbours(state), n, cfg)
+
+    return once(spark, (d, "met", merge, combine, by), make)
+
+
+def scores(state: DataFrame, world: bool = True) -> DataFrame:
+    """peer_id, page_id, score; the outside is page -1."""
+    pages = part(state, PAGE, a="page_id", v="score")
+    if world:
+        pages = pages.unionByName(part(state, WORLD, v="score").withColumn("page_id", F.lit(-1).cast("long")))
+    return pages.select("peer_id", "page_id", F.round("score", 9).alias("score"))
+
+
+def crawled(spark: SparkSession, d: str) -> DataFrame:
+    nodes, links = network(spark, d, "products")
+    return once(spark, (d, "crawled"), lambda: crawl.crawl_fragments(nodes, links, PEERS))
+
+
+def rank_of(spark: SparkSession, d: str, name: str, dangling: str = "uniform") -> DataFrame:
+    return once(spark, (d, name, "rank", dangling), lambda: ranking.global_rank(*network(spark, d, name), fixed_iters=sql.ROUNDS, dangling=dangling))
+
+
+def rounded(df: DataFrame, digits: int, *names: str) -> DataFrame:
+    return df.withColumns({n: F.round(n, digits) for n in names})
+
+
+def vectors(spark: SparkSession, d: str) -> DataFrame:
+    state, _ = hosted_state(spark, d)
+    sets = part(state, PAGE, a="page_id").select(F.lit("local").alias("kind"), "peer_id", "page_id")
+    sets = sets.unionByName(part(state, LINK, b="page_id").select(F.lit("successors").alias("kind"), "peer_id", "page_id").distinct())
+    return once(spark, (d, "vectors"), lambda: synopsis.build_synopses(sets))
+
+
+def vector_pairs(spark: SparkSession, d: str, kind_a: str, kind_b: str) -> DataFrame:
+    """All pairs of owners; owners are few (40) and their vectors short."""
+    v = vectors(spark, d)
+    side = lambda s, kind: v.where(F.col("kind") == kind).select(*[F.col(c).alias(f"{c}_{s}") for c in ("peer_id", "n", "mins")])
+    return side("a", kind_a).join(F.broadcast(side("b", kind_b)), F.col("peer_id_a") != F.col("peer_id_b"))
+
+
+def contained() -> Column:
+    return F.round(synopsis.est_containment(F.col("mins_a"), F.col("n_a"), F.col("mins_b"), F.col("n_b")), 8)
+
+
+def local_ranking(spark: SparkSession, d: str) -> DataFrame:
+    return ranking.total_ranking(metrics.scores_of(hosted_init(spark, d)[0]), keys=())
+
+
+def texts(spark: SparkSession, d: str) -> DataFrame:
+    return once(spark, (d, "postings"), lambda: search.postings(read_table(spark, d, "documents")))
+
+
+def asked(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, int]:
+    n = read_table(spark, d, "documents").count()
+    weights = search.idf(texts(spark, d), n)
+    return once(spark, (d, "asked"), lambda: search.common_queries(weights, n)), weights, n
+
+
+def results(spark: SparkSession, d: str, blend: bool) -> DataFrame:
+    queries, weights, _ = asked(spark, d)
+    found = search.score_tfidf(queries, texts(spark, d), weights)
+    return search.top_results(search.score_blend(found, rank_of(spark, d, "documents")) if blend else found)
+
+
+def good(spark: SparkSession, d: str) -> DataFrame:
+    return read_table(spark, d, "labels").where("quality = 1").select("doc_id").distinct()
+
+
+def precision(spark: SparkSession, d: str, blend: bool) -> DataFrame:
+    found = results(spark, d, blend)
+    right = found.select("query_id", "doc_id").join(good(spark, d), "doc_id").select("query_id", "doc_id")
+    return rounded(metrics.precision_at(found, right), 6, "precision")
+
+
+def stream(spark: SparkSession, d: str) -> DataFrame:
+    return feed.with_time(spark.readStream.schema(feed.EVENTS).option("pathGlobFilter", "events.parquet").parquet(d))
+
+
+def streamed(make: Callable[[DataFrame], DataFrame], name: str, mode: str) -> Callable[[SparkSession, str], DataFrame]:
+    def run(spark: SparkSession, d: str) -> DataFrame:
+        return feed.to_table(make(stream(spark, d)), name, mode, f"{Store(spark).path}/{name}")
+
+    return run
+
+
+def ntz(df: DataFrame, *names: str) -> DataFrame:
+    return df.withColumns({n: F.col(n).cast("timestamp_ntz") for n in names})
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/part.parquet").select("p_partkey").limit(1)
+    """Top pages of the total ranking after three rounds of light meetings, beside the true scores."""
+    nodes, links = network(spark, sf_dir, "products")
+    lab = driver.Lab.create(nodes, links, crawl.crawl_fragments(nodes, links, 10), {"light_max": config.light_max()})
+    for _ in range(3):
+        lab.step()
+    best = ranking.top_k(lab.ranking().select("page_id", "score"), 100)
+    return best.join(lab.truth().select("page_id", F.col("score").alias("true_score")), "page_id").orderBy(F.desc("score"), "page_id")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    own: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+        "graph_products": lambda s, d: network(s, d, "products")[1],
+        "graph_products_hub": graphs.graph_products_hub,
+        "graph_documents": lambda s, d: network(s, d, "documents")[1],
+        "graph_embeddings": lambda s, d: network(s, d, "embeddings")[1],
+        "graph_hosts": graphs.graph_hosts,
+        "graph_pages": graphs.graph_pages,
+        "graph_clicks": graphs.graph_clicks,
+        "clicks_by_day": graphs.clicks_by_day,
+        "graph_replies": graphs.graph_replies,
+        "graph_trade": graphs.graph_trade,
+        "degrees_products": lambda s, d: graphs.degrees(network(s, d, "products")[1]),
+        "dangling_documents": lambda s, d: graphs.dangling(network(s, d, "documents")[0]),
+        "indegree_histogram": lambda s, d: metrics.indegree_histogram(workloads.in_degrees(*network(s, d, "products"))),
+        "global_rank_products": lambda s, d: rounded(rank_of(s, d, "products"), 8, "score"),
+        "global_rank_documents": lambda s, d: rounded(rank_of(s, d, "documents"), 8, "score"),
+        "global_rank_embeddings": lambda s, d: rounded(rank_of(s, d, "embeddings"), 8, "score"),
+        "global_rank_self_loop": lambda s, d: rounded(rank_of(s, d, "documents", "self_loop"), 8, "score"),
+        "global_rank_top100": lambda s, d: rounded(ranking.positions(rank_of(s, d, "products"), 100).join(rank_of(s, d, "products"), "page_id"), 8, "score"),
+        "hubs_authorities": lambda s, d: rounded(ranking.hits(*network(s, d, "products")), 6, "hub", "authority"),
+        "crawl_level0": lambda s, d: crawl.crawl_seeds(network(s, d, "products")[0], PEERS),
+        "crawl_fragments": crawled,
+        "coverage_repair": lambda s, d: crawl.leftovers(network(s, d, "products")[0], crawl.crawl_fragments(*network(s, d, "products"), PEERS, coverage="as_is"), PEERS),
+        "three_of_four": lambda s, d: crawl.host_three_of_four(network(s, d, "products")[0]),
+        "disjoint_fragments": lambda s, d: crawl.disjoint(network(s, d, "products")[0], PEERS),
+        "overlap_report": lambda s, d: metrics.overlap_report(crawled(s, d)),
+        "exact_containment_pairs": lambda s, d: workloads.exact_containment(crawled(s, d)),
+        "local_transitions": lambda s, d: rounded(chain.own_rows(*hosted_state(s, d)).drop("run"), 8, "p"),
+        "init_scores": lambda s, d: scores(hosted_init(s, d)[0]),
+        "light_meeting_links": lambda s, d: chain.incoming(hosted_init(s, d)[0], neighbours(hosted_init(s, d)[0]))[0].drop("run"),
+        "light_meeting_max": lambda s, d: scores(met(s, d, "light", "max_keep")),
+        "light_meeting_mean": lambda s, d: scores(met(s, d, "light", "mean_rescale")),
+        "light_outside_mean": lambda s, d: rounded(part(met(s, d, "light", "mean_rescale"), EXT, a="page_id", v="score").drop("run"), 9, "score"),
+        "full_meeting_pages": lambda s, d: workloads.union_pages(hosted_init(s, d)[0], neighbours(hosted_init(s, d)[0])),
+        "full_meeting_max": lambda s, d: scores(met(s, d, "full", "max_keep"), False),
+        "full_meeting_mean": lambda s, d: scores(met(s, d, "full", "mean_rescale"), False),
+        "full_cut_back_links": lambda s, d: part(met(s, d, "full", "max_keep"), EXT_LINK, a="src", b="dst").drop("run"),
+        "init_scores_by_joins": lambda s, d: scores(hosted_init(s, d, "sql")[0]),
+        "light_meeting_max_by_joins": lambda s, d: scores(met(s, d, "light", "max_keep", "sql")),
+        "light_meeting_mean_by_joins": lambda s, d: scores(met(s, d, "light", "mean_rescale", "sql")),
+        "full_meeting_max_by_joins": lambda s, d: scores(met(s, d, "full", "max_keep", "sql"), False),
+        "full_meeting_mean_by_joins": lambda s, d: scores(met(s, d, "full", "mean_rescale", "sql"), False),
+        "message_bytes": lambda s, d: met(s, d, "light", "max_keep").where(F.col("kind") == meetings.LOG_COST).select("peer_id", F.col("a").alias("bytes_body")),
+        "minwise_vectors": lambda s, d: vectors(s, d).select("peer_id", "kind", "n", F.posexplode("mins").alias("perm", "least")),
+        "cardinality_estimates": lambda s, d: vectors(s, d).select("peer_id", "kind", "n", F.round(synopsis.est_cardinality(F.col("mins")), 4).alias("estimate")),
+        "containment_estimates": lambda s, d: vector_pairs(s, d, "successors", "local").select(F.col("peer_id_a").alias("giver"), F.col("peer_id_b").alias("taker"), contained().alias("containment")),
+        "resemblance_pairs": lambda s, d: vector_pairs(s, d, "local", "local").where("peer_id_a < peer_id_b").select("peer_id_a", "peer_id_b", F.round(synopsis.est_resemblance(F.col("mins_a"), F.col("mins_b")), 8).alias("resemblance")),
+        "cache_after_meeting": lambda s, d: vector_pairs(s, d, "successors", "local").where(F.floor(F.col("peer_id_a") / 2) == F.floor(F.col("peer_id_b") / 2)).select(F.col("peer_id_b").alias("peer_id"), F.col("peer_id_a").alias("cached_id"), contained().alias("containment")).where("containment > 0.05"),
+        "total_ranking": lambda s, d: rounded(local_ranking(s, d), 9, "score"),
+        "footrule_local_vs_global": lambda s, d: rounded(metrics.footrule_topk(local_ranking(s, d), rank_of(s, d, "products"), 100), 8, "footrule"),
+        "footrule_identical": lambda s, d: metrics.footrule_topk(rank_of(s, d, "products"), rank_of(s, d, "products"), 100),
+        "linear_error_local_vs_global": lambda s, d: rounded(metrics.linear_score_error(local_ranking(s, d), rank_of(s, d, "products"), 100), 10, "linear_error"),
+        "postings": texts,
+        "idf": lambda s, d: rounded(asked(s, d)[1], 8, "idf"),
+        "search_queries": lambda s, d: asked(s, d)[0],
+        "tfidf_top10": lambda s, d: results(s, d, False).drop("score"),
+        "blend_top10": lambda s, d: results(s, d, True).drop("score"),
+        "precision_tfidf": lambda s, d: precision(s, d, False),
+        "precision_blend": lambda s, d: precision(s, d, True),
+        "passage_qrels": lambda s, d: search.passage_qrels(read_table(s, d, "documents"), read_table(s, d, "benchmark")).distinct(),
+        "joins_semi_anti": relational.semi_anti,
+        "joins_as_of": relational.as_of_join,
+        "joins_interval": relational.interval_join,
+        "joins_range": relational.range_join,
+        "joins_lateral_top": relational.lateral_top,
+        "window_functions": relational.windows,
+        "grouping_rollup": lambda s, d: relational.groupings(s, d, "rollup"),
+        "grouping_cube": lambda s, d: relational.groupings(s, d, "cube"),
+        "grouping_pivot": relational.pivoted,
+        "json_properties": relational.json_paths,
+        "array_functions": relational.array_functions,
+        "order_quantiles": relational.quantiles,
+        "stream_windowed_counts": lambda s, d: ntz(streamed(feed.windowed_counts, "fragrank_windows", "complete")(s, d), "start"),
+        "stream_deduplicated": lambda s, d: streamed(feed.deduplicated, "fragrank_unique", "append")(s, d).select("event_id", "user_id"),
+        "stream_transitions": streamed(feed.transitions, "fragrank_transitions", "append"),
+        "stream_sessions": lambda s, d: ntz(streamed(feed.sessions, "fragrank_sessions", "complete")(s, d), "start", "finish"),
+    }
+    for how in ("union", "union_all", "intersect", "intersect_all", "except", "except_all"):
+        own[f"setops_{how}"] = lambda s, d, how=how: relational.set_operation(s, d, how)
+    return own | workloads.queries()
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return sql.union_oracle()
