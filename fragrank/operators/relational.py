@@ -106,7 +106,7 @@ def quantiles(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def range_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """low, high, parts: parts in bands of price; the bands are a few literal rows."""
-    bands = spark.createDataFrame([(0.0, 1000.0), (1000.0, 1200.0), (1200.0, 1500.0), (1500.0, 1e9)], "low double, high double")
+    bands = spark.createDataFrame([(0.0, 925.0), (925.0, 950.0), (950.0, 990.0), (990.0, 1e9)], "low double, high double")
     part = read_table(spark, sf_dir, "part").select("p_retailprice")
     met = part.join(F.broadcast(bands), (F.col("p_retailprice") >= F.col("low")) & (F.col("p_retailprice") < F.col("high")))
     return met.groupBy("low", "high").agg(F.count("*").alias("parts"))

@@ -218,6 +218,9 @@ def footrule(a: str, b: str, k: int) -> str:
     return f"select sum(abs(coalesce(ra, {k + 1}) - coalesce(rb, {k + 1}))) / {k * (k + 1)}.0 footrule from {place(a, 'ra')} one full join {place(b, 'rb')} two using (page_id)"
 
 
+Q = '"precision"'
+
+
 def union_oracle() -> dict[str, str]:
     w = lambda *parts: "with " + ",".join(parts)
     prod, docs, emb = w(PRODUCTS, PARTS), w(DOCUMENTS, DOCS), w(EMBEDDINGS, VECTORS)
@@ -284,15 +287,15 @@ def union_oracle() -> dict[str, str]:
         "search_queries": f"{w(TOKENS, QUERIES15)} select query_id, term from asked",
         "tfidf_top10": f"{w(TOKENS, QUERIES15)} select query_id, doc_id, rank from {best10('text_scores')}",
         "blend_top10": f"{docs}, {ranked()}, {QUERIES15}, {BLENDED} select query_id, doc_id, rank from {best10('blended')}",
-        "precision_tfidf": f"{w(TOKENS, QUERIES15)}, b as {best10('text_scores')} select query_id, round(count(l.doc_id) / 10.0, 6) "precision" from b left join (select distinct doc_id from labels where quality = 1) l using (doc_id) group by 1",
-        "precision_blend": f"{docs}, {ranked()}, {QUERIES15}, {BLENDED}, b as {best10('blended')} select query_id, round(count(l.doc_id) / 10.0, 6) "precision" from b left join (select distinct doc_id from labels where quality = 1) l using (doc_id) group by 1",
+        "precision_tfidf": f"{w(TOKENS, QUERIES15)}, b as {best10('text_scores')} select query_id, round(count(l.doc_id) / 10.0, 6) as {Q} from b left join (select distinct doc_id from labels where quality = 1) l using (doc_id) group by 1",
+        "precision_blend": f"{docs}, {ranked()}, {QUERIES15}, {BLENDED}, b as {best10('blended')} select query_id, round(count(l.doc_id) / 10.0, 6) as {Q} from b left join (select distinct doc_id from labels where quality = 1) l using (doc_id) group by 1",
         "passage_qrels": "select distinct item_id query_id, doc_id from benchmark b join documents d on contains(d.text, b.text)",
         "joins_semi_anti": "select p_brand, count(*) filter (s) sold, count(*) filter (not s) unsold from (select p_brand, p_partkey in (select l_partkey from lineitem) s from part) group by 1",
         "joins_as_of": """select event_id, last_purchase from (select event_id, event_type, max_by(b, (ts, event_id)) filter (b is not null) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) last_purchase
             from (select *, case when event_type = 'purchase' then event_id end b from events)) where event_type = 'click'""",
         "joins_interval": """select c.event_id click_id, count(*) purchases from events c join events p on c.user_id = p.user_id and c.event_type = 'click' and p.event_type = 'purchase'
             and date_trunc('second', p.ts) >= date_trunc('second', c.ts) and date_trunc('second', p.ts) < date_trunc('second', c.ts) + interval 1 hour group by 1""",
-        "joins_range": "select low, high, count(*) parts from part join (values (0.0::double, 1000.0::double), (1000.0, 1200.0), (1200.0, 1500.0), (1500.0, 1e9)) b(low, high) on p_retailprice >= low and p_retailprice < high group by 1, 2",
+        "joins_range": "select low, high, count(*) parts from part join (values (0.0::double, 925.0::double), (925.0, 950.0), (950.0, 990.0), (990.0, 1e9)) b(low, high) on p_retailprice >= low and p_retailprice < high group by 1, 2",
         "joins_lateral_top": "select o_custkey, o_orderkey, o_totalprice, row_number() over (partition by o_custkey order by o_totalprice desc, o_orderkey)::int rank from orders qualify rank <= 2",
         "window_functions": """with d as (select s_nationkey nation, strftime(l_shipdate, '%Y-%m-%d') "day", sum(l_quantity) sold from lineitem join supplier on s_suppkey = l_suppkey group by 1, 2)
             select nation, "day", sold, rank() over (partition by nation order by sold desc) rank, ntile(4) over (partition by nation order by sold desc, "day") "quarter",
