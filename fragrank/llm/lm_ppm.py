@@ -143,43 +143,55 @@ class Trie:
         if START not in known:
             self.before[START] = width
         copies = np.append(np.ones(len(known)), max(0, SYMBOLS - len(known)))  # symbols behind each column
-        ids, base, rows = [], [0], []
+        ids, base, grams = [], [0], []
         for k, (codes, counts) in enumerate(tables):
             codes = np.asarray(codes, np.int64)
-            found, at = np.unique(codes >> 9, return_inverse=True) if k else (np.zeros(1, np.int64), np.zeros(len(codes), np.int64))
-            table = np.zeros((len(found), width))
-            np.add.at(table, (at, self.column[codes & 511]), np.asarray(counts, float))
-            if k:
-                base.append(base[-1] + len(rows[-1]))
+            order = np.argsort(codes, kind="stable")
+            codes, counts = codes[order], np.asarray(counts, float)[order]
+            found, first = np.unique(codes >> 9, return_index=True) if k else (np.zeros(1, np.int64), np.zeros(1, np.int64))
             ids.append(found.astype(np.uint64))
-            rows.append(table)
-        nodes = base[-1] + len(rows[-1])
-        self.step = np.full((nodes, width + 1), -1, np.int32)
-        self.logp = np.empty((nodes, width), np.float32)
-        for k, table in enumerate(rows):
-            seen = table > 0
-            total, distinct = table.sum(1), seen.sum(1)
-            if not k:
-                left = SYMBOLS - distinct[0]
-                weight = total[0] + (distinct[0] if left else 0)
-                p = np.where(seen, table / max(weight, 1), distinct[0] / weight / left if left and weight else 1 / SYMBOLS)
-                escape = np.where(weight, distinct / max(weight, 1), 1.0)
-            else:
-                up = np.searchsorted(ids[k - 1], ids[k] & np.uint64((1 << (8 * (k - 1))) - 1))
-                shorter = rows[k - 1][up]
-                fresh = (shorter > 0) & ~seen
-                weight = np.where(fresh, shorter, 0).sum(1) + fresh.sum(1)
-                again = np.where(weight > 0, fresh.sum(1) / np.maximum(weight, 1), 1.0)
-                p_up, e_up = last[0][up], last[1][up]
-                below = np.where(fresh, shorter / np.maximum(weight, 1)[:, None], (again / np.maximum(e_up, 1e-300))[:, None] * p_up)
-                escape = distinct / (total + distinct)
-                p = np.where(seen, table / (total + distinct)[:, None], escape[:, None] * below)
+            grams.append((np.append(first, len(codes)), self.column[codes & 511], counts))
+            base.append(base[-1] + len(found))
+
+        def dense(k: int, rows: np.ndarray) -> np.ndarray:
+            """Counts by column of some nodes of an order."""
+            starts, columns, counts = grams[k]
+            sizes = starts[rows + 1] - starts[rows]
+            at = C.ranges(starts[rows], sizes)
+            out = np.zeros((len(rows), width))
+            np.add.at(out, (np.repeat(np.arange(len(rows)), sizes), columns[at]), counts[at])
+            return out
+
+        self.step = np.full((base[-1], width + 1), -1, np.int32)
+        self.logp = np.empty((base[-1], width), np.float32)
+        escapes: list[np.ndarray] = []
+        for k in range(self.order + 1):
+            escapes.append(np.ones(len(ids[k])))
+            up = np.searchsorted(ids[k - 1], ids[k] & np.uint64((1 << (8 * (k - 1))) - 1)) if k else None
+            for start in range(0, len(ids[k]), 4_096):
+                rows = np.arange(start, min(start + 4_096, len(ids[k])))
+                table = dense(k, rows)
+                seen = table > 0
+                total, distinct = table.sum(1), seen.sum(1)
+                if not k:
+                    left = SYMBOLS - distinct[0]
+                    weight = total[0] + (distinct[0] if left else 0)
+                    p = np.where(seen, table / max(weight, 1), distinct[0] / weight / left if left and weight else 1 / SYMBOLS)
+                    escapes[0] = np.where(weight, distinct / max(weight, 1), 1.0)
+                else:
+                    shorter = dense(k - 1, up[rows])
+                    fresh = (shorter > 0) & ~seen
+                    weight = np.where(fresh, shorter, 0).sum(1) + fresh.sum(1)
+                    again = np.where(weight > 0, fresh.sum(1) / np.maximum(weight, 1), 1.0) / np.maximum(escapes[k - 1][up[rows]], 1e-300)
+                    p_up = 10.0 ** self.logp[base[k - 1] + up[rows]].astype(float)
+                    below = np.where(fresh, shorter / np.maximum(weight, 1)[:, None], again[:, None] * p_up)
+                    escapes[k][rows] = distinct / (total + distinct)
+                    p = np.where(seen, table / (total + distinct)[:, None], escapes[k][rows][:, None] * below)
+                # Where all symbols are seen nothing is left below to escape to.
+                self.logp[base[k] + rows] = np.log10(np.maximum(p / np.where(copies > 0, p * copies, 0).sum(1, keepdims=True), 1e-300))
+            if k:
                 byte = (ids[k] >> np.uint64(8 * (k - 1))).astype(np.int64) & 255
                 self.step[base[k - 1] + up, self.before[byte]] = base[k] + np.arange(len(ids[k]))
-                rows[k - 1] = None
-            last = p, escape
-            # Where all symbols are seen nothing is left below to escape to.
-            self.logp[base[k] : base[k] + len(p)] = np.log10(np.maximum(p / np.where(copies > 0, p * copies, 0).sum(1, keepdims=True), 1e-300))
 
     def score(self, texts: list[bytes]) -> np.ndarray:
         """log10 probability of each lower-cased text with its end."""
