@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 from . import common as C
 
 ORDER = 5
-MAX_NODES = 120_000  # contexts of the trie: those with the most positions, of all orders together
+MAX_NODES = 100_000  # contexts of the trie: those with the most positions, of all orders together
 HEAD_SHARE = 1_000_000  # a word is broadcast if it holds 1/HEAD_SHARE of all tokens: so many words at most
 END = 256
 SYMBOLS = 257
@@ -320,11 +320,12 @@ def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = MAX_NO
     counts = scratch.keep(docs.mapInArrow(_count(order), COUNTS).groupBy("word", "gram").agg(F.sum("n").alias("n")), "counts")
     words, grams = counts.where("word is not null").select("word", "n"), counts.where("word is null").select("gram", "n")
     tokens, types = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    model = _trained(grams, order, max_nodes)
+    model = _trained(grams, order, max_nodes, scratch)
     cut = max(1, -(-tokens // head_share))
     below = 0.5 * (types + 1) + tokens
-    frequent = words.where(F.col("n") >= cut).toPandas()
-    head = dict(zip(frequent["word"].map(bytes), np.log10((frequent["n"].to_numpy(float) + 0.5) / below), strict=True)) if len(frequent) else {}
+    frequent = words.where(F.col("n") >= cut).toArrow()
+    head = dict(zip(frequent["word"].to_pylist(), np.log10((frequent["n"].to_numpy() + 0.5) / below).tolist(), strict=True))
+    del frequent
     shared = spark.sparkContext.broadcast((model, head))
     scored = scratch.keep(docs.mapInArrow(_score(shared), SCORED), "scored")
     rare = words.where(F.col("n") < cut)
@@ -345,23 +346,32 @@ def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = MAX_NO
     )
 
 
-def _trained(grams: DataFrame, order: int, max_nodes: int) -> Trie:
+def _trained(grams: DataFrame, order: int, max_nodes: int, scratch: C.Scratch) -> Trie:
     """The trie of the contexts that reach a common number of positions, set so that at most ``max_nodes`` do.
 
     Every order's grams come from all of the longest ones, so all orders rest on
-    the same counts. The driver gets ``max_nodes`` numbers, then at most 257 grams
-    of each node.
+    the same counts. The driver gets a histogram of the contexts' sizes in steps of
+    a sixteenth of a doubling, then at most 257 grams of each node.
     """
-    each = [grams.select(F.lit(k).alias("k"), F.col("gram").bitwiseAND(F.lit((1 << (8 * k + 9)) - 1)).alias("gram"), "n") for k in range(order + 1)]
+    each = [grams.select(F.lit(k).cast("byte").alias("k"), F.col("gram").bitwiseAND(F.lit((1 << (8 * k + 9)) - 1)).alias("gram"), "n") for k in range(order + 1)]
     counted = reduce(DataFrame.unionByName, each).groupBy("k", "gram").agg(F.sum("n").alias("n"))
+    counted = scratch.keep(counted, "grams")
     context = F.shiftright("gram", 9)
     held = counted.where("k > 0").groupBy("k", context.alias("context")).agg(F.sum("n").alias("held"))
-    top = held.orderBy(F.desc("held")).limit(max_nodes + 1).select("held").toPandas()["held"]
-    least = int(top.iloc[-1]) + 1 if len(top) > max_nodes else 1
-    nodes = held.where(F.col("held") >= least).select("k", "context")
+    size = F.floor(F.log2("held") * 16 + 1e-9)
+    steps = dict(held.groupBy(size.alias("step")).count().toLocalIterator())
+    least, nodes_so_far = 0, 0
+    for step in sorted(steps, reverse=True):
+        nodes_so_far += steps[step]
+        if nodes_so_far > max_nodes:
+            least = step + 1
+            break
+    nodes = held.where(size >= least).select("k", "context")
     kept = counted.where("k = 0").unionByName(counted.join(nodes, (counted["k"] == nodes["k"]) & (context == nodes["context"]), "left_semi"))
-    found = kept.toPandas()
-    return Trie([tuple(found.loc[found["k"] == k, c].to_numpy(np.int64) for c in ("gram", "n")) for k in range(order + 1)])
+    found = kept.toArrow()
+    scratch.drop("grams")
+    orders = found["k"].to_numpy()
+    return Trie([tuple(found[c].to_numpy()[orders == k] for c in ("gram", "n")) for k in range(order + 1)])
 
 
 def op8_ppm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
