@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from fragrank.functions.hashing import coin, linear, seeded
+from fragrank.functions.hashing import coin, linear, seeded, url_key
 from fragrank.sources.store import Store
 
 SEED, COIN, LEFT, FOURTH, BLOCK = 101, 202, 303, 404, 505
@@ -87,7 +87,7 @@ def disjoint(nodes: DataFrame, peers: int) -> DataFrame:
 
 def identical(nodes: DataFrame, peers: int) -> DataFrame:
     """Every owner holds every page."""
-    return nodes.select(F.explode(F.sequence(F.lit(0), F.lit(peers - 1))).cast("int").alias("peer_id"), "page_id")
+    return nodes.select(F.explode(F.sequence(F.lit(0), F.lit(peers - 1))).alias("peer_id"), "page_id")
 
 
 def single(nodes: DataFrame) -> DataFrame:
@@ -104,7 +104,8 @@ def estimate_total_pages(frag_pages: DataFrame, how: str = "exact", perms: int =
         return float(frag_pages.agg(F.approx_count_distinct("page_id", 0.02)).first()[0])
     if how == "minwise":
         # Vectors unite by their least values, so duplicates among owners don't matter.
-        row = build_synopses(frag_pages.select(F.lit(0).alias("all"), "page_id"), perms, seed, keys=("all",)).select(est_cardinality(F.col("mins"))).first()
+        # Dense ids are scrambled first: linear hashes of neighbours are no independent draws.
+        row = build_synopses(frag_pages.select(F.lit(0).alias("all"), url_key(F.col("page_id")).alias("page_id")), perms, seed, keys=("all",)).select(est_cardinality(F.col("mins"))).first()
         return float(row[0]) if row else 0.0
     raise ValueError(how)
 

@@ -203,14 +203,14 @@ def graph_replies(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def graph_trade(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """src (customer's nation), dst (supplier's nation), revenue, n of order lines."""
+    """src (customer's nation), dst (supplier's nation), revenue in cents rounded by line, n of order lines."""
     t = lambda name: read_table(spark, sf_dir, name)
     lines = t("lineitem").select("l_orderkey", "l_suppkey", (F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("price"))
     orders = t("orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey")
     buyers = t("customer").select(F.col("c_custkey").alias("o_custkey"), F.col("c_nationkey").alias("src"))
     sellers = t("supplier").select(F.col("s_suppkey").alias("l_suppkey"), F.col("s_nationkey").alias("dst"))
     joined = lines.join(orders, "l_orderkey").join(buyers, "o_custkey").join(sellers, "l_suppkey")
-    return joined.where("src <> dst").groupBy("src", "dst").agg(F.round(F.sum("price"), 2).alias("revenue"), F.count("*").alias("n"))
+    return joined.where("src <> dst").groupBy("src", "dst").agg(F.sum(F.round(F.col("price") * 100).cast("long")).alias("revenue"), F.count("*").alias("n"))
 
 
 GRAPHS = {

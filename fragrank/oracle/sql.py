@@ -214,7 +214,7 @@ def best10(table: str) -> str:
 
 def footrule(a: str, b: str, k: int) -> str:
     """Normalized distance of two tables(page_id, score)."""
-    place = lambda t, r: f"(select page_id, {r} from (select page_id, row_number() over (order by score desc, page_id) {r} from {t}) where {r} <= {k})"
+    place = lambda t, r: f"(select page_id, {r} from (select page_id, row_number() over (order by round(score, 12) desc, page_id) {r} from {t}) where {r} <= {k})"
     return f"select sum(abs(coalesce(ra, {k + 1}) - coalesce(rb, {k + 1}))) / {k * (k + 1)}.0 footrule from {place(a, 'ra')} one full join {place(b, 'rb')} two using (page_id)"
 
 
@@ -240,7 +240,7 @@ def union_oracle() -> dict[str, str]:
         "clicks_by_day": """with e as (select user_id, ts, event_id, json_extract_string(props, '$.k')::bigint k from events), n as (select strftime(ts, '%Y-%m-%d') "day", lag(k) over (partition by user_id order by ts, event_id) src, k dst from e)
             select "day", src, dst, count(*) n from n where src <> dst group by all""",
         "graph_replies": "select distinct conv_id, turn src, before dst from (select conv_id, turn, lag(turn) over (partition by conv_id order by turn) before from conversations) where before <> turn",
-        "graph_trade": """select c_nationkey src, s_nationkey dst, round(sum(l_extendedprice * (1 - l_discount)), 2) revenue, count(*) n from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey
+        "graph_trade": """select c_nationkey src, s_nationkey dst, sum(round(l_extendedprice * (1 - l_discount) * 100)::bigint)::bigint revenue, count(*) n from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey
             join supplier on l_suppkey = s_suppkey where c_nationkey <> s_nationkey group by 1, 2""",
         "degrees_products": f"{prod}, d as (select src page_id, 1 o, 0 i from links union all select dst, 0, 1 from links) select page_id, sum(o)::bigint out_deg, sum(i)::bigint in_deg from d group by 1",
         "dangling_documents": f"{docs} select page_id from nodes where out_deg = 0",
@@ -250,7 +250,7 @@ def union_oracle() -> dict[str, str]:
         "global_rank_documents": f"{docs}, {ranked()} select page_id, round(score, 8) score from truth",
         "global_rank_embeddings": f"{emb}, {ranked()} select page_id, round(score, 8) score from truth",
         "global_rank_self_loop": f"{docs}, {ranked(dangling='self_loop')} select page_id, round(score, 8) score from truth",
-        "global_rank_top100": f"{prod}, {ranked()} select page_id, round(score, 8) score, row_number() over (order by score desc, page_id) rank from truth qualify rank <= 100",
+        "global_rank_top100": f"{prod}, {ranked()} select page_id, round(score, 8) score, row_number() over (order by round(score, 12) desc, page_id) rank from truth qualify rank <= 100",
         "crawl_level0": f"{prod}, {LEVEL0} select peer_id, category, page_id from level0",
         "crawl_fragments": f"{prod}, {crawled()} select peer_id, page_id from frag",
         "coverage_repair": f"{prod}, {crawled()} select peer_id, page_id from left_over",
@@ -281,7 +281,7 @@ def union_oracle() -> dict[str, str]:
         "footrule_local_vs_global": f"{hosted}, {INIT}, {ranked()}, local as (select page_id, avg(x) score from init where page_id <> -1 group by 1), f as ({footrule('local', 'truth', 100)}) select round(footrule, 8) footrule from f",
         "footrule_identical": f"{prod}, {ranked()}, f as ({footrule('truth', 'truth', 100)}) select round(footrule, 8) footrule from f",
         "linear_error_local_vs_global": f"""{hosted}, {INIT}, {ranked()}, local as (select page_id, avg(x) score from init where page_id <> -1 group by 1)
-            select round(avg(abs(coalesce(l.score, 0) - t.score)), 10) linear_error from (select * from truth order by score desc, page_id limit 100) t left join local l using (page_id)""",
+            select round(avg(abs(coalesce(l.score, 0) - t.score)), 10) linear_error from (select * from truth order by round(score, 12) desc, page_id limit 100) t left join local l using (page_id)""",
         "postings": f"{w(TOKENS)} select doc_id, term, tf from post",
         "idf": f"{w(TOKENS)} select term, df, round(ln(n::double / df), 8) idf from df, total",
         "search_queries": f"{w(TOKENS, QUERIES15)} select query_id, term from asked",
@@ -291,7 +291,7 @@ def union_oracle() -> dict[str, str]:
         "precision_blend": f"{docs}, {ranked()}, {QUERIES15}, {BLENDED}, b as {best10('blended')} select query_id, round(count(l.doc_id) / 10.0, 6) as {Q} from b left join (select distinct doc_id from labels where quality = 1) l using (doc_id) group by 1",
         "passage_qrels": "select distinct item_id query_id, doc_id from benchmark b join documents d on contains(d.text, b.text)",
         "joins_semi_anti": "select p_brand, count(*) filter (s) sold, count(*) filter (not s) unsold from (select p_brand, p_partkey in (select l_partkey from lineitem) s from part) group by 1",
-        "joins_as_of": """select event_id, last_purchase from (select event_id, event_type, max_by(b, (ts, event_id)) filter (b is not null) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) last_purchase
+        "joins_as_of": """select event_id, last_purchase from (select event_id, event_type, last_value(b ignore nulls) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) last_purchase
             from (select *, case when event_type = 'purchase' then event_id end b from events)) where event_type = 'click'""",
         "joins_interval": """select c.event_id click_id, count(*) purchases from events c join events p on c.user_id = p.user_id and c.event_type = 'click' and p.event_type = 'purchase'
             and date_trunc('second', p.ts) >= date_trunc('second', c.ts) and date_trunc('second', p.ts) < date_trunc('second', c.ts) + interval 1 hour group by 1""",

@@ -85,6 +85,11 @@ def rounded(df: DataFrame, digits: int, *names: str) -> DataFrame:
     return df.withColumns({n: F.round(n, digits) for n in names})
 
 
+def settled(df: DataFrame) -> DataFrame:
+    """Scores without the last digits, which the order of sums decides, so equal pages tie everywhere."""
+    return rounded(df, 12, "score")
+
+
 def vectors(spark: SparkSession, d: str) -> DataFrame:
     state, _ = hosted_state(spark, d)
     sets = part(state, PAGE, a="page_id").select(F.lit("local").alias("kind"), "peer_id", "page_id")
@@ -177,7 +182,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "global_rank_documents": lambda s, d: rounded(rank_of(s, d, "documents"), 8, "score"),
         "global_rank_embeddings": lambda s, d: rounded(rank_of(s, d, "embeddings"), 8, "score"),
         "global_rank_self_loop": lambda s, d: rounded(rank_of(s, d, "documents", "self_loop"), 8, "score"),
-        "global_rank_top100": lambda s, d: rounded(ranking.positions(rank_of(s, d, "products"), 100).join(rank_of(s, d, "products"), "page_id"), 8, "score"),
+        "global_rank_top100": lambda s, d: rounded(ranking.positions(settled(rank_of(s, d, "products")), 100).join(rank_of(s, d, "products"), "page_id"), 8, "score"),
         "hubs_authorities": lambda s, d: rounded(ranking.hits(*network(s, d, "products")), 6, "hub", "authority"),
         "crawl_level0": lambda s, d: crawl.crawl_seeds(network(s, d, "products")[0], PEERS),
         "crawl_fragments": crawled,
@@ -208,9 +213,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "resemblance_pairs": lambda s, d: vector_pairs(s, d, "local", "local").where("peer_id_a < peer_id_b").select("peer_id_a", "peer_id_b", F.round(synopsis.est_resemblance(F.col("mins_a"), F.col("mins_b")), 8).alias("resemblance")),
         "cache_after_meeting": lambda s, d: vector_pairs(s, d, "successors", "local").where(F.floor(F.col("peer_id_a") / 2) == F.floor(F.col("peer_id_b") / 2)).select(F.col("peer_id_b").alias("peer_id"), F.col("peer_id_a").alias("cached_id"), contained().alias("containment")).where("containment > 0.05"),
         "total_ranking": lambda s, d: rounded(local_ranking(s, d), 9, "score"),
-        "footrule_local_vs_global": lambda s, d: rounded(metrics.footrule_topk(local_ranking(s, d), rank_of(s, d, "products"), 100), 8, "footrule"),
+        "footrule_local_vs_global": lambda s, d: rounded(metrics.footrule_topk(settled(local_ranking(s, d)), settled(rank_of(s, d, "products")), 100), 8, "footrule"),
         "footrule_identical": lambda s, d: metrics.footrule_topk(rank_of(s, d, "products"), rank_of(s, d, "products"), 100),
-        "linear_error_local_vs_global": lambda s, d: rounded(metrics.linear_score_error(local_ranking(s, d), rank_of(s, d, "products"), 100), 10, "linear_error"),
+        "linear_error_local_vs_global": lambda s, d: rounded(metrics.linear_score_error(local_ranking(s, d), settled(rank_of(s, d, "products")), 100), 10, "linear_error"),
         "postings": texts,
         "idf": lambda s, d: rounded(asked(s, d)[1], 8, "idf"),
         "search_queries": lambda s, d: asked(s, d)[0],

@@ -33,12 +33,13 @@ def plain(frame: pd.DataFrame) -> list[tuple]:
     """Rows as sorted tuples; numbers rounded, nulls alike."""
 
     def value(v):
-        if v is None or v is pd.NaT or (isinstance(v, (float, np.floating)) and np.isnan(v)):
+        if v is None or v is pd.NaT or v is pd.NA or (isinstance(v, (float, np.floating)) and np.isnan(v)):
             return "null"
         if isinstance(v, (bool, np.bool_, int, np.integer)):
             return str(int(v))
         if isinstance(v, (float, np.floating)):
-            return repr(round(float(v), 7) + 0.0)
+            v = round(float(v), 7) + 0.0
+            return str(int(v)) if v.is_integer() else repr(v)
         return str(list(v)) if isinstance(v, np.ndarray) else str(v)
 
     names = sorted(frame.columns)

@@ -67,7 +67,8 @@ def test_report_of_precision(spark):
 
 def test_vectors_estimate_within_their_error(spark):
     sets = spark.range(4_000).select(F.explode(F.array(*[F.struct(F.lit(p).alias("peer_id"), F.col("id").alias("page_id")) for p in range(3)])).alias("x")).select("x.*")
-    sets = sets.where("(peer_id = 0) or (peer_id = 1 and page_id < 2000) or (peer_id = 2 and page_id >= 1000)")
+    spread = F.pmod(F.xxhash64("page_id"), F.lit(hashing.PRIME).cast("long"))
+    sets = sets.where("(peer_id = 0) or (peer_id = 1 and page_id < 2000) or (peer_id = 2 and page_id >= 1000)").withColumn("page_id", spread)
     found = {r.peer_id: r for r in synopsis.build_synopses(sets, 256, keys=("peer_id",)).collect()}
     truth = {0: 4_000, 1: 2_000, 2: 3_000}
     for p, row in found.items():
