@@ -2,17 +2,24 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from fragrank.plans.config import Config
 from fragrank.sources.store import Store
 
+from . import kernel
 
-def global_rank(nodes: DataFrame, links: DataFrame, damping: float = 0.85, tol: float = 1e-10, max_iter: int = 200, fixed_iters: int | None = None, dangling: str = "uniform", cut_every: int = 10) -> DataFrame:
+
+def global_rank(nodes: DataFrame, links: DataFrame, damping: float = 0.85, tol: float = 1e-10, max_iter: int = 200, fixed_iters: int | None = None, dangling: str = "uniform", solver: str = "auto", max_local_links: int = 2_000_000) -> DataFrame:
     """page_id, score of the random surfer on the whole graph (B1).
 
-    A step is one join of scores with links and one sum by target, partly summed
-    before the shuffle; the mass of pages without out-links is one number a step.
+    A graph of at most ``max_local_links`` links is solved in one task (arrow).
+    Beyond (sql), a step is one join of scores with links and one sum by target,
+    partly summed before the shuffle, and one job for two numbers: the change and
+    the mass of pages without out-links.
     """
     store = Store(links.sparkSession)
     n = nodes.count()
@@ -20,20 +27,21 @@ def global_rank(nodes: DataFrame, links: DataFrame, damping: float = 0.85, tol:
         return nodes.select("page_id", F.lit(0.0).alias("score"))
     if dangling == "error" and not nodes.where("out_deg = 0").isEmpty():
         raise ValueError("a page has no out-links")
-    pages = store.keep(nodes.select("page_id", "out_deg"), "pages", "page_id")
+    if solver == "arrow" or (solver == "auto" and links.count() <= max_local_links):
+        return _rank_in_a_task(nodes, links, n, Config(merge="light", selector="random", damping=damping, tol=tol, max_iter=max_iter, fixed_iters=fixed_iters, dangling=dangling))
+    silent = F.sum(F.when(F.col("out_deg") == 0, F.col("score")).otherwise(0.0)).alias("silent")
     edges = store.keep(links.select("src", "dst"), "edges", "src")
-    now = pages.select("page_id", "out_deg", F.lit(1.0 / n).alias("score"))
-    now = store.keep(now, "scores-0", "page_id")
+    now = store.keep(nodes.select("page_id", "out_deg", F.lit(1.0 / n).alias("score")), "scores-0", "page_id")
+    lost = now.agg(silent).first()[0]
     kept, last = 0, fixed_iters or max_iter
     for k in range(1, last + 1):
-        lost = (now.where("out_deg = 0").agg(F.sum("score")).first()[0] or 0.0) if dangling == "uniform" else 0.0
         share = now.where("out_deg > 0").select(F.col("page_id").alias("src"), (F.col("score") / F.col("out_deg")).alias("share"))
         flow = edges.join(share, "src").groupBy(F.col("dst").alias("page_id")).agg(F.sum("share").alias("flow"))
-        own = F.when(F.col("out_deg") == 0, F.col("score")).otherwise(0.0) if dangling == "self_loop" else F.lit(0.0)
-        new = F.lit((1 - damping) / n) + damping * (F.coalesce("flow", F.lit(0.0)) + own + lost / n)
+        own = F.when(F.col("out_deg") == 0, F.col("score")).otherwise(0.0) if dangling == "self_loop" else F.lit(lost / n)
+        new = F.lit((1 - damping) / n) + damping * (F.coalesce("flow", F.lit(0.0)) + own)
         step = now.join(flow, "page_id", "left").select("page_id", "out_deg", new.alias("score"), F.abs(new - F.col("score")).alias("change"))
         step = store.keep(step, f"scores-{k}")
-        change = step.agg(F.sum("change")).first()[0]
+        lost, change = step.agg(silent, F.sum("change")).first()
         store.drop(f"scores-{kept}")
         now, kept = step.drop("change"), k
         if fixed_iters is None and change < tol:
@@ -41,6 +49,23 @@ def global_rank(nodes: DataFrame, links: DataFrame, damping: float = 0.85, tol:
     return now.select("page_id", "score")
 
 
+def _rank_in_a_task(nodes: DataFrame, links: DataFrame, n: int, cfg: Config) -> DataFrame:
+    """The same by the owners' kernel, whose only owner holds everything."""
+    pages = nodes.select(F.lit(0).alias("one"), F.lit(0).alias("kind"), F.col("page_id").alias("a"), F.col("out_deg").cast("long").alias("b"))
+    rows = pages.unionByName(links.select(F.lit(0).alias("one"), F.lit(1).alias("kind"), F.col("src").alias("a"), F.col("dst").alias("b")))
+
+    def run(table: pa.Table) -> pa.Table:
+        kind, a, b = (table[c].to_numpy() for c in ("kind", "a", "b"))
+        own = np.flatnonzero(kind == 0)
+        own = own[np.argsort(a[own], kind="stable")]
+        edge = kind == 1
+        f = kernel.Fragment(a[own], b[own], np.full(n, 1.0 / n), a[edge], b[edge])
+        done = kernel.solve(f, f.score, 0.0, 1.0, n, cfg)
+        return pa.table({"page_id": f.pages, "score": done.score})
+
+    return rows.groupBy("one").applyInArrow(run, "page_id long, score double")
+
+
 def hits(nodes: DataFrame, links: DataFrame, iters: int = 20) -> DataFrame:
     """page_id, hub, authority by mutual reinforcement, each of length 1."""
     store = Store(links.sparkSession)

@@ -318,6 +318,7 @@ def union_oracle() -> dict[str, str]:
     b = "select l_partkey partkey from lineitem where l_shipdate >= timestamp '1997-01-01'"
     for how in ("union", "union_all", "intersect", "intersect_all", "except", "except_all"):
         sql[f"setops_{how}"] = f"select partkey, count(*) n from ({a} {how.replace('_', ' ')} {b}) group by 1"
+    sql["global_rank_in_a_task"] = sql["global_rank_documents"]
     for name in ("light_meeting_max", "light_meeting_mean", "full_meeting_max", "full_meeting_mean", "init_scores"):
         sql[f"{name}_by_joins"] = sql[name]
     return sql

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+import re
+
+import numpy as np
+import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.functions import udtf
 
-from fragrank.functions.hashing import PRIME
+from fragrank.functions.hashing import PRIME, coefficients
 from fragrank.operators.metrics import scores_of
 from fragrank.operators.ranking import total_ranking
 from fragrank.sources.store import load_state
@@ -18,8 +22,6 @@ class ExtractLinks:
     """extract_links(html, own_host): hosts and paths of a page's links."""
 
     def eval(self, html: str, host: str):
-        import re
-
         seen = set()
         for href in re.findall(r'href="([^"]*)"', html or ""):
             at = re.match(r"[a-z]+://([^/?#]*)", href)
@@ -44,11 +46,6 @@ def register(spark: SparkSession, state_path: str | None = None) -> None:
 
 def minwise_udaf(perms: int = 64, seed: int = 42):
     """A grouped aggregate of a page column to its min-wise vector, beside the native expression."""
-    import numpy as np
-    import pandas as pd
-
-    from fragrank.functions.hashing import coefficients
-
     a, b = (np.array(x, np.int64) for x in zip(*coefficients(perms, seed), strict=True))
 
     @F.pandas_udf(T.ArrayType(T.LongType()))

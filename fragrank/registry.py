@@ -77,8 +77,8 @@ def crawled(spark: SparkSession, d: str) -> DataFrame:
     return once(spark, (d, "crawled"), lambda: crawl.crawl_fragments(nodes, links, PEERS))
 
 
-def rank_of(spark: SparkSession, d: str, name: str, dangling: str = "uniform") -> DataFrame:
-    return once(spark, (d, name, "rank", dangling), lambda: ranking.global_rank(*network(spark, d, name), fixed_iters=sql.ROUNDS, dangling=dangling))
+def rank_of(spark: SparkSession, d: str, name: str, dangling: str = "uniform", solver: str = "sql") -> DataFrame:
+    return once(spark, (d, name, "rank", dangling, solver), lambda: ranking.global_rank(*network(spark, d, name), fixed_iters=sql.ROUNDS, dangling=dangling, solver=solver))
 
 
 def rounded(df: DataFrame, digits: int, *names: str) -> DataFrame:
@@ -183,6 +183,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "global_rank_embeddings": lambda s, d: rounded(rank_of(s, d, "embeddings"), 8, "score"),
         "global_rank_self_loop": lambda s, d: rounded(rank_of(s, d, "documents", "self_loop"), 8, "score"),
         "global_rank_top100": lambda s, d: rounded(ranking.positions(settled(rank_of(s, d, "products")), 100).join(rank_of(s, d, "products"), "page_id"), 8, "score"),
+        "global_rank_in_a_task": lambda s, d: rounded(rank_of(s, d, "documents", solver="arrow"), 8, "score"),
         "hubs_authorities": lambda s, d: rounded(ranking.hits(*network(s, d, "products")), 6, "hub", "authority"),
         "crawl_level0": lambda s, d: crawl.crawl_seeds(network(s, d, "products")[0], PEERS),
         "crawl_fragments": crawled,
