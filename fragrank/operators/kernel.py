@@ -133,8 +133,10 @@ def pairs(*parts: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray
     src, dst = (np.concatenate([p[k] for p in parts]) for k in (0, 1))
     if not len(src):
         return _none(I), _none(I)
-    both = np.unique(np.stack([src, dst], 1), axis=0)
-    return both[:, 0], both[:, 1]
+    order = np.lexsort((dst, src))
+    src, dst = src[order], dst[order]
+    first = np.append(True, (src[1:] != src[:-1]) | (dst[1:] != dst[:-1]))
+    return src[first], dst[first]
 
 
 def into(f: Fragment, src: np.ndarray, dst: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
