@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "4")
-ROUNDS = int(os.environ.get("BENCH_ROUNDS", "20"))
+ROUNDS = int(os.environ.get("BENCH_ROUNDS", "20"))  # of the product graph; half of them on the denser document graph
 
 
 def session() -> SparkSession:
@@ -60,7 +60,8 @@ def main() -> None:
         lab = timed(f"start_{graph}", lambda n=nodes, k=links, f=frag, c=configs: Lab.create(n, k, f, c))
         truth = timed(f"global_rank_{graph}", lab.truth)
         k = workloads.top_for(lab.n_total)
-        curve = timed(f"rounds_{graph}", lambda b=lab, t=truth, k=k: b.store.keep(run_meetings(b, ROUNDS, k, max(1, ROUNDS // 10), t), "bench-curve"))
+        rounds = ROUNDS if graph == "products" else max(1, ROUNDS // 2)
+        curve = timed(f"rounds_{graph}", lambda b=lab, t=truth, k=k, n=rounds: b.store.keep(run_meetings(b, n, k, max(1, n // 10), t), "bench-curve"))
         rows = curve.orderBy("run", "round").collect()
         owners = frag.select("peer_id").distinct().count()
         measures[graph] = {

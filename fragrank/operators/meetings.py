@@ -54,7 +54,7 @@ def _table(run: str, peer: int, rows: tuple[np.ndarray, ...]) -> pa.Table:
     kind, a, b, v, w = rows
     n = len(kind)
     nan = lambda x: pa.array(x, pa.float64(), mask=np.isnan(x))
-    return pa.table([pa.array([run] * n, pa.string()), pa.array(np.full(n, peer, np.int32)), pa.array(kind), pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64)), nan(v.astype(float)), nan(w.astype(float))], names=COLUMNS)
+    return pa.table([pa.repeat(pa.scalar(run, pa.string()), n), pa.array(np.full(n, peer, np.int32)), pa.array(kind), pa.array(a.astype(np.int64)), pa.array(b.astype(np.int64)), nan(v.astype(float)), nan(w.astype(float))], names=COLUMNS)
 
 
 def _columns(table: pa.Table, rows: np.ndarray | slice = slice(None)) -> tuple[np.ndarray, ...]:
