@@ -115,6 +115,7 @@ def _sign(width: int):
                     seen[digest] = size
                 digests.append(digest), sizes.append(size), signs.append(sign)
             yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["key"], pa.array(digests, pa.binary()), pa.array(sizes, pa.int64()), pa.array(signs, pa.binary())], ["doc_id", "key", "digest", "n_shingles", "sig"])
+        _words.clear()  # the worker may go on to other stages
 
     return run
 
@@ -170,6 +171,7 @@ def _sets(width: int, filled):
                 digests.append(blake2b(b" ".join(words), digest_size=16).digest())
                 sets.append(shingles(words, width).tobytes())
             yield pa.RecordBatch.from_arrays([part["key"], pa.array(digests, pa.binary()), pa.array(sets, pa.large_binary()).cast(pa.binary())], ["key", "digest", "found"])
+        _words.clear()
 
     return run
 

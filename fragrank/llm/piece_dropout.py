@@ -36,7 +36,7 @@ SPACE = "▁"
 LITERAL = "▁\x00"  # stands for U+2581 in a text; no piece holds U+0000
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
 _MASK = (1 << 64) - 1
-CACHE_ENTRIES, CACHE_CHARS = 1_500_000, 30_000_000
+CACHE_ENTRIES, CACHE_CHARS = 800_000, 15_000_000
 PART = 50_000  # chunks of a text at a time
 GROUP = 300_000  # chunks that are cut together
 WIDTHS, WIDEST = (4, 8, 12, 16, 24, 40), 40  # longer chunks go one by one
@@ -374,6 +374,7 @@ def encode_documents(docs: DataFrame, path: str = MODEL, dropout: float = DROPOU
                     yield _encoded(encoder, group)
                     group, held = [], 0
             yield _encoded(encoder, group)
+        encoder._forget()  # the worker may go on to other stages
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows.mapInArrow(run, ENCODED)

@@ -216,6 +216,7 @@ def score(docs: DataFrame, model: OrdinalModel, reject: float | None = None) ->
                 [batch["doc_id"], pa.array(severity), pa.array(chances[:, 0].copy()), pa.array(chances[:, -1].copy()), pa.array(grade), pa.array(chances[:, 0] >= reject)],
                 [x.split()[0] for x in SCORED.split(", ")],
             )
+        _held.clear()  # the worker may go on to other stages
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, SCORED)
 
@@ -229,6 +230,7 @@ def keep_clean(docs: DataFrame, model: OrdinalModel, reject: float | None = None
         for batch in batches:
             chances, _ = judge(batch.column(at).to_pylist())
             yield batch.filter(pa.array(chances[:, 0] < reject))
+        _held.clear()
 
     given = docs.toDF(*[f"c{k}" for k in range(len(names))])
     return given.mapInArrow(run, given.schema).toDF(*names)
