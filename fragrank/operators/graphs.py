@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -130,8 +128,16 @@ def _unit(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vectors.select("vec_id", F.transform("v", lambda x: x / norm).alias("v"))
 
 
-def graph_embeddings(spark: SparkSession, sf_dir: str, k: int = 10, how: str = "exact", planes: int = 6, tables: int = 24, block: int = 2_000) -> DataFrame:
-    """The k nearest vectors by cosine. exact: all vectors against blocks of them; lsh: only those that share one of several hyperplane buckets."""
+def graph_embeddings(spark: SparkSession, sf_dir: str, k: int = 10, how: str = "auto", planes: int = 6, tables: int = 24, max_exact: int = 20_000) -> DataFrame:
+    """The k nearest vectors by cosine.
+
+    exact: every pair, for at most ``max_exact`` vectors; lsh: pairs that share
+    one of several hyperplane buckets; auto: exact as long as it may.
+    """
+    n = read_table(spark, sf_dir, "embeddings").count()
+    how = how if how != "auto" else "exact" if n <= max_exact else "lsh"
+    if how == "exact" and n > max_exact:
+        raise ValueError(f"more than {max_exact} vectors for all pairs")
     unit = _unit(spark, sf_dir)
     a, b = (unit.select(F.col("vec_id").alias(x), F.col("v").alias(f"v_{x}")) for x in ("src", "dst"))
     if how == "lsh":
@@ -145,8 +151,7 @@ def graph_embeddings(spark: SparkSession, sf_dir: str, k: int = 10, how: str = "
         near = dealt.select("bucket", F.col("vec_id").alias("src")).join(dealt.select("bucket", F.col("vec_id").alias("dst")), "bucket").where("src <> dst").select("src", "dst").distinct()
         pairs = near.join(a, "src").join(b, "dst")
     else:
-        blocks = F.pmod("dst", F.lit(max(1, -(-unit.count() // block))))
-        pairs = a.join(b.withColumn("block", blocks), F.col("src") != F.col("dst"))
+        pairs = a.join(b, F.col("src") != F.col("dst"))
     dot = F.aggregate(F.zip_with("v_src", "v_dst", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     best = Window.partitionBy("src").orderBy(F.desc("cosine"), "dst")
     scored = pairs.select("src", "dst", F.round(dot, 9).alias("cosine"))
@@ -227,6 +232,3 @@ def load_graph(spark: SparkSession, sf_dir: str, name: str) -> tuple[DataFrame,
     links = build(spark, sf_dir)
     return nodes_of(links, pages(spark, sf_dir)), links
 
-
-def union_all(frames: list[DataFrame]) -> DataFrame:
-    return reduce(DataFrame.unionByName, frames)
