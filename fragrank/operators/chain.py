@@ -34,7 +34,7 @@ def own_rows(state: DataFrame, n_total: int, dangling: str = "uniform") -> DataF
 
 
 def outside_row(state: DataFrame, q: DataFrame, n_total: int, dangling: str = "uniform") -> DataFrame:
-    """run, peer_id, dst, p of the outside's row, its rest to itself; q(run, peer_id, q) divides (Eq. 8, T4, T7).
+    """run, peer_id, dst, p of the outside's row, its rest to itself; q(run, peer_id, q) divides.
 
     The share of known outside pages without links goes to every own page.
     """

@@ -1,4 +1,4 @@
-"""Link graphs built from the given tables: links(src, dst), distinct, no self links (§2.5)."""
+"""Link graphs built from the given tables: links(src, dst), distinct, no self links."""
 
 from __future__ import annotations
 

@@ -1,4 +1,4 @@
-"""Joins, windows, groupings and set operations on the given tables, as users of link data need them (§2.7 to §2.11)."""
+"""Joins, windows, groupings and set operations on the given tables, as users of link data need them."""
 
 from __future__ import annotations
 

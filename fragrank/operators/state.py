@@ -1,4 +1,4 @@
-"""The state of all owners in one long table (§1).
+"""The state of all owners in one long table.
 
 state(run, peer_id, kind, a, b, v, w), by kind:
 

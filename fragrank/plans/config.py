@@ -1,4 +1,4 @@
-"""Settings of a run of meetings, with the presets B2 to B5 (§2.16)."""
+"""Settings of a run of meetings, with the presets B2 to B5."""
 
 from __future__ import annotations
 

@@ -1,4 +1,4 @@
-"""What Spark plans for the engine's steps, for tests and users (§4)."""
+"""What Spark plans for the engine's steps, for tests and users."""
 
 from __future__ import annotations
 

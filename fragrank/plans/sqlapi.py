@@ -1,4 +1,4 @@
-"""Views and functions for SQL users (§2.13)."""
+"""Views and functions for SQL users."""
 
 from __future__ import annotations
 

@@ -95,7 +95,7 @@ def union_pages(state: DataFrame, chosen: DataFrame) -> DataFrame:
 
 
 def w01_indegrees(spark: SparkSession, d: str) -> DataFrame:
-    """graph, bin, low, pages (Fig. 3)."""
+    """graph, bin, low, pages."""
     return metrics.union_all([metrics.indegree_histogram(in_degrees(*network(spark, d, g))).withColumn("graph", F.lit(g)) for g in graphs.GRAPHS])
 
 
@@ -121,7 +121,7 @@ def w05_full_light(spark: SparkSession, d: str, graph: str) -> DataFrame:
 
 
 def w06_merge_time(spark: SparkSession, d: str, graph: str) -> DataFrame:
-    """run, place, peer_id, n_local, ms, iters of the three largest and smallest owners (Table 1)."""
+    """run, place, peer_id, n_local, ms, iters of the three largest and smallest owners."""
     lab, _ = curve_of(spark, d, graph)
     sizes = part(lab.state, WORLD, a="n_local").where(F.col("run") == "base").select("peer_id", "n_local")
     return metrics.merge_time_report(lab.log.where(F.col("run").isin("base", "light_mean")), sizes)

@@ -1,4 +1,4 @@
-"""Streams of clicks as changing links, and ranks kept up with them (§2.12)."""
+"""Streams of clicks as changing links, and ranks kept up with them."""
 
 from __future__ import annotations
 
