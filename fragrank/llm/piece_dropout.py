@@ -36,9 +36,9 @@ SPACE = "▁"
 LITERAL = "▁\x00"  # stands for U+2581 in a text; no piece holds U+0000
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
 _MASK = (1 << 64) - 1
-CACHE_ENTRIES, CACHE_CHARS = 800_000, 15_000_000
+CACHE_ENTRIES, CACHE_CHARS = 300_000, 5_000_000
 PART = 50_000  # chunks of a text at a time
-GROUP = 300_000  # chunks that are cut together
+GROUP = 100_000  # chunks that are cut together
 WIDTHS, WIDEST = (4, 8, 12, 16, 24, 40), 40  # longer chunks go one by one
 
 
@@ -365,15 +365,17 @@ def encode_documents(docs: DataFrame, path: str = MODEL, dropout: float = DROPOU
         at = (path, dropout, seed)
         encoder = _encoders.get(at) or _encoders.setdefault(at, Encoder(shared.value, dropout, seed))
         for batch in batches:
-            group: list[tuple] = []
-            held = 0
-            for doc_id, text in zip(batch["doc_id"].to_pylist(), batch["text"].to_pylist(), strict=True):
-                group.append((doc_id, text))
-                held += len(text or "")
-                if held > 2_000_000:
-                    yield _encoded(encoder, group)
-                    group, held = [], 0
-            yield _encoded(encoder, group)
+            for start in range(0, batch.num_rows, 128):
+                part = batch.slice(start, 128)
+                group: list[tuple] = []
+                held = 0
+                for doc_id, text in zip(part["doc_id"].to_pylist(), part["text"].to_pylist(), strict=True):
+                    group.append((doc_id, text))
+                    held += len(text or "")
+                    if held > 1_000_000:
+                        yield _encoded(encoder, group)
+                        group, held = [], 0
+                yield _encoded(encoder, group)
         encoder._forget()  # the worker may go on to other stages
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
