@@ -101,7 +101,7 @@ SIGNED = "doc_id long, key long, digest binary, n_shingles long, sig binary"
 def _sign(width: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: dict[bytes, int] = {}
-        for batch in batches:
+        for batch in C.slices(batches):
             digests, sizes, signs = [], [], []
             for text in C.binary(batch["text"]):
                 words = words_of(text)
@@ -162,7 +162,7 @@ def _maybe(filled: np.ndarray, keys: np.ndarray) -> np.ndarray:
 
 def _sets(width: int, filled):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             rows = np.flatnonzero(_maybe(filled.value, batch["key"].to_numpy()))
             part = batch.take(pa.array(rows))
             digests, sets = [], []

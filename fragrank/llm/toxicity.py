@@ -208,7 +208,7 @@ def score(docs: DataFrame, model: OrdinalModel, reject: float | None = None) ->
     judge = _judge(shared)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             chances, severity = judge(batch["text"].to_pylist())
             ladder = np.concatenate([np.ones((len(chances), 1)), chances, np.zeros((len(chances), 1))], 1)
             grade = (ladder[:, :-1] - ladder[:, 1:]).argmax(1).astype(np.int32)
@@ -227,7 +227,7 @@ def keep_clean(docs: DataFrame, model: OrdinalModel, reject: float | None = None
     judge, at, reject = _judge(shared), docs.columns.index("text"), model.cut if reject is None else reject
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             chances, _ = judge(batch.column(at).to_pylist())
             yield batch.filter(pa.array(chances[:, 0] < reject))
         _held.clear()
