@@ -5,11 +5,13 @@ with its count over the total plus the number of distinct symbols, which is the
 escape's weight; an escape goes to the next shorter context, where the symbols
 that the longer one has seen are excluded.
 
-Pretrained: n-grams of all training documents are counted exactly; the contexts
-with the most positions become nodes of a trie, whose size is a parameter. As
-counts are static, the symbols excluded below a context are a property of that
-context, so each node's full distribution is computed once and a text is scored
-by gathers from tables. Adaptive: one text at a time, the trie growing as it is read.
+Pretrained: n-grams of all training documents are counted exactly, and every
+context of the training texts is kept. As counts are static, the symbols excluded
+below a context are a property of that context, so its escapes are computed once
+and a position is scored by finding the longest context that has seen its symbol.
+A model of more contexts than one pass may hold is dealt into groups by the last
+two bytes of a context; each pass scores the positions of one group, with equal
+results. Adaptive: one text at a time, the trie growing as it is read.
 
 The baseline is the smoothed unigram model of words. Words frequent enough to be
 bounded in number are broadcast; the others are joined.
@@ -31,7 +33,7 @@ from pyspark.sql import functions as F
 from . import common as C
 
 ORDER = 5
-MAX_NODES = 100_000  # contexts of the trie: those with the most positions, of all orders together
+PASS_NODES = 1_000_000  # contexts of all orders that one pass over the texts holds; more take more passes
 HEAD_SHARE = 1_000_000  # a word is broadcast if it holds 1/HEAD_SHARE of all tokens: so many words at most
 END = 256
 SYMBOLS = 257
@@ -120,7 +122,7 @@ def _count(order: int):
 
 
 class Trie:
-    """Contexts by reversed bytes, each with the log10 distribution of its next symbol.
+    """Contexts by reversed bytes, each with the log10 distribution of its next symbol; for small models, as its tables are dense.
 
     Symbols seen in training have a column each; all others share the last column,
     which holds the probability of one of them. Node 0 is the empty context.
@@ -213,6 +215,141 @@ class Trie:
         return np.add.reduceat(each, np.cumsum(sizes) - sizes)
 
 
+class Contexts:
+    """All contexts of a model, or those of one of several groups, by sorted grams; scores as Trie does, in memory of the grams seen.
+
+    Orders 0 and 1 are whole in every group. Texts are UTF-8, which has bytes
+    that never occur, so order 0 always leaves symbols to escape to.
+    """
+
+    def __init__(self, tables: list[tuple[np.ndarray, np.ndarray]], group: int = 0, groups: int = 1):
+        """``tables``: for each order from 0 the grams (context bytes, 9 bits of symbol) and counts."""
+        self.order, self.group, self.groups = len(tables) - 1, group, groups
+        self.codes, self.ids, self.counts, self.whole, self.escape, self.chain, self.weight = [], [], [], [], [], [], []
+        before = None
+        for k, (codes, counts) in enumerate(tables):
+            codes = np.asarray(codes, np.int64)
+            order = np.argsort(codes, kind="stable")
+            codes, counts = codes[order], np.asarray(counts, float)[order]
+            ids, first = np.unique(codes >> 9, return_index=True)
+            distinct = np.diff(np.append(first, len(codes)))
+            total = np.add.reduceat(counts, first) if len(ids) else np.zeros(0)
+            if not k:
+                self.left = SYMBOLS - len(codes)
+            if k and len(ids):
+                up = np.searchsorted(self.ids[k - 1], ids & ((1 << (8 * (k - 1))) - 1))
+                shorter, n_up, total_up, distinct_up = before
+                again = n_up[np.searchsorted(shorter, codes & ((1 << (8 * (k - 1) + 9)) - 1))]
+                fresh = distinct_up[up] - distinct
+                weight = total_up[up] - np.add.reduceat(again, first) + fresh
+                chain = self.chain[k - 1][up] + np.log10(np.where(weight > 0, fresh / np.maximum(weight, 1), 1.0))
+            else:
+                weight, chain = np.ones(len(ids)), np.zeros(len(ids))
+            before = codes, counts, total, distinct
+            if k < self.order:
+                self.codes.append(codes)
+                self.counts.append(counts.astype(np.int64))
+            self.ids.append(ids)
+            self.whole.append(np.log10(total + distinct))
+            self.escape.append(np.log10(distinct / (total + distinct)))
+            self.chain.append(chain)  # escapes of all shorter contexts, each without what the longer one has seen
+            self.weight.append(np.log10(np.maximum(weight, 1)))  # of the next shorter context, likewise
+        self._index(codes, np.log10(counts) - np.repeat(self.whole[-1], distinct))
+
+    def _index(self, keys: np.ndarray, values: np.ndarray) -> None:
+        """Open-addressed table of the longest grams, the only place that holds them."""
+        self.bits = max(4, (4 * len(keys) // 3).bit_length())
+        size = 1 << self.bits
+        self.keys, self.values = np.full(size, -1, np.int64), np.zeros(size)
+        at = self._home(keys)
+        while len(keys):
+            first = np.unique(at, return_index=True)[1]
+            own = first[self.keys[at[first]] == -1]
+            self.keys[at[own]], self.values[at[own]] = keys[own], values[own]
+            rest = np.ones(len(keys), bool)
+            rest[own] = False
+            keys, values, at = keys[rest], values[rest], (at[rest] + 1) & (size - 1)
+
+    def _home(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def each(self, codes: np.ndarray) -> np.ndarray:
+        """log10 probability of each gram (context bytes, 9 bits of symbol)."""
+        at = self._home(codes)
+        held = self.keys[at]
+        out = self.values[at]
+        hit = held == codes
+        again = np.flatnonzero(~hit & (held != -1))
+        while len(again):
+            at[again] = (at[again] + 1) & ((1 << self.bits) - 1)
+            held = self.keys[at[again]]
+            found = held == codes[again]
+            own = again[found]
+            hit[own], out[own] = True, self.values[at[own]]
+            again = again[~found & (held != -1)]
+        rest = np.flatnonzero(~hit)
+        if len(rest):
+            other, back = np.unique(codes[rest], return_inverse=True)
+            out[rest] = self._escaped(other)[back]
+        return out
+
+    def _escaped(self, codes: np.ndarray) -> np.ndarray:
+        """The same by descent from the longest known context."""
+
+        def find(table: np.ndarray, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            at = np.minimum(np.searchsorted(table, keys), max(0, len(table) - 1))
+            return at, table[at] == keys if len(table) else np.zeros(len(keys), bool)
+
+        out = np.zeros(len(codes))
+        last = np.full(len(codes), -1, np.int64)  # the context one longer, if known
+        open_ = np.arange(len(codes))
+        for k in range(self.order, -1, -1):
+            own = codes[open_] & ((1 << (8 * k + 9)) - 1)
+            node, known = find(self.ids[k], own >> 9)
+            gram, hit = find(self.codes[k], own) if k < self.order else (node, np.zeros(len(own), bool))
+            below = last[open_] >= 0
+            first, later, down = hit & ~below, hit & below, known & ~hit & ~below
+            if hit.any():
+                out[open_[first]] = np.log10(self.counts[k][gram[first]]) - self.whole[k][node[first]]
+                longer = last[open_[later]]
+                out[open_[later]] += np.log10(self.counts[k][gram[later]]) - self.chain[k + 1][longer] - self.weight[k + 1][longer]
+            out[open_[down]] = self.escape[k][node[down]] + self.chain[k][node[down]]
+            last[open_[known]] = node[known]
+            open_ = open_[~hit]
+        out[open_] -= math.log10(self.left)
+        return out
+
+    def score(self, texts: list[bytes]) -> np.ndarray:
+        """log10 probability of each lower-cased text with its end, over the positions of the group."""
+        sizes = np.array([len(x) + 1 for x in texts], np.int64)
+        pad = bytes([START]) * self.order
+        flat = np.frombuffer(b"".join(pad + x + b"\0" for x in texts), np.uint8)
+        ends = np.cumsum(sizes + self.order) - 1
+        n = len(flat) - self.order
+        code = np.zeros(n, np.int64)
+        for k in range(self.order):
+            code <<= 8
+            code |= flat[k : k + n]
+        code <<= 9
+        symbol = flat[self.order :].astype(np.int64)
+        symbol[ends - self.order] = END
+        code |= symbol
+        del symbol
+        code = code[C.ranges(ends + 1 - sizes - self.order, sizes)]
+        if self.groups == 1:
+            each = self.each(code)
+        else:
+            each = np.zeros(len(code))
+            own = np.flatnonzero(group_of(code >> 9, self.groups) == self.group)
+            each[own] = self.each(code[own])
+        return np.add.reduceat(each, np.cumsum(sizes) - sizes)
+
+
+def group_of(context: np.ndarray, groups: int) -> np.ndarray:
+    """Group of a context by its last two bytes."""
+    return (context & 0xFFFF) % groups
+
+
 class Adaptive:
     """The same prediction with a trie that grows with the text it reads."""
 
@@ -268,51 +405,57 @@ def adaptive_scores(docs: DataFrame, order: int = 3) -> DataFrame:
 SCORED = "row long, doc_id long, held_out boolean, n_tokens long, head_known long, head_score double, score double, tail array<binary>"
 
 
+def _scores(trie: Contexts, texts: list[bytes]) -> np.ndarray:
+    scores, group, size = [np.zeros(0)], [], 0
+    for text in texts:
+        group.append(text)
+        size += len(text)
+        if size >= 250_000:
+            scores.append(trie.score(group))
+            group, size = [], 0
+    if group:
+        scores.append(trie.score(group))
+    return np.concatenate(scores)
+
+
 def _score(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
         trie, head = shared.value
-        row = TaskContext.get().partitionId() << 40
-        for batch in batches:
-            for start in range(0, batch.num_rows, 256):
-                part = batch.slice(start, 256)
-                ids, texts = part["doc_id"].to_pylist(), [(x or b"").translate(C.LOWER_BYTES) for x in C.binary(part["text"])]
-                scores, group, size = [], [], 0
-                for text in texts:
-                    group.append(text)
-                    size += len(text)
-                    if size >= 1_000_000:
-                        scores.append(trie.score(group))
-                        group, size = [], 0
-                if group:
-                    scores.append(trie.score(group))
-                n, known, sums, tails = [], [], [], []
-                for text in texts:
-                    words = text.split()
-                    words.append(b"")
-                    found = list(map(head.get, words))
-                    tail = [w for w, x in zip(words, found, strict=True) if x is None] if None in found else []
-                    n.append(len(words)), known.append(len(words) - len(tail)), tails.append(tail)
-                    sums.append(math.fsum(x for x in found if x is not None))
-                rows = len(texts)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(range(row, row + rows), pa.int64()), pa.array(ids, pa.int64()), pa.array([held_out(x) for x in ids]), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(sums, pa.float64()), pa.array(np.concatenate(scores)), pa.array(tails, pa.list_(pa.binary()))],
-                    ["row", "doc_id", "held_out", "n_tokens", "head_known", "head_score", "score", "tail"],
-                )
-                row += rows
+        for part in C.slices(batches):
+            ids, texts = part["doc_id"].to_pylist(), [(x or b"").translate(C.LOWER_BYTES) for x in C.binary(part["text"])]
+            n, known, sums, tails = [], [], [], []
+            for text in texts:
+                words = text.split()
+                words.append(b"")
+                found = list(map(head.get, words))
+                tail = [w for w, x in zip(words, found, strict=True) if x is None] if None in found else []
+                n.append(len(words)), known.append(len(words) - len(tail)), tails.append(tail)
+                sums.append(math.fsum(x for x in found if x is not None))
+            yield pa.RecordBatch.from_arrays(
+                [part["row"], pa.array(ids, pa.int64()), pa.array([held_out(x) for x in ids]), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(sums, pa.float64()), pa.array(_scores(trie, texts)), pa.array(tails, pa.list_(pa.binary()))],
+                ["row", "doc_id", "held_out", "n_tokens", "head_known", "head_score", "score", "tail"],
+            )
+
+    return run
+
+
+def _score_group(shared):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in C.slices(batches):
+            texts = [(x or b"").translate(C.LOWER_BYTES) for x in C.binary(part["text"])]
+            yield pa.RecordBatch.from_arrays([part["row"], pa.array(_scores(shared.value, texts))], ["row", "more"])
 
     return run
 
 
-def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = MAX_NODES, head_share: int = HEAD_SHARE) -> DataFrame:
+def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = PASS_NODES, head_share: int = HEAD_SHARE) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every row.
 
     A null text counts as empty: one token, the end. A null doc_id has the
     checksum of no bytes and so trains. Without training rows every symbol is
     equally likely and base_score is the log10 of 1 over one for each token.
     Repeated rows count as often as they stand and score alike. Other columns
-    are ignored.
+    are ignored. ``max_nodes`` bounds the contexts of one pass, not the result.
     """
     spark = docs.sparkSession
     scratch = C.Scratch(spark)
@@ -320,14 +463,28 @@ def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = MAX_NO
     counts = scratch.keep(docs.mapInArrow(_count(order), COUNTS).groupBy("word", "gram").agg(F.sum("n").alias("n")), "counts")
     words, grams = counts.where("word is not null").select("word", "n"), counts.where("word is null").select("gram", "n")
     tokens, types = words.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count("*")).first()
-    model = _trained(grams, order, max_nodes, scratch)
+    grams, groups = _trained(grams, order, max_nodes, scratch)
     cut = max(1, -(-tokens // head_share))
     below = 0.5 * (types + 1) + tokens
     frequent = words.where(F.col("n") >= cut).toArrow()
     head = dict(zip(frequent["word"].to_pylist(), np.log10((frequent["n"].to_numpy() + 0.5) / below).tolist(), strict=True))
     del frequent
-    shared = spark.sparkContext.broadcast((model, head))
-    scored = scratch.keep(docs.mapInArrow(_score(shared), SCORED), "scored")
+    numbered = docs.withColumn("row", F.monotonically_increasing_id())
+    if groups > 1:
+        numbered = scratch.keep(numbered, "numbered")
+    shared = spark.sparkContext.broadcast((_model(grams, order, 0, groups), head))
+    scored = scratch.keep(numbered.mapInArrow(_score(shared), SCORED), "scored")
+    shared.unpersist()  # the workers may go on to other stages
+    if groups > 1:
+        parts = []
+        for group in range(1, groups):
+            own = spark.sparkContext.broadcast(_model(grams, order, group, groups))
+            parts.append(scratch.keep(numbered.select("row", "text").mapInArrow(_score_group(own), "row long, more double"), f"group{group}"))
+            own.unpersist()
+        more = reduce(DataFrame.unionByName, parts).groupBy("row").agg(F.sum("more").alias("more"))
+        scored = scored.join(more, "row").withColumn("score", F.col("score") + F.col("more")).drop("more")
+        scored = scratch.keep(scored, "summed")
+    scratch.drop("grams")
     rare = words.where(F.col("n") < cut)
     tail = scored.select("row", F.explode("tail").alias("word")).groupBy("row", "word").agg(F.count("*").alias("k"))
     tail = tail.join(rare, "word", "left").groupBy("row").agg(
@@ -346,32 +503,26 @@ def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = MAX_NO
     )
 
 
-def _trained(grams: DataFrame, order: int, max_nodes: int, scratch: C.Scratch) -> Trie:
-    """The trie of the contexts that reach a common number of positions, set so that at most ``max_nodes`` do.
+def _trained(grams: DataFrame, order: int, max_nodes: int, scratch: C.Scratch) -> tuple[DataFrame, int]:
+    """k, gram, n of every order, and the groups that leave a pass about ``max_nodes`` contexts.
 
     Every order's grams come from all of the longest ones, so all orders rest on
-    the same counts. The driver gets a histogram of the contexts' sizes in steps of
-    a sixteenth of a doubling, then at most 257 grams of each node.
+    the same counts.
     """
     each = [grams.select(F.lit(k).cast("byte").alias("k"), F.col("gram").bitwiseAND(F.lit((1 << (8 * k + 9)) - 1)).alias("gram"), "n") for k in range(order + 1)]
     counted = reduce(DataFrame.unionByName, each).groupBy("k", "gram").agg(F.sum("n").alias("n"))
     counted = scratch.keep(counted, "grams")
-    context = F.shiftright("gram", 9)
-    held = counted.where("k > 0").groupBy("k", context.alias("context")).agg(F.sum("n").alias("held"))
-    size = F.floor(F.log2("held") * 16 + 1e-9)
-    steps = dict(held.groupBy(size.alias("step")).count().toLocalIterator())
-    least, nodes_so_far = 0, 0
-    for step in sorted(steps, reverse=True):
-        nodes_so_far += steps[step]
-        if nodes_so_far > max_nodes:
-            least = step + 1
-            break
-    nodes = held.where(size >= least).select("k", "context")
-    kept = counted.where("k = 0").unionByName(counted.join(nodes, (counted["k"] == nodes["k"]) & (context == nodes["context"]), "left_semi"))
-    found = kept.toArrow()
-    scratch.drop("grams")
+    nodes = counted.select("k", F.shiftright("gram", 9).alias("context")).distinct().count()
+    return counted, max(1, -(-nodes // max_nodes)) if order > 1 else 1
+
+
+def _model(counted: DataFrame, order: int, group: int, groups: int) -> Contexts:
+    """The contexts of one group."""
+    if groups > 1:
+        counted = counted.where((F.col("k") < 2) | (F.shiftright("gram", 9).bitwiseAND(F.lit(0xFFFF)) % groups == group))
+    found = counted.toArrow()
     orders = found["k"].to_numpy()
-    return Trie([tuple(found[c].to_numpy()[orders == k] for c in ("gram", "n")) for k in range(order + 1)])
+    return Contexts([tuple(found[c].to_numpy()[orders == k] for c in ("gram", "n")) for k in range(order + 1)], group, groups)
 
 
 def op8_ppm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -339,6 +339,30 @@ def test_scores_against_brute_force(spark):
         assert math.isclose(small[i], trie.score([t.encode().translate(common.LOWER_BYTES)])[0], rel_tol=1e-6)
 
 
+def test_no_context_is_dropped(spark):
+    texts = ["abracadabra abra", "banana band", "the cat sat on the mat", "zq", ""] * 3
+    rows = [*enumerate(texts), (100, "the band zz é"), (101, "qqq")]
+    slow = lm_ppm.Adaptive(lm_ppm.ORDER)
+    for i, t in rows:
+        if not lm_ppm.held_out(i):
+            whole = b"\n" * lm_ppm.ORDER + t.encode()
+            for k in range(lm_ppm.ORDER, len(whole) + 1):
+                slow.update(whole[k - lm_ppm.ORDER : k], whole[k] if k < len(whole) else lm_ppm.END)
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    for most in (10**6, 40):  # of a pass; the score is that of all contexts
+        for r in lm_ppm.score_documents(docs, max_nodes=most).join(docs, "doc_id").collect():
+            assert math.isclose(r.score, slow.code(r.text.encode(), learn=False), rel_tol=1e-9)
+
+
+@pytest.mark.parametrize("least", [1, 3])
+def test_contexts_score_as_the_trie(least):
+    rng = np.random.default_rng(5)
+    texts = [bytes(rng.integers(97, 103, n).tolist()) for n in (400, 30, 0, 900)]
+    tables = brute_tables(texts, 4, least)
+    other = [*texts, b"abcz", b"zz\xc3\xa9", b"fafafaf"]
+    assert np.allclose(lm_ppm.Contexts(tables).score(other), lm_ppm.Trie(tables).score(other), atol=1e-4)
+
+
 def test_scores_of_awkward_rows(awkward, nothing):
     check_scores([(r.doc_id, r.text) for r in awkward.collect()], lm_ppm.score_documents(awkward).collect())
     assert lm_ppm.score_documents(nothing).count() == 0
