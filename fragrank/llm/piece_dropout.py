@@ -2,11 +2,12 @@
 
 A text is cut where no piece can reach across: before each run of spaces and
 around line feeds. Each chunk's symbols are merged from an agenda, the best piece
-first; a candidate that comes up is skipped if a keyed hash of the chunk, its
-place and its piece falls below the dropout rate, and is then gone. The key holds
-the seed and a variant that a hash of the document's id and the chunk's position
-picks, so a word is cut in several ways over a corpus while equal runs give equal
-pieces. Characters without a piece are spelled by byte pieces, a literal U+2581
+first; a candidate that comes up is skipped if a keyed hash of its place and its
+piece falls below the dropout rate, and is then gone. The key holds the seed, the
+document's id and the chunk's position, so every occurrence of a word has draws of
+its own while equal runs give equal pieces. Of a chunk only the cut without
+dropout is kept, with the candidates that come up on the way to it: an occurrence
+that skips none of them takes that cut, any other is cut anew. Characters without a piece are spelled by byte pieces, a literal U+2581
 among them, so every text decodes to itself.
 
 The vocabulary is read on the driver and shipped with the job; nothing is trained.
@@ -20,7 +21,6 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 from functools import cached_property
 from hashlib import blake2b
-from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
@@ -31,7 +31,6 @@ from . import common as C
 
 MODEL = "/opt/tokenizers/piece_bpe_32k.model"
 DROPOUT = 0.1
-VARIANTS = 16
 SPACE = "▁"
 LITERAL = "▁\x00"  # stands for U+2581 in a text; no piece holds U+0000
 CHUNK = re.compile(r"\n| *[^ \n]+| +")
@@ -82,8 +81,11 @@ class Vocabulary:
         return out
 
 
-def segment(chunk: str, vocabulary: Vocabulary, key: int = 0, rate: int = 0) -> list[int]:
-    """Ids of one chunk; a candidate merge is skipped where its keyed 53-bit hash is below ``rate``."""
+def segment(chunk: str, vocabulary: Vocabulary, key: int = 0, rate: int = 0, tests: list[int] | None = None) -> list[int]:
+    """Ids of one chunk; a candidate merge is skipped where its keyed 53-bit hash is below ``rate``.
+
+    ``tests`` takes what each candidate that came up adds to the key.
+    """
     merges = vocabulary.merges
     symbols: list[str | None] = [SPACE if c == " " else LITERAL if c == SPACE else c for c in chunk]
     n = len(symbols)
@@ -98,6 +100,8 @@ def segment(chunk: str, vocabulary: Vocabulary, key: int = 0, rate: int = 0) ->
         order, left, right, piece = heapq.heappop(agenda)
         if symbols[left] is None or symbols[right] is None or symbols[left] + symbols[right] != pieces[piece]:
             continue
+        if tests is not None:
+            tests.append((piece * 0x9E3779B97F4A7C15 + left * 0xBF58476D1CE4E5B9 + right * 0x94D049BB133111EB) & _MASK)
         if rate:
             h = (key + piece * 0x9E3779B97F4A7C15 + left * 0xBF58476D1CE4E5B9 + right * 0x94D049BB133111EB) & _MASK
             h = ((h ^ (h >> 30)) * 0xBF58476D1CE4E5B9) & _MASK
@@ -177,10 +181,11 @@ class PairTable:
         return out
 
 
-def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, keys: np.ndarray, rate: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, keys: np.ndarray, rate: int, tests: list[tuple[np.ndarray, np.ndarray]] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """segment() of many chunks at once: ids of all, and each chunk's first place in them and count.
 
-    Each round takes the best candidate of every short chunk.
+    Each round takes the best candidate of every short chunk. ``tests`` takes
+    chunks' numbers and what a candidate of theirs that came up adds to the key.
     """
     sizes = np.fromiter(map(len, chunks), np.int64, len(chunks))
     points = np.frombuffer("".join(chunks).encode("utf-32-le", "surrogatepass"), np.uint32)
@@ -192,7 +197,10 @@ def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, ke
     place, count = np.zeros(len(chunks), np.int64), np.zeros(len(chunks), np.int64)
     parts, end = [], 0
     for row in np.flatnonzero(strange):
-        ids = np.array(segment(chunks[row], vocabulary, int(keys[row]), rate), np.int32)
+        met: list[int] | None = None if tests is None else []
+        ids = np.array(segment(chunks[row], vocabulary, int(keys[row]), rate, met), np.int32)
+        if met:
+            tests.append((np.full(len(met), row), np.array(met, np.uint64)))
         place[row], count[row] = end, len(ids)
         parts.append(ids)
         end += len(ids)
@@ -202,14 +210,17 @@ def segment_many(chunks: list[str], vocabulary: Vocabulary, table: PairTable, ke
         low = high + 1
         for group in np.array_split(rows, max(1, -(-len(rows) // 65_536))):
             if len(group):
-                ids, counts = _merge_rows(high, symbols, starts[group], sizes[group], table, keys[group], rate)
+                met = None if tests is None else []
+                ids, counts = _merge_rows(high, symbols, starts[group], sizes[group], table, keys[group], rate, met)
+                if met:
+                    tests += [(group[r], added) for r, added in met]
                 place[group], count[group] = end + np.cumsum(counts) - counts, counts
                 parts.append(ids)
                 end += len(ids)
     return np.concatenate(parts) if parts else np.zeros(0, np.int32), place, count
 
 
-def _merge_rows(width: int, symbols: np.ndarray, starts: np.ndarray, sizes: np.ndarray, table: PairTable, keys: np.ndarray, rate: int) -> tuple[np.ndarray, np.ndarray]:
+def _merge_rows(width: int, symbols: np.ndarray, starts: np.ndarray, sizes: np.ndarray, table: PairTable, keys: np.ndarray, rate: int, tests: list | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Ids and counts of rows of symbols; a merged symbol keeps its left column, and columns are linked to those before and behind."""
     column, n, none = np.arange(width), len(starts), table.none
     inside = column < sizes[:, None]
@@ -234,8 +245,12 @@ def _merge_rows(width: int, symbols: np.ndarray, starts: np.ndarray, sizes: np.n
         row, piece = open_ * w, table.piece_of[best]
         at = row + j
         right = flat_behind[at].astype(np.int64)
+        if rate or tests is not None:
+            added = piece.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + j.astype(np.uint64) * np.uint64(0xBF58476D1CE4E5B9) + right.astype(np.uint64) * np.uint64(0x94D049BB133111EB)
+        if tests is not None:
+            tests.append((open_, added))
         if rate:
-            h = C.mix64(keys[open_] + piece.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + j.astype(np.uint64) * np.uint64(0xBF58476D1CE4E5B9) + right.astype(np.uint64) * np.uint64(0x94D049BB133111EB))
+            h = C.mix64(keys[open_] + added)
             merge = (h >> np.uint64(11)) >= np.uint64(rate)
             flat_r[at[~merge]] = none
             row, piece, at, right, j = row[merge], piece[merge], at[merge], right[merge], j[merge]
@@ -254,15 +269,15 @@ def _merge_rows(width: int, symbols: np.ndarray, starts: np.ndarray, sizes: np.n
 class Encoder:
     """Encodes texts of one vocabulary, rate and seed, keeping the chunks it has met within bounds."""
 
-    def __init__(self, vocabulary: Vocabulary, dropout: float = DROPOUT, seed: int = 0, variants: int = VARIANTS):
+    def __init__(self, vocabulary: Vocabulary, dropout: float = DROPOUT, seed: int = 0):
         self.vocabulary, self.seed, self.table = vocabulary, seed, PairTable(vocabulary)
         self.rate = round(dropout * (1 << 53))
-        self.variants = variants if self.rate else 1
         self._forget()
 
     def _forget(self) -> None:
         self.numbers = _Numbers()
-        self.cut = np.full(1 << 16, -1, np.int32)  # entry of a chunk's number times the variants plus its variant
+        self.cut = np.full(1 << 16, -1, np.int32)  # entry of a chunk's number
+        self.tests, self.test_place, self.test_count = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)  # of an entry's candidates
         self.place, self.count = np.zeros(0, np.int64), np.zeros(0, np.int64)  # of an entry's ids in the pool
         self.pool = np.zeros(0, np.int32)
 
@@ -273,7 +288,7 @@ class Encoder:
     def encode_many(self, texts: list[str], keys: list) -> list[np.ndarray]:
         """Ids of each text, all chunks that are new cut together."""
         parts: list[list[np.ndarray]] = [[] for _ in texts]
-        waiting: list[tuple[int, np.ndarray]] = []
+        waiting: list[tuple[int, np.ndarray, np.ndarray]] = []
         held = 0
         for k, (text, key) in enumerate(zip(texts, keys, strict=True)):
             chunks = CHUNK.findall(" " + text)
@@ -281,10 +296,7 @@ class Encoder:
             for start in range(0, len(chunks), PART):
                 part = chunks[start : start + PART]
                 codes = np.fromiter(map(self.numbers.__getitem__, part), np.int64, len(part))
-                if self.variants > 1:
-                    place = np.arange(start, start + len(part), dtype=np.uint64) + own
-                    codes = codes * self.variants + (C.mix64(place) % np.uint64(self.variants)).astype(np.int64)
-                waiting.append((k, codes))
+                waiting.append((k, codes, C.mix64(np.arange(start, start + len(part), dtype=np.uint64) + own)))
                 held += len(part)
                 if held >= GROUP:
                     self._settle(waiting, parts)
@@ -292,36 +304,52 @@ class Encoder:
         self._settle(waiting, parts)
         return [np.concatenate(x) if len(x) != 1 else x[0] for x in parts]
 
-    def _settle(self, waiting: list[tuple[int, np.ndarray]], parts: list[list[np.ndarray]]) -> None:
-        """Cut what is new and deal out the ids of the chunks that wait."""
+    def _settle(self, waiting: list[tuple[int, np.ndarray, np.ndarray]], parts: list[list[np.ndarray]]) -> None:
+        """Cut what is new, cut anew where a draw skips a candidate, and deal out the ids of the chunks that wait."""
         if not waiting:
             return
-        codes = np.concatenate([x for _, x in waiting])
-        while len(self.cut) <= len(self.numbers.chunks) * self.variants:
+        codes = np.concatenate([x for _, x, _ in waiting])
+        while len(self.cut) <= len(self.numbers.chunks):
             self.cut = np.concatenate([self.cut, np.full_like(self.cut, -1)])
         new = np.unique(codes[self.cut[codes] < 0])
         if len(new):
-            at, variant = np.divmod(new, self.variants)
-            chunks = [self.numbers.chunks[n] for n in at.tolist()]
-            ids, place, count = segment_many(chunks, self.vocabulary, self.table, self._keys(chunks, variant), self.rate)
-            self.cut[new] = len(self.place) + np.arange(len(new))
-            self.place, self.count = np.concatenate([self.place, place + len(self.pool)]), np.concatenate([self.count, count])
-            self.pool = np.concatenate([self.pool, ids])
+            self._keep(new)
         entry = self.cut[codes]
-        counts = self.count[entry]
-        ids = self.pool[C.ranges(self.place[entry], counts)]
-        ends = np.cumsum(counts)[np.cumsum([len(x) for _, x in waiting]) - 1]
+        place, counts, pool = self.place[entry], self.count[entry], self.pool
+        if self.rate:
+            keys = np.concatenate([x for _, _, x in waiting])
+            each = self.test_count[entry]
+            h = C.mix64(np.repeat(keys, each) + self.tests[C.ranges(self.test_place[entry], each)])
+            skips = np.append(0, np.cumsum((h >> np.uint64(11)) < np.uint64(self.rate)))
+            ends = np.cumsum(each)
+            again = np.flatnonzero(skips[ends] > skips[ends - each])
+            if len(again):
+                chunks = [self.numbers.chunks[n] for n in codes[again].tolist()]
+                ids, own, counts[again] = segment_many(chunks, self.vocabulary, self.table, keys[again], self.rate)
+                place[again], pool = own + len(pool), np.concatenate([pool, ids])
+        ids = pool[C.ranges(place, counts)]
+        ends = np.cumsum(counts)[np.cumsum([len(x) for _, x, _ in waiting]) - 1]
         start = 0
-        for (k, _), end in zip(waiting, ends.tolist(), strict=True):
+        for (k, _, _), end in zip(waiting, ends.tolist(), strict=True):
             parts[k].append(ids[start:end])
             start = end
         if len(self.place) > CACHE_ENTRIES or self.numbers.chars > CACHE_CHARS:
             self._forget()
 
-    def _keys(self, chunks: list[str], variant: np.ndarray) -> np.ndarray:
-        """Key of the draws of each chunk: of the seed, the variant and the chunk itself."""
-        hashed = np.fromiter(map(crc32, map(str.encode, chunks)), np.uint64, len(chunks))
-        return C.mix64(hashed + C.mix64(variant.astype(np.uint64) + np.uint64(self.seed % (1 << 32) << 20)))
+    def _keep(self, new: np.ndarray) -> None:
+        """Keep the cuts of chunks without dropout and the candidates on the way."""
+        chunks = [self.numbers.chunks[n] for n in new.tolist()]
+        met: list[tuple[np.ndarray, np.ndarray]] = []
+        ids, place, count = segment_many(chunks, self.vocabulary, self.table, np.zeros(len(chunks), np.uint64), 0, met)
+        self.cut[new] = len(self.place) + np.arange(len(new))
+        self.place, self.count = np.concatenate([self.place, place + len(self.pool)]), np.concatenate([self.count, count])
+        self.pool = np.concatenate([self.pool, ids])
+        rows = np.concatenate([np.zeros(0, np.int64), *[r for r, _ in met]])
+        order = np.argsort(rows, kind="stable")
+        each = np.bincount(rows, minlength=len(new))
+        self.test_place = np.concatenate([self.test_place, len(self.tests) + np.cumsum(each) - each])
+        self.test_count = np.concatenate([self.test_count, each])
+        self.tests = np.concatenate([self.tests, np.concatenate([np.zeros(0, np.uint64), *[x for _, x in met]])[order]])
 
     def decode(self, ids: np.ndarray) -> bytes:
         return decode(ids, self.vocabulary)

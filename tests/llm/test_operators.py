@@ -159,6 +159,18 @@ def test_dropout_varies_and_repeats(vocabulary):
     assert len(piece_dropout.Encoder(vocabulary, 1.0).encode("abc def", 1)) == 8
 
 
+def test_every_occurrence_has_its_own_draws(vocabulary):
+    encoder, documents, chunk = piece_dropout.Encoder(vocabulary, 0.1), 3_000, " internationalization"
+    cuts = Counter(tuple(x.tolist()) for x in encoder.encode_many([chunk[1:]] * documents, list(range(documents))))
+    assert len(cuts) > 16
+    text = " ".join(["internationalization", "日本x", "the", "ab" * 60, "the"] * 50)
+    chunks = piece_dropout.CHUNK.findall(" " + text)
+    own = int.from_bytes(piece_dropout.blake2b(b"0/7", digest_size=8).digest(), "little")
+    keys = common.mix64(np.arange(len(chunks), dtype=np.uint64) + np.uint64(own))
+    due = [i for c, k in zip(chunks, keys.tolist(), strict=True) for i in piece_dropout.segment(c, vocabulary, k, encoder.rate)]
+    assert encoder.encode(text, 7).tolist() == due
+
+
 def test_pieces_decode_to_the_text(awkward, nothing):
     encoded = piece_dropout.encode_documents(awkward)
     rows = encoded.collect()
