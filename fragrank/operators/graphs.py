@@ -128,33 +128,66 @@ def _unit(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vectors.select("vec_id", F.transform("v", lambda x: x / norm).alias("v"))
 
 
-def graph_embeddings(spark: SparkSession, sf_dir: str, k: int = 10, how: str = "auto", planes: int = 6, tables: int = 24, max_exact: int = 20_000) -> DataFrame:
+def _best_of_blocks(k: int):
+    """The k best of a block of dst for each vector of a block of src."""
+    import numpy as np
+    import pyarrow as pa
+
+    def matrix(table):
+        order = np.argsort(ids := table["vec_id"].to_numpy())
+        flat = table["v"].combine_chunks().flatten().to_numpy(zero_copy_only=False)
+        return ids[order], flat.reshape(len(ids), -1)[order]
+
+    def run(left, right):
+        if not left.num_rows or not right.num_rows:
+            return pa.table({"src": pa.array([], pa.int64()), "dst": pa.array([], pa.int64()), "cosine": pa.array([], pa.float64())})
+        (src, a), (dst, b) = matrix(left), matrix(right)
+        parts = []
+        for start in range(0, len(src), 512):
+            own = src[start : start + 512]
+            cosine = np.round(a[start : start + 512] @ b.T, 9)
+            cosine[own[:, None] == dst] = -np.inf
+            most = min(k, len(dst))
+            least = np.partition(cosine, len(dst) - most, axis=1)[:, len(dst) - most]
+            row, column = np.nonzero((cosine >= least[:, None]) & (cosine > -np.inf))
+            order = np.lexsort((column, -cosine[row, column], row))
+            row, column = row[order], column[order]
+            first = np.searchsorted(row, row)
+            keep = np.arange(len(row)) - first < k
+            parts.append((own[row[keep]], dst[column[keep]], cosine[row[keep], column[keep]]))
+        return pa.table(dict(zip(("src", "dst", "cosine"), (np.concatenate(x) for x in zip(*parts, strict=True)), strict=True)))
+
+    return run
+
+
+def graph_embeddings(spark: SparkSession, sf_dir: str, k: int = 10, how: str = "exact", planes: int = 6, tables: int = 24, block: int = 8_192) -> DataFrame:
     """The k nearest vectors by cosine.
 
-    exact: every pair, for at most ``max_exact`` vectors; lsh: pairs that share
-    one of several hyperplane buckets; auto: exact as long as it may.
+    exact: all vectors against all at every size, as matrix products of blocks
+    of about ``block`` vectors whose best k are merged; lsh, only where asked
+    for: pairs that share one of several hyperplane buckets, which misses some.
     """
-    n = read_table(spark, sf_dir, "embeddings").count()
-    how = how if how != "auto" else "exact" if n <= max_exact else "lsh"
-    if how == "exact" and n > max_exact:
-        raise ValueError(f"more than {max_exact} vectors for all pairs")
     unit = _unit(spark, sf_dir)
-    a, b = (unit.select(F.col("vec_id").alias(x), F.col("v").alias(f"v_{x}")) for x in ("src", "dst"))
+    best = Window.partitionBy("src").orderBy(F.desc("cosine"), "dst")
     if how == "lsh":
         import numpy as np
 
+        a, b = (unit.select(F.col("vec_id").alias(x), F.col("v").alias(f"v_{x}")) for x in ("src", "dst"))
         draw = np.random.default_rng(7)
         size = len(unit.first()["v"])
         side = lambda w: F.aggregate(F.zip_with("v", F.array(*[F.lit(float(x)) for x in w]), lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x) >= 0
         keys = [F.concat(F.lit(f"{t}:"), *[side(draw.standard_normal(size)).cast("int").cast("string") for _ in range(planes)]) for t in range(tables)]
         dealt = unit.select("vec_id", "v", F.explode(F.array(*keys)).alias("bucket"))
         near = dealt.select("bucket", F.col("vec_id").alias("src")).join(dealt.select("bucket", F.col("vec_id").alias("dst")), "bucket").where("src <> dst").select("src", "dst").distinct()
-        pairs = near.join(a, "src").join(b, "dst")
+        dot = F.aggregate(F.zip_with("v_src", "v_dst", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+        scored = near.join(a, "src").join(b, "dst").select("src", "dst", F.round(dot, 9).alias("cosine"))
     else:
-        pairs = a.join(b, F.col("src") != F.col("dst"))
-    dot = F.aggregate(F.zip_with("v_src", "v_dst", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    best = Window.partitionBy("src").orderBy(F.desc("cosine"), "dst")
-    scored = pairs.select("src", "dst", F.round(dot, 9).alias("cosine"))
+        blocks = max(1, -(-unit.count() // block))
+        own, others = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+        unit = unit.select(F.col("vec_id").cast("long").alias("vec_id"), "v")
+        left = unit.withColumn("i", own).withColumn("j", others).groupBy("i", "j")
+        right = unit.withColumn("j", own).withColumn("i", others).groupBy("i", "j")
+        scored = left.cogroup(right).applyInArrow(_best_of_blocks(k), "src long, dst long, cosine double")
     return scored.withColumn("rn", F.row_number().over(best)).where(F.col("rn") <= k).select("src", "dst")
 
 

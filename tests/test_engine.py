@@ -1,6 +1,7 @@
 """Selection, measures, synopses, sources, store, streams, churn and the oracles."""
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -174,6 +175,21 @@ def test_fragments_and_counting(spark):
     assert inner.count() == some.select("page_id").distinct().count() and inner.agg(F.sum("out_deg")).first()[0] == inside.count()
 
 
+def test_neighbours_of_many_vectors_are_exact(spark, tmp_path):
+    n, k = 20_500, 3
+    vectors = np.random.default_rng(3).standard_normal((n, 8))
+    rows = pd.DataFrame({"vec_id": np.arange(n), "embedding": list(vectors), "label": 0})
+    rows.to_parquet(tmp_path / "embeddings.parquet")
+    got = graphs.graph_embeddings(spark, str(tmp_path), k).toPandas()
+    assert (got.groupby("src").size() == k).all() and got["src"].nunique() == n
+    unit = vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
+    asked = np.arange(0, n, 97)
+    cosine = np.round(unit[asked] @ unit.T, 9)
+    cosine[np.arange(len(asked)), asked] = -2
+    due = {(s, d) for s, row in zip(asked.tolist(), np.argsort(-cosine, kind="stable")[:, :k].tolist(), strict=True) for d in row}
+    assert due == set(got[got["src"] % 97 == 0].itertuples(index=False, name=None))
+
+
 def test_lsh_neighbours_have_recall(spark):
     exact, near = ({tuple(r) for r in graphs.graph_embeddings(spark, SMALL, how=h).collect()} for h in ("exact", "lsh"))
     assert len(exact & near) / len(exact) > 0.5
