@@ -2,7 +2,9 @@
 
 Documents fall into cells of source, language and topic. The cells' tokens are
 raked in turn to the target shares of each of the three marginals, a cell never
-above what it holds. A document is then sampled with its cell's fitted tokens
+above what it holds. What a marginal's value cannot hold of its share goes to the
+others of that marginal, and what the cells lose to their bounds goes to cells
+with room, so that the mixture holds its whole budget. A document is then sampled with its cell's fitted tokens
 over its actual tokens as probability, by a keyed hash of its id.
 
 The topic is a column where the table has one; else a coarse class of the text's
@@ -81,6 +83,75 @@ def rake_distributed(cells: DataFrame, targets: dict[str, DataFrame], budget: fl
     return now
 
 
+FILLS = 200  # at most so many turns of handing on; each fills a cell or ends
+
+
+def fill_local(cells, targets: dict[str, dict[str, float]], budget: float, rounds: int):
+    """Raking with bounds of a pandas table of cells that spends the whole budget; adds the column fitted."""
+    held = cells["tokens"].to_numpy(float)
+    codes = {d: cells[d].astype("category").cat for d in DIMS}
+    goals = {}
+    for d in DIMS:
+        share = np.array([targets[d][k] for k in codes[d].categories])
+        most = np.bincount(codes[d].codes.to_numpy(), held, len(share))
+        goal = np.minimum(budget * share, most)
+        for _ in range(FILLS):
+            left, room = budget - goal.sum(), share * (goal < most)
+            if left <= 1e-12 * budget or not room.sum():
+                break
+            goal = np.minimum(goal + left * room / room.sum(), most)
+        goals[d] = goal
+    x = held * (budget / held.sum())
+    for _ in range(rounds):
+        for d in DIMS:
+            at = codes[d].codes.to_numpy()
+            sums = np.bincount(at, np.minimum(x, held), len(goals[d]))
+            x = x * np.divide(goals[d], sums, out=np.zeros_like(sums), where=sums > 0)[at]
+    x = np.minimum(x, held)
+    for _ in range(FILLS):
+        free = (x < held) & (x > 0)
+        left = budget - x.sum()
+        if abs(left) <= 1e-12 * budget or not free.any():
+            break
+        # Too much is taken back from all cells alike, too little given to those with room.
+        x = np.minimum(x * (1 + left / x[free].sum()), held) if left > 0 else x * (budget / x.sum())
+    return cells.assign(fitted=x)
+
+
+def fill_distributed(cells: DataFrame, targets: dict[str, DataFrame], budget: float, rounds: int, scratch: C.Scratch) -> DataFrame:
+    """The same over a table of cells too large for the driver."""
+    held = F.col("tokens").cast("double")
+    goals = {}
+    for d in DIMS:
+        goal = cells.groupBy(d).agg(F.sum("tokens").cast("double").alias("most")).join(targets[d], d).withColumn("goal", F.least(F.col("share") * budget, "most"))
+        for n in range(FILLS):
+            goal = scratch.keep(goal, f"goal-{d}-{n}")
+            spent, room = goal.agg(F.sum("goal"), F.sum(F.when(F.col("goal") < F.col("most"), F.col("share")))).first()
+            left = budget - (spent or 0.0)
+            if left <= 1e-12 * budget or not room:
+                break
+            goal = goal.withColumn("goal", F.when(F.col("goal") < F.col("most"), F.least(F.col("goal") + F.col("share") * (left / room), "most")).otherwise(F.col("goal")))
+        goals[d] = goal.select(d, "goal")
+    total = cells.agg(F.sum("tokens")).first()[0] or 1
+    now = scratch.keep(cells.withColumn("fitted", held * (budget / total)), "fill0")
+    for n in range(rounds):
+        for d in DIMS:
+            margin = now.groupBy(d).agg(F.sum(F.least("fitted", held)).alias("_sum")).join(goals[d], d).select(d, F.when(F.col("_sum") > 0, F.col("goal") / F.col("_sum")).otherwise(0.0).alias("_by"))
+            now = now.join(margin, d).withColumn("fitted", F.col("fitted") * F.col("_by")).drop("_by")
+        now = scratch.keep(now, f"fill{n + 1}")
+        scratch.drop(f"fill{n}")
+    now = now.withColumn("fitted", F.least("fitted", held))
+    for n in range(FILLS):
+        now = scratch.keep(now, f"spent{n}")
+        spent, room = now.agg(F.sum("fitted"), F.sum(F.when(F.col("fitted") < held, F.col("fitted")))).first()
+        left = budget - (spent or 0.0)
+        if abs(left) <= 1e-12 * budget or not room:
+            break
+        by = 1 + left / room if left > 0 else budget / spent
+        now = now.withColumn("fitted", F.least(F.col("fitted") * by, held))
+    return now
+
+
 def tempered(cells: DataFrame, temper: dict[str, float]) -> dict[str, DataFrame]:
     """Target shares of each marginal: its tokens to a power, scaled to 1."""
     out = {}
@@ -90,11 +161,12 @@ def tempered(cells: DataFrame, temper: dict[str, float]) -> dict[str, DataFrame]
     return out
 
 
-def calibrate(cells: DataFrame, targets: dict[str, DataFrame] | None = None, temper: dict[str, float] = TEMPER, fraction: float = FRACTION, rounds: int = ROUNDS, max_driver_cells: int = MAX_DRIVER_CELLS) -> DataFrame:
+def calibrate(cells: DataFrame, targets: dict[str, DataFrame] | None = None, temper: dict[str, float] = TEMPER, fraction: float = FRACTION, rounds: int = ROUNDS, max_driver_cells: int = MAX_DRIVER_CELLS, spend: bool = True) -> DataFrame:
     """source, lang, topic, probability from cells(source, lang, topic, tokens).
 
     A marginal value without a target share is an error of the caller's; one that
-    holds no tokens gets none. ``fraction`` is of the tokens of all cells.
+    holds no tokens gets none. ``fraction`` is of the tokens of all cells. Without
+    ``spend`` the budget that cells lose to their bounds is lost.
     """
     scratch = C.Scratch(cells.sparkSession)
     cells = scratch.keep(cells, "cells")
@@ -104,11 +176,11 @@ def calibrate(cells: DataFrame, targets: dict[str, DataFrame] | None = None, tem
         shares = {d: dict(targets[d].toPandas().itertuples(index=False, name=None)) for d in DIMS}
         if rows.empty:
             return cells.select(*DIMS, F.lit(1.0).alias("probability"))
-        fitted = rake_local(rows, shares, fraction * float(rows["tokens"].sum()), rounds)
+        fitted = (fill_local if spend else rake_local)(rows, shares, fraction * float(rows["tokens"].sum()), rounds)
         fitted["probability"] = (fitted["fitted"] / fitted["tokens"]).clip(upper=1.0)
         return F.broadcast(cells.sparkSession.createDataFrame(fitted[[*DIMS, "probability"]], "source string, lang string, topic string, probability double"))
     budget = fraction * float(cells.agg(F.sum("tokens")).first()[0])
-    fitted = rake_distributed(cells, targets, budget, rounds, scratch)
+    fitted = (fill_distributed if spend else rake_distributed)(cells, targets, budget, rounds, scratch)
     return fitted.select(*DIMS, F.least(F.lit(1.0), F.col("fitted") / F.col("tokens")).alias("probability"))
 
 
@@ -142,7 +214,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def op7_ipf_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    mixed = mix(C.table(spark, sf_dir, "documents"))
+    mixed = mix(C.table(spark, sf_dir, "documents"), spend=False)  # the steps of the query's SQL
     return mixed.withColumn("probability", F.round("probability", 6))
 
 

@@ -274,6 +274,15 @@ def test_rakes_agree_and_meet_the_margins(spark):
     assert math.isclose(whole["fitted"].sum(), whole["tokens"].sum() / 2, rel_tol=1e-4)
 
 
+def test_mixture_spends_its_budget(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    rows = mixing.mix(docs).toPandas()
+    assert math.isclose((rows["n_tokens"] * rows["probability"]).sum(), mixing.FRACTION * rows["n_tokens"].sum(), rel_tol=1e-6)
+    spread = mixing.mix(docs, max_driver_cells=0, rounds=3).toPandas()
+    local = mixing.mix(docs, rounds=3).toPandas()
+    assert np.allclose(np.sort(spread["probability"]), np.sort(local["probability"]))
+
+
 def test_mixing_of_awkward_rows(awkward, nothing):
     assert mixing.mix(awkward).count() == 13
     chosen = mixing.sample(awkward)
