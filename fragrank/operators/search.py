@@ -72,6 +72,18 @@ def local_results(scores: DataFrame, routes: DataFrame, hosted: DataFrame, k: in
     return best.select("query_id", "doc_id", "score").dropDuplicates(["query_id", "doc_id"])
 
 
+def routed_results(scores: DataFrame, routes: DataFrame, hosted: DataFrame) -> DataFrame:
+    """query_id, doc_id, score of all results that the routed owners hold, without repeats."""
+    at = routes.join(hosted.select("peer_id", F.col("page_id").alias("doc_id")), "peer_id").select("query_id", "doc_id").distinct()
+    return at.join(scores, ["query_id", "doc_id"]).select("query_id", "doc_id", "score")
+
+
+def blended_results(text: DataFrame, authority: DataFrame, routes: DataFrame, hosted: DataFrame, k: int = 10) -> DataFrame:
+    """Results of the routed owners, each with its best ``k`` by the blend over all that the routed owners hold."""
+    blend = score_blend(routed_results(text, routes, hosted), authority)
+    return local_results(blend.withColumn("score", F.round("score", 9)), routes, hosted, k)
+
+
 def passage_qrels(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """query_id (item), doc_id of documents that hold a benchmark passage whole.
 

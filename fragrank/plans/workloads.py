@@ -179,10 +179,10 @@ def w14_search(spark: SparkSession, d: str, asking_peer: int = 0, k_peers: int =
     queries = lab.store.keep(search.common_queries(weights, n), "queries")
     routes = search.route_query(queries, post, hosted, asking_peer, k_peers)
     text = search.score_tfidf(queries, post, weights)
-    found = lab.store.keep(search.local_results(text, routes, hosted, 50), "found")
+    text = lab.store.keep(search.routed_results(text, routes, hosted), "found")
     labels = read_table(spark, d, "labels").groupBy("doc_id").agg(F.max("quality").alias("quality"))
     out = queries
-    for name, scores in (("text", found), ("blend", search.score_blend(found, authority))):
+    for name, scores in (("text", search.local_results(text, routes, hosted)), ("blend", search.blended_results(text, authority, routes, hosted))):
         top = search.top_results(scores).join(labels, "doc_id", "left")
         judged = F.sum(F.when(F.col("quality") == 1, 1).otherwise(0)) / F.greatest(F.count("quality"), F.lit(1))
         measured = top.groupBy("query_id").agg((F.sum(F.when(F.col("quality") == 1, 1).otherwise(0)) / 10.0).alias(f"p10_{name}"), judged.alias(f"p10_{name}_judged"))

@@ -195,6 +195,17 @@ def test_lsh_neighbours_have_recall(spark):
     assert len(exact & near) / len(exact) > 0.5
 
 
+def test_blend_sees_all_results_of_an_owner(spark):
+    text = spark.createDataFrame([(1, d, float(200 - d)) for d in range(100)], "query_id int, doc_id long, score double")
+    authority = spark.createDataFrame([(d, 1.0 if d == 55 else 0.0) for d in range(100)], "page_id long, score double")
+    hosted = spark.createDataFrame([(p, d) for p in (0, 1) for d in range(100)], "peer_id int, page_id long")
+    routes = spark.createDataFrame([(1, 0), (1, 1)], "query_id int, peer_id int")
+    got = search.top_results(search.blended_results(text, authority, routes, hosted))
+    due = search.top_results(search.score_blend(text, authority))
+    rows = lambda df: sorted((r.doc_id, r.score, r.rank) for r in df.collect())
+    assert rows(got) == rows(due) and 55 in {r[0] for r in rows(got)}
+
+
 def test_components_and_levels(spark):
     keep = store.Store(spark).keep
     links = spark.createDataFrame([(k, k + 1) for k in range(10)] + [(20, 21)], "src long, dst long")
