@@ -173,36 +173,53 @@ def build_index(rows: DataFrame, shards: int = 4096) -> DataFrame:
     return dealt.mapInArrow(_index_shard, GROUPS)
 
 
-def apply_changes(index: DataFrame, inserts: DataFrame | None = None, deletes: DataFrame | None = None, shards: int = 4096) -> DataFrame:
-    """The index after insertions (digest, keep_id[, n]) and then deletions (digest, n) of rows.
+def apply_changes(index: DataFrame, members: DataFrame, inserts: DataFrame | None = None, deletes: DataFrame | None = None, shards: int = 4096) -> tuple[DataFrame, DataFrame]:
+    """The index and the members(digest, keep_id) after rows were inserted and then deleted, both of (digest, keep_id).
 
-    A digest whose rows are all deleted is dead and leaves the index; deleting
-    an unknown digest changes nothing. The least id stays as long as the digest lives.
+    A deletion takes every member of its digest and id (null ids alike); an
+    unknown one changes nothing. Digests that lose members leave the filter, and
+    what is left of their members is inserted again, so a group's least id is
+    always that of a live row and a digest without rows is dead.
     """
-    rows = index.select("digest", "keep_id", "n")
+    rows = members.select("digest", "keep_id")
     if inserts is not None:
-        rows = rows.unionByName(inserts.select("digest", "keep_id", (F.col("n") if "n" in inserts.columns else F.lit(1).cast("long")).alias("n")))
+        rows = rows.unionByName(inserts.select("digest", "keep_id"))
+    left, touched = rows, None
     if deletes is not None:
-        rows = rows.unionByName(deletes.select("digest", F.lit(None).cast("long").alias("keep_id"), (-F.col("n")).alias("n")))
+        gone = deletes.select(F.col("digest").alias("_digest"), F.col("keep_id").alias("_id")).distinct()
+        same = (F.col("digest") == F.col("_digest")) & F.col("keep_id").eqNullSafe(F.col("_id"))
+        touched = rows.join(gone, same, "left_semi").select("digest").distinct()
+        left = rows.join(gone, same, "left_anti")
+    added = [] if inserts is None else [inserts.select("digest", "keep_id", F.lit(1).cast("long").alias("n"))]
+    changes = index.select("digest", "keep_id", "n")
+    for frame in added:
+        changes = changes.unionByName(frame.mapInArrow(_combine, GROUPS))
+    if touched is not None:
+        # A row of minus everything takes a digest out; the live rest comes after it.
+        dead = touched.select("digest", F.lit(None).cast("long").alias("keep_id"), F.lit(0).cast("long").alias("n"))
+        alive = left.join(touched, "digest", "left_semi").mapInArrow(_combine, GROUPS)
+        changes = changes.select("*", F.lit(0).alias("step")).unionByName(dead.select("*", F.lit(1).alias("step"))).unionByName(alive.select("*", F.lit(2).alias("step")))
+    else:
+        changes = changes.select("*", F.lit(0).alias("step"))
     shard = F.pmod(F.xxhash64("digest"), F.lit(shards)).cast("int")
-    dealt = rows.withColumn("shard", shard).repartition("shard").sortWithinPartitions("shard", F.desc("n"))
+    dealt = changes.withColumn("shard", shard).repartition("shard").sortWithinPartitions("shard", "step")
 
     def change(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         index, shard = None, None
         for batch in batches:
-            for own, digest, least, n in zip(*(batch[k].to_pylist() for k in ("shard", "digest", "keep_id", "n")), strict=True):
+            for own, step, digest, least, n in zip(*(batch[k].to_pylist() for k in ("shard", "step", "digest", "keep_id", "n")), strict=True):
                 if own != shard:
                     if index is not None:
                         yield _groups(index)
                     index, shard = CuckooIndex(), own
-                if n > 0:
-                    index.add(digest, least, n)
+                if step == 1:
+                    index.remove(digest)
                 else:
-                    index.remove(digest, -n)
+                    index.add(digest, least, n)
         if index is not None:
             yield _groups(index)
 
-    return dealt.mapInArrow(change, GROUPS)
+    return dealt.mapInArrow(change, GROUPS), left
 
 
 def exact_groups(docs: DataFrame) -> DataFrame:
@@ -210,7 +227,9 @@ def exact_groups(docs: DataFrame) -> DataFrame:
 
     A null text counts as empty. A null doc_id never keeps a group unless all of
     the group's are null (then keep_id is null and the rows are kept). Rows that
-    repeat the id that stays are all kept. Other columns are ignored.
+    repeat the id that stays are all kept. A text is hashed whole, whatever its
+    length, and a filter's hit is verified by the full digest. An empty table
+    gives an empty result. Other columns are ignored.
     """
     scratch = C.Scratch(docs.sparkSession)
     hashed = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.unhex(F.sha2(normalised(F.col("text")), 256)).alias("digest"))
