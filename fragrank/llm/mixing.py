@@ -1,14 +1,18 @@
 """Operator 7: mixing by iterative proportional fitting.
 
-Documents fall into cells of source, language and topic. The cells' tokens are
-raked in turn to the target shares of each of the three marginals, a cell never
-above what it holds. What a marginal's value cannot hold of its share goes to the
-others of that marginal, and what the cells lose to their bounds goes to cells
-with room, so that the mixture holds its whole budget. A document is then sampled with its cell's fitted tokens
-over its actual tokens as probability, by a keyed hash of its id.
-
-The topic is a column where the table has one; else a coarse class of the text's
-form (table, contact, short, long, prose).
+Documents fall into cells of source, language and topic. What the data cannot
+hold of a marginal's target goes to that marginal's other values in proportion:
+these are the feasible targets. The cells' tokens are raked in turn to them, a
+cell never above what it holds, until all margins are met within TOLERANCE or the
+rounds are used up; what cells then lose to their bounds goes to cells with room,
+so the mixture holds its whole budget. Each result carries the largest distance
+of a reached share from its target and from its feasible target. A document is
+sampled with its cell's fitted tokens over its actual tokens as probability, by a
+keyed hash of its id.
+
+The topic is a column where the table has one. Else it is found in the texts:
+TOPICS anchor words, the most widespread words that at most ANCHOR_SHARE of all
+documents hold, and a document's topic is the anchor that stands in it most often.
 """
 
 from __future__ import annotations
@@ -23,10 +27,15 @@ DIMS = ("source", "lang", "topic")
 #: Tempering of each marginal: shares in proportion to tokens to this power.
 TEMPER = {"source": 0.5, "lang": 0.5, "topic": 0.7}
 FRACTION = 0.8  # of all tokens that the mixture shall hold
-ROUNDS = 12
+ROUNDS = 200
+TOLERANCE = 1e-9  # of the budget
+HIGHEST = 1e9  # of a cell's tokens: factors of shares that cannot be met stay finite
 MAX_DRIVER_CELLS = 200_000  # more cells are raked as a distributed table
 DIGITS = 13
-SHORT, LONG = 400, 20_000  # bytes
+TOPICS = 12
+ANCHOR = "[a-z]{5,}"  # letters of an anchor word, lower-cased
+ANCHOR_SHARE = 0.1
+NO_TOPIC = "other"
 
 
 def n_tokens(text: Column) -> Column:
@@ -34,15 +43,24 @@ def n_tokens(text: Column) -> Column:
     return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(C.WORD)).cast("long") + 1
 
 
-def form_topic(text: Column) -> Column:
-    t = F.coalesce(text, F.lit(""))
-    return (
-        F.when(F.contains(t, F.lit(" | ")), "table")
-        .when(F.contains(t, F.lit("@")) | F.contains(t, F.lit("://")), "contact")
-        .when(F.octet_length(t) < SHORT, "short")
-        .when(F.octet_length(t) >= LONG, "long")
-        .otherwise("prose")
-    )
+def anchor_words(text: Column) -> Column:
+    return F.regexp_extract_all(C.ascii_lower(F.coalesce(text, F.lit(""))), F.lit(ANCHOR), F.lit(0))
+
+
+def anchors(docs: DataFrame, topics: int = TOPICS, share: float = ANCHOR_SHARE) -> list[str]:
+    """The ``topics`` words that most documents hold, among those that at most a ``share`` of all hold."""
+    found = docs.select(F.explode(F.array_distinct(anchor_words(F.col("text")))).alias("word")).groupBy("word").agg(F.count("*").alias("df"))
+    best = found.where(F.col("df") <= share * docs.count()).orderBy(F.desc("df"), "word").limit(topics)
+    return [r.word for r in best.collect()]  # a few words
+
+
+def topic_of(text: Column, words: list[str]) -> Column:
+    """The anchor that stands in a text most often, the first of equals; NO_TOPIC where none does."""
+    if not words:
+        return F.lit(NO_TOPIC)
+    met = F.filter(anchor_words(text), lambda w: w.isin(words))
+    each = F.transform(F.array(*[F.struct(F.lit(w).alias("word"), F.lit(-k).alias("place")) for k, w in enumerate(words)]), lambda a: F.struct(F.size(F.filter(met, lambda w: w == a["word"])).alias("n"), a["place"].alias("place"), a["word"].alias("word")))
+    return F.when(F.size(met) > 0, F.array_max(each)["word"]).otherwise(F.lit(NO_TOPIC))
 
 
 def draw(doc_id: Column, seed: str) -> Column:
@@ -52,104 +70,90 @@ def draw(doc_id: Column, seed: str) -> Column:
 
 
 def _cell(docs: DataFrame) -> list[Column]:
-    topic = F.coalesce(F.col("topic").cast("string"), F.lit("")) if "topic" in docs.columns else form_topic(F.col("text"))
+    """Source, language and topic of each document; null is the empty string."""
+    if "topic" in docs.columns:
+        topic = F.coalesce(F.col("topic").cast("string"), F.lit(""))
+    else:
+        topic = topic_of(F.col("text"), anchors(docs))
     return [F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in ("source", "lang")] + [topic.alias("topic")]
 
 
-def rake_local(cells, targets: dict[str, dict[str, float]], budget: float, rounds: int):
-    """Raking of a pandas table of cells; adds the column fitted."""
-    codes = {d: cells[d].astype("category").cat for d in DIMS}
-    goal = {d: budget * np.array([targets[d][k] for k in codes[d].categories]) for d in DIMS}
-    held = cells["tokens"].to_numpy(float)
-    x = held * (budget / held.sum()) if len(held) else held
-    for _ in range(rounds):
-        for d in DIMS:
-            at = codes[d].codes.to_numpy()
-            x = x * (goal[d] / np.bincount(at, x, len(goal[d])))[at]
-        x = np.minimum(x, held)
-    return cells.assign(fitted=x)
+def water_fill(most: np.ndarray, share: np.ndarray, budget: float) -> np.ndarray:
+    """What each gets of a budget dealt in proportion to shares, none above its most."""
+    ratio = np.divide(most, share, out=np.full(len(share), np.inf), where=share > 0)
+    order = np.argsort(ratio, kind="stable")
+    filled = np.cumsum(most[order]) - most[order]
+    rest = np.cumsum(share[order][::-1])[::-1]
+    level = np.divide(budget - filled, rest, out=np.full(len(share), np.inf), where=rest > 0)
+    fits = np.flatnonzero((level <= ratio[order]) & (rest > 0))
+    return np.where(share > 0, np.minimum(most, level[fits[0]] * share), 0.0) if len(fits) else np.where(share > 0, most, 0.0)
 
 
-def rake_distributed(cells: DataFrame, targets: dict[str, DataFrame], budget: float, rounds: int, scratch: C.Scratch) -> DataFrame:
-    """The same over a table of cells too large for the driver; targets(dim, share)."""
-    total = cells.agg(F.sum("tokens")).first()[0] or 1
-    now = scratch.keep(cells.withColumn("fitted", F.col("tokens") * (budget / total)), "rake0")
-    for n in range(rounds):
-        for d in DIMS:
-            margin = now.groupBy(d).agg(F.sum("fitted").alias("_sum")).join(targets[d], d).select(d, (F.col("share") * budget / F.col("_sum")).alias("_by"))
-            now = now.join(margin, d).withColumn("fitted", F.col("fitted") * F.col("_by")).drop("_by")
-        now = scratch.keep(now.withColumn("fitted", F.least("fitted", F.col("tokens").cast("double"))), f"rake{n + 1}")
-        scratch.drop(f"rake{n}")
-    return now
-
-
-FILLS = 200  # at most so many turns of handing on; each fills a cell or ends
-
-
-def fill_local(cells, targets: dict[str, dict[str, float]], budget: float, rounds: int):
-    """Raking with bounds of a pandas table of cells that spends the whole budget; adds the column fitted."""
+def rake_local(cells, targets: dict[str, dict[str, float]], budget: float, rounds: int):
+    """Raking of a pandas table of cells; adds the column fitted. Also the two distances."""
     held = cells["tokens"].to_numpy(float)
-    codes = {d: cells[d].astype("category").cat for d in DIMS}
-    goals = {}
+    codes, shares, goals = {}, {}, {}
     for d in DIMS:
-        share = np.array([targets[d][k] for k in codes[d].categories])
-        most = np.bincount(codes[d].codes.to_numpy(), held, len(share))
-        goal = np.minimum(budget * share, most)
-        for _ in range(FILLS):
-            left, room = budget - goal.sum(), share * (goal < most)
-            if left <= 1e-12 * budget or not room.sum():
-                break
-            goal = np.minimum(goal + left * room / room.sum(), most)
-        goals[d] = goal
+        own = cells[d].astype("category").cat
+        codes[d], shares[d] = own.codes.to_numpy(), np.array([targets[d][k] for k in own.categories], float)
+        goals[d] = water_fill(np.bincount(codes[d], held, len(shares[d])), shares[d], budget)
     x = held * (budget / held.sum())
     for _ in range(rounds):
+        gap = 0.0
         for d in DIMS:
-            at = codes[d].codes.to_numpy()
-            sums = np.bincount(at, np.minimum(x, held), len(goals[d]))
-            x = x * np.divide(goals[d], sums, out=np.zeros_like(sums), where=sums > 0)[at]
-    x = np.minimum(x, held)
-    for _ in range(FILLS):
-        free = (x < held) & (x > 0)
-        left = budget - x.sum()
-        if abs(left) <= 1e-12 * budget or not free.any():
+            sums = np.bincount(codes[d], np.minimum(x, held), len(goals[d]))
+            gap = max(gap, np.abs(sums - goals[d]).max() / budget)
+            x = np.minimum(x * np.divide(goals[d], sums, out=np.zeros_like(sums), where=sums > 0)[codes[d]], HIGHEST * held)
+        if gap <= TOLERANCE:
+            break
+    x = water_fill(held, np.minimum(x, held), budget)
+    reached = {d: np.bincount(codes[d], x, len(goals[d])) / x.sum() for d in DIMS}
+    far = lambda due: max(float(np.abs(reached[d] - due(d)).max()) for d in DIMS)
+    return cells.assign(fitted=x), (far(lambda d: shares[d] / shares[d].sum()), far(lambda d: goals[d] / goals[d].sum()))
+
+
+def fill_distributed(rows: DataFrame, most: str, share: str, budget: float, out: str, scratch: C.Scratch, name: str) -> DataFrame:
+    """water_fill over a table: each turn finds the level of those with room, until none passes its most."""
+    level, turn = 0.0, 0
+    while True:
+        full = F.col(share) * level >= F.col(most)
+        filled, rest = rows.agg(F.sum(F.when(full, F.col(most)).otherwise(0.0)), F.sum(F.when(full, 0.0).otherwise(F.col(share)))).first()
+        new = (budget - (filled or 0.0)) / rest if rest else float("inf")
+        if new <= level * (1 + 1e-13) or not rest:
             break
-        # Too much is taken back from all cells alike, too little given to those with room.
-        x = np.minimum(x * (1 + left / x[free].sum()), held) if left > 0 else x * (budget / x.sum())
-    return cells.assign(fitted=x)
+        level, turn = new, turn + 1
+    given = F.when(F.col(share) > 0, F.least(F.col(share) * level, F.col(most)) if rest else F.col(most)).otherwise(0.0)
+    return scratch.keep(rows.withColumn(out, given), name)
 
 
-def fill_distributed(cells: DataFrame, targets: dict[str, DataFrame], budget: float, rounds: int, scratch: C.Scratch) -> DataFrame:
-    """The same over a table of cells too large for the driver."""
-    held = F.col("tokens").cast("double")
-    goals = {}
+def rake_distributed(cells: DataFrame, targets: dict[str, DataFrame], budget: float, rounds: int, scratch: C.Scratch) -> tuple[DataFrame, tuple[float, float]]:
+    """The same over a table of cells too large for the driver; targets(dim, share)."""
+    held, goals = F.col("tokens").cast("double"), {}
     for d in DIMS:
-        goal = cells.groupBy(d).agg(F.sum("tokens").cast("double").alias("most")).join(targets[d], d).withColumn("goal", F.least(F.col("share") * budget, "most"))
-        for n in range(FILLS):
-            goal = scratch.keep(goal, f"goal-{d}-{n}")
-            spent, room = goal.agg(F.sum("goal"), F.sum(F.when(F.col("goal") < F.col("most"), F.col("share")))).first()
-            left = budget - (spent or 0.0)
-            if left <= 1e-12 * budget or not room:
-                break
-            goal = goal.withColumn("goal", F.when(F.col("goal") < F.col("most"), F.least(F.col("goal") + F.col("share") * (left / room), "most")).otherwise(F.col("goal")))
-        goals[d] = goal.select(d, "goal")
+        margin = cells.groupBy(d).agg(F.sum("tokens").cast("double").alias("most")).join(targets[d], d)
+        goals[d] = fill_distributed(scratch.keep(margin, f"margin-{d}"), "most", "share", budget, "goal", scratch, f"goal-{d}").select(d, "share", "goal")
     total = cells.agg(F.sum("tokens")).first()[0] or 1
-    now = scratch.keep(cells.withColumn("fitted", held * (budget / total)), "fill0")
+    now = scratch.keep(cells.withColumn("fitted", held * (budget / total)), "rake0")
     for n in range(rounds):
+        gap = 0.0
         for d in DIMS:
-            margin = now.groupBy(d).agg(F.sum(F.least("fitted", held)).alias("_sum")).join(goals[d], d).select(d, F.when(F.col("_sum") > 0, F.col("goal") / F.col("_sum")).otherwise(0.0).alias("_by"))
-            now = now.join(margin, d).withColumn("fitted", F.col("fitted") * F.col("_by")).drop("_by")
-        now = scratch.keep(now, f"fill{n + 1}")
-        scratch.drop(f"fill{n}")
-    now = now.withColumn("fitted", F.least("fitted", held))
-    for n in range(FILLS):
-        now = scratch.keep(now, f"spent{n}")
-        spent, room = now.agg(F.sum("fitted"), F.sum(F.when(F.col("fitted") < held, F.col("fitted")))).first()
-        left = budget - (spent or 0.0)
-        if abs(left) <= 1e-12 * budget or not room:
+            margin = now.groupBy(d).agg(F.sum(F.least("fitted", held)).alias("_sum")).join(goals[d], d)
+            margin = scratch.keep(margin.select(d, F.abs(F.col("_sum") - F.col("goal")).alias("_gap"), F.when(F.col("_sum") > 0, F.col("goal") / F.col("_sum")).otherwise(0.0).alias("_by")), f"by-{n}-{d}")
+            gap = max(gap, margin.agg(F.max("_gap")).first()[0] / budget)
+            now = now.join(margin.drop("_gap"), d).withColumn("fitted", F.least(F.col("fitted") * F.col("_by"), HIGHEST * held)).drop("_by")
+        now = scratch.keep(now, f"rake{n + 1}")
+        scratch.tidy(f"rake{n}", *[f"by-{n}-{d}" for d in DIMS])
+        if gap <= TOLERANCE:
             break
-        by = 1 + left / room if left > 0 else budget / spent
-        now = now.withColumn("fitted", F.least(F.col("fitted") * by, held))
-    return now
+    bounded = now.withColumn("held", held).withColumn("x", F.least("fitted", "held"))
+    now = fill_distributed(bounded, "held", "x", budget, "fitted", scratch, "fitted").drop("held", "x")
+    spent, far = now.agg(F.sum("fitted")).first()[0], [0.0, 0.0]
+    for d in DIMS:
+        both = now.groupBy(d).agg((F.sum("fitted") / spent).alias("reached")).join(goals[d], d)
+        shares, goal = both.agg(F.sum("share"), F.sum("goal")).first()
+        gaps = both.agg(F.max(F.abs(F.col("reached") - F.col("share") / shares)), F.max(F.abs(F.col("reached") - F.col("goal") / goal))).first()
+        far = [max(a, b) for a, b in zip(far, gaps, strict=True)]
+    return now, (far[0], far[1])
 
 
 def tempered(cells: DataFrame, temper: dict[str, float]) -> dict[str, DataFrame]:
@@ -161,81 +165,100 @@ def tempered(cells: DataFrame, temper: dict[str, float]) -> dict[str, DataFrame]
     return out
 
 
-def calibrate(cells: DataFrame, targets: dict[str, DataFrame] | None = None, temper: dict[str, float] = TEMPER, fraction: float = FRACTION, rounds: int = ROUNDS, max_driver_cells: int = MAX_DRIVER_CELLS, spend: bool = True) -> DataFrame:
-    """source, lang, topic, probability from cells(source, lang, topic, tokens).
+def calibrate(cells: DataFrame, targets: dict[str, DataFrame] | None = None, temper: dict[str, float] = TEMPER, fraction: float = FRACTION, rounds: int = ROUNDS, max_driver_cells: int = MAX_DRIVER_CELLS) -> tuple[DataFrame, tuple[float, float]]:
+    """source, lang, topic, probability from cells(source, lang, topic, tokens), and two distances.
 
-    A marginal value without a target share is an error of the caller's; one that
-    holds no tokens gets none. ``fraction`` is of the tokens of all cells. Without
-    ``spend`` the budget that cells lose to their bounds is lost.
+    The distances are the largest of a reached share from its target and from
+    its feasible target. A marginal value without a target is a ValueError; one
+    whose target is 0 gets no tokens. ``fraction`` is of the tokens of all cells.
     """
     scratch = C.Scratch(cells.sparkSession)
     cells = scratch.keep(cells, "cells")
     targets = targets or tempered(cells, temper)
+    for d in DIMS:
+        if not cells.select(d).join(targets[d], d, "left_anti").isEmpty():
+            raise ValueError(f"a {d} has no target")
     if cells.count() <= max_driver_cells:
         rows = cells.toPandas()
-        shares = {d: dict(targets[d].toPandas().itertuples(index=False, name=None)) for d in DIMS}
+        shares = {d: dict(targets[d].toPandas()[[d, "share"]].itertuples(index=False, name=None)) for d in DIMS}
         if rows.empty:
-            return cells.select(*DIMS, F.lit(1.0).alias("probability"))
-        fitted = (fill_local if spend else rake_local)(rows, shares, fraction * float(rows["tokens"].sum()), rounds)
+            return cells.select(*DIMS, F.lit(1.0).alias("probability")), (0.0, 0.0)
+        fitted, gaps = rake_local(rows, shares, fraction * float(rows["tokens"].sum()), rounds)
         fitted["probability"] = (fitted["fitted"] / fitted["tokens"]).clip(upper=1.0)
-        return F.broadcast(cells.sparkSession.createDataFrame(fitted[[*DIMS, "probability"]], "source string, lang string, topic string, probability double"))
+        return F.broadcast(cells.sparkSession.createDataFrame(fitted[[*DIMS, "probability"]], "source string, lang string, topic string, probability double")), gaps
     budget = fraction * float(cells.agg(F.sum("tokens")).first()[0])
-    fitted = (fill_distributed if spend else rake_distributed)(cells, targets, budget, rounds, scratch)
-    return fitted.select(*DIMS, F.least(F.lit(1.0), F.col("fitted") / F.col("tokens")).alias("probability"))
+    fitted, gaps = rake_distributed(cells, targets, budget, rounds, scratch)
+    return fitted.select(*DIMS, F.least(F.lit(1.0), F.col("fitted") / F.col("tokens")).alias("probability")), gaps
 
 
 def mix(docs: DataFrame, seed: str = "mix", **settings) -> DataFrame:
-    """doc_id, source, lang, topic, n_tokens, probability, kept of every row.
+    """doc_id, source, lang, topic, n_tokens, probability, kept, target_gap, feasible_gap of every row.
 
     Nulls in source, lang or topic are the empty string; a null text has one
-    token, its end. The draw depends on doc_id and the seed, so repeated rows
-    share their fate. An empty table gives an empty result.
+    token, its end, and no anchor. The draw depends on doc_id and the seed, so
+    repeated rows share their fate. Texts are read whole. An empty table gives an
+    empty result. The two gaps are calibrate's, equal in all rows. Other columns
+    are ignored.
     """
     scratch = C.Scratch(docs.sparkSession)
     rows = scratch.keep(docs.select("doc_id", *_cell(docs), n_tokens(F.col("text")).alias("n_tokens")), "rows")
     cells = rows.groupBy(*DIMS).agg(F.sum("n_tokens").alias("tokens"))
-    mixed = rows.join(calibrate(cells, **settings), list(DIMS))
-    return mixed.select("doc_id", *DIMS, "n_tokens", "probability", (draw(F.col("doc_id"), seed) < F.col("probability")).alias("kept"))
+    fitted, (target, feasible) = calibrate(cells, **settings)
+    chosen = draw(F.col("doc_id"), seed) < F.col("probability")
+    return rows.join(fitted, list(DIMS)).select("doc_id", *DIMS, "n_tokens", "probability", chosen.alias("kept"), F.lit(target).alias("target_gap"), F.lit(feasible).alias("feasible_gap"))
 
 
 def sample(docs: DataFrame, seed: str = "mix", **settings) -> DataFrame:
-    """The sampled documents with all their columns."""
-    names = dict(zip(DIMS, ("_m_source", "_m_lang", "_m_topic"), strict=True))
-    cells = docs.select(*_cell(docs), n_tokens(F.col("text")).alias("n")).groupBy(*DIMS).agg(F.sum("n").alias("tokens"))
-    fitted = calibrate(cells, **settings).withColumnsRenamed({**names, "probability": "_m_probability"})
-    keyed = docs.select("*", *[c.alias(names[d]) for d, c in zip(DIMS, _cell(docs), strict=True)])
-    chosen = keyed.join(fitted, list(names.values())).where(draw(F.col("doc_id"), seed) < F.col("_m_probability"))
-    return chosen.select(*[F.col(f"`{n}`") for n in docs.columns])
+    """The sampled documents with all their columns, whatever their names; nulls, repeats and empty tables as in mix."""
+    cell = _cell(docs)
+    cells = docs.select(*cell, n_tokens(F.col("text")).alias("n")).groupBy(*DIMS).agg(F.sum("n").alias("tokens"))
+    fitted = calibrate(cells, **settings)[0].toDF("k0", "k1", "k2", "p")
+    own = [F.col(f"`{n}`").alias(f"c{k}") for k, n in enumerate(docs.columns)]
+    keyed = docs.select(*own, *[c.alias(f"k{k}") for k, c in enumerate(cell)])
+    at = f"c{docs.columns.index('doc_id')}"
+    chosen = keyed.join(fitted, ["k0", "k1", "k2"]).where(draw(F.col(at), seed) < F.col("p"))
+    return chosen.select(*[f"c{k}" for k in range(len(docs.columns))]).toDF(*docs.columns)
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: the documents drawn for the mixture."""
+    """Pipeline stage: the documents drawn for the mixture, as sample gives them."""
     return sample(docs)
 
 
 def op7_ipf_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    mixed = mix(C.table(spark, sf_dir, "documents"), spend=False)  # the steps of the query's SQL
-    return mixed.withColumn("probability", F.round("probability", 6))
+    mixed = mix(C.table(spark, sf_dir, "documents"))
+    return mixed.withColumns({n: F.round(n, 6) for n in ("probability", "target_gap", "feasible_gap")})
 
 
 def oracle(seed: str = "mix") -> str:
-    steps = ["x0 as (select source, lang, topic, tokens, tokens * budget / total::double x, budget from c, b)"]
-    for n in range(ROUNDS):
-        last = f"x{n}"
-        for d in DIMS:
-            steps.append(f"{last}_{d} as materialized (select v.* exclude (x), v.x * (t.share * v.budget) / sum(v.x) over (partition by v.{d}) x from {last} v join t_{d} t using ({d}))")
-            last = f"{last}_{d}"
-        steps.append(f"x{n + 1} as materialized (select * exclude (x), least(x, tokens::double) x from {last})")
-    shares = ",\n".join(f"t_{d} as materialized (select {d}, w / sum(w) over () share from (select {d}, pow(sum(tokens)::double, {TEMPER[d]}) w from c group by 1))" for d in DIMS)
+    def filled(table: str, most: str, share: str, part: str = "") -> str:
+        """table.* and what water_fill deals each row."""
+        order = f"{part} order by {most} / nullif({share}, 0) nulls last, {share}, {most}"
+        return f"""(select * exclude (_lv, _r), case when {share} > 0 then least({most}, {share} * coalesce(max(_lv) filter (_lv <= _r) over ({part}), 1e300)) else 0 end filled from (
+  select *, {most} / nullif({share}, 0) _r, (budget - coalesce(sum({most}) over ({order} rows between unbounded preceding and 1 preceding), 0)) / nullif(sum({share}) over ({order} rows between current row and unbounded following), 0) _lv from {table}, b))"""
+
+    goals = ",\n".join(
+        f"m_{d} as materialized (select {d}, sum(tokens)::double most, pow(sum(tokens)::double, {TEMPER[d]}) / sum(pow(sum(tokens)::double, {TEMPER[d]})) over () share from c group by 1),\ng_{d} as materialized (select {d}, share, filled goal from {filled(f'm_{d}', 'most', 'share')})"
+        for d in DIMS
+    )
+    step = "it"
+    for d in DIMS:
+        step = f"(select v.* exclude (x), least(v.x * coalesce(g.goal / nullif(sum(least(v.x, v.tokens)) over (partition by v.{d}), 0), 0), {HIGHEST!r} * v.tokens) x from {step} v join g_{d} g using ({d}))"
+    reached = " union all ".join(f"select abs(r / sum(r) over () - share) far, abs(r / sum(r) over () - goal / sum(goal) over ()) off from (select {d}, sum(filled) r from fitted group by 1) join g_{d} using ({d})" for d in DIMS)
     return f"""
-with r as materialized (select doc_id, coalesce(source, '') source, coalesce(lang, '') lang,
-  case when contains(coalesce(text, ''), ' | ') then 'table' when contains(text, '@') or contains(text, '://') then 'contact' when strlen(coalesce(text, '')) < {SHORT} then 'short' when strlen(text) >= {LONG} then 'long' else 'prose' end topic,
+with recursive w as materialized (select row_number() over () i, doc_id, coalesce(source, '') source, coalesce(lang, '') lang, regexp_extract_all(translate(coalesce(text, ''), '{C.UPPER}', '{C.LOWER}'), '{ANCHOR}') ws,
   (len(regexp_extract_all(coalesce(text, ''), '{C.WORD}')) + 1)::bigint n_tokens from documents),
+anchor as materialized (select word, row_number() over (order by df desc, word) place from (select word, count(*) df from (select unnest(list_distinct(ws)) word from w) group by 1) where df <= {ANCHOR_SHARE} * (select count(*) from w) order by df desc, word limit {TOPICS}),
+met as (select i, arg_max(word, (n, -place)) topic from (select i, word, count(*) n from (select i, unnest(ws) word from w) group by 1, 2) join anchor using (word) group by 1),
+r as materialized (select doc_id, source, lang, coalesce(topic, '{NO_TOPIC}') topic, n_tokens from w left join met using (i)),
 c as materialized (select source, lang, topic, sum(n_tokens)::bigint tokens from r group by all),
 b as materialized (select {FRACTION} * sum(tokens)::double budget, sum(tokens)::double total from c),
-{shares},
-{", ".join(steps)}
-select doc_id, source, lang, topic, n_tokens, round(least(1.0, x / tokens), 6) probability,
-  (('0x' || substr(md5('{seed}/' || coalesce(doc_id::varchar, 'null')), 1, {DIGITS}))::bigint::double + 0.5) / {2**52}.0 < least(1.0, x / tokens) kept
-from r join x{ROUNDS} using (source, lang, topic)
+{goals},
+it(n, source, lang, topic, tokens, x) as (select 0, source, lang, topic, tokens::double, tokens * budget / total from c, b union all select n + 1, source, lang, topic, tokens, x from {step} where n < {ROUNDS}),
+last as materialized (select source, lang, topic, tokens, least(x, tokens) x from it where n = {ROUNDS}),
+fitted as materialized (select * from {filled('last', 'tokens', 'x')}),
+gaps as materialized (select round(max(far), 6) target_gap, round(max(off), 6) feasible_gap from ({reached}))
+select doc_id, source, lang, topic, n_tokens, round(least(1.0, filled / tokens), 6) probability,
+  (('0x' || substr(md5('{seed}/' || coalesce(doc_id::varchar, 'null')), 1, {DIGITS}))::bigint::double + 0.5) / {2**52}.0 < least(1.0, filled / tokens) kept, target_gap, feasible_gap
+from r join fitted using (source, lang, topic), gaps
 """
