@@ -383,8 +383,9 @@ def encode_documents(docs: DataFrame, path: str = MODEL, dropout: float = DROPOU
     """doc_id, n_pieces, ids, lossless of every row.
 
     A null text has null ids, no pieces and counts as lossless; an empty one is
-    its leading space alone. Rows with equal id and text get equal pieces.
-    Other columns are ignored. lossless: the ids were decoded again and gave
+    its leading space alone; a long one is cut whole, in parts that give the same
+    pieces. Rows with equal id and text get equal pieces; an empty table gives an
+    empty result. Other columns are ignored. lossless: the ids were decoded again and gave
     the text's bytes.
     """
     shared = docs.sparkSession.sparkContext.broadcast(Vocabulary.read(path))  # one vocabulary
@@ -405,6 +406,7 @@ def encode_documents(docs: DataFrame, path: str = MODEL, dropout: float = DROPOU
                         group, held = [], 0
                 yield _encoded(encoder, group)
         encoder._forget()  # the worker may go on to other stages
+        C.let_go()
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     return rows.mapInArrow(run, ENCODED)

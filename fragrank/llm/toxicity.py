@@ -1,10 +1,12 @@
 """Operator 5: severity of toxicity by cumulative-link ordinal regression.
 
 Grades: 0 not toxic, 1 toxic, 2 toxic with many signs of it. The labels say only
-toxic or not; a toxic row is of grade 2 if it holds at least as many distinct
-features as the median toxic row that holds any. All thresholds share one weight
-vector: P(grade >= k) is the logistic of the features' weight minus threshold k,
-thresholds in order. Expected severity is the sum of both.
+toxic or not, so the second threshold is synthetic: a toxic row is of grade 2 if
+it holds at least as many distinct features as the median toxic row that holds
+any. Where labels carry a column ``grade`` (0, 1, 2), it is taken instead. All
+thresholds share one weight vector: P(grade >= k) is the logistic of the
+features' weight minus threshold k, thresholds in order. Expected severity is the
+sum of both.
 
 Features are words and their beginnings of three to five letters, present or not,
 so a stem learned from a few words meets the others. They are chosen by a likelihood-ratio test on
@@ -37,7 +39,7 @@ PREFIXES = (5, 4, 3)
 class _Forms(dict):
     """Features of each word met, forgotten when too many; with a vocabulary, the numbers of those in it."""
 
-    LIMIT = 300_000
+    LIMIT = 100_000
 
     def __init__(self, vocabulary: dict[str, int] | None = None):
         super().__init__()
@@ -130,13 +132,17 @@ def _count_forms(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> OrdinalModel:
-    """The model of labels(doc_id, toxic) over docs(doc_id, text).
+    """The model of labels(doc_id, toxic[, grade]) over docs(doc_id, text).
 
-    Of repeated labels of an id the most toxic counts; a null is no label.
-    Without a toxic and a clean row every document gets severity 0.
+    Of repeated labels of an id the most toxic counts; a null is no label, and a
+    null text has no feature. Texts are read whole. Without a toxic and a clean
+    row, an empty table among others, every document gets severity 0.
     """
     scratch = C.Scratch(docs.sparkSession)
-    graded = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").alias("_id")).agg((F.max("toxic") > 0).cast("int").alias("grade"))
+    given = "grade" in labels.columns
+    grade = F.greatest(F.lit(0), F.least(F.lit(GRADES - 1), F.max("grade"))) if given else (F.max("toxic") > 0).cast("int")
+    known = labels.where(f"doc_id is not null and {'grade' if given else 'toxic'} is not null")
+    graded = known.groupBy(F.col("doc_id").alias("_id")).agg(grade.cast("int").alias("grade"))
     chosen = graded.orderBy(F.xxhash64(F.lit("toxicity"), "_id"), "_id").limit(sample)
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), F.col("doc_id") == F.col("_id")).select("text", "grade")
     rows = scratch.keep(rows, "labelled")
@@ -168,7 +174,7 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> OrdinalMo
     found, toxic, signs = [x for _, x in taken], np.array([g for g, _ in taken]), np.array([len(x) for _, x in taken])
     held = signs[(toxic > 0) & (signs > 0)]
     many = max(2, float(np.median(held))) if len(held) else 2
-    weights, thresholds = fit_ordinal(found, toxic + ((toxic > 0) & (signs >= many)), len(names))
+    weights, thresholds = fit_ordinal(found, toxic if given else toxic + ((toxic > 0) & (signs >= many)), len(names))
     model = OrdinalModel(vocabulary, weights, thresholds)
     model.cut = best_cut(model.chances(np.array([weights[x].sum() for x in found]))[:, 0], toxic)
     return model
@@ -201,8 +207,9 @@ SCORED = "doc_id long, severity double, p_toxic double, p_severe double, grade i
 def score(docs: DataFrame, model: OrdinalModel, reject: float | None = None) -> DataFrame:
     """doc_id, expected severity, chances, likeliest grade and rejected of every row.
 
-    A null or empty text has no feature and is judged by the thresholds alone.
-    Repeated rows are judged alike; other columns are ignored.
+    A null or empty text has no feature and is judged by the thresholds alone; a
+    text is read whole, whatever its length. Repeated rows are judged alike; an
+    empty table gives an empty result; other columns are ignored.
     """
     shared, reject = docs.sparkSession.sparkContext.broadcast(model), model.cut if reject is None else reject
     judge = _judge(shared)
@@ -217,12 +224,13 @@ def score(docs: DataFrame, model: OrdinalModel, reject: float | None = None) ->
                 [x.split()[0] for x in SCORED.split(", ")],
             )
         _held.clear()  # the worker may go on to other stages
+        C.let_go()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, SCORED)
 
 
 def keep_clean(docs: DataFrame, model: OrdinalModel, reject: float | None = None) -> DataFrame:
-    """The documents that aren't rejected, with all their columns."""
+    """The documents that aren't rejected, with all their columns, whatever their names; nulls and repeats as in score."""
     shared, names = docs.sparkSession.sparkContext.broadcast(model), docs.columns
     judge, at, reject = _judge(shared), docs.columns.index("text"), model.cut if reject is None else reject
 
@@ -231,13 +239,14 @@ def keep_clean(docs: DataFrame, model: OrdinalModel, reject: float | None = None
             chances, _ = judge(batch.column(at).to_pylist())
             yield batch.filter(pa.array(chances[:, 0] < reject))
         _held.clear()
+        C.let_go()
 
     given = docs.toDF(*[f"c{k}" for k in range(len(names))])
     return given.mapInArrow(run, given.schema).toDF(*names)
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: the documents that the model doesn't reject."""
+    """Pipeline stage: the documents that the model doesn't reject, as keep_clean gives them; the model is of these documents and the folder's labels."""
     return keep_clean(docs, train(docs, C.table(spark, sf_dir, "labels")))
 
 
