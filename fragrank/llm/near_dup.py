@@ -18,8 +18,8 @@ component need no test, so a large group of near copies costs a few stars, not a
 its pairs, and no link between components is lost. Components come from
 alternating large-star and small-star over the confirmed links.
 
-Only texts of candidate nodes are read again: a blocked Bloom filter of fixed
-size names them.
+Only texts of candidate nodes are read again. A blocked Bloom filter of
+BLOOM_BITS a key names them; where it would pass BLOOM_BYTES, the keys are joined.
 """
 
 from __future__ import annotations
@@ -29,7 +29,7 @@ from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common as C
@@ -40,7 +40,8 @@ MARGIN = 0.16
 BEST, BEST_ROUNDS = 2, 2  # partners of a member in a round of the second kind
 BLOCK = 1_024  # members of a bucket that are held against others at a time
 PIVOT_CHUNK = 256  # members that share one copy of a pivot's shingles
-BLOOM_BLOCKS, BLOOM_BYTES = 1_024, 8_192  # 8 MB whatever the input
+BLOOM_BITS, BLOOM_BLOCK, BLOOM_BYTES = 10, 8_192, 32 << 20  # bits a key, bytes of a block, bytes of a filter at most
+SEEN = 100_000  # digests of texts whose signatures a worker has sent lately
 _U = np.uint64
 
 
@@ -55,7 +56,7 @@ A, B = _odd(11, HASHES), C.mix64(np.arange(HASHES, dtype=_U) + _U(77_777))
 class _Words(dict):
     """64-bit hash of each word met, forgotten when too many."""
 
-    LIMIT = 300_000
+    LIMIT = 150_000
 
     def __missing__(self, word: bytes) -> int:
         if len(self) >= self.LIMIT:
@@ -95,7 +96,7 @@ def signature(found: np.ndarray) -> np.ndarray:
     return (least >> _U(32)).astype(np.uint32)
 
 
-SIGNED = "doc_id long, key long, digest binary, n_shingles long, sig binary"
+SIGNED = "doc_id long, key long, mark binary, digest binary, n_shingles long, sig binary"
 
 
 def _sign(width: int):
@@ -110,61 +111,68 @@ def _sign(width: int):
                 if size is None:
                     found = shingles(words, width)
                     size, sign = len(found), signature(found).tobytes() if len(found) else None
-                    if len(seen) >= 500_000:
+                    if len(seen) >= SEEN:
                         seen.clear()
                     seen[digest] = size
                 digests.append(digest), sizes.append(size), signs.append(sign)
-            yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["key"], pa.array(digests, pa.binary()), pa.array(sizes, pa.int64()), pa.array(signs, pa.binary())], ["doc_id", "key", "digest", "n_shingles", "sig"])
+            names = [x.split()[0] for x in SIGNED.split(", ")]
+            yield pa.RecordBatch.from_arrays([batch["doc_id"], batch["key"], batch["mark"], pa.array(digests, pa.binary()), pa.array(sizes, pa.int64()), pa.array(signs, pa.binary())], names)
         _words.clear()  # the worker may go on to other stages
+        C.let_go()
 
     return run
 
 
-def _bloom_bits(keys: np.ndarray) -> tuple[np.ndarray, list[np.ndarray]]:
-    h = C.mix64(keys.view(_U))
-    block = (h % _U(BLOOM_BLOCKS)).astype(np.int64)
-    bits, again = [], h
+def block_of(key: Column, blocks: int) -> Column:
+    return F.pmod(F.xxhash64(F.lit("block"), key), F.lit(blocks)).cast("int")
+
+
+def _bloom_bits(keys: np.ndarray) -> list[np.ndarray]:
+    """Places of a key's four bits in its block."""
+    bits, again = [], keys.view(_U)
     for _ in range(4):
         again = C.mix64(again + _U(0x9E3779B97F4A7C15))
-        bits.append((again % _U(BLOOM_BYTES * 8)).astype(np.int64))
-    return block, bits
+        bits.append((again % _U(BLOOM_BLOCK * 8)).astype(np.int64))
+    return bits
 
 
-def bloom(keys: DataFrame) -> np.ndarray:
-    """A blocked Bloom filter of a table of longs: BLOOM_BLOCKS blocks, 8 MB in all."""
+def bloom(keys: DataFrame, blocks: int) -> np.ndarray:
+    """A blocked Bloom filter of a table of longs; each block is filled in one task and sent once."""
 
     def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        blocks: dict[int, np.ndarray] = {}
+        held: dict[int, np.ndarray] = {}
         for batch in batches:
-            block, bits = _bloom_bits(batch["key"].to_numpy())
+            block, bits = batch["block"].to_numpy(), _bloom_bits(batch["key"].to_numpy())
             for b in np.unique(block):
-                own = blocks.setdefault(int(b), np.zeros(BLOOM_BYTES, np.uint8))
+                own = held.setdefault(int(b), np.zeros(BLOOM_BLOCK, np.uint8))
                 for x in bits:
                     at = x[block == b]
                     np.bitwise_or.at(own, at >> 3, np.left_shift(1, at & 7).astype(np.uint8))
-        if blocks:
-            yield pa.RecordBatch.from_arrays([pa.array(list(blocks), pa.int32()), pa.array([x.tobytes() for x in blocks.values()], pa.binary())], ["block", "bits"])
+        if held:
+            yield pa.RecordBatch.from_arrays([pa.array(list(held), pa.int32()), pa.array([x.tobytes() for x in held.values()], pa.binary())], ["block", "bits"])
 
-    # Eight tasks at most send 8 MB each.
-    out = np.zeros((BLOOM_BLOCKS, BLOOM_BYTES), np.uint8)
-    for block, bits in keys.select("key").coalesce(8).mapInArrow(fill, "block int, bits binary").toLocalIterator():
-        out[block] |= np.frombuffer(bits, np.uint8)
+    out = np.zeros((blocks, BLOOM_BLOCK), np.uint8)
+    dealt = keys.select("key", block_of(F.col("key"), blocks).alias("block")).repartition("block")
+    for block, bits in dealt.mapInArrow(fill, "block int, bits binary").collect():  # BLOOM_BYTES at most
+        out[block] = np.frombuffer(bits, np.uint8)
     return out
 
 
-def _maybe(filled: np.ndarray, keys: np.ndarray) -> np.ndarray:
-    block, bits = _bloom_bits(keys)
+def _maybe(filled: np.ndarray, block: np.ndarray, keys: np.ndarray) -> np.ndarray:
     hit = np.ones(len(keys), bool)
-    for x in bits:
+    for x in _bloom_bits(keys):
         hit &= (filled[block, x >> 3] >> (x & 7).astype(np.uint8)) & 1 == 1
     return hit
 
 
-def _sets(width: int, filled):
+def _sets(width: int, filled=None):
+    """key, digest, found of the texts; with a filter, of those whose key it may hold."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in C.slices(batches):
-            rows = np.flatnonzero(_maybe(filled.value, batch["key"].to_numpy()))
-            part = batch.take(pa.array(rows))
+            part = batch
+            if filled is not None:
+                part = batch.take(pa.array(np.flatnonzero(_maybe(filled.value, batch["block"].to_numpy(), batch["key"].to_numpy()))))
             digests, sets = [], []
             for text in C.binary(part["text"]):
                 words = words_of(text)
@@ -172,6 +180,7 @@ def _sets(width: int, filled):
                 sets.append(shingles(words, width).tobytes())
             yield pa.RecordBatch.from_arrays([part["key"], pa.array(digests, pa.binary()), pa.array(sets, pa.large_binary()).cast(pa.binary())], ["key", "digest", "found"])
         _words.clear()
+        C.let_go()
 
     return run
 
@@ -180,7 +189,7 @@ def _estimated(floor: float):
     """Keeps the pairs whose signatures agree in a share of ``floor`` at least."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches, 2_048):
             a, b = (np.frombuffer(b"".join(batch[k].to_pylist()), np.uint32).reshape(-1, HASHES) for k in ("sig_a", "sig_b"))
             rows = pa.array(np.flatnonzero((a == b).mean(1) >= floor))
             yield pa.RecordBatch.from_arrays([batch["a"].take(rows), batch["b"].take(rows)], ["a", "b"])
@@ -193,7 +202,7 @@ def _confirm(percent: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, pivot = np.zeros(0, _U), None
-        for batch in batches:
+        for batch in C.slices(batches):
             out_a, out_b = [], []
             for a, b, found in zip(batch["a"].to_pylist(), batch["b"].to_pylist(), batch["found"].to_pylist(), strict=True):
                 own = np.frombuffer(found, _U)
@@ -205,6 +214,7 @@ def _confirm(percent: int):
                 if _alike(own, held, percent):
                     out_a.append(a), out_b.append(b)
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], ["a", "b"])
+        C.let_go()
 
     return run
 
@@ -242,12 +252,12 @@ def components(links: DataFrame, scratch: C.Scratch, name: str) -> DataFrame:
 class _Run:
     """The tables of one run over a table of documents."""
 
-    def __init__(self, docs: DataFrame, width: int, percent: int):
-        self.width, self.percent = width, percent
+    def __init__(self, docs: DataFrame, width: int, percent: int, bloom_bytes: int = BLOOM_BYTES):
+        self.width, self.percent, self.bloom_bytes = width, percent, bloom_bytes
         self.scratch = C.Scratch(docs.sparkSession)
         text = F.coalesce(F.col("text").cast("string"), F.lit(""))
         doc_id = F.col("doc_id").cast("long")
-        self.docs = docs.select(doc_id.alias("doc_id"), F.coalesce(doc_id, F.xxhash64(text)).alias("key"), text.alias("text"))
+        self.docs = docs.select(doc_id.alias("doc_id"), F.coalesce(doc_id, F.xxhash64(text)).alias("key"), mark(F.col("text")).alias("mark"), text.alias("text"))
         signed = self.docs.mapInArrow(_sign(width), SIGNED)
         self.rows = self.scratch.keep(signed, "rows")
         nodes = self.rows.groupBy("digest").agg(F.min("doc_id").alias("least_id"), F.min("key").alias("key"), F.max("n_shingles").alias("n_shingles"), F.first("sig", True).alias("sig"))
@@ -260,8 +270,13 @@ class _Run:
     def sets(self, nodes: DataFrame, name: str) -> DataFrame:
         """node, found: the shingles of some nodes, from the texts read again."""
         wanted = self.scratch.keep(nodes.distinct().join(self.nodes.select("node", "key", "digest"), "node"), f"{name}-wanted")
-        filled = self.nodes.sparkSession.sparkContext.broadcast(bloom(wanted))
-        sets = self.docs.select("key", "text").mapInArrow(_sets(self.width, filled), "key long, digest binary, found binary")
+        blocks = max(1, -(-wanted.count() * BLOOM_BITS // (8 * BLOOM_BLOCK)))
+        rows = self.docs.select("key", block_of(F.col("key"), blocks).alias("block"), "text")
+        if blocks * BLOOM_BLOCK <= self.bloom_bytes:
+            read = _sets(self.width, self.nodes.sparkSession.sparkContext.broadcast(bloom(wanted, blocks)))
+        else:
+            rows, read = rows.join(wanted.select("key").distinct(), "key", "left_semi"), _sets(self.width)
+        sets = rows.mapInArrow(read, "key long, digest binary, found binary")
         return self.scratch.keep(sets.join(wanted, ["key", "digest"]).dropDuplicates(["node"]).select("node", "found"), f"{name}-sets")
 
     def confirmed(self, pairs: DataFrame, name: str) -> DataFrame:
@@ -369,7 +384,7 @@ def _cross(floor: float, best: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, held = None, _Block(best)
-        for batch in batches:
+        for batch in C.slices(batches, 1_024):
             pairs: list[tuple[int, int]] = []
             for band, block, own, _, node, root, sign in _rows(batch):
                 if (band, block) != now:
@@ -399,7 +414,7 @@ def _candidates(floor: float):
             hit = np.flatnonzero(held.shares[: held.n, 0] > 0)
             return [(*now, now[1], place, n, r) for n, r in zip(held.nodes[hit].tolist(), held.roots[hit].tolist(), strict=True)]
 
-        for batch in batches:
+        for batch in C.slices(batches, 1_024):
             for band, block, own, at, node, root, sign in _rows(batch):
                 if (band, block) != now:
                     out += members() if now else []
@@ -445,7 +460,7 @@ def _cross_exact(percent: int, floor: float):
                 root = into[root]
             return root
 
-        for batch in batches:
+        for batch in C.slices(batches):
             links = []
             for band, block, own, at, node, root, sign, found in _rows(batch, "found"):
                 if (band, block) != now:
@@ -460,8 +475,10 @@ def _cross_exact(percent: int, floor: float):
                         held.roots[: held.n][held.roots[: held.n] == old] = root
                 if own == block:
                     held.add(node, root, sign)
-                    sets.append(shingles_)
+                    sets.append(shingles_.copy())
             yield _pairs(links)
+        del held, sets
+        C.let_go()
 
     return run
 
@@ -471,17 +488,14 @@ def _pairs(pairs: list[tuple[int, int]]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy())], ["a", "b"])
 
 
-def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept of every row.
+def mark(text: Column) -> Column:
+    """Sixteen bytes that tell a row's text from others of the same id (null and empty texts are alike)."""
+    return F.unhex(F.md5(F.coalesce(text.cast("string"), F.lit("")).cast("binary")))
 
-    Texts with fewer words than ``width`` have their whole sequence as the only
-    shingle; null, empty and blank texts have none and are linked with nothing,
-    not even with each other. component_id is the least id reachable over links
-    of ``percent`` or more; null ids are never it, but in a component of null ids
-    alone, whose rows are all kept. Rows that repeat the id that stays are all
-    kept. Other columns are ignored.
-    """
-    run = _Run(docs, width, percent)
+
+def judged(docs: DataFrame, width: int = 4, percent: int = 80, bloom_bytes: int = BLOOM_BYTES) -> DataFrame:
+    """doc_id, mark, n_shingles, component_id, kept of every row; rows of equal id and mark share their fate."""
+    run = _Run(docs, width, percent, bloom_bytes)
     links = run.confirmed(run.stars(), "stars")
     roots = components(links, run.scratch, "stars")
     for turn in range(BEST_ROUNDS):
@@ -497,16 +511,37 @@ def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataF
     least = placed.groupBy("root").agg(F.min("least_id").alias("component_id"))
     named = placed.join(least, "root").select("digest", "n_shingles", "component_id")
     named = run.scratch.keep(named, "named")
-    out = run.rows.select("doc_id", "digest").join(named, "digest")
+    out = run.rows.select("doc_id", "mark", "digest").join(named, "digest")
     component = F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id"))
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+    return out.select("doc_id", "mark", "n_shingles", component.alias("component_id"), F.col("doc_id").eqNullSafe(component).alias("kept"))
+
+
+def near_duplicates(docs: DataFrame, width: int = 4, percent: int = 80) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept of every row.
+
+    Texts with fewer words than ``width`` have their whole sequence as the only
+    shingle; null, empty and blank texts have none and are linked with nothing,
+    not even with each other. component_id is the least id reachable over links
+    of ``percent`` or more; null ids are never it, but in a component of null ids
+    alone, whose rows are all kept. Rows that repeat the id that stays are all
+    kept; a repeated id with unlike texts is judged text by text. Texts are read
+    whole, whatever their length. An empty table gives an empty result. Other
+    columns are ignored.
+    """
+    return judged(docs, width, percent).drop("mark")
 
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pipeline stage: one document of each group of near copies (five words, 0.8) with all columns."""
-    judged = near_duplicates(docs, width=5)
-    gone = judged.where(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(gone, docs["doc_id"].cast("long") == gone["doc_id"], "left_anti")
+    """Pipeline stage: one document of each group of near copies (five words, 0.8) with all columns.
+
+    The rows that stay are just those that near_duplicates keeps: of repeated or
+    null ids each row goes by its own text.
+    """
+    gone = judged(docs, width=5).where(~F.col("kept")).select("doc_id", "mark").distinct().toDF("_gone_id", "_gone_mark")
+    given = docs.toDF(*[f"c{k}" for k in range(len(docs.columns))])
+    at = {n: given[f"c{docs.columns.index(n)}"] for n in ("doc_id", "text")}
+    same = at["doc_id"].cast("long").eqNullSafe(gone["_gone_id"]) & (mark(at["text"]) == gone["_gone_mark"])
+    return given.join(gone, same, "left_anti").toDF(*docs.columns)
 
 
 def op9_minhash_components(spark: SparkSession, sf_dir: str) -> DataFrame:
