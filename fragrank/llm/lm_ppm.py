@@ -453,8 +453,8 @@ def score_documents(docs: DataFrame, order: int = ORDER, max_nodes: int = PASS_N
 
     A null text counts as empty: one token, the end. A null doc_id has the
     checksum of no bytes and so trains. Without training rows every symbol is
-    equally likely and base_score is the log10 of 1 over one for each token.
-    Repeated rows count as often as they stand and score alike. Other columns
+    equally likely and base_score is the log10 of 1 over one for each token; an
+    empty table gives an empty result. Texts are read whole. Repeated rows count as often as they stand and score alike. Other columns
     are ignored. ``max_nodes`` bounds the contexts of one pass, not the result.
     """
     spark = docs.sparkSession

@@ -221,16 +221,15 @@ def sniff_column(df: DataFrame, column: str = "media", declared: str | None = No
 
     media_type is the kind of the medium at offset 0, else of the first inside,
     else null (also for null or empty bytes). type_corrected: a declared type
-    differs from it. All rows and columns are kept; a column of one of the added
-    names is an error.
+    differs from it. Bytes are read whole, whatever their length; repeated rows
+    get equal results, an empty table an empty one. All rows and columns are kept,
+    but those named as an added column, which give way.
     """
     names = df.columns
-    if clash := {"media_type", "type_corrected", "found"} & set(names):
-        raise ValueError(f"columns of the result exist: {sorted(clash)}")
     at, of = names.index(column), names.index(declared) if declared else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             every = [sniff(x, nested) for x in batch.column(at).to_pylist()]
             kinds = [x[0].kind if x else None for x in every]
             said = batch.column(of).to_pylist() if of is not None else [None] * batch.num_rows
@@ -240,8 +239,10 @@ def sniff_column(df: DataFrame, column: str = "media", declared: str | None = No
 
     given = df.toDF(*[f"c{k}" for k in range(len(names))])
     kinds = [f"c{k} {f.dataType.simpleString()}" for k, f in enumerate(df.schema.fields)]
-    n = len(names)
-    return given.mapInArrow(run, ", ".join([*kinds, f"c{n} string", f"c{n + 1} boolean", f"c{n + 2} {FOUND}"])).toDF(*names, "media_type", "type_corrected", "found")
+    n, added = len(names), ("media_type", "type_corrected", "found")
+    found = given.mapInArrow(run, ", ".join([*kinds, f"c{n} string", f"c{n + 1} boolean", f"c{n + 2} {FOUND}"]))
+    kept = [F.col(f"c{k}").alias(name) for k, name in enumerate(names) if name not in added]
+    return found.select(*kept, *[F.col(f"c{n + k}").alias(name) for k, name in enumerate(added)])
 
 
 def carve(df: DataFrame, column: str = "media") -> DataFrame:
@@ -302,8 +303,17 @@ def decode(data: bytes, kind: str) -> bytes:
 KINDS = ("wav", "au", "bmp", "png")
 
 
+#: Before an embedded medium; it holds magic bytes that no validator confirms.
+ENVELOPE = b"--part\r\nBM RIFF\x89PNG\r\n\x1a\n GIF89a\r\n\r\n"
+
+
 def store(docs: DataFrame) -> DataFrame:
-    """doc_id, n_bytes, declared, media: each text (null: empty) as a medium whose declared type is wrong for a fifth of the payloads."""
+    """doc_id, n_bytes, declared, media: each text (null: empty) as a medium, by a checksum of its payload.
+
+    The declared type is wrong for a fifth of the payloads, and a quarter of the
+    media stand behind an envelope, so they have to be carved. Equal texts are
+    stored alike; long ones whole; an empty table gives an empty result.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -316,7 +326,7 @@ def store(docs: DataFrame) -> DataFrame:
                     kind = KINDS[pick % len(KINDS)]
                     sizes.append(len(body or b""))
                     said.append(KINDS[(pick + 1) % len(KINDS)] if pick // 4 % 5 == 0 else kind)
-                    media.append(encode(payload, kind))
+                    media.append((ENVELOPE if pick // 20 % 4 == 0 else b"") + encode(payload, kind))
                 yield pa.RecordBatch.from_arrays([part["doc_id"], pa.array(sizes, pa.int64()), pa.array(said), pa.array(media, pa.binary())], ["doc_id", "n_bytes", "declared", "media"])
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
@@ -329,12 +339,12 @@ FEATURES = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string
 def features(stored: DataFrame) -> DataFrame:
     """Sniffs, corrects, carves and decodes each stored medium; its feature is what the signature pass found.
 
-    Rows whose medium no validator confirms (none that store() wrote) get nulls
-    for the payload and the feature 'unknown'.
+    Rows whose medium no validator confirms (none that store() wrote), null
+    media among them, get nulls for the payload and the feature 'unknown'.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in C.slices(batches):
             out: list[list] = [[] for _ in range(7)]
             for said, data in zip(batch["declared"].to_pylist(), batch["media"].to_pylist(), strict=True):
                 found = sniff(data)

@@ -74,8 +74,9 @@ def judge(pages: DataFrame, rules: list[Rule], default: str = "allow", broadcast
     """page_id, host, path, rule, verdict of every row.
 
     A null url or one without '://' has an empty host and path and meets no
-    rule. Repeated urls get equal verdicts, a null page_id is kept, and other
-    columns are ignored. Rules beyond ``broadcast_rules`` are joined by a shuffle.
+    rule. A long url is judged whole: a path beyond the longest rule's adds no
+    expression. Repeated urls get equal verdicts, a null page_id is kept, an empty
+    table gives an empty result, and other columns are ignored. Rules beyond ``broadcast_rules`` are joined by a shuffle.
     """
     lengths = sorted({len(x.path) for x in rules})
     if len(lengths) > MAX_PATH_LENGTHS:
