@@ -54,13 +54,15 @@ def anchors(docs: DataFrame, topics: int = TOPICS, share: float = ANCHOR_SHARE)
     return [r.word for r in best.collect()]  # a few words
 
 
-def topic_of(text: Column, words: list[str]) -> Column:
-    """The anchor that stands in a text most often, the first of equals; NO_TOPIC where none does."""
-    if not words:
-        return F.lit(NO_TOPIC)
-    met = F.filter(anchor_words(text), lambda w: w.isin(words))
-    each = F.transform(F.array(*[F.struct(F.lit(w).alias("word"), F.lit(-k).alias("place")) for k, w in enumerate(words)]), lambda a: F.struct(F.size(F.filter(met, lambda w: w == a["word"])).alias("n"), a["place"].alias("place"), a["word"].alias("word")))
-    return F.when(F.size(met) > 0, F.array_max(each)["word"]).otherwise(F.lit(NO_TOPIC))
+def met_anchors(text: Column, words: list[str]) -> Column:
+    """The anchors that stand in a text, as often as they do."""
+    return F.filter(anchor_words(text), lambda w: w.isin(words)) if words else F.array().cast("array<string>")
+
+
+def topic_of(met: Column, words: list[str]) -> Column:
+    """The most frequent of the met anchors, the first of equals; NO_TOPIC where there is none. ``met`` is a column of its own, so it is made once."""
+    each = F.transform(F.array_distinct(met), lambda a: F.struct(F.size(F.filter(met, lambda w: w == a)).alias("n"), (-F.array_position(F.lit(words), a)).alias("place"), a.alias("word")))
+    return F.coalesce(F.array_max(each)["word"], F.lit(NO_TOPIC))
 
 
 def draw(doc_id: Column, seed: str) -> Column:
@@ -69,13 +71,19 @@ def draw(doc_id: Column, seed: str) -> Column:
     return (F.conv(F.substring(digest, 1, DIGITS), 16, 10).cast("double") + 0.5) / F.lit(2.0 ** (4 * DIGITS))
 
 
-def _cell(docs: DataFrame) -> list[Column]:
-    """Source, language and topic of each document; null is the empty string."""
-    if "topic" in docs.columns:
-        topic = F.coalesce(F.col("topic").cast("string"), F.lit(""))
+def celled(docs: DataFrame) -> DataFrame:
+    """c0, c1, ... of the documents' columns and the cell k0, k1, k2 (source, language and topic; null is the empty string) and n, the tokens of each."""
+    names = docs.columns
+    own = docs.toDF(*[f"c{k}" for k in range(len(names))])
+    at = {n: F.col(f"c{names.index(n)}") for n in ("source", "lang", "text")}
+    plain = [F.coalesce(at[c].cast("string"), F.lit("")).alias(k) for c, k in (("source", "k0"), ("lang", "k1"))]
+    if "topic" in names:
+        own = own.select("*", *plain, F.coalesce(F.col(f"c{names.index('topic')}").cast("string"), F.lit("")).alias("k2"))
     else:
-        topic = topic_of(F.col("text"), anchors(docs))
-    return [F.coalesce(F.col(c).cast("string"), F.lit("")).alias(c) for c in ("source", "lang")] + [topic.alias("topic")]
+        words = anchors(docs)
+        own = own.select("*", *plain, met_anchors(at["text"], words).alias("met"))
+        own = own.select("*", topic_of(F.col("met"), words).alias("k2")).drop("met")
+    return own.withColumn("n", n_tokens(at["text"]))
 
 
 def water_fill(most: np.ndarray, share: np.ndarray, budget: float) -> np.ndarray:
@@ -201,7 +209,9 @@ def mix(docs: DataFrame, seed: str = "mix", **settings) -> DataFrame:
     are ignored.
     """
     scratch = C.Scratch(docs.sparkSession)
-    rows = scratch.keep(docs.select("doc_id", *_cell(docs), n_tokens(F.col("text")).alias("n_tokens")), "rows")
+    at = f"c{docs.columns.index('doc_id')}"
+    rows = celled(docs).select(F.col(at).alias("doc_id"), *[F.col(f"k{k}").alias(d) for k, d in enumerate(DIMS)], F.col("n").alias("n_tokens"))
+    rows = scratch.keep(rows, "rows")
     cells = rows.groupBy(*DIMS).agg(F.sum("n_tokens").alias("tokens"))
     fitted, (target, feasible) = calibrate(cells, **settings)
     chosen = draw(F.col("doc_id"), seed) < F.col("probability")
@@ -210,11 +220,9 @@ def mix(docs: DataFrame, seed: str = "mix", **settings) -> DataFrame:
 
 def sample(docs: DataFrame, seed: str = "mix", **settings) -> DataFrame:
     """The sampled documents with all their columns, whatever their names; nulls, repeats and empty tables as in mix."""
-    cell = _cell(docs)
-    cells = docs.select(*cell, n_tokens(F.col("text")).alias("n")).groupBy(*DIMS).agg(F.sum("n").alias("tokens"))
+    keyed = celled(docs)
+    cells = keyed.select(*[F.col(f"k{k}").alias(d) for k, d in enumerate(DIMS)], "n").groupBy(*DIMS).agg(F.sum("n").alias("tokens"))
     fitted = calibrate(cells, **settings)[0].toDF("k0", "k1", "k2", "p")
-    own = [F.col(f"`{n}`").alias(f"c{k}") for k, n in enumerate(docs.columns)]
-    keyed = docs.select(*own, *[c.alias(f"k{k}") for k, c in enumerate(cell)])
     at = f"c{docs.columns.index('doc_id')}"
     chosen = keyed.join(fitted, ["k0", "k1", "k2"]).where(draw(F.col(at), seed) < F.col("p"))
     return chosen.select(*[f"c{k}" for k in range(len(docs.columns))]).toDF(*docs.columns)
