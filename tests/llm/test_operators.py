@@ -26,24 +26,51 @@ def lower_words(text):
 # 1 sharding
 
 
-def test_tree_confines_movement(spark):
-    ids = spark.range(4_000).selectExpr("id doc_id", "cast(id as string) text")
-    tree = sharding.balanced_tree(8)
-    heavier = [sharding.Leaf(x.region, x.rack, x.shard, 2.0 if x.shard == 5 else 1.0) for x in tree]
-    rows = sharding.place(ids, tree, heavier).toPandas()
-    moved = rows[rows["shard"] != rows["grown_shard"]]
-    assert set(moved["grown_shard"]) == {5}
-    assert abs((rows["grown_shard"] == 5).mean() - 2 / 9) < 0.03
-    assert rows["shard"].value_counts().between(380, 620).all()
+def leaves(weights):
+    """Two regions of two racks of two shards with these weights."""
+    return [sharding.Leaf(n // 4, n // 2, n, w) for n, w in enumerate(weights)]
+
+
+@pytest.mark.parametrize("heavier", [2.0, 0.25])
+def test_tree_confines_movement(spark, heavier):
+    ids = spark.range(8_000).selectExpr("id doc_id", "cast(id as string) text")
+    rows = sharding.place(ids, leaves([1.0] * 8), leaves([1.0] * 5 + [heavier] + [1.0] * 2)).toPandas()
+    assert rows["shard"].value_counts().between(880, 1_120).all()
+    assert abs((rows["grown_shard"] == 5).mean() - heavier / (7 + heavier)) < 0.02
+    before, after = rows["shard"], rows["grown_shard"]
+    rows = rows[before != after].assign(was=before, now=after)
+    assert 0 < len(rows)
+    crossed = rows[rows["was"] // 4 != rows["now"] // 4]  # between regions: only with the changed one, and one way
+    assert set((crossed["now"] if heavier > 1 else crossed["was"]) // 4) == {1}
+    inside = rows[(rows["was"] // 4 == 1) & (rows["now"] // 4 == 1)]  # between racks of the changed region
+    racks = inside[inside["was"] // 2 != inside["now"] // 2]
+    assert set((racks["now"] if heavier > 1 else racks["was"]) // 2) == {2}
+    shards = inside[inside["was"] // 2 == inside["now"] // 2]
+    assert set(shards["now"] if heavier > 1 else shards["was"]) <= {5} and not len(rows[(rows["was"] < 4) & (rows["now"] < 4)])
+
+
+def test_slots_are_gapless(spark):
+    rows = sharding.place(spark.range(3_000).selectExpr("id doc_id", "cast(id as string) text"), leaves([1, 2, 1, 1, 3, 1, 1, 0.5])).toPandas()
     for _, part in rows.groupby("shard"):
         assert sorted(part["slot"]) == list(range(len(part)))
+    assert abs((rows["shard"] == 4).mean() - 3 / 10.5) < 0.03
 
 
 @pytest.mark.parametrize("n", [1, 4, 8, 11])
 def test_one_more_shard_takes_rows_only_into_itself(spark, n):
     ids = spark.range(500).selectExpr("id doc_id", "'' text")
-    rows = sharding.place(ids, sharding.balanced_tree(n), sharding.balanced_tree(n + 1)).toPandas()
-    assert set(rows.loc[rows["shard"] != rows["grown_shard"], "grown_shard"]) <= {n}
+    tree = sharding.balanced_tree(n)
+    for _ in range(2):
+        rows = sharding.place(ids, tree, sharding.grown(tree)).toPandas()
+        assert set(rows.loc[rows["shard"] != rows["grown_shard"], "grown_shard"]) <= {len(tree)}
+        tree = sharding.grown(tree)
+
+
+def test_a_row_draws_on_its_way_alone(spark):
+    wide = [sharding.Leaf(r, 20 * r + k, 400 * r + 20 * k + s) for r in range(20) for k in range(20) for s in range(20)]
+    rows = sharding.place(spark.range(200).selectExpr("id doc_id", "'' text"), wide).toPandas()
+    assert ((rows["shard"] // 20 == rows["rack"]) & (rows["rack"] // 20 == rows["region"])).all()
+    assert sharding.levels(wide)[0][0] == dict.fromkeys(range(20), 400.0)
 
 
 def test_shards_of_awkward_rows(awkward, nothing):
@@ -102,12 +129,21 @@ def test_cuckoo_index_grows_merges_and_deletes():
 
 
 def test_index_changes(spark):
-    rows = spark.range(200).selectExpr("unhex(sha2(cast(id % 50 as string), 256)) digest", "id keep_id")
+    digest = lambda x: f"unhex(sha2({x}, 256)) digest"
+    rows = spark.range(200).selectExpr(digest("cast(id % 50 as string)"), "id keep_id")
     index = exact_dedup.build_index(rows)
-    gone = spark.range(10).selectExpr("unhex(sha2(cast(id as string), 256)) digest", "4L n")
-    later = spark.range(1).selectExpr("unhex(sha2('new', 256)) digest", "777L keep_id")
-    after = exact_dedup.apply_changes(index, later, gone).toPandas()
-    assert len(after) == 41 and set(after["n"]) == {1, 4} and after["keep_id"].max() == 777
+    gone = spark.range(60).where("id < 20 or id >= 55").selectExpr(digest("cast(id % 50 as string)"), "id keep_id")
+    gone = gone.unionByName(spark.range(4).selectExpr(digest("'40'"), "40 + 50 * id keep_id")).unionByName(spark.range(1).selectExpr(digest("'unknown'"), "1L keep_id"))
+    later = spark.range(3).selectExpr(digest("'new'"), "777L + id keep_id")
+    after, members = exact_dedup.apply_changes(index, rows, later, gone)
+    alive = rows.unionByName(later).toPandas()
+    lost = set(gone.toPandas().itertuples(index=False, name=None))
+    alive = alive[[(d, i) not in lost for d, i in alive.itertuples(index=False, name=None)]]
+    due = {d: (int(g["keep_id"].min()), len(g)) for d, g in alive.groupby("digest")}
+    assert {bytes(r.digest): (r.keep_id, r.n) for r in after.collect()} == {bytes(d): x for d, x in due.items()}
+    assert len(due) == 50 and members.count() == len(alive)
+    same, _ = exact_dedup.apply_changes(index, rows)
+    assert same.count() == 50
 
 
 def test_exact_groups_of_awkward_rows(awkward, nothing):
@@ -192,6 +228,44 @@ def test_ordinal_gradient_orders_grades():
     assert severity[0] < 0.2 and 0.8 < severity[1] < 1.2 and severity[2] > 1.8
 
 
+def test_fit_and_score_against_brute_force(spark):
+    """The fitted loss is the least there is, and a score is the plain sum of a text's weights."""
+    draw = np.random.default_rng(4)
+    rows = [sorted(draw.choice(6, draw.integers(0, 5), replace=False).tolist()) for _ in range(400)]
+    grades = np.array([min(2, max(0, sum(k in (0, 2) for k in x) + int(draw.integers(-1, 2)))) for x in rows])
+    weights, thresholds = toxicity.fit_ordinal(rows, grades, 6, steps=3_000)
+
+    def loss(w, t):
+        total = 0.0
+        for x, g in zip(rows, grades, strict=True):
+            above = [1.0, *(1 / (1 + math.exp(-(sum(w[k] for k in x) - c))) for c in t), 0.0]
+            total -= math.log(above[g] - above[g + 1])
+        return total / len(rows) + 5e-7 * float(np.square(w).sum())
+
+    least = loss(weights, thresholds)
+    for k in range(8):
+        for move in (-0.05, 0.05):
+            w, t = weights.copy(), thresholds.copy()
+            (w if k < 6 else t)[k if k < 6 else k - 6] += move
+            assert loss(w, t) > least
+    model = toxicity.OrdinalModel({"=bad": 0, "bad*": 1, "wors*": 2}, np.array([2.0, 0.5, 1.25]), np.array([1.0, 3.0]), 0.6)
+    texts = {1: "Bad badly.", 2: "worse WORST, bad", 3: "fine", 4: None, 5: ""}
+    sums = {1: 2.5, 2: 3.75, 3: 0.0, 4: 0.0, 5: 0.0}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    for r in toxicity.score(docs, model).collect():
+        one, two = (1 / (1 + math.exp(c - sums[r.doc_id])) for c in (1.0, 3.0))
+        assert math.isclose(r.p_toxic, one) and math.isclose(r.p_severe, two) and math.isclose(r.severity, one + two)
+        assert r.rejected == (one >= 0.6) and r.grade == int(np.argmax([1 - one, one - two, two]))
+
+
+def test_given_grades_are_learned(spark):
+    words = {0: "calm and mild", 1: "rude and mild", 2: "vile and rude"}
+    docs = spark.createDataFrame([(k, f"{words[k % 3]} text {k}") for k in range(300)], "doc_id long, text string")
+    labels = spark.createDataFrame([(k, int(k % 3 > 0), k % 3) for k in range(300)], "doc_id long, toxic int, grade int")
+    judged = toxicity.score(docs, toxicity.train(docs, labels)).toPandas()
+    assert (judged["grade"] == judged["doc_id"] % 3).all()
+
+
 def test_held_out_toxicity(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     model = toxicity.train(docs, labels.where("doc_id % 2 = 0"))
@@ -239,11 +313,21 @@ def test_sniffer_rejects_damage_and_carves(spark):
     rows = {r.id: (r.media_type, r.type_corrected) for r in seen.collect()}
     assert rows == {1: ("wav", True), 2: ("png", False), 3: (None, False), 4: (None, False)}
     assert {r.id: bytes(r.carved) for r in media.carve(seen).collect()} == {1: wav, 2: png}
-    with pytest.raises(ValueError):
-        media.sniff_column(df.withColumnRenamed("id", "found"))
+    clashing = media.sniff_column(df.withColumn("found", df.id).withColumn("c1", df.id), declared="said")
+    assert clashing.columns == ["id", "media", "said", "c1", "media_type", "type_corrected", "found"]
+    assert {r.id: len(r.found) for r in clashing.collect()} == {1: 1, 2: 1, 3: 0, 4: 0}
     assert media.sniff_column(df.limit(0)).count() == 0
 
 
+def test_stored_media_are_carved(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    rows = media.features(media.store(docs)).collect()
+    inside = [r for r in rows if f"@{len(media.ENVELOPE)}+" in r.feature]
+    assert len(rows) > 2 * len(inside) > 0 and all("@0+" in r.feature for r in rows if r not in inside)
+    texts = {r.doc_id: hashlib.sha256(media.pad((r.text or "").encode())).hexdigest() for r in docs.collect()}
+    assert {r.doc_id: r.payload_sha256 for r in rows} == texts and len({r.type_corrected for r in rows}) == 2
+
+
 def test_media_of_awkward_rows(awkward, nothing):
     rows = media.features(media.store(awkward)).collect()
     assert len(rows) == 13
@@ -261,17 +345,50 @@ def test_media_of_awkward_rows(awkward, nothing):
 def test_rakes_agree_and_meet_the_margins(spark):
     rows = [(s, g, t, 1_000 + 37 * (s * 7 + g * 3 + t)) for s in range(4) for g in range(3) for t in range(2)]
     cells = spark.createDataFrame([(f"s{s}", f"g{g}", f"t{t}", n) for s, g, t, n in rows], "source string, lang string, topic string, tokens long")
-    local = mixing.calibrate(cells, fraction=0.5, rounds=30).toPandas()
-    spread = mixing.calibrate(cells, fraction=0.5, rounds=30, max_driver_cells=0).toPandas()
+    (local, gaps), (spread, other) = mixing.calibrate(cells, fraction=0.5), mixing.calibrate(cells, fraction=0.5, max_driver_cells=0)
+    local, spread = local.toPandas(), spread.toPandas()
     both = local.merge(spread, on=list(mixing.DIMS))
-    assert len(both) == 24 and np.allclose(both["probability_x"], both["probability_y"])
+    assert len(both) == 24 and np.allclose(both["probability_x"], both["probability_y"], atol=1e-7)
+    assert max(*gaps, *other) < 1e-6
     whole = local.merge(cells.toPandas(), on=list(mixing.DIMS))
     whole["fitted"] = whole["probability"] * whole["tokens"]
     for d in mixing.DIMS:
         due = whole.groupby(d)["tokens"].sum() ** mixing.TEMPER[d]
         got = whole.groupby(d)["fitted"].sum()
-        assert np.allclose(got / got.sum(), due / due.sum(), atol=1e-4)
-    assert math.isclose(whole["fitted"].sum(), whole["tokens"].sum() / 2, rel_tol=1e-4)
+        assert np.allclose(got / got.sum(), due / due.sum(), atol=1e-6)
+    assert math.isclose(whole["fitted"].sum(), whole["tokens"].sum() / 2, rel_tol=1e-6)
+
+
+def test_targets_that_cannot_be_met(spark):
+    """s1 holds 100 of 1,100 tokens and shall be half of 800: all of it stays, the rest comes from s0, and the gap says so."""
+    cells = spark.createDataFrame([("s0", "g", "t", 1_000), ("s1", "g", "t", 100)], "source string, lang string, topic string, tokens long")
+    share = lambda d, *rows: spark.createDataFrame(list(rows), f"{d} string, share double")
+    targets = {"source": share("source", ("s0", 0.5), ("s1", 0.5)), "lang": share("lang", ("g", 1.0)), "topic": share("topic", ("t", 1.0))}
+    for most in (10, 0):
+        fitted, (target, feasible) = mixing.calibrate(cells, targets, fraction=8 / 11, max_driver_cells=most)
+        got = {r.source: r.probability for r in fitted.collect()}
+        assert math.isclose(got["s0"], 0.7) and math.isclose(got["s1"], 1.0)
+        assert math.isclose(target, 0.5 - 1 / 8) and feasible < 1e-9
+        with pytest.raises(ValueError):
+            mixing.calibrate(cells, targets | {"source": share("source", ("s0", 1.0))}, max_driver_cells=most)
+        zero = mixing.calibrate(cells, targets | {"source": share("source", ("s0", 1.0), ("s1", 0.0))}, max_driver_cells=most)[0]
+        assert {r.source: r.probability for r in zero.collect()}["s1"] == 0
+
+
+def test_budget_is_dealt_in_proportion():
+    most, share = np.array([5.0, 100.0, 0.0, 50.0]), np.array([0.5, 0.3, 0.1, 0.1])
+    assert np.allclose(mixing.water_fill(most, share, 45.0), [5, 30, 0, 10]) and np.allclose(mixing.water_fill(most, share, 1_000.0), most)
+    assert np.allclose(mixing.water_fill(most, np.array([0.0, 1, 1, 0]), 10.0), [0, 10, 0, 0])
+
+
+def test_topics_are_anchor_words(spark):
+    rows = [(k, f"alpha alpha bravo own{k}" if k < 3 else f"bravo charl x{k}" if k < 6 else None if k == 6 else f"rest{k}") for k in range(20)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    words = mixing.anchors(docs, 2, 0.2)
+    assert words == ["alpha", "charl"]  # bravo stands in too many
+    met = docs.select("doc_id", mixing.met_anchors(docs.text, words).alias("met"))
+    topics = {r.doc_id: r.t for r in met.select("doc_id", mixing.topic_of(met.met, words).alias("t")).collect()}
+    assert topics == {k: "alpha" if k < 3 else "charl" if k < 6 else "other" for k in range(20)}
 
 
 def test_mixture_spends_its_budget(spark):
@@ -290,6 +407,8 @@ def test_mixing_of_awkward_rows(awkward, nothing):
     kept = Counter(r.doc_id for r in mixing.mix(awkward).collect() if r.kept)
     assert Counter(r.doc_id for r in chosen.collect()) == kept
     assert mixing.mix(nothing).count() == 0 and mixing.sample(nothing).count() == 0
+    clashing = awkward.withColumnsRenamed({"shard": "_m_source", "slot": "k0", "band": "p", "grade": "topic"})
+    assert sorted(map(str, mixing.sample(clashing, fraction=1.0).collect())) == sorted(map(str, clashing.collect()))
 
 
 # 8 language model
@@ -448,6 +567,23 @@ def test_components_of_awkward_rows(awkward, nothing):
     assert left[None] == 2 and left[7] == 2 and left[9] == 1 and not left[10] and left[4] == left[5] == left[6] == 1
 
 
+def test_stage_keeps_the_rows_that_the_operator_keeps(spark):
+    """Repeated ids with unlike texts, and copies without an id."""
+    prose = " ".join(f"w{k}" for k in range(30))
+    rows = [(3, prose), (7, prose + " tail"), (7, "a text of its own that nobody copies at all"), (None, prose), (None, None), (9, ""), (9, None), (None, "lone words that stand here once only")]
+    docs = spark.createDataFrame([(*r, k) for k, r in enumerate(rows)], "doc_id long, text string, _gone_id int")
+    due = Counter(r.doc_id for r in near_dup.near_duplicates(docs.drop("_gone_id"), 5).where("kept").collect())
+    kept = near_dup.stage(None, docs, "").collect()
+    assert Counter(r.doc_id for r in kept) == due == Counter({3: 1, 7: 1, None: 2, 9: 2})
+    assert {r._gone_id for r in kept} == {0, 2, 4, 5, 6, 7}
+
+
+def test_texts_are_found_by_filter_or_join(spark):
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet")
+    rows = lambda size: sorted((r.doc_id, r.component_id, r.kept) for r in near_dup.judged(docs, bloom_bytes=size).collect())
+    assert rows(0) == rows(near_dup.BLOOM_BYTES)
+
+
 def test_stars_contract_long_paths(spark):
     links = spark.range(60).selectExpr("id a", "id + 1 b").union(spark.range(5).selectExpr("id + 100 a", "100L b"))
     roots = near_dup.components(links, common.Scratch(spark), "path").toPandas()
@@ -471,6 +607,21 @@ def test_lines_by_both_ways(spark, awkward, nothing):
     assert {r.n_chars for r in staged.where("doc_id = 12").collect()} == {len("own 12\n")}
 
 
+def test_lines_of_clashing_columns(spark):
+    docs = spark.createDataFrame([(k, f"shared\nown {k}", f"s{k}", 1, "x") for k in range(6)], "doc_id long, text string, source string, _n_lines int, n_removed string")
+    for most in (line_dedup.MAX_BROADCAST, 0):
+        out = line_dedup.remove_boilerplate(docs, max_broadcast=most)
+        assert out.columns == ["doc_id", "text", "source", "n_removed", "_n_lines", "_n_removed"]
+        assert {(r.n_removed, r._n_lines, r._n_removed, r.text) for r in out.collect()} == {("x", 2, 1, f"own {k}") for k in range(6)}
+    assert line_dedup.stage(None, docs, "").columns == docs.columns
+
+
+def test_a_site_counts_once_for_a_line(spark):
+    docs = spark.createDataFrame([(k, "again\nagain\nagain", f"s{k % 4}") for k in range(40)], "doc_id long, text string, source string")
+    assert {r._n_removed for r in line_dedup.remove_boilerplate(docs).collect()} == {0}
+    assert {r._n_removed for r in line_dedup.remove_boilerplate(docs, 4).collect()} == {3}
+
+
 def test_near_threshold_lines_are_counted_exactly(spark):
     rows = [(k, f"line {n}", f"site{k}") for n in range(1, 41) for k in range(n)]
     spread = line_dedup.line_sites(spark.createDataFrame(rows, "doc_id long, text string, source string"))
