@@ -1,8 +1,10 @@
 """Chains and solves with joins alone: the solver for owners too large for a task (M1, M2, sql).
 
 transitions(run, peer_id, src, dst, p) has the outside as page OUTSIDE; the jump
-part is never laid out. With state tables dealt by owner and
-spark.sql.requireAllClusterKeysForCoPartition off, an iteration needs no shuffle.
+part is never laid out. Tables are dealt by owner and page, so a large owner
+spreads over many tasks. In an iteration scores meet transitions bucket by bucket
+without a shuffle; what crosses the network are flows, summed by target within
+each task first, and a few numbers an owner.
 """
 
 from __future__ import annotations
@@ -55,35 +57,40 @@ def build_transitions(state: DataFrame, q: DataFrame, n_total: int, dangling: st
     return own_rows(state, n_total, dangling).unionByName(row)
 
 
+def one_step(trans: DataFrame, now: DataFrame, n_total: int, damping: float, dangling: str) -> DataFrame:
+    """run, peer_id, page_id, out_deg, n, old, x after a damped step from now(..., x).
+
+    Rows of the chain sum to 1, so the mass stays 1 without being scaled.
+    """
+    total, got = float(n_total), F.coalesce("flow", F.lit(0.0))
+    stands_for = F.when(F.col("page_id") == OUTSIDE, F.lit(total) - F.col("n")).otherwise(F.lit(1.0)) / total
+    given = trans.join(now.select(*KEYS, F.col("page_id").alias("src"), "x"), [*KEYS, "src"])
+    flow = given.groupBy(*KEYS, F.col("dst").alias("page_id")).agg(F.sum(F.col("p") * F.col("x")).alias("flow"))
+    step = now.join(flow, [*KEYS, "page_id"], "left")
+    if dangling == "uniform":
+        lost = now.where((F.col("out_deg") == 0) & (F.col("page_id") != OUTSIDE)).groupBy(*KEYS).agg(F.sum("x").alias("lost"))
+        step = step.join(F.broadcast(lost), KEYS, "left")  # a row an owner
+        got = got + F.coalesce("lost", F.lit(0.0)) * stands_for
+    return step.select(*KEYS, "page_id", "out_deg", "n", F.col("x").alias("old"), (damping * got + (1 - damping) * stands_for).alias("x"))
+
+
 def solve_local(trans: DataFrame, start: DataFrame, n_total: int, damping: float = 0.85, tol: float = 1e-10, max_iter: int = 200, fixed_iters: int | None = None, dangling: str = "uniform") -> DataFrame:
     """run, peer_id, page_id, x of each owner's stationary vector; start(run, peer_id, page_id, out_deg, x) has the outside too.
 
-    Each iteration is a join and a sum by owner and page, and one number for the stop test.
+    Each iteration is a join in buckets, one shuffle of flows summed by target, and one number for the stop test.
     """
     store = Store(trans.sparkSession)
-    trans = store.keep(trans, "trans", "peer_id")
+    trans = store.keep_bucketed(trans, "trans", [*KEYS, "src"])
     whole = start.groupBy(*KEYS).agg(F.sum("x").alias("whole"), F.sum((F.col("page_id") != OUTSIDE).cast("int")).alias("n"))
-    now = store.keep(start.join(whole, KEYS).select(*KEYS, "page_id", "out_deg", "n", (F.col("x") / F.col("whole")).alias("x")), "x-0", "peer_id")
-    d, total = damping, float(n_total)
-    last = fixed_iters or max_iter
-    for k in range(1, last + 1):
-        flow = trans.join(now.select(*KEYS, F.col("page_id").alias("src"), "x"), [*KEYS, "src"]).groupBy(*KEYS, F.col("dst").alias("page_id")).agg(F.sum(F.col("p") * F.col("x")).alias("flow"))
-        stands_for = F.when(F.col("page_id") == OUTSIDE, F.lit(total) - F.col("n")).otherwise(F.lit(1.0)) / total
-        got = F.coalesce("flow", F.lit(0.0))
-        step = now.join(flow, [*KEYS, "page_id"], "left")
-        if dangling == "uniform":
-            lost = now.where((F.col("out_deg") == 0) & (F.col("page_id") != OUTSIDE)).groupBy(*KEYS).agg(F.sum("x").alias("lost"))
-            step = step.join(lost, KEYS, "left")
-            got = got + F.coalesce("lost", F.lit(0.0)) * stands_for
-        step = step.select(*KEYS, "page_id", "out_deg", "n", "x", (d * got + (1 - d) * stands_for).alias("y"))
-        sums = step.groupBy(*KEYS).agg(F.sum("y").alias("all"))
-        step = step.join(sums, KEYS).select(*KEYS, "page_id", "out_deg", "n", F.col("x").alias("old"), (F.col("y") / F.col("all")).alias("x"))
-        step = store.keep(step, f"x-{k}", "peer_id")
-        change = step.groupBy(*KEYS).agg(F.sum(F.abs(F.col("x") - F.col("old"))).alias("c")).agg(F.max("c")).first()[0] or 0.0
+    now = store.keep_bucketed(start.join(whole, KEYS).select(*KEYS, "page_id", "out_deg", "n", (F.col("x") / F.col("whole")).alias("x")), "x-0", [*KEYS, "page_id"])
+    for k in range(1, (fixed_iters or max_iter) + 1):
+        step = store.keep_bucketed(one_step(trans, now, n_total, damping, dangling), f"x-{k}", [*KEYS, "page_id"], dealt=True)
+        done = fixed_iters is None and (step.groupBy(*KEYS).agg(F.sum(F.abs(F.col("x") - F.col("old"))).alias("c")).agg(F.max("c")).first()[0] or 0.0) < tol
         store.drop(f"x-{k - 1}")
         now = step.drop("old")
-        if fixed_iters is None and change < tol:
+        if done:
             break
+    store.drop("trans")
     return now.select(*KEYS, "page_id", "x")
 
 
@@ -162,7 +169,7 @@ def meet_light_sql(state: DataFrame, chosen: DataFrame, n_total: int, cfg) -> Da
     row = lambda df, kind, a, b, v: df.select(*KEYS, F.lit(kind).cast("byte").alias("kind"), F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b"), (F.col(v) if v else F.lit(None)).cast("double").alias("v"), F.lit(None).cast("double").alias("w"))
     merged = row(pages, PAGE, "page_id", "out_deg", "score").unionByName(row(outer, EXT, "page_id", "out_deg", "score"))
     merged = merged.unionByName(row(ext_links, EXT_LINK, "src", "dst", None)).unionByName(row(world, WORLD, "n", "meetings", "q"))
-    merged = store.keep(merged.unionByName(active.where(F.col("kind") == LINK).select(*COLUMNS)), "merged", "peer_id")
+    merged = store.keep(merged.unionByName(active.where(F.col("kind") == LINK).select(*COLUMNS)), "merged", "peer_id", "a")
     q = outside_scores(merged)
     trans = build_transitions(merged, q, n_total, cfg.dangling)
     solved = solve_local(trans, start_vector(merged), n_total, cfg.damping, cfg.tol, cfg.max_iter, cfg.fixed_iters, cfg.dangling)
@@ -183,7 +190,7 @@ def meet_full_sql(state: DataFrame, chosen: DataFrame, n_total: int, cfg) -> Dat
     resting, active = state.join(mine, KEYS, "left_anti"), state.join(mine, KEYS)
     told = F.broadcast(chosen.select("run", F.col("partner_id").alias("peer_id"), F.col("peer_id").alias("me")))
     sent = state.join(told, KEYS).drop("peer_id").withColumnRenamed("me", "peer_id").select(*COLUMNS)
-    both = store.keep(active.select(*COLUMNS).unionByName(sent), "both", "peer_id")
+    both = store.keep(active.select(*COLUMNS).unionByName(sent), "both", "peer_id", "a")
     pages = part(both, PAGE, a="page_id").distinct()
     listed = both.where(F.col("kind").isin(PAGE, EXT)).select(*KEYS, F.col("a").alias("page_id"), F.col("b").alias("out_deg"), F.col("v").alias("score"))
     pick = F.max if cfg.combine == "max_keep" else F.avg
@@ -196,11 +203,11 @@ def meet_full_sql(state: DataFrame, chosen: DataFrame, n_total: int, cfg) -> Dat
     row = lambda df, kind, a, b, v: df.select(*KEYS, F.lit(kind).cast("byte").alias("kind"), F.col(a).cast("long").alias("a"), F.col(b).cast("long").alias("b"), (F.col(v) if v else F.lit(None)).cast("double").alias("v"), F.lit(None).cast("double").alias("w"))
     union = row(inner, PAGE, "page_id", "out_deg", "score").unionByName(row(outer, EXT, "page_id", "out_deg", "score"))
     union = union.unionByName(row(links, LINK, "src", "dst", None)).unionByName(row(ext_links, EXT_LINK, "src", "dst", None))
-    union = store.keep(union.unionByName(row(held, WORLD, "n", "n", "q")), "union", "peer_id")
+    union = store.keep(union.unionByName(row(held, WORLD, "n", "n", "q")), "union", "peer_id", "a")
     q = outside_scores(union)
     trans = build_transitions(union, q, n_total, cfg.dangling)
     solved = solve_local(trans, start_vector(union), n_total, cfg.damping, cfg.tol, cfg.max_iter, cfg.fixed_iters, cfg.dangling)
-    solved = store.keep(solved, "solved", "peer_id")
+    solved = store.keep(solved, "solved")
     ratio = solved.where(F.col("page_id") == OUTSIDE).join(q, KEYS).select(*KEYS, (F.col("x") / F.col("q")).alias("ratio"))
     factor = F.col("ratio") if cfg.combine == "mean_rescale" else F.lit(1.0)
     after = inner.drop("score").join(solved.withColumnRenamed("x", "score"), [*KEYS, "page_id"]).unionByName(outer.join(ratio, KEYS).select(*KEYS, "page_id", "out_deg", (F.col("score") * factor).alias("score")))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -9,7 +10,7 @@ from pyspark.sql import functions as F
 
 from fragrank.operators import chain, meetings, metrics, ranking
 from fragrank.operators.selection import Selector, Vectors
-from fragrank.operators.state import LINK, PAGE, create_state
+from fragrank.operators.state import EXT, EXT_LINK, LINK, LINK_BYTES, PAGE, PAGE_BYTES, create_state, part
 from fragrank.sources.store import Store
 
 CHOSEN = "run string, peer_id int, partner_id int, reason string, bytes_synopsis long"
@@ -17,7 +18,10 @@ CHOSEN = "run string, peer_id int, partner_id int, reason string, bytes_synopsis
 
 @dataclass
 class Lab:
-    """A network, its configurations and the state of all their owners."""
+    """A network, its configurations and the state of all their owners.
+
+    The store keeps the last two rounds of the state and the log of all rounds.
+    """
 
     nodes: DataFrame
     links: DataFrame
@@ -35,22 +39,46 @@ class Lab:
         spark = nodes.sparkSession
         store = Store(spark)
         n_total = nodes.count() if n_total is None else n_total
-        first = store.keep(create_state(frag_pages, links, nodes, n_total, list(configs)), "start", "peer_id")
-        largest = first.where(F.col("run") == next(iter(configs))).groupBy("peer_id").agg((20 * F.sum((F.col("kind") == PAGE).cast("int")) + 16 * F.sum((F.col("kind") == LINK).cast("int"))).alias("bytes")).agg(F.max("bytes")).first()[0] or 0
-        configs = {name: cfg.but(solver=choose_solver(cfg, largest)) for name, cfg in configs.items()}
-        lab = cls(nodes, links, frag_pages, configs, n_total, first, store, {})
-        lab.state = store.keep(lab._by_solver(lambda s, c: meetings.init_peers(s, n_total, c), lambda s, cfg: chain.init_peers_sql(s, n_total, cfg)), "round-0", "peer_id")
+        first = store.keep(create_state(frag_pages, links, nodes, n_total, list(configs)), "start", "peer_id", "a")
+        lab = cls(nodes, links, frag_pages, dict(configs), n_total, first, store, {})
+        lab.restart()
         peers = [r[0] for r in frag_pages.select("peer_id").distinct().orderBy("peer_id").collect()]
         for name, cfg in configs.items():
             vectors = Vectors.of(first, name, cfg) if cfg.selector == "guided" else None
             lab.selectors[name] = Selector(list(peers), cfg, vectors)
+        store.drop("start")
+        return lab
+
+    @classmethod
+    def resume(cls, nodes: DataFrame, links: DataFrame, state: DataFrame, configs: dict, n_total: int, round_: int = 0) -> Lab:
+        """A lab that goes on from a state, such as a saved one; caches of guided owners begin anew."""
+        lab = cls(nodes, links, part(state, PAGE, a="page_id").select("peer_id", "page_id").distinct(), dict(configs), n_total, state, Store(state.sparkSession), {}, round_)
+        peers = [r[0] for r in lab.frag_pages.select("peer_id").distinct().orderBy("peer_id").collect()]
+        for name, cfg in configs.items():
+            lab.selectors[name] = Selector(list(peers), cfg, Vectors.of(state, name, cfg) if cfg.selector == "guided" else None, turn=round_)
         return lab
 
-    def _by_solver(self, arrow, sql) -> DataFrame:
+    def restart(self) -> None:
+        """Everybody's first solve from the state as it is (M3)."""
+        n = self.n_total
+        done = self._by_solver(lambda s, c: meetings.init_peers(s, n, c), lambda s, cfg: chain.init_peers_sql(s, n, cfg), 1)
+        self.state = self.store.keep(done, f"round-{self.round}-{uuid.uuid4().hex[:8]}")
+
+    def solvers(self, owners: int = 2) -> dict[str, str]:
+        """Each run's solver for the state as it is now; ``owners`` of the largest size meet in a task."""
+        if all(c.solver != "auto" for c in self.configs.values()):
+            return {n: c.solver for n, c in self.configs.items()}
+        pages, links = F.col("kind").isin(PAGE, EXT), F.col("kind").isin(LINK, EXT_LINK)
+        sizes = self.state.groupBy("run", "peer_id").agg(F.sum(F.when(pages, PAGE_BYTES).when(links, LINK_BYTES).otherwise(0)).alias("bytes"))
+        largest = {r.run: r.bytes for r in sizes.groupBy("run").agg(F.max("bytes").alias("bytes")).collect()}
+        return {n: choose_solver(c, largest.get(n) or 0, owners) for n, c in self.configs.items()}
+
+    def _by_solver(self, arrow, sql, owners: int = 2) -> DataFrame:
         """The state after the arrow way over all runs that take it and the sql way over each other one."""
-        quick = {n: c for n, c in self.configs.items() if c.solver == "arrow"}
+        chosen = self.solvers(owners)
+        quick = {n: c for n, c in self.configs.items() if chosen[n] == "arrow"}
         parts = [arrow(self.state.where(F.col("run").isin(*quick)), quick)] if quick else []
-        parts += [sql(self.state.where(F.col("run") == n), c) for n, c in self.configs.items() if c.solver == "sql"]
+        parts += [sql(self.state.where(F.col("run") == n), c) for n, c in self.configs.items() if chosen[n] == "sql"]
         return metrics.union_all(parts)
 
     def step(self, chosen_by_run: dict | None = None) -> DataFrame:
@@ -65,10 +93,11 @@ class Lab:
 
         done = self._by_solver(lambda s, c: meetings.meeting_round(s, chosen, self.n_total, c), sql)
         done = self.store.keep(done, f"round-{self.round}")
+        own = self.store.keep(meetings.log_of(done, self.round, chosen).drop("round"), f"log/round={self.round}")
         self.state = meetings.state_of(done)
-        own = meetings.log_of(done, self.round, chosen)
-        self.log = own if self.log is None else self.log.unionByName(own)
-        return own
+        self.store.drop(f"round-{self.round - 2}")
+        self.log = spark.read.schema(meetings.LOG).parquet(f"{self.store.path}/log")
+        return own.withColumn("round", F.lit(self.round))
 
     def scores(self) -> DataFrame:
         return metrics.scores_of(self.state)
@@ -82,36 +111,45 @@ class Lab:
         return self.store.keep(ranking.global_rank(self.nodes, self.links, cfg.damping, dangling=cfg.dangling), "truth")
 
 
-def choose_solver(cfg, largest_bytes: int) -> str:
-    """arrow while two owners' rows fit a task, sql beyond (M2)."""
-    return cfg.solver if cfg.solver != "auto" else "arrow" if 2 * largest_bytes <= cfg.arrow_max_bytes else "sql"
+def choose_solver(cfg, largest_bytes: int, owners: int = 2) -> str:
+    """arrow while the rows of ``owners`` owners fit a task, sql beyond (M2)."""
+    return cfg.solver if cfg.solver != "auto" else "arrow" if owners * largest_bytes <= cfg.arrow_max_bytes else "sql"
 
 
-def run_meetings(lab: Lab, rounds: int, k: int, evaluate_every: int = 1, truth: DataFrame | None = None) -> DataFrame:
-    """run, round, meetings, bytes, footrule, linear_error, max_over, max_abs after each evaluated round, the start included.
+def run_meetings(lab: Lab, rounds: int, k: int | tuple[int, ...], evaluate_every: int = 1, truth: DataFrame | None = None) -> DataFrame:
+    """run, round, k, meetings, bytes, footrule, linear_error, max_over, max_abs after each evaluated round, the start included.
 
-    All rounds run first; measures then come from one job over the kept versions.
+    Of several k each has rows of its own. Scores are settled (12 digits) before
+    they are ranked, so pages of equal score stand in the order of their ids. Rounds are counted on from the lab's. The scores of evaluated rounds are kept
+    until their measures are taken in one job at the end.
     """
     truth = truth if truth is not None else lab.truth()
-    kept = {0: lab.state}
+    first, at = lab.round, f"scores-{uuid.uuid4().hex[:8]}"
+
+    def note() -> None:
+        lab.store.keep(metrics.scores_of(lab.state), f"{at}/round={lab.round}")
+
+    note()
     for n in range(1, rounds + 1):
         lab.step()
         if n % evaluate_every == 0 or n == rounds:
-            kept[lab.round] = lab.state
-    pages = metrics.union_all([metrics.scores_of(s).withColumn("round", F.lit(r)) for r, s in kept.items()])
-    pages = lab.store.keep(pages, f"curve-pages-{lab.round}")
+            note()
+    pages = lab.state.sparkSession.read.schema("run string, peer_id int, page_id long, score double, round int").parquet(f"{lab.store.path}/{at}")
     how = next(iter(lab.configs.values())).holder_agg
-    total = lab.store.keep(ranking.total_ranking(pages, how, ("run", "round")), f"curve-ranking-{lab.round}")
-    keys = ["run", "round"]
-    curve = metrics.footrule_topk(total, truth, k, keys).join(metrics.linear_score_error(total, truth, k, keys), keys).join(metrics.bound_report(pages, truth, keys), keys)
-    if lab.log is None:
-        return curve.select("run", "round", F.lit(0).cast("long").alias("meetings"), F.lit(0).cast("long").alias("bytes"), "footrule", "linear_error", "max_over", "max_abs")
-    so_far = metrics.cumulative(lab.log)
+    keys, settled = ["run", "round"], F.round("score", 12)
+    total = lab.store.keep(ranking.total_ranking(pages, how, ("run", "round")).withColumn("score", settled), f"{at}-ranking")
+    best = truth.withColumn("score", settled)
+    each = [metrics.footrule_topk(total, best, n, keys).join(metrics.linear_score_error(total, best, n, keys), keys).withColumn("k", F.lit(n)) for n in ((k,) if isinstance(k, int) else k)]
+    curve = metrics.union_all(each).join(metrics.bound_report(pages, truth, keys), keys)
+    so_far = metrics.cumulative(lab.log) if lab.log is not None else curve.select("run", "round", F.lit(0).cast("long").alias("updates"), F.lit(0).cast("long").alias("bytes"))
     both = [n for n, c in lab.configs.items() if c.schedule != "snapshot" and not c.initiator_only]
     per = F.when(F.col("run").isin(*both), 2).otherwise(1) if both else F.lit(1)
     out = curve.join(so_far, keys, "left").withColumn("meetings", (F.coalesce("updates", F.lit(0)) / per).cast("long"))
-    return out.select("run", "round", "meetings", F.coalesce("bytes", F.lit(0)).cast("long").alias("bytes"), "footrule", "linear_error", "max_over", "max_abs")
+    out = out.select("run", "round", "k", "meetings", F.coalesce("bytes", F.lit(0)).cast("long").alias("bytes"), "footrule", "linear_error", "max_over", "max_abs")
+    out = lab.store.keep(out, f"curve-{first}-{lab.round}")
+    lab.store.drop(at, f"{at}-ranking")
+    return out
 
 
-def convergence_curve(lab: Lab, rounds: int, k: int, **settings) -> DataFrame:
+def convergence_curve(lab: Lab, rounds: int, k: int | tuple[int, ...], **settings) -> DataFrame:
     return run_meetings(lab, rounds, k, **settings).orderBy("run", "round")

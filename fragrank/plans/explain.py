@@ -30,5 +30,6 @@ def explain_meeting(lab) -> str:
     first = next(iter(lab.configs))
     pair = lab.state.sparkSession.createDataFrame([(first, 0, 1, "random", 0)], "run string, peer_id int, partner_id int, reason string, bytes_synopsis long")
     plan = meeting_round(lab.state, pair, lab.n_total, lab.configs)
-    lines = [f"{n}: {c.merge}, {c.combine}, {c.selector}, {c.schedule}, solver {c.solver}" for n, c in lab.configs.items()]
+    solvers = lab.solvers()
+    lines = [f"{n}: {c.merge}, {c.combine}, {c.selector}, {c.schedule}, solver {solvers[n]}" for n, c in lab.configs.items()]
     return "\n".join([*lines, f"{exchanges(plan)} exchanges a round", physical(plan)])

@@ -7,6 +7,7 @@ pointer file is there, so a run that dies while writing leaves the last whole on
 from __future__ import annotations
 
 import gc
+import re
 import tempfile
 import uuid
 
@@ -14,22 +15,46 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 class Store:
+    """A folder of tables in ``spark.checkpoint.dir``; where that is unset, a session of one machine takes a folder of its own."""
+
     def __init__(self, spark: SparkSession, path: str | None = None):
-        root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="fragrank-")
+        root = spark.conf.get("spark.checkpoint.dir", None)
+        if not path and not root:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+            root = tempfile.mkdtemp(prefix="fragrank-")
         self.spark, self.path = spark, path or f"{root.rstrip('/')}/fragrank-{uuid.uuid4().hex}"
 
-    def keep(self, df: DataFrame, name: str, by: str | None = None) -> DataFrame:
-        """Write a table and read it back; ``by`` names a column to deal rows by first."""
+    def keep(self, df: DataFrame, name: str, *by: str) -> DataFrame:
+        """Write a table and read it back; ``by`` names columns to deal rows by first."""
         at = f"{self.path}/{name}"
-        (df.repartition(by) if by else df).write.mode("overwrite").parquet(at)
+        (df.repartition(*by) if by else df).write.mode("overwrite").parquet(at)
         return self.spark.read.schema(df.schema).parquet(at)
 
+    def keep_bucketed(self, df: DataFrame, name: str, by: list[str], dealt: bool = False) -> DataFrame:
+        """The same in buckets, as many as the session's shuffle partitions, so that joins and sums by these columns need no shuffle.
+
+        ``dealt`` says that a join or sum by these columns has dealt the rows already.
+        """
+        buckets = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
+        table = f"fragrank_{self.path.rsplit('-', 1)[-1]}_{re.sub('[^a-z0-9]', '_', name)}"
+        rows = df if dealt else df.repartition(buckets, *by)
+        rows.write.mode("overwrite").option("path", f"{self.path}/{name}").bucketBy(buckets, *by).saveAsTable(table)
+        self.tables[name] = table
+        return self.spark.table(table)
+
+    @property
+    def tables(self) -> dict[str, str]:
+        return self.__dict__.setdefault("_tables", {})
+
     def _fs(self, path: str):
         at = self.spark._jvm.org.apache.hadoop.fs.Path(path)
         return at.getFileSystem(self.spark._jsc.hadoopConfiguration()), at
 
     def drop(self, *names: str) -> None:
         for name in names:
+            if name in self.tables:
+                self.spark.sql(f"drop table if exists {self.tables.pop(name)}")
             fs, at = self._fs(f"{self.path}/{name}")
             fs.delete(at, True)
         gc.collect()

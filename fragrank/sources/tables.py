@@ -8,8 +8,34 @@ from pyspark.sql import functions as F
 EDGES = "src long, dst long"
 
 
+#: The columns of the given tables.
+SCHEMAS = {
+    "region": "r_regionkey int, r_name string",
+    "nation": "n_nationkey int, n_name string, n_regionkey int",
+    "customer": "c_custkey bigint, c_name string, c_nationkey int, c_acctbal double, c_mktsegment string",
+    "supplier": "s_suppkey bigint, s_name string, s_nationkey int, s_acctbal double",
+    "part": "p_partkey bigint, p_name string, p_brand string, p_type string, p_size int, p_retailprice double",
+    "lineitem": "l_orderkey bigint, l_partkey bigint, l_suppkey bigint, l_linenumber int, l_quantity double, l_extendedprice double, l_discount double, l_tax double, l_returnflag string, l_linestatus string, l_shipdate timestamp_ntz",
+    "orders": "o_orderkey bigint, o_custkey bigint, o_orderstatus string, o_totalprice double, o_orderdate timestamp_ntz, o_orderpriority string",
+    "events": "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string",
+    "documents": "doc_id bigint, text string, lang string, source string, n_chars bigint",
+    "labels": "doc_id bigint, quality int, toxic int",
+    "benchmark": "item_id bigint, text string",
+    "embeddings": "vec_id bigint, embedding array<float>, label int",
+    "pages": "page_id bigint, url string, html string",
+    "conversations": "conv_id bigint, turn bigint, role string, text string",
+}
+
+
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    """A given table; a column that is missing or of another type than it shall be is an error, further columns are not."""
+    found = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    kinds = dict(found.dtypes)
+    for column in filter(None, SCHEMAS.get(name, "").split(", ")):
+        column, kind = column.split(" ")
+        if kinds.get(column) != kind:
+            raise ValueError(f"{name}.{column} is {kinds.get(column)}, not {kind}")
+    return found
 
 
 def read_edges(spark: SparkSession, path: str, fmt: str = "parquet") -> DataFrame:

@@ -226,22 +226,26 @@ def test_solver_choice():
     assert choose_solver(config.light_max(solver="sql"), 1) == "sql"
 
 
-def test_iteration_needs_no_shuffle_when_dealt_by_owner(spark):
+def test_an_iteration_shuffles_flows_alone(spark):
+    """The plan of the solver's own step over tables kept as it keeps them."""
     from fragrank.plans.explain import exchanges
+    from fragrank.sources.store import Store
 
-    was = spark.conf.get("spark.sql.requireAllClusterKeysForCoPartition")
-    spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", "false")
-    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    nodes, links, frag = two_peers(spark)
+    state = create_state(frag, links, nodes, 5, ["x"])
+    was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        x = spark.range(100).selectExpr("cast(id % 4 as int) peer_id", "id page_id", "1.0D x").repartition(4, "peer_id").cache()
-        t = spark.range(300).selectExpr("cast(id % 4 as int) peer_id", "id % 100 src", "id % 50 dst", "0.1D p").repartition(4, "peer_id").cache()
-        step = t.join(x.withColumnRenamed("page_id", "src"), ["peer_id", "src"]).groupBy("peer_id", "dst").agg(F.sum(F.col("p") * F.col("x")).alias("y"))
-        assert exchanges(step) - exchanges(x) - exchanges(t) == 0
+        held = Store(spark)
+        trans = held.keep_bucketed(chain.build_transitions(state, chain.outside_scores(state), 5), "trans", [*chain.KEYS, "src"])
+        now = held.keep_bucketed(chain.start_vector(state).withColumn("n", F.lit(3)), "x-0", [*chain.KEYS, "page_id"])
+        step = chain.one_step(trans, now, 5, 0.85, "error")
+        assert exchanges(step) == 1
+        again = held.keep_bucketed(step, "x-1", [*chain.KEYS, "page_id"], dealt=True).drop("old")
+        assert exchanges(chain.one_step(trans, again, 5, 0.85, "error")) == 1
+        held.drop("trans", "x-0", "x-1")
     finally:
-        spark.conf.set("spark.sql.requireAllClusterKeysForCoPartition", was)
-        spark.conf.set("spark.sql.adaptive.enabled", "true")
-        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
 
 
 def test_meeting_ships_once(spark):
