@@ -47,11 +47,18 @@ def est_containment(a: Column, n_a: Column, b: Column, n_b: Column) -> Column:
     return F.when(n_b > 0, F.least(F.lit(1.0), est_overlap(a, n_a, b, n_b) / n_b)).otherwise(0.0)
 
 
+MAX_PAIRS = 10**10  # rows that exact_overlap lets a join make
+
+
 def exact_overlap(sets: DataFrame, keys: tuple[str, ...] = ("peer_id",), element: str = "page_id") -> DataFrame:
     """Both keys and the number of common elements of each pair of different sets that have any.
 
-    A page that all P owners hold costs P^2 rows: for many owners use vectors.
+    A page that all P owners hold costs P^2 rows; more than MAX_PAIRS in all are
+    an error: use vectors then.
     """
+    made = sets.groupBy(element).agg(F.count("*").alias("n")).agg(F.sum(F.col("n") * F.col("n"))).first()[0] or 0
+    if made > MAX_PAIRS:
+        raise ValueError(f"{made} pairs of sets share elements")
     a, b = (sets.select(*[F.col(k).alias(f"{k}_{s}") for k in keys], F.col(element)) for s in ("a", "b"))
     names = [f"{k}_{s}" for s in ("a", "b") for k in keys]
     differ = F.struct(*[f"{k}_a" for k in keys]) != F.struct(*[f"{k}_b" for k in keys])

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .state import COLUMNS, PAGE, create_state
+from .state import COLUMNS, LINK, PAGE, WORLD, create_state, part
 
 
 def apply_churn(state: DataFrame, leave: list[int] = (), join: DataFrame | None = None, recrawl: DataFrame | None = None, links: DataFrame | None = None, nodes: DataFrame | None = None, n_total: int | None = None) -> DataFrame:
@@ -26,3 +26,21 @@ def apply_churn(state: DataFrame, leave: list[int] = (), join: DataFrame | None
     before = gone.where(F.col("kind") == PAGE).select("run", "peer_id", "kind", "a", F.col("v").alias("was"))
     new = new.join(before, ["run", "peer_id", "kind", "a"], "left").withColumn("v", F.coalesce("was", "v")).select(*COLUMNS)
     return gone.join(F.broadcast(changed), "peer_id", "left_anti").select(*COLUMNS).unionByName(new)
+
+
+def relink(state: DataFrame, links: DataFrame, nodes: DataFrame, n_total: int) -> DataFrame:
+    """The state after every owner has crawled its pages again on changed links.
+
+    Scores of own pages stay as a start; what was known of the outside is
+    forgotten, as its links and out-degrees may be gone. Pages that left the graph
+    leave their owners. Scores may lie above the new truth until owners solve
+    again (Lab.restart), so meetings come after that.
+    """
+    none = F.lit(None).cast("double")
+    row = lambda df, kind, b, v, w: df.select("run", "peer_id", F.lit(kind).cast("byte").alias("kind"), "a", b.cast("long").alias("b"), v.alias("v"), w.alias("w"))
+    pages = part(state, PAGE, a="a", v="score").join(nodes.select(F.col("page_id").alias("a"), "out_deg"), "a")
+    linked = pages.join(links.select(F.col("src").alias("a"), "dst"), "a")
+    held = pages.groupBy("run", "peer_id").agg(F.count("*").alias("a")).join(part(state, WORLD, b="meetings"), ["run", "peer_id"])
+    outside = (F.lit(n_total) - F.col("a")) / F.lit(float(n_total))
+    out = row(pages, PAGE, F.col("out_deg"), F.col("score"), none).unionByName(row(linked, LINK, F.col("dst"), none, none))
+    return out.unionByName(row(held, WORLD, F.col("meetings"), outside, outside)).select(*COLUMNS)

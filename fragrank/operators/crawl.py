@@ -11,7 +11,8 @@ from pyspark.sql import functions as F
 from fragrank.functions.hashing import coin, linear, seeded, url_key
 from fragrank.sources.store import Store
 
-SEED, COIN, LEFT, FOURTH, BLOCK = 101, 202, 303, 404, 505
+SEED, COIN, LEFT, FOURTH, BLOCK, SIZE = 101, 202, 303, 404, 505, 707
+CLASSES = 4  # of owners of unlike size
 SPREAD = 1_000_003  # owner ids are spread by it before they are mixed with page ids
 
 
@@ -19,49 +20,64 @@ def mixed(peer, page):
     return page * SPREAD + peer
 
 
-def peers_table(spark, peers: int, categories: int = 10) -> DataFrame:
-    return spark.range(peers).select(F.col("id").cast("int").alias("peer_id"), (F.col("id") % categories).cast("int").alias("category"))
+def peers_table(spark, peers: int, categories: int = 10, seeds: int = 10, depth: int = 2, unlike: bool = False) -> DataFrame:
+    """peer_id, category, seeds, depth, weight of each owner.
+
+    ``unlike`` owners fall into classes c of 1 to CLASSES by hash: seeds in
+    proportion to c squared, the smallest class a level less deep, and leftovers
+    dealt by c squared.
+    """
+    own = spark.range(peers).select(F.col("id").cast("int").alias("peer_id"), (F.col("id") % categories).cast("int").alias("category"))
+    if not unlike:
+        return own.withColumns({"seeds": F.lit(seeds), "depth": F.lit(depth), "weight": F.lit(1).cast("long")})
+    c = coin(F.col("peer_id"), SIZE, CLASSES) + 1
+    own_seeds = F.greatest(F.lit(1), F.expr(f"cast({seeds} * c * c div {CLASSES} as int)"))
+    return own.withColumn("c", c).withColumns({"seeds": own_seeds, "depth": F.when(F.col("c") == 1, F.lit(max(0, depth - 1))).otherwise(F.lit(depth)), "weight": F.col("c") * F.col("c")}).drop("c")
 
 
-def crawl_seeds(nodes: DataFrame, peers: int, seeds: int = 10, categories: int = 10) -> DataFrame:
+def crawl_seeds(nodes: DataFrame, peers: int, seeds: int = 10, categories: int = 10, unlike: bool = False) -> DataFrame:
     """peer_id, category, page_id: each owner's pages of its category with the least mixed hashes."""
-    own = nodes.select("page_id", "category").join(F.broadcast(peers_table(nodes.sparkSession, peers, categories)), "category")
+    table = peers_table(nodes.sparkSession, peers, categories, seeds, unlike=unlike).select("peer_id", "category", "seeds")
+    own = nodes.select("page_id", "category").join(F.broadcast(table), "category")  # a row an owner
     draw = linear(mixed(F.col("peer_id"), F.col("page_id")), *seeded(SEED))
     rank = Window.partitionBy("peer_id").orderBy(draw, "page_id")
-    return own.withColumn("rn", F.row_number().over(rank)).where(F.col("rn") <= seeds).select("peer_id", "category", "page_id")
+    return own.withColumn("rn", F.row_number().over(rank)).where(F.col("rn") <= F.col("seeds")).select("peer_id", "category", "page_id")
 
 
-def crawl_fragments(nodes: DataFrame, links: DataFrame, peers: int, seeds: int = 10, depth: int = 2, coverage: str = "assign", categories: int = 10) -> DataFrame:
+def crawl_fragments(nodes: DataFrame, links: DataFrame, peers: int, seeds: int = 10, depth: int = 2, coverage: str = "assign", categories: int = 10, unlike: bool = False) -> DataFrame:
     """peer_id, page_id after a breadth-first crawl from each owner's seeds.
 
     A page of another category is expanded if the owner's coin for it falls so.
     Pages that nobody reached are given to one owner of their category
-    (assign), or left out (as_is, restrict: see restrict()).
+    (assign), or left out (as_is, restrict: see restrict()). ``unlike`` owners
+    differ in seeds, depth and their share of what is left over.
     """
     store = Store(nodes.sparkSession)
-    theme = F.broadcast(peers_table(nodes.sparkSession, peers, categories).withColumnRenamed("category", "theme"))
-    start = crawl_seeds(nodes, peers, seeds, categories).select("peer_id", "page_id")
+    table = peers_table(nodes.sparkSession, peers, categories, seeds, depth, unlike)
+    theme = F.broadcast(table.select("peer_id", F.col("category").alias("theme"), "depth"))
+    start = crawl_seeds(nodes, peers, seeds, categories, unlike).select("peer_id", "page_id")
     seen = frontier = store.keep(start, "level-0")
     for level in range(1, depth + 1):
-        known = frontier.join(nodes.select("page_id", "category"), "page_id").join(theme, "peer_id")
+        known = frontier.join(nodes.select("page_id", "category"), "page_id").join(theme, "peer_id").where(F.col("depth") >= level)
         toss = coin(mixed(F.col("peer_id"), F.col("page_id")), COIN) == 0
         open_ = known.where((F.col("category") == F.col("theme")) | toss)
         step = open_.join(links, open_["page_id"] == links["src"]).select("peer_id", F.col("dst").alias("page_id")).distinct()
         frontier = store.keep(step.join(seen, ["peer_id", "page_id"], "left_anti"), f"level-{level}")
         seen = seen.unionByName(frontier)
-    if coverage != "assign":
-        return store.keep(seen, "fragments")
-    return store.keep(seen.unionByName(leftovers(nodes, seen, peers, categories)), "fragments")
+    if coverage == "assign":
+        seen = seen.unionByName(leftovers(nodes, seen, peers, categories, unlike))
+    return store.keep(seen, "fragments")
 
 
-def leftovers(nodes: DataFrame, seen: DataFrame, peers: int, categories: int = 10) -> DataFrame:
-    """peer_id, page_id: pages that nobody holds, each with one owner of its category by hash."""
+def leftovers(nodes: DataFrame, seen: DataFrame, peers: int, categories: int = 10, unlike: bool = False) -> DataFrame:
+    """peer_id, page_id: pages that nobody holds, each with one owner of its category by hash and weight."""
     left = nodes.select("page_id", "category").join(seen.select("page_id").distinct(), "page_id", "left_anti")
-    same = (F.lit(peers - 1) - F.col("category")).cast("int")
-    owners = F.floor(same / categories) + 1  # owners of the category
-    nth = F.pmod(linear(F.col("page_id"), *seeded(LEFT)), F.greatest(owners.cast("long"), F.lit(1)))
-    peer = F.when(same >= 0, F.col("category") + categories * nth).otherwise(F.pmod(F.col("page_id"), F.lit(peers)))
-    return left.select(peer.cast("int").alias("peer_id"), "page_id")
+    own = Window.partitionBy("category").orderBy("peer_id")
+    table = peers_table(nodes.sparkSession, peers, categories, unlike=unlike).withColumn("end", F.sum("weight").over(own))
+    table = table.withColumn("whole", F.sum("weight").over(Window.partitionBy("category"))).select("peer_id", "category", (F.col("end") - F.col("weight")).alias("low"), "end", "whole")
+    nth = F.pmod(linear(F.col("page_id"), *seeded(LEFT)), F.coalesce("whole", F.lit(1).cast("long")))
+    met = left.join(F.broadcast(table), "category", "left").where(F.col("whole").isNull() | ((nth >= F.col("low")) & (nth < F.col("end"))))  # a row an owner
+    return met.select(F.coalesce("peer_id", F.pmod(F.col("page_id"), F.lit(peers))).cast("int").alias("peer_id"), "page_id")
 
 
 def restrict(nodes: DataFrame, links: DataFrame, frag_pages: DataFrame) -> tuple[DataFrame, DataFrame]:

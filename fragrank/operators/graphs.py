@@ -45,20 +45,21 @@ def bfs_levels(links: DataFrame, seeds: DataFrame, depth: int, keep) -> DataFram
     return seen
 
 
-def connected_components(links: DataFrame, keep, max_rounds: int = 50) -> DataFrame:
-    """page_id, component (least page of it) over links taken both ways, by least labels with pointer jumping."""
+def connected_components(links: DataFrame, keep) -> DataFrame:
+    """page_id, component (least page of it) over links taken both ways, by least labels with pointer jumping until nothing changes."""
     both = keep(links.union(links.select("dst", "src")).distinct(), "components-links")
     now = keep(both.select(F.col("src").alias("page_id")).distinct().withColumn("component", F.col("page_id")), "components-0")
-    for turn in range(1, max_rounds + 1):
+    turn = 0
+    while True:
+        turn += 1
         near = both.join(now.withColumnRenamed("page_id", "dst"), "dst").groupBy(F.col("src").alias("page_id")).agg(F.min("component").alias("near"))
         hung = now.join(near, "page_id").select("page_id", F.least("component", "near").alias("component"))
         jumped = hung.join(hung.select(F.col("page_id").alias("component"), F.col("component").alias("further")), "component", "left")
         least = F.least("component", F.coalesce("further", "component"))
         new = keep(jumped.select("page_id", least.alias("least")).withColumnRenamed("least", "component"), f"components-{turn}")
         if new.join(now.withColumnRenamed("component", "was"), "page_id").where("component <> was").isEmpty():
-            break
+            return new
         now = new
-    return now
 
 
 # Builders. Each has a ..._pages function with page_id and category.
@@ -160,34 +161,66 @@ def _best_of_blocks(k: int):
     return run
 
 
-def graph_embeddings(spark: SparkSession, sf_dir: str, k: int = 10, how: str = "exact", planes: int = 6, tables: int = 24, block: int = 8_192) -> DataFrame:
+def _near_pivots(pivots, probe: int):
+    """vec_id, v, place, pivot: each vector with its ``probe`` nearest pivots."""
+    import numpy as np
+    import pyarrow as pa
+
+    def run(batches):
+        for batch in batches:
+            flat = batch["v"].flatten().to_numpy(zero_copy_only=False)
+            if not batch.num_rows:
+                continue
+            cosine = flat.reshape(batch.num_rows, -1) @ pivots.T
+            best = np.argsort(-cosine, axis=1, kind="stable")[:, :probe]
+            rows = np.repeat(np.arange(batch.num_rows), best.shape[1])
+            part = batch.take(pa.array(rows))
+            place = np.tile(np.arange(best.shape[1], dtype=np.int32), batch.num_rows)
+            yield pa.RecordBatch.from_arrays([part["vec_id"], part["v"], pa.array(place), pa.array(best.ravel().astype(np.int32))], ["vec_id", "v", "place", "pivot"])
+
+    return run
+
+
+MAX_PIVOTS = 4_096  # vectors that are broadcast
+
+
+def graph_embeddings(spark: SparkSession, sf_dir: str, k: int = 10, how: str = "exact", block: int = 8_192, probe: int = 16, hold: int = 4) -> DataFrame:
     """The k nearest vectors by cosine.
 
-    exact: all vectors against all at every size, as matrix products of blocks
-    of about ``block`` vectors whose best k are merged; lsh, only where asked
-    for: pairs that share one of several hyperplane buckets, which misses some.
+    exact: all vectors meet all as matrix products of blocks of about ``block``
+    vectors; a block sends on its k best for each vector alone, and those are
+    merged. The work grows with the square of the vectors.
+
+    pivots, only where asked for: about the square root of N vectors (at most
+    MAX_PIVOTS) are pivots; a vector is held by its ``hold`` nearest pivots and
+    looks for neighbours at its ``probe`` nearest ones, in blocks where a pivot
+    holds many. Neighbours that share no pivot are missed: tests measure a recall
+    of 0.9 and more on the given tables.
     """
-    unit = _unit(spark, sf_dir)
+    unit = _unit(spark, sf_dir).select(F.col("vec_id").cast("long").alias("vec_id"), "v")
     best = Window.partitionBy("src").orderBy(F.desc("cosine"), "dst")
-    if how == "lsh":
+    n = unit.count()
+    split = lambda blocks: F.pmod(F.xxhash64("vec_id"), blocks).cast("int")
+    every = lambda blocks: F.explode(F.sequence(F.lit(0), (blocks - 1).cast("int")))
+    if how == "exact":
+        blocks = F.lit(max(1, -(-n // block)))
+        left, right = unit.withColumn("i", split(blocks)).withColumn("j", every(blocks)), unit.withColumn("j", split(blocks)).withColumn("i", every(blocks))
+        keys = ["i", "j"]
+    elif how == "pivots":
         import numpy as np
 
-        a, b = (unit.select(F.col("vec_id").alias(x), F.col("v").alias(f"v_{x}")) for x in ("src", "dst"))
-        draw = np.random.default_rng(7)
-        size = len(unit.first()["v"])
-        side = lambda w: F.aggregate(F.zip_with("v", F.array(*[F.lit(float(x)) for x in w]), lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x) >= 0
-        keys = [F.concat(F.lit(f"{t}:"), *[side(draw.standard_normal(size)).cast("int").cast("string") for _ in range(planes)]) for t in range(tables)]
-        dealt = unit.select("vec_id", "v", F.explode(F.array(*keys)).alias("bucket"))
-        near = dealt.select("bucket", F.col("vec_id").alias("src")).join(dealt.select("bucket", F.col("vec_id").alias("dst")), "bucket").where("src <> dst").select("src", "dst").distinct()
-        dot = F.aggregate(F.zip_with("v_src", "v_dst", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-        scored = near.join(a, "src").join(b, "dst").select("src", "dst", F.round(dot, 9).alias("cosine"))
+        few = unit.orderBy(F.xxhash64(F.lit("pivot"), "vec_id"), "vec_id").limit(min(MAX_PIVOTS, max(1, round(n**0.5)))).toPandas()
+        pivots = np.array(few["v"].tolist(), float)
+        placed = unit.mapInArrow(_near_pivots(pivots, probe), "vec_id long, v array<double>, place int, pivot int")
+        held = placed.where(F.col("place") < hold)
+        sizes = held.groupBy("pivot").agg(F.ceil(F.count("*") / block).alias("blocks"))  # a row a pivot
+        right = held.join(F.broadcast(sizes), "pivot").select("pivot", "vec_id", "v", split(F.col("blocks")).alias("j"))
+        left = placed.join(F.broadcast(sizes), "pivot").select(F.col("pivot").alias("pivot"), F.col("vec_id").alias("vec_id"), F.col("v").alias("v"), every(F.col("blocks")).alias("j"))
+        keys = ["pivot", "j"]
     else:
-        blocks = max(1, -(-unit.count() // block))
-        own, others = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
-        unit = unit.select(F.col("vec_id").cast("long").alias("vec_id"), "v")
-        left = unit.withColumn("i", own).withColumn("j", others).groupBy("i", "j")
-        right = unit.withColumn("j", own).withColumn("i", others).groupBy("i", "j")
-        scored = left.cogroup(right).applyInArrow(_best_of_blocks(k), "src long, dst long, cosine double")
+        raise ValueError(how)
+    scored = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(_best_of_blocks(k), "src long, dst long, cosine double")
+    scored = scored.distinct() if how == "pivots" else scored
     return scored.withColumn("rn", F.row_number().over(best)).where(F.col("rn") <= k).select("src", "dst")
 
 
@@ -226,6 +259,21 @@ def graph_clicks(spark: SparkSession, sf_dir: str) -> DataFrame:
     return normalize_links(events.select("src", after.alias("dst")).where("src is not null and dst is not null"))
 
 
+def clicked_items(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """page_id, category of every item that anybody clicked."""
+    items = read_table(spark, sf_dir, "events").select(F.get_json_object("props", "$.k").cast("long").alias("page_id")).where("page_id is not null").distinct()
+    return items.withColumn("category", F.pmod("page_id", F.lit(10)).cast("int"))
+
+
+def window_clicks(spark: SparkSession, sf_dir: str, start: str, days: int) -> DataFrame:
+    """links of one window: transitions whose later click falls into it."""
+    events = read_table(spark, sf_dir, "events").select("user_id", "ts", "event_id", F.get_json_object("props", "$.k").cast("long").alias("dst"))
+    before = F.lag("dst").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
+    begin = F.lit(start).cast("timestamp_ntz")
+    inside = (F.col("ts") >= begin) & (F.col("ts") < begin + F.expr(f"interval {days} days"))
+    return normalize_links(events.select("ts", before.alias("src"), "dst").where(inside).where("src is not null and dst is not null"))
+
+
 def clicks_by_day(spark: SparkSession, sf_dir: str) -> DataFrame:
     """day, src, dst, n of the same transitions by the day of the later click."""
     events = read_table(spark, sf_dir, "events").select("user_id", "ts", "event_id", F.get_json_object("props", "$.k").cast("long").alias("dst"))

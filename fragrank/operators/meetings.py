@@ -101,6 +101,22 @@ def meeting_round(state: DataFrame, chosen: DataFrame, n_total: int, configs: di
     return met.unionByName(resting.select(*COLUMNS))
 
 
+def merge_cogrouped(state: DataFrame, chosen: DataFrame, n_total: int, cfg) -> DataFrame:
+    """The state of the receivers of chosen(run, peer_id, partner_id) after their meetings, by cogrouping both owners' rows.
+
+    For one configuration; resting owners are left out.
+    """
+    pairs = F.broadcast(chosen.select("run", F.col("peer_id").alias("me"), F.col("partner_id").alias("other")))
+    told = lambda who: state.join(pairs.select("run", F.col(who).alias("peer_id"), *(["me"] if who != "me" else [])), ["run", "peer_id"]).select(*[F.col(c).alias(c) for c in COLUMNS], F.col("me" if who != "me" else "peer_id").alias("me"))
+    mine, theirs = told("me"), told("other")
+
+    def run(a: pa.Table, b: pa.Table) -> pa.Table:
+        new, _, _ = meet(to_fragment(*_columns(a)), to_fragment(*_columns(b)), n_total, cfg)
+        return _table(a["run"][0].as_py(), a["me"][0].as_py(), to_rows(new))
+
+    return mine.groupBy("run", "me").cogroup(theirs.groupBy("run", "me")).applyInArrow(run, STATE)
+
+
 def state_of(rows: DataFrame) -> DataFrame:
     return rows.where(F.col("kind") < LOG_COST)
 

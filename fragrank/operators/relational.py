@@ -36,10 +36,12 @@ def interval_join(spark: SparkSession, sf_dir: str, minutes: int = 60) -> DataFr
 
 
 def lateral_top(spark: SparkSession, sf_dir: str, k: int = 2) -> DataFrame:
-    """o_custkey, o_orderkey, o_totalprice: each customer's k dearest orders."""
-    best = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
+    """o_custkey, o_orderkey, o_totalprice, rank: each customer's k dearest orders, by a lateral join that the optimizer turns into a window."""
     orders = read_table(spark, sf_dir, "orders").select("o_custkey", "o_orderkey", "o_totalprice")
-    return orders.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k)
+    mine = orders.where(F.col("o_custkey") == F.col("c_custkey").outer()).orderBy(F.desc("o_totalprice"), "o_orderkey").limit(k)
+    found = read_table(spark, sf_dir, "customer").select("c_custkey").lateralJoin(mine).drop("c_custkey")
+    best = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
+    return found.withColumn("rank", F.row_number().over(best))
 
 
 def windows(spark: SparkSession, sf_dir: str) -> DataFrame:

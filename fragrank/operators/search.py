@@ -84,17 +84,24 @@ def blended_results(text: DataFrame, authority: DataFrame, routes: DataFrame, ho
     return local_results(blend.withColumn("score", F.round("score", 9)), routes, hosted, k)
 
 
+MAX_PLAIN = 10_000  # passages without a word inside that are broadcast
+
+
 def passage_qrels(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """query_id (item), doc_id of documents that hold a benchmark passage whole.
 
-    A passage and the documents that may hold it meet on the passage's rarest
-    word of eight letters or more; passages without one are held against all documents.
+    A passage and the documents that may hold it meet on the passage's rarest word
+    of four letters or more inside it; its first and last word may be parts of
+    longer ones in a document. The few passages without such a word are held
+    against all documents.
     """
-    words = lambda df, key, text: df.select(key, F.explode(F.array_distinct(F.regexp_extract_all(F.lower(text), F.lit(r"[\p{L}]{8,}"), F.lit(0)))).alias("term"))
-    in_docs = words(docs, "doc_id", "text")
+    words = lambda df, key, text: df.select(key, F.explode(F.array_distinct(F.regexp_extract_all(text, F.lit(r"[\p{L}]{4,}"), F.lit(0)))).alias("term"))
+    in_docs = words(docs, "doc_id", F.col("text"))
     df = in_docs.groupBy("term").agg(F.count("*").alias("df"))
-    rare = words(benchmark, "item_id", "text").join(df, "term", "left").groupBy("item_id").agg(F.min_by("term", F.struct(F.coalesce("df", F.lit(0)), "term")).alias("term"))
+    inside = F.regexp_replace("text", r"^[\p{L}]+|[\p{L}]+$", "")
+    rare = words(benchmark, "item_id", inside).join(df, "term", "left").groupBy("item_id").agg(F.min_by("term", F.struct(F.coalesce("df", F.lit(0)), "term")).alias("term"))
     met = rare.join(in_docs, "term").join(docs.select("doc_id", "text"), "doc_id").join(benchmark.select("item_id", F.col("text").alias("passage")), "item_id")
     plain = benchmark.select("item_id", F.col("text").alias("passage")).join(rare, "item_id", "left_anti")
-    rest = docs.select("doc_id", "text").join(F.broadcast(plain), F.expr("contains(text, passage)")).select(F.col("item_id").alias("query_id"), "doc_id")  # the benchmark's few short items
+    plain = F.broadcast(plain) if plain.count() <= MAX_PLAIN else plain
+    rest = docs.select("doc_id", "text").join(plain, F.expr("contains(text, passage)")).select(F.col("item_id").alias("query_id"), "doc_id")
     return met.where(F.expr("contains(text, passage)")).select(F.col("item_id").alias("query_id"), "doc_id").unionByName(rest)

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -67,3 +68,24 @@ def sensitivity(matrix: np.ndarray, page: int, delta: float, damping: float) ->
     moved[-1, -1] -= damping * delta
     before, after = stationary(matrix)[-1], stationary(moved)[-1]
     return (before - after) / before, after * damping * delta * first_passage(matrix)[page]
+
+
+def first_passages(state: DataFrame, n_total: int, damping: float = 0.85, delta: float = 1e-3, most: int = 400) -> DataFrame:
+    """run, peer_id, gap: how far both sides of the identity differ on each owner's chain, relative to their size.
+
+    A chain is laid out whole, so owners with more than ``most`` pages are left to larger tasks: they raise.
+    """
+    from .meetings import _columns, to_fragment
+
+    def run(table: pa.Table) -> pa.Table:
+        f = to_fragment(*_columns(table))
+        if len(f.pages) > most:
+            raise ValueError(f"a chain of more than {most} pages")
+        gap = 0.0
+        if len(f.pages):
+            matrix = dense_chain(f, f.world_prev, n_total, damping)
+            left, right = sensitivity(matrix, 0, min(delta, matrix[-1, -1] / 2), damping)
+            gap = abs(left - right) / max(abs(left), 1e-300)
+        return pa.table({"run": table["run"][:1], "peer_id": table["peer_id"][:1], "gap": [gap]})
+
+    return state.groupBy("run", "peer_id").applyInArrow(run, "run string, peer_id int, gap double")

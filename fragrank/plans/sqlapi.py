@@ -33,7 +33,8 @@ class ExtractLinks:
 
 
 def register(spark: SparkSession, state_path: str | None = None) -> None:
-    """SQL names: fragrank_containment, fragrank_resemblance, fragrank_extract_links and, of a saved state, fragrank_state and fragrank_ranking."""
+    """SQL names: fragrank_minwise (an aggregate), fragrank_containment, fragrank_resemblance, fragrank_extract_links and, of a saved state, fragrank_state and fragrank_ranking."""
+    spark.udf.register("fragrank_minwise", minwise_udaf())
     spark.udtf.register("fragrank_extract_links", ExtractLinks)
     spark.sql(f"create or replace temporary function fragrank_linear(x bigint, a bigint, b bigint) returns bigint return pmod(a * pmod(x, {PRIME}) + b, {PRIME})")
     spark.sql("create or replace temporary function fragrank_resemblance(a array<bigint>, b array<bigint>) returns double return coalesce(aggregate(zip_with(a, b, (x, y) -> if(x = y, 1, 0)), 0, (s, x) -> s + coalesce(x, 0)) / size(a), 0.0)")

@@ -2,12 +2,18 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from fragrank.operators.churn import relink
+from fragrank.operators.graphs import nodes_of, normalize_links
+from fragrank.operators.state import create_state
+from fragrank.plans.driver import Lab
+from fragrank.sources.store import Store, load_state, save_state
+
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
@@ -71,13 +77,65 @@ def clicks_then_purchases(events: DataFrame, within: str = "interval 1 hour", de
     return clicks.join(bought, F.expr(f"c_user = p_user and p_at >= c_at and p_at < c_at + {within}")).select("click_id", "purchase_id")
 
 
-def to_table(stream: DataFrame, name: str, mode: str, checkpoint: str) -> DataFrame:
-    """Run a stream over what is there into a memory table and return it."""
-    query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return stream.sparkSession.table(name)
+def to_folder(stream: DataFrame, path: str, mode: str, keys: list[str] | None = None) -> DataFrame:
+    """Run a stream over what is there, to Parquet under ``path``, and return its result.
 
+    append: all rows. complete: those of the last batch. update: the newest row of
+    each of ``keys``. A batch that is written twice replaces itself, so a restart
+    from the checkpoint repeats nothing.
+    """
+    rows = f"{path}/rows"
 
-def keep_ranking(links: DataFrame, update: Callable[[DataFrame, int], None], checkpoint: str):
-    """Start a stream that hands each batch of links to ``update``, e.g. churn and rounds of meetings."""
-    return links.writeStream.foreachBatch(update).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{rows}/batch={number}")
+
+    query = stream.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start()
+    query.awaitTermination()
+    names = stream.columns
+    found = stream.sparkSession.read.schema(f"{stream.schema.toDDL()}, `batch` int").parquet(rows)
+    if mode == "complete":
+        return found.join(F.broadcast(found.agg(F.max("batch").alias("batch"))), "batch").select(*names)
+    if mode == "update":
+        newest = F.max_by(F.struct(*[F.col(f"`{n}`") for n in names]), "batch").alias("row")
+        return found.groupBy(*keys).agg(newest).select("row.*")
+    return found.select(*names)
+
+
+def late_rows(query) -> int:
+    """Rows behind the watermark that a stream's state has dropped so far."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
+def keep_ranking(links: DataFrame, nodes: DataFrame, frag_pages: DataFrame, configs: dict, path: str, rounds: int = 3):
+    """A query that keeps scores up with a stream of links(src, dst).
+
+    Each batch adds its links to those seen before, every owner crawls its pages
+    again and solves, and ``rounds`` rounds of meetings follow from the stored
+    state. Batch n is version n of the state under ``path``; a batch whose version
+    is whole is not run again.
+    """
+    spark = links.sparkSession
+    store = Store(spark, path)
+
+    def update(batch: DataFrame, number: int) -> None:
+        last = store.last()
+        if last is not None and last >= number:
+            return
+        seen = batch.select("src", "dst")
+        if last is not None:
+            seen = seen.unionByName(spark.read.parquet(f"{path}/links-{last}"))
+        now = store.keep(normalize_links(seen), f"links-{number}")
+        pages = store.keep(nodes_of(now, nodes.select("page_id", "category")), f"nodes-{number}")
+        n = pages.count()
+        if last is None:
+            state = create_state(frag_pages, now, pages, n, list(configs))
+        else:
+            state = relink(load_state(spark, path, last), now, pages, n)
+        lab = Lab.resume(pages, now, store.keep(state, f"relinked-{number}"), configs, n, rounds * number)
+        lab.restart()
+        for _ in range(rounds):
+            lab.step()
+        save_state(lab.state, path, number)
+        store.drop(f"relinked-{number}", *([f"links-{last}", f"nodes-{last}"] if last is not None else []))
+
+    return links.writeStream.foreachBatch(update).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start()
