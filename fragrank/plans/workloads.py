@@ -17,6 +17,7 @@ from . import config
 from .driver import Lab, run_meetings
 
 ROUNDS = 12
+STEPS = 60  # of every solve in the curves, so that another engine can take the same ones
 _kept: dict = {}
 
 
@@ -45,10 +46,21 @@ def top_for(n_pages: int, most: int = 1_000) -> int:
     return max(10, min(most, n_pages // 4))
 
 
-def fragments(spark: SparkSession, d: str, graph: str, peers: int | None = None) -> DataFrame:
+def long_top(n_pages: int) -> int:
+    """k of the comparison of partner choices on products."""
+    return max(10, min(10_000, n_pages // 2))
+
+
+def fragments(spark: SparkSession, d: str, graph: str, peers: int | None = None, unlike: bool = True) -> DataFrame:
     nodes, links = network(spark, d, graph)
     n = peers or peers_for(nodes.count())
-    return once(spark, (d, graph, "fragments", n), lambda: crawl.crawl_fragments(nodes, links, n))
+    return once(spark, (d, graph, "fragments", n, unlike), lambda: crawl.crawl_fragments(nodes, links, n, unlike=unlike))
+
+
+CURVES = {name: f(fixed_iters=STEPS) for name, f in config.PRESETS.items()} | {
+    "full_max": config.base(combine="max_keep", fixed_iters=STEPS),
+    "guided_strict": config.optimized(cache_threshold=0.2, fixed_iters=STEPS),
+}
 
 
 def curve_of(spark: SparkSession, d: str, graph: str, rounds: int = ROUNDS) -> tuple[Lab, DataFrame]:
@@ -56,18 +68,17 @@ def curve_of(spark: SparkSession, d: str, graph: str, rounds: int = ROUNDS) -> t
 
     def make():
         nodes, links = network(spark, d, graph)
-        configs = {name: f() for name, f in config.PRESETS.items()} | {"full_max": config.base(combine="max_keep"), "guided_strict": config.optimized(cache_threshold=0.2)}
-        lab = Lab.create(nodes, links, fragments(spark, d, graph), configs)
-        curve = run_meetings(lab, rounds, top_for(lab.n_total))
-        return lab, lab.store.keep(curve, "curve")
+        lab = Lab.create(nodes, links, fragments(spark, d, graph), CURVES)
+        return lab, run_meetings(lab, rounds, tuple({top_for(lab.n_total): 0, long_top(lab.n_total): 0}))
 
     return once(spark, (d, graph, "curve", rounds), make)
 
 
-def curve_columns(curve: DataFrame, runs: list[str] | None = None) -> DataFrame:
-    if runs:
-        curve = curve.where(F.col("run").isin(runs))
-    return curve.select("run", "meetings", "bytes", "footrule", "linear_error", "max_over", "max_abs")
+def measured(curve: DataFrame, k: int, runs: list[str]) -> DataFrame:
+    """run, meetings, bytes and the four measures at a k; rounded, zeros without a sign."""
+    own = curve.where((F.col("k") == k) & F.col("run").isin(runs))
+    digits = {"footrule": 8, "linear_error": 10, "max_over": 9, "max_abs": 9}
+    return own.select("run", "meetings", "bytes", *[(F.round(c, n) + F.lit(0.0)).alias(c) for c, n in digits.items()])
 
 
 def in_degrees(nodes: DataFrame, links: DataFrame) -> DataFrame:
@@ -108,16 +119,21 @@ def w02_peers(spark: SparkSession, d: str, graph: str) -> DataFrame:
     return out.groupBy("peer_id").agg(F.count("*").alias("pages"), F.sum("out_deg").alias("links"), F.sum((F.col("holders") > 1).cast("int")).alias("shared"))
 
 
+def _curve(spark: SparkSession, d: str, graph: str, runs: list[str], top=top_for) -> DataFrame:
+    lab, curve = curve_of(spark, d, graph)
+    return measured(curve, top(lab.n_total), runs)
+
+
 def w03_base_products(spark: SparkSession, d: str) -> DataFrame:
-    return curve_columns(curve_of(spark, d, "products")[1], ["base"])
+    return _curve(spark, d, "products", ["base"])
 
 
 def w04_base_documents(spark: SparkSession, d: str) -> DataFrame:
-    return curve_columns(curve_of(spark, d, "documents")[1], ["base"])
+    return _curve(spark, d, "documents", ["base"])
 
 
 def w05_full_light(spark: SparkSession, d: str, graph: str) -> DataFrame:
-    return curve_columns(curve_of(spark, d, graph)[1], ["base", "light_mean", "full_max", "light_max"])
+    return _curve(spark, d, graph, ["base", "light_mean", "full_max", "light_max"])
 
 
 def w06_merge_time(spark: SparkSession, d: str, graph: str) -> DataFrame:
@@ -127,19 +143,25 @@ def w06_merge_time(spark: SparkSession, d: str, graph: str) -> DataFrame:
     return metrics.merge_time_report(lab.log.where(F.col("run").isin("base", "light_mean")), sizes)
 
 
+def w06_merge_owners(spark: SparkSession, d: str, graph: str) -> DataFrame:
+    """run, place, peer_id, n_local, iters of the same report: all of it but the clock's part."""
+    return w06_merge_time(spark, d, graph).select("run", "place", "peer_id", "n_local", "iters")
+
+
 def w07_mean_max(spark: SparkSession, d: str, graph: str) -> DataFrame:
-    return curve_columns(curve_of(spark, d, graph)[1], ["light_mean", "light_max"])
+    return _curve(spark, d, graph, ["light_mean", "light_max"])
 
 
 def w08_guided(spark: SparkSession, d: str, graph: str) -> DataFrame:
-    return curve_columns(curve_of(spark, d, graph)[1], ["light_max", "optimized", "guided_strict"])
+    """Random and guided partners (W8, W9); on products over the long top list."""
+    return _curve(spark, d, graph, ["light_max", "optimized", "guided_strict"], long_top if graph == "products" else top_for)
 
 
 def w10_meetings_to_target(spark: SparkSession, d: str) -> DataFrame:
-    """graph, run, target, meetings and bytes until the footrule is under it."""
+    """graph, run, target, meetings and bytes until the footrule is under it (C4, C7), k as in W8 and W9."""
     out = []
     for graph in ("products", "documents"):
-        curve = curve_of(spark, d, graph)[1]
+        curve = w08_guided(spark, d, graph).where("run <> 'guided_strict'")
         for target in (0.2, 0.1):
             found = metrics.meetings_to_target(curve, target).join(metrics.bytes_to_target(curve, target), "run")
             out.append(found.select(F.lit(graph).alias("graph"), "run", F.lit(target).alias("target"), "meetings", "bytes"))
@@ -147,11 +169,43 @@ def w10_meetings_to_target(spark: SparkSession, d: str) -> DataFrame:
 
 
 def w11_message_quartiles(spark: SparkSession, d: str, graph: str) -> DataFrame:
-    return metrics.message_quartiles(curve_of(spark, d, graph)[0].log.where(F.col("run").isin("light_max", "optimized")))
+    found = metrics.message_quartiles(curve_of(spark, d, graph)[0].log.where(F.col("run").isin("light_max", "optimized")))
+    return found.select("run", "ordinal", *[F.round(c, 6).alias(c) for c in ("q1", "med", "q3")])
 
 
 def w12_synopsis_share(spark: SparkSession, d: str) -> DataFrame:
-    return metrics.union_all([metrics.synopsis_share(curve_of(spark, d, g)[0].log).withColumn("graph", F.lit(g)) for g in ("products", "documents")])
+    shares = [metrics.synopsis_share(curve_of(spark, d, g)[0].log.where(F.col("run").isin("light_max", "optimized"))).withColumn("graph", F.lit(g)) for g in ("products", "documents")]
+    return metrics.union_all(shares).withColumn("share", F.round("share", 8))
+
+
+def report_cube(spark: SparkSession, d: str) -> DataFrame:
+    """run, peer_id, level, updates, bytes of the documents' log, summed up by run, by owner and in all."""
+    log = curve_of(spark, d, "documents")[0].log.where(F.col("run").isin("light_max", "base"))
+    return metrics.report(log, ["run", "peer_id"], "cube").drop("ms")
+
+
+def cumulative_bytes(spark: SparkSession, d: str) -> DataFrame:
+    """run, round, updates, bytes: running totals of the documents' log."""
+    return metrics.cumulative(curve_of(spark, d, "documents")[0].log.where(F.col("run").isin("light_max", "optimized")))
+
+
+def theory_bounds(spark: SparkSession, d: str) -> DataFrame:
+    """check, value, ok: mass, bounds and rises of the outside score (Thm. 5.1 to 5.3) over five rounds on the embedding graph."""
+    nodes, links = network(spark, d, "embeddings")
+    lab, truth = once(spark, (d, "theory"), lambda: _theory_lab(nodes, links))
+    found = theory.check_invariants(metrics.scores_of(lab.state), part(lab.state, WORLD, v="world"), truth, lab.log)
+    return found.withColumn("value", F.round("value", 9) + F.lit(0.0))
+
+
+def mass_series(spark: SparkSession, d: str) -> DataFrame:
+    """run, rises, clamped of the outside scores over all meetings."""
+    found = metrics.mass_series(curve_of(spark, d, "documents")[0].log)
+    return found.where(F.col("run").isin("light_max", "light_mean", "base")).select("run", F.col("rises").cast("long"), F.col("clamped").cast("long"))
+
+
+def storage(spark: SparkSession, d: str) -> DataFrame:
+    """run, peer_id, pages, links, ext_pages, ext_links, bytes after all rounds."""
+    return metrics.storage_report(curve_of(spark, d, "documents")[0].state).where(F.col("run").isin("light_max", "base"))
 
 
 def w13_search_hosts(spark: SparkSession, d: str) -> DataFrame:
@@ -160,49 +214,79 @@ def w13_search_hosts(spark: SparkSession, d: str) -> DataFrame:
     return crawl.host_three_of_four(nodes).join(nodes, "page_id").groupBy("peer_id", F.col("category").alias("topic")).agg(F.count("*").alias("docs"), F.sum("out_deg").alias("links"))
 
 
+def passage_queries(post: DataFrame, weights: DataFrame, benchmark: DataFrame, terms: int = 4) -> DataFrame:
+    """query_id (item), term: the ``terms`` rarest words of each passage that other documents may hold too."""
+    words = search.postings(benchmark.select(F.col("item_id").alias("doc_id"), "text")).select(F.col("doc_id").alias("query_id"), "term")
+    return ranking.top_k_per_group(words.join(weights.where("df >= 2").select("term", "idf"), "term"), ["query_id"], terms, by="idf", tie="term").select("query_id", "term")
+
+
 def w14_search(spark: SparkSession, d: str, asking_peer: int = 0, k_peers: int = 8) -> DataFrame:
-    """query_id, term, p10_text, p10_blend, p10_text_judged, p10_blend_judged of routed queries; authority from meetings of the hosts.
+    """relevance, query_id, p10_text, p10_blend, p10_text_judged, p10_blend_judged of routed queries; authority from meetings of the hosts.
 
-    Relevant are documents labelled of good quality; the judged columns leave
-    out results without a label.
+    relevance label: 15 terms, relevant are documents labelled of good quality,
+    and the judged columns leave out results without a label. relevance passage:
+    a query for each benchmark passage that a document holds, relevant are the
+    documents that hold it, and the judged columns are the share of them found.
     """
     nodes, links = network(spark, d, "documents")
     hosted = crawl.host_three_of_four(nodes)
-    lab = Lab.create(nodes, links, hosted, {"light_max": config.light_max()})
+    lab = Lab.create(nodes, links, hosted, {"light_max": CURVES["light_max"]})
     for _ in range(4):
         lab.step()
     authority = lab.store.keep(lab.ranking().select("page_id", "score"), "authority")
-    docs = read_table(spark, d, "documents").select("doc_id", "text")
+    docs, benchmark = read_table(spark, d, "documents").select("doc_id", "text"), read_table(spark, d, "benchmark")
     post = lab.store.keep(search.postings(docs), "postings")
     n = docs.count()
-    weights = search.idf(post, n)
-    queries = lab.store.keep(search.common_queries(weights, n), "queries")
-    routes = search.route_query(queries, post, hosted, asking_peer, k_peers)
-    text = search.score_tfidf(queries, post, weights)
-    text = lab.store.keep(search.routed_results(text, routes, hosted), "found")
+    weights = lab.store.keep(search.idf(post, n), "weights")
+    held = lab.store.keep(search.passage_qrels(docs, benchmark).distinct(), "passages")
     labels = read_table(spark, d, "labels").groupBy("doc_id").agg(F.max("quality").alias("quality"))
-    out = queries
-    for name, scores in (("text", search.local_results(text, routes, hosted)), ("blend", search.blended_results(text, authority, routes, hosted))):
-        top = search.top_results(scores).join(labels, "doc_id", "left")
-        judged = F.sum(F.when(F.col("quality") == 1, 1).otherwise(0)) / F.greatest(F.count("quality"), F.lit(1))
-        measured = top.groupBy("query_id").agg((F.sum(F.when(F.col("quality") == 1, 1).otherwise(0)) / 10.0).alias(f"p10_{name}"), judged.alias(f"p10_{name}_judged"))
-        out = out.join(measured, "query_id", "left")
-    return out
+    asked = {
+        "label": search.common_queries(weights, n),
+        "passage": passage_queries(post, weights, benchmark.join(held.select(F.col("query_id").alias("item_id")).distinct(), "item_id", "left_semi")),
+    }
+    parts = []
+    for relevance, queries in asked.items():
+        queries = lab.store.keep(queries, f"queries-{relevance}")
+        routes = lab.store.keep(search.route_query(queries, post, hosted, asking_peer, k_peers), f"routes-{relevance}")
+        scored = search.score_tfidf(queries, post, weights).withColumn("score", F.round("score", 9))  # so ties fall alike everywhere
+        text = lab.store.keep(search.routed_results(scored, routes, hosted), f"found-{relevance}")
+        out = queries.select(F.lit(relevance).alias("relevance"), "query_id").distinct()
+        wanted = held.groupBy("query_id").agg(F.count("*").alias("wanted"))
+        for name, scores in (("text", search.local_results(text, routes, hosted)), ("blend", search.blended_results(text, authority, routes, hosted))):
+            top = search.top_results(scores)
+            if relevance == "label":
+                top = top.join(labels, "doc_id", "left").withColumn("hit", F.when(F.col("quality") == 1, 1).otherwise(0))
+                judged = F.sum("hit") / F.greatest(F.count("quality"), F.lit(1))
+            else:
+                top = top.join(held.withColumn("hit", F.lit(1)), ["query_id", "doc_id"], "left").join(wanted, "query_id").withColumn("hit", F.coalesce("hit", F.lit(0)))
+                judged = F.sum("hit") / F.least(F.max("wanted"), F.lit(10))
+            out = out.join(top.groupBy("query_id").agg((F.sum("hit") / 10.0).alias(f"p10_{name}"), judged.alias(f"p10_{name}_judged")), "query_id", "left")
+        parts.append(out)
+    return metrics.union_all(parts)
 
 
 def w15_theory(spark: SparkSession, d: str) -> DataFrame:
-    """check, value, ok over the light, larger-score runs of the embedding graph."""
+    """check, value, ok over the light, larger-score runs of the embedding graph.
+
+    Beside the bounds after every meeting: the first-passage identity on each
+    owner's chain, and the largest error after the last round against the first.
+    """
     nodes, links = network(spark, d, "embeddings")
-    lab = once(spark, (d, "theory"), lambda: _theory_lab(spark, d, nodes, links))
-    mine = lab.state.where(F.col("run") == "light_max")
-    return theory.check_invariants(metrics.scores_of(mine), part(mine, WORLD, v="world"), lab.truth(), lab.log.where(F.col("run") == "light_max"))
+    lab, truth = once(spark, (d, "theory"), lambda: _theory_lab(nodes, links))
+    bounds = theory.check_invariants(metrics.scores_of(lab.state), part(lab.state, WORLD, v="world"), truth, lab.log)
+    passage = theory.first_passages(lab.state, lab.n_total).agg(F.max("gap").alias("value")).select(F.lit("first_passage_identity").alias("check"), "value")
+    errors = metrics.bound_report(lab.store.spark.read.parquet(f"{lab.store.path}/errors"), truth, ["round"]).agg((F.max_by("max_abs", "round") / F.min_by("max_abs", "round") - 1).alias("value"))
+    more = passage.unionByName(errors.select(F.lit("errors_fall").alias("check"), "value"))
+    return bounds.unionByName(more.withColumn("ok", F.col("value") <= 1e-9))
 
 
-def _theory_lab(spark, d, nodes, links) -> Lab:
-    lab = Lab.create(nodes, links, crawl.crawl_fragments(nodes, links, 20, seeds=4, depth=1), {"light_max": config.light_max()})
+def _theory_lab(nodes: DataFrame, links: DataFrame) -> tuple[Lab, DataFrame]:
+    lab = Lab.create(nodes, links, crawl.crawl_fragments(nodes, links, 20, seeds=4, depth=1), {"light_max": config.light_max(fixed_iters=130)})
+    lab.store.keep(metrics.scores_of(lab.state), "errors/round=0")
     for _ in range(5):
         lab.step()
-    return lab
+    lab.store.keep(metrics.scores_of(lab.state), "errors/round=5")
+    return lab, lab.store.keep(ranking.global_rank(nodes, links, fixed_iters=130), "truth")
 
 
 SWEEP = {
@@ -213,21 +297,36 @@ SWEEP = {
     "schedule": ("matching", "snapshot"),
     "initiator_only": (False, True),
 }
+#: Of these each value has a truth or fragments of its own: the chain's constant, the rule for pages without links, and (seeds, depth) of crawls that overlap more and more.
+AXES = {"damping": (0.5, 0.7, 0.85, 0.95), "dangling": ("uniform", "self_loop"), "overlap": ((2, 1), (4, 1), (10, 2), (20, 3))}
 
 
 def w16_sweep(spark: SparkSession, d: str, rounds: int = 6) -> DataFrame:
-    """run (parameter=value), meetings, footrule, linear_error after the same number of rounds, all in one lab; and misjudged N."""
+    """run (parameter=value), meetings, held (owners a page), footrule, linear_error, max_over after the same number of rounds; and misjudged N."""
     nodes, links = network(spark, d, "embeddings")
+    parts = []
+
+    def measure(graph: tuple, frag: DataFrame, configs: dict, n_total: int | None = None, truth: DataFrame | None = None) -> None:
+        lab = Lab.create(*graph, frag, configs, n_total)
+        truth = truth if truth is not None else lab.truth()
+        pages = graph[0].count()
+        curve = run_meetings(lab, rounds, top_for(pages), rounds, truth).where(F.col("round") == rounds)
+        parts.append(curve.select("run", "meetings", F.lit(round(frag.count() / pages, 3)).alias("held"), "footrule", "linear_error", "max_over"))
+
     frag = crawl.crawl_fragments(nodes, links, 20, seeds=4, depth=1)
-    configs = {f"{p}={v}": config.optimized(**{p: v}) for p, values in SWEEP.items() for v in values}
-    lab = Lab.create(nodes, links, frag, configs)
-    truth = lab.truth()
-    k = top_for(lab.n_total)
-    parts = [run_meetings(lab, rounds, k, rounds, truth)]
+    measure((nodes, links), frag, {f"{p}={v}": config.optimized(**{p: v}) for p, values in SWEEP.items() for v in values})
+    truth = Store(spark).keep(ranking.global_rank(nodes, links), "truth")
     for factor in (0.9, 1.1):
-        other = Lab.create(nodes, links, frag, {f"n_total x {factor}": config.light_max()}, int(lab.n_total * factor))
-        parts.append(run_meetings(other, rounds, k, rounds, truth))
-    return metrics.union_all([p.where(F.col("round") == rounds).select("run", "meetings", "footrule", "linear_error", "max_over") for p in parts])
+        measure((nodes, links), frag, {f"n_total x {factor}": config.light_max()}, int(nodes.count() * factor), truth)
+    for value in AXES["damping"]:
+        measure((nodes, links), frag, {f"damping={value}": config.light_max(damping=value)})
+    silent = network(spark, d, "documents")  # pages without links are here
+    held = fragments(spark, d, "documents")
+    for value in AXES["dangling"]:
+        measure(silent, held, {f"dangling={value}": config.light_max(dangling=value)})
+    for seeds, depth in AXES["overlap"]:
+        measure((nodes, links), crawl.crawl_fragments(nodes, links, 20, seeds=seeds, depth=depth), {f"overlap={seeds}x{depth}": config.light_max()})
+    return metrics.union_all(parts)
 
 
 def w17_churn(spark: SparkSession, d: str) -> DataFrame:
@@ -238,44 +337,102 @@ def w17_churn(spark: SparkSession, d: str) -> DataFrame:
     truth, k = lab.truth(), top_for(lab.n_total)
     out = [run_meetings(lab, 3, k, truth=truth).withColumn("phase", F.lit("all there"))]
     gone = [p for p in lab.selectors["light_max"].peers if p % 4 == 0]
-    lab.state = lab.store.keep(churn.apply_churn(lab.state, gone), "left", "peer_id")
+    lab.state = lab.store.keep(churn.apply_churn(lab.state, gone), "left")
     lab.selectors["light_max"].forget(set(gone))
     out.append(run_meetings(lab, 3, k, truth=truth).withColumn("phase", F.lit("a quarter gone")))
     back = crawl.crawl_fragments(nodes, links, 20, seeds=14).where(F.col("peer_id") % 4 == 0)
-    lab.state = lab.store.keep(churn.apply_churn(lab.state, join=back, links=links, nodes=nodes, n_total=lab.n_total), "back", "peer_id")
+    lab.state = lab.store.keep(churn.apply_churn(lab.state, join=back, links=links, nodes=nodes, n_total=lab.n_total), "back")
     lab.selectors["light_max"].peers += gone
     out.append(run_meetings(lab, 3, k, truth=truth).withColumn("phase", F.lit("back again")))
     return metrics.union_all([p.select("phase", "round", "footrule", "linear_error") for p in out])
 
 
+WINDOWS = ("2024-01-01", "2024-01-08", "2024-01-15", "2024-01-22")  # begins of the weeks whose clicks are the links
+
+
+def w17_changing_links(spark: SparkSession, d: str, rounds: int = 3) -> DataFrame:
+    """window, links, changed, when, footrule, linear_error, max_over: owners of items crawl each week's clicks; the truth is each week's own.
+
+    changed is the share of the links that the week before had not. when tells
+    the moment: stale (old scores against the new truth), solved (after owners
+    crawled and solved again) or met (after so many rounds).
+    """
+    store = Store(spark)
+    items = store.keep(graphs.clicked_items(spark, d), "items")
+    lab, before, rows = None, None, []
+    for window in WINDOWS:
+        links = store.keep(graphs.window_clicks(spark, d, window, 7), f"links-{window}")
+        nodes = store.keep(graphs.nodes_of(links, items), f"nodes-{window}")
+        n, many = nodes.count(), links.count()
+        truth = store.keep(ranking.global_rank(nodes, links, fixed_iters=130), f"truth-{window}")
+        new = many if before is None else links.join(before, ["src", "dst"], "left_anti").count()
+        note = lambda when, state, w=window, t=truth, n=n, many=many, new=new: rows.append(_against(state, t, top_for(n), [F.lit(w).alias("window"), F.lit(many).alias("links"), F.lit(round(new / max(1, many), 6)).alias("changed"), F.lit(when).alias("when")], store, f"{w}-{when}"))
+        if lab is None:
+            lab = Lab.create(nodes, links, crawl.crawl_fragments(nodes, links, 10, seeds=4, depth=1), {"light_max": config.light_max(fixed_iters=130)})
+        else:
+            note("stale", lab.state)
+            lab = Lab.resume(nodes, links, store.keep(churn.relink(lab.state, links, nodes, n), f"state-{window}"), lab.configs, n, lab.round)
+            lab.restart()
+        note("solved", lab.state)
+        for _ in range(rounds):
+            lab.step()
+        note("met", lab.state)
+        before = links
+    return metrics.union_all(rows)
+
+
+def _against(state: DataFrame, truth: DataFrame, k: int, names: list, store: Store, name: str) -> DataFrame:
+    """One row of the measures of a state against a truth."""
+    pages = metrics.scores_of(state)
+    total, best = (x.withColumn("score", F.round("score", 12)) for x in (ranking.total_ranking(pages, keys=()), truth))
+    row = metrics.footrule_topk(total, best, k).crossJoin(metrics.linear_score_error(total, best, k)).crossJoin(metrics.bound_report(pages, truth).select("max_over"))  # one row each
+    digits = {"footrule": 8, "linear_error": 9, "max_over": 8}
+    return store.keep(row.select(*names, *[(F.round(c, n) + F.lit(0.0)).alias(c) for c, n in digits.items()]), name)
+
+
 def w18_scale(spark: SparkSession, d: str) -> DataFrame:
-    """peers, rows, seconds of the start and of one round, by number of owners."""
+    """axis, value, owners, rows, start_seconds, round_seconds: time by number of owners, size of fragments and parts at a time."""
     nodes, links = network(spark, d, "products")
     rows = []
-    for peers in (10, 20, 40):
-        frag = fragments(spark, d, "products", peers)
+
+    def measure(axis: str, value: int, frag: DataFrame) -> None:
         began = time.perf_counter()
         lab = Lab.create(nodes, links, frag, {"light_max": config.light_max()})
         size, made = lab.state.count(), time.perf_counter()
         lab.step()
-        rows.append((peers, size, round(made - began, 3), round(time.perf_counter() - made, 3)))
-    return spark.createDataFrame(rows, "peers int, rows long, start_seconds double, round_seconds double")
+        rows.append((axis, value, frag.select("peer_id").distinct().count(), size, round(made - began, 3), round(time.perf_counter() - made, 3)))
+
+    for peers in (10, 20, 40):
+        measure("owners", peers, fragments(spark, d, "products", peers))
+    for seeds in (2, 10, 50):
+        measure("seeds", seeds, crawl.crawl_fragments(nodes, links, 20, seeds=seeds))
+    name = "spark.sql.shuffle.partitions"
+    was = spark.conf.get(name)
+    try:
+        for parts in (1, 2, 4, 8):  # tasks that can run at once
+            spark.conf.set(name, str(parts))
+            measure("parts", parts, fragments(spark, d, "products", 40))
+    finally:
+        spark.conf.set(name, was)
+    return spark.createDataFrame(rows, "axis string, value int, owners long, rows long, start_seconds double, round_seconds double")
 
 
 def hits_vs_rank(spark: SparkSession, d: str) -> DataFrame:
     """footrule of hub-and-authority scores against the random surfer's (B9 beside B1)."""
     nodes, links = network(spark, d, "products")
-    authority = ranking.hits(nodes, links).select("page_id", F.col("authority").alias("score"))
-    return metrics.footrule_topk(authority, ranking.global_rank(nodes, links), top_for(nodes.count()))
+    authority = ranking.hits(nodes, links).select("page_id", F.round("authority", 12).alias("score"))
+    truth = ranking.global_rank(nodes, links, fixed_iters=130).withColumn("score", F.round("score", 12))
+    return metrics.footrule_topk(authority, truth, top_for(nodes.count())).withColumn("footrule", F.round("footrule", 8))
 
 
 def b8_disjoint(spark: SparkSession, d: str, rounds: int = 4) -> DataFrame:
-    """Curves on disjoint blocks and on the overlapping crawl."""
+    """fragments, meetings, bytes and measures on disjoint blocks and on the overlapping crawl."""
     nodes, links = network(spark, d, "products")
     out = []
     for name, frag in (("disjoint", crawl.disjoint(nodes, 20)), ("overlapping", fragments(spark, d, "products", 20))):
-        lab = Lab.create(nodes, links, frag, {"light_max": config.light_max()})
-        out.append(run_meetings(lab, rounds, top_for(lab.n_total)).select(F.lit(name).alias("fragments"), "meetings", "footrule", "linear_error"))
+        lab = Lab.create(nodes, links, frag, {"light_max": CURVES["light_max"]})
+        k = top_for(lab.n_total)
+        out.append(measured(run_meetings(lab, rounds, k), k, ["light_max"]).select(F.lit(name).alias("fragments"), "meetings", "bytes", "footrule", "linear_error", "max_over", "max_abs"))
     return metrics.union_all(out)
 
 
@@ -285,6 +442,10 @@ def counting(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame([(how, crawl.estimate_total_pages(frag, how)) for how in ("exact", "sketch", "minwise")], "how string, pages double")
 
 
+def counting_exact(spark: SparkSession, d: str) -> DataFrame:
+    return counting(spark, d).where("how = 'exact'")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     own = {
         "w01_indegrees": w01_indegrees,
@@ -297,12 +458,28 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "w15_theory": w15_theory,
         "w16_sweep": w16_sweep,
         "w17_churn": w17_churn,
+        "w17_changing_links": w17_changing_links,
         "w18_scale": w18_scale,
         "b8_disjoint": b8_disjoint,
         "b9_hits_vs_rank": hits_vs_rank,
         "m18_counting": counting,
+        "m18_counting_exact": counting_exact,
+        "mass_series": mass_series,
+        "report_cube": report_cube,
+        "cumulative_bytes": cumulative_bytes,
+        "theory_bounds": theory_bounds,
+        "storage_report": storage,
+    }
+    by_graph = {
+        "w02_peers": w02_peers,
+        "w05_full_light": w05_full_light,
+        "w06_merge_time": w06_merge_time,
+        "w06_merge_owners": w06_merge_owners,
+        "w07_mean_max": w07_mean_max,
+        "w08_guided": w08_guided,
+        "w11_message_quartiles": w11_message_quartiles,
     }
     for graph in ("products", "documents"):
-        for name, f in (("w02_peers", w02_peers), ("w05_full_light", w05_full_light), ("w06_merge_time", w06_merge_time), ("w07_mean_max", w07_mean_max), ("w08_guided", w08_guided), ("w11_message_quartiles", w11_message_quartiles)):
+        for name, f in by_graph.items():
             own[f"{name}_{graph}"] = lambda s, d, f=f, graph=graph: f(s, d, graph)
     return own

@@ -109,7 +109,8 @@ def test_guided_choice_finds_the_giver_through_a_cache():
     s._swap(0, 1)
     assert 2 in s.cache[0] and s.candidates[1][2] > 0.5
     s.turn = 1
-    assert s.wish(1, [0, 2, 3]) == (2, "candidate")
+    assert s.wish(1, {0, 2, 3}.__contains__, lambda: 0) == (2, "candidate")
+    assert s.wish(1, {0, 3}.__contains__, lambda: 3) == (3, "random")
     s._learn(1, 2)
     assert 2 not in s.candidates[1] and 2 in s.cache[1]
     s.forget({2})
@@ -177,11 +178,12 @@ def test_fragments_and_counting(spark):
 
 def test_neighbours_of_many_vectors_are_exact(spark, tmp_path):
     n, k = 20_500, 3
-    vectors = np.random.default_rng(3).standard_normal((n, 8))
-    rows = pd.DataFrame({"vec_id": np.arange(n), "embedding": list(vectors), "label": 0})
+    vectors = np.random.default_rng(3).standard_normal((n, 8)).astype(np.float32)
+    rows = pd.DataFrame({"vec_id": np.arange(n), "embedding": list(vectors), "label": np.zeros(n, np.int32)})
     rows.to_parquet(tmp_path / "embeddings.parquet")
     got = graphs.graph_embeddings(spark, str(tmp_path), k).toPandas()
     assert (got.groupby("src").size() == k).all() and got["src"].nunique() == n
+    vectors = vectors.astype(float)
     unit = vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
     asked = np.arange(0, n, 97)
     cosine = np.round(unit[asked] @ unit.T, 9)
@@ -190,9 +192,34 @@ def test_neighbours_of_many_vectors_are_exact(spark, tmp_path):
     assert due == set(got[got["src"] % 97 == 0].itertuples(index=False, name=None))
 
 
-def test_lsh_neighbours_have_recall(spark):
-    exact, near = ({tuple(r) for r in graphs.graph_embeddings(spark, SMALL, how=h).collect()} for h in ("exact", "lsh"))
-    assert len(exact & near) / len(exact) > 0.5
+@pytest.mark.parametrize("size", ["0.01", "0.1"])
+def test_neighbours_by_pivots_have_recall(spark, size):
+    d = f"/root/testdata/sf{size}"
+    exact, near = ({tuple(r) for r in graphs.graph_embeddings(spark, d, how=h).collect()} for h in ("exact", "pivots"))
+    assert len(near) == len(exact) and len(exact & near) / len(exact) >= 0.9
+    blocks = {tuple(r) for r in graphs.graph_embeddings(spark, d, how="pivots", block=20).collect()}
+    assert blocks == near
+
+
+def test_passages_inside_longer_words(spark):
+    docs = spark.createDataFrame([(1, "an international houseboat floats"), (2, "national house"), (3, "a national  house"), (4, None)], "doc_id long, text string")
+    items = spark.createDataFrame([(1, "national house"), (2, "ternational houseboat flo"), (3, "boat")], "item_id long, text string")
+    got = {(r.query_id, r.doc_id) for r in search.passage_qrels(docs, items).collect()}
+    assert got == {(1, 1), (1, 2), (2, 1), (3, 1)}
+
+
+def test_overlaps_of_too_many_owners(spark, monkeypatch):
+    monkeypatch.setattr(synopsis, "MAX_PAIRS", 50)
+    with pytest.raises(ValueError):
+        synopsis.exact_overlap(spark.range(10).selectExpr("cast(id as int) peer_id", "1L page_id"))
+
+
+def test_links_of_a_database(spark):
+    links = spark.range(100).selectExpr("id src", "id * 7 % 100 dst")
+    url, driver = "jdbc:derby:memory:fragrank;create=true", "org.apache.derby.jdbc.EmbeddedDriver"
+    links.write.jdbc(url, "edges", "overwrite", {"driver": driver})
+    got = tables.read_jdbc(spark, url, "edges", "src", (0, 100), 4, driver=driver)
+    assert got.rdd.getNumPartitions() == 4 and sorted(map(tuple, got.collect())) == [(k, k * 7 % 100) for k in range(100)]
 
 
 def test_blend_sees_all_results_of_an_owner(spark):
@@ -259,6 +286,7 @@ def test_store_commits_versions(spark, tmp_path):
         store.load_state(spark, f"{tmp_path}/nothing")
     sqlapi.register(spark, path)
     assert spark.sql("select count(*) from fragrank_ranking").first()[0] == nodes.count()
+    assert spark.sql("select peer, size(fragrank_minwise(page)) n from values (1, 5L), (1, 6L) t(peer, page) group by peer").collect()[0].n == 64
     assert spark.sql("select fragrank_containment(array(1L, 2L), 2, array(1L, 2L), 2)").first()[0] == 1.0
     rows = spark.sql("""select * from fragrank_extract_links('<a href="/x?q">1</a> <a href="http://B.c/y">2</a> <a href="/x?q">3</a>', 'own')""").collect()
     assert sorted(map(tuple, rows)) == [("b.c", "/y"), ("own", "/x")]
@@ -273,22 +301,132 @@ def test_streams_late_rows_and_joins(spark, tmp_path):
     late = [(4, "2024-01-01 00:00:30", 1, "click", 8), (5, "2024-01-09 00:00:00", 2, "click", 9)]
     path = f"{tmp_path}/in"
     events(spark, first).coalesce(1).write.parquet(path)
-    counts = feed.to_table(feed.windowed_counts(feed.read_events(spark, path)), "fr_counts", "append", f"{tmp_path}/c1")
-    assert {(str(r.start), r.n) for r in counts.where("event_type = 'click'").collect()} == {("2024-01-01 00:00:00", 1)}
+    counted = lambda: feed.to_folder(feed.windowed_counts(feed.read_events(spark, path)), f"{tmp_path}/c1", "append")
+    assert {(str(r.start), r.n) for r in counted().where("event_type = 'click'").collect()} == {("2024-01-01 00:00:00", 1)}
     events(spark, late).coalesce(1).write.mode("append").parquet(path)
-    query = feed.windowed_counts(feed.read_events(spark, path)).writeStream.outputMode("append").option("checkpointLocation", f"{tmp_path}/c1").trigger(availableNow=True)
-    seen = []
-    query.foreachBatch(lambda df, _: seen.extend(df.collect())).start().awaitTermination()
-    assert {(str(r.start), r.n) for r in seen} == {("2024-01-05 00:00:00", 1)}
-    once = feed.to_table(feed.deduplicated(feed.read_events(spark, path)), "fr_once", "append", f"{tmp_path}/c2")
+    assert {(str(r.start), r.n) for r in counted().where("event_type = 'click'").collect()} == {("2024-01-01 00:00:00", 1), ("2024-01-05 00:00:00", 1)}
+    updated = feed.to_folder(feed.windowed_counts(feed.read_events(spark, path)), f"{tmp_path}/c5", "update", ["start", "event_type"])
+    events(spark, [(6, "2024-01-09 01:00:00", 2, "click", 9), (7, "2024-01-01 00:00:40", 1, "click", 8)]).coalesce(1).write.mode("append").parquet(path)
+    updated = feed.to_folder(feed.windowed_counts(feed.read_events(spark, path)), f"{tmp_path}/c5", "update", ["start", "event_type"])
+    assert {(str(r.start), r.n) for r in updated.where("event_type = 'click' and start > '2024-01-08'").collect()} == {("2024-01-09 00:00:00", 2)}
+    once = feed.to_folder(feed.deduplicated(feed.read_events(spark, path)), f"{tmp_path}/c2", "append")
     assert sorted(r.event_id for r in once.collect())[:2] == [1, 2] and once.count() >= 4
-    bought = feed.to_table(feed.clicks_then_purchases(feed.read_events(spark, path)), "fr_bought", "append", f"{tmp_path}/c3")
+    bought = feed.to_folder(feed.clicks_then_purchases(feed.read_events(spark, path)), f"{tmp_path}/c3", "append")
     assert {(r.click_id, r.purchase_id) for r in bought.collect()} >= {(1, 2)}
     items = spark.createDataFrame([(5, "a"), (7, "b")], "item long, category string")
-    named = feed.to_table(feed.clicks_with_static(feed.read_events(spark, path), items).select("event_id", "category"), "fr_named", "append", f"{tmp_path}/c4")
+    named = feed.to_folder(feed.clicks_with_static(feed.read_events(spark, path), items).select("event_id", "category"), f"{tmp_path}/c4", "append")
     assert {(r.event_id, r.category) for r in named.collect()} == {(1, "a"), (3, "b")}
 
 
+def test_late_rows_are_counted(spark, tmp_path):
+    path = f"{tmp_path}/in"
+    for k, rows in enumerate(([(1, "2024-01-09 00:00:00", 1, "click", 5)], [(2, "2024-01-01 00:00:00", 1, "click", 5), (3, "2024-01-09 00:00:00", 1, "click", 5)])):
+        events(spark, rows).coalesce(1).write.mode("append").parquet(path)
+        stream = feed.windowed_counts(feed.read_events(spark, path)).writeStream.outputMode("update").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True)
+        query = stream.foreachBatch(lambda df, _: df.count()).start()
+        query.awaitTermination()
+        assert feed.late_rows(query) == k
+
+
+def test_ranking_is_kept_up_with_a_stream(spark, tmp_path):
+    """Two batches of links; after each the owners' scores lie below the truth of all links so far, and a restart repeats nothing."""
+    pages = spark.range(60).selectExpr("id page_id", "cast(id % 3 as int) category")
+    frag = spark.range(60).selectExpr("cast(id % 3 as int) peer_id", "id page_id").unionByName(spark.range(20).selectExpr("0 peer_id", "id page_id")).distinct()
+    path, made = f"{tmp_path}/in", [spark.range(200 * k, 200 * k + 200).selectExpr("id % 60 src", "(id * 7 + id div 9) % 60 dst") for k in range(2)]
+    seen = None
+    for k, links in enumerate(made):
+        links.coalesce(1).write.mode("append").parquet(path)
+        stream = spark.readStream.schema("src long, dst long").option("maxFilesPerTrigger", 1).parquet(path)
+        for _ in range(2):
+            feed.keep_ranking(stream, pages, frag, {"x": config.light_max(tol=1e-13)}, f"{tmp_path}/state", rounds=6).awaitTermination()
+            assert store.Store(spark, f"{tmp_path}/state").last() == k
+        seen = links if seen is None else seen.unionByName(links)
+        now = graphs.normalize_links(seen)
+        truth = {r.page_id: r.score for r in ranking.global_rank(graphs.nodes_of(now, pages), now).collect()}
+        got = {(r.peer_id, r.page_id): r.score for r in part(store.load_state(spark, f"{tmp_path}/state"), PAGE, a="page_id", v="score").collect()}
+        assert len(got) == frag.count() and all(s <= truth[p] + 1e-9 for (_, p), s in got.items())
+        alone = Lab.create(graphs.nodes_of(now, pages), now, frag, {"x": config.light_max()})
+        apart = sum(truth[r.page_id] - r.score for r in metrics.scores_of(alone.state).collect())
+        assert sum(truth[p] - s for (_, p), s in got.items()) < 0.8 * apart
+
+
+def test_changed_links(spark):
+    nodes, links = workloads.network(spark, SMALL, "products")
+    lab = Lab.create(nodes, links, crawl.crawl_fragments(nodes, links, 6), {"x": config.light_max()})
+    lab.step()
+    fewer = links.where("src % 5 > 0 and dst <> 3")
+    pages = graphs.nodes_of(fewer, nodes.where("page_id <> 3").select("page_id", "category"))
+    again = Lab.resume(pages, fewer, churn.relink(lab.state, fewer, pages, pages.count()), lab.configs, pages.count(), lab.round)
+    again.restart()
+    again.step()
+    own = part(again.state, PAGE, a="page_id", b="out_deg", v="score").join(pages.withColumnRenamed("out_deg", "due"), "page_id")
+    assert own.count() == lab.frag_pages.where("page_id <> 3").count() and own.where("out_deg <> due").isEmpty()
+    assert metrics.bound_report(metrics.scores_of(again.state), again.truth()).first().max_over < 1e-9
+
+
+def test_old_rounds_are_dropped(spark):
+    import os
+
+    nodes, links = workloads.network(spark, SMALL, "products")
+    lab = Lab.create(nodes, links, crawl.crawl_fragments(nodes, links, 4), {"x": config.light_max()})
+    run_meetings(lab, 5, 50)
+    held = [x for x in os.listdir(lab.store.path) if x.startswith(("round-", "scores-"))]
+    assert sum(x.startswith("round-") for x in held) <= 3 and not [x for x in held if x.startswith("scores-")]
+    assert lab.log.select("round").distinct().count() == 5 and lab.ranking().count() == nodes.count()
+
+
+def test_solver_follows_the_state(spark):
+    """An owner that outgrows a task's bytes with what it learns goes on by joins."""
+    nodes, links = workloads.network(spark, SMALL, "products")
+    frag = crawl.crawl_fragments(nodes, links, 4)
+    lab = Lab.create(nodes, links, frag, {"x": config.light_max(fixed_iters=3)})
+    sizes = lab.state.groupBy("peer_id").agg(F.sum(F.when(F.col("kind") == PAGE, 20).when(F.col("kind") == 2, 16).otherwise(0)).alias("b"))
+    lab.configs["x"] = lab.configs["x"].but(arrow_max_bytes=2 * sizes.agg(F.max("b")).first()[0])
+    assert lab.solvers() == {"x": "arrow"}
+    lab.step()
+    assert lab.solvers() == {"x": "sql"}
+    lab.step()
+    assert lab.ranking().count() == nodes.count()
+
+
+def test_owners_of_unlike_size(spark):
+    nodes, links = workloads.network(spark, "/root/testdata/sf0.01", "products")
+    frag = crawl.crawl_fragments(nodes, links, 40, unlike=True)
+    sizes = [r["count"] for r in frag.groupBy("peer_id").count().collect()]
+    assert len(sizes) == 40 and max(sizes) > 4 * min(sizes) and frag.select("page_id").distinct().count() == nodes.count()
+
+
+def test_crawl_feed_streams_what_it_reads(spark, tmp_path):
+    from fragrank.sources import crawl_feed
+
+    crawl_feed.register(spark)
+    options = {"links": 2_500, "pages": 90, "parts": 3, "batch": 1_000}
+    due = sorted(map(tuple, spark.read.format("fragrank_crawl").options(**options).load().collect()))
+    query = spark.readStream.format("fragrank_crawl").options(**options).load().writeStream.format("parquet").option("checkpointLocation", f"{tmp_path}/c").start(f"{tmp_path}/out")
+    query.processAllAvailable()
+    query.stop()
+    assert sorted(map(tuple, spark.read.parquet(f"{tmp_path}/out").collect())) == due and len(due) == 2_500
+
+
+def test_tables_are_checked(spark, tmp_path):
+    spark.range(3).selectExpr("id doc_id", "1 quality", "'x' toxic").write.parquet(f"{tmp_path}/labels.parquet")
+    with pytest.raises(ValueError, match="labels.toxic is string"):
+        tables.read_table(spark, str(tmp_path), "labels")
+    for name in tables.SCHEMAS:
+        assert tables.read_table(spark, SMALL, name).columns
+
+
+def test_bucketed_table_joins_without_a_shuffle(spark):
+    from fragrank.plans.explain import exchanges
+
+    tables.save_bucketed(spark.range(100).selectExpr("cast(id % 7 as int) peer_id", "id page_id"), "fragrank_bucketed", 4)
+    try:
+        own = spark.table("fragrank_bucketed")
+        assert exchanges(own.groupBy("peer_id").count()) == 0 and own.count() == 100
+    finally:
+        spark.sql("drop table fragrank_bucketed")
+
+
 def test_rest_of_the_package_stands_alone():
     import ast
     import pathlib
