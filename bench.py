@@ -3,8 +3,8 @@
 Besides seconds a query it reports what the measures say against the published
 ones: distances by meeting count, meetings and bytes to targets, merge times of
 the largest and smallest owners, message quartiles and precision. Both graphs run
-alike: 1,000 meetings of the three random configurations, and 2,500 of random and
-guided partners.
+alike: 1,000 meetings of full and light merges with averaged scores, and 2,500 of
+random and guided partners with the larger score.
 """
 
 from __future__ import annotations
@@ -68,12 +68,12 @@ def main() -> None:
         n_total = nodes.count()
         k, long_k = workloads.top_for(n_total), (workloads.long_top if graph == "products" else workloads.top_for)(n_total)
         presets = {n: f() for n, f in config.PRESETS.items()}
-        merges, partners = ({n: presets[n] for n in names} for names in (("base", "light_mean", "light_max"), ("light_max", "optimized")))
+        merges, partners = ({n: presets[n] for n in names} for names in (("base", "light_mean"), ("light_max", "optimized")))
         lab = timed(f"start_{graph}", lambda n=nodes, e=links, f=frag, c=merges: Lab.create(n, e, f, c))
         truth = timed(f"global_rank_{graph}", lab.truth)
         rows = timed(f"rounds_{graph}", lambda b=lab, t=truth, k=k: run_meetings(b, ROUNDS, k, max(1, ROUNDS // 10), t)).orderBy("run", "round").collect()
         other = Lab.create(nodes, links, frag, partners)
-        curve = timed(f"partners_{graph}", lambda b=other, t=truth, k=k, n=long_k: run_meetings(b, ROUNDS * 5 // 2, tuple({k: 0, n: 0}), 1, t))
+        curve = timed(f"partners_{graph}", lambda b=other, t=truth, k=k, n=long_k: run_meetings(b, ROUNDS * 5 // 2, tuple({k: 0, n: 0}), max(1, ROUNDS // 20), t))
         guided = curve.orderBy("run", "round").collect()
         own = frag.groupBy("peer_id").count().agg({"count": "max"}).first()[0], frag.groupBy("peer_id").count().agg({"count": "min"}).first()[0]
         measures[graph] = {
@@ -82,7 +82,7 @@ def main() -> None:
             "owners": frag.select("peer_id").distinct().count(),
             "largest_smallest_owner": list(own),
             "k": k,
-            "curve": shown(rows, k),
+            "curve": shown(rows, k) | {"light_max": [x for x in shown(guided, k)["light_max"] if x[0] <= 1_000][:: max(1, ROUNDS // 10)]},
             "max_over": float(f"{max(r.max_over for r in [*rows, *guided] if r.run in ('light_max', 'optimized')):.3g}"),
             "partners_k": long_k,
             "partners_curve": {n: x[:: max(1, len(x) // 10)] for n, x in shown(guided, long_k).items()},
