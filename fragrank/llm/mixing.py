@@ -10,15 +10,18 @@ of a reached share from its target and from its feasible target. A document is
 sampled with its cell's fitted tokens over its actual tokens as probability, by a
 keyed hash of its id.
 
-The topic is a column where the table has one. Else it is found in the texts:
-TOPICS anchor words, the most widespread words that at most ANCHOR_SHARE of all
-documents hold, and a document's topic is the anchor that stands in it most often.
+The topic is a column where the table has one. Else it is found in the texts: each
+language has TOPICS anchor words, the most widespread words that at most
+ANCHOR_SHARE of its documents hold, and a document's topic is the place, t1 to
+t12, of the anchor of its language that stands in it most often. Anchors of one
+place share a topic in all languages, so no topic is tied to a language, which
+would leave the two marginals at odds.
 """
 
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import common as C
@@ -47,22 +50,19 @@ def anchor_words(text: Column) -> Column:
     return F.regexp_extract_all(C.ascii_lower(F.coalesce(text, F.lit(""))), F.lit(ANCHOR), F.lit(0))
 
 
-def anchors(docs: DataFrame, topics: int = TOPICS, share: float = ANCHOR_SHARE) -> list[str]:
-    """The ``topics`` words that most documents hold, among those that at most a ``share`` of all hold."""
-    found = docs.select(F.explode(F.array_distinct(anchor_words(F.col("text")))).alias("word")).groupBy("word").agg(F.count("*").alias("df"))
-    best = found.where(F.col("df") <= share * docs.count()).orderBy(F.desc("df"), "word").limit(topics)
-    return [r.word for r in best.collect()]  # a few words
+def anchors(words: DataFrame, topics: int = TOPICS, share: float = ANCHOR_SHARE) -> DataFrame:
+    """lang, words: of each language the ``topics`` words that most of its documents hold, among those that at most a ``share`` hold; words(lang, words)."""
+    found = words.select("lang", F.explode(F.array_distinct("words")).alias("word")).groupBy("lang", "word").agg(F.count("*").alias("df"))
+    sizes = words.groupBy("lang").agg(F.count("*").alias("n"))
+    order = Window.partitionBy("lang").orderBy(F.desc("df"), "word")
+    best = found.join(sizes, "lang").where(F.col("df") <= share * F.col("n")).withColumn("place", F.row_number().over(order)).where(F.col("place") <= topics)
+    return best.groupBy("lang").agg(F.transform(F.array_sort(F.collect_list(F.struct("place", "word"))), lambda x: x["word"]).alias("words"))
 
 
-def met_anchors(text: Column, words: list[str]) -> Column:
-    """The anchors that stand in a text, as often as they do."""
-    return F.filter(anchor_words(text), lambda w: w.isin(words)) if words else F.array().cast("array<string>")
-
-
-def topic_of(met: Column, words: list[str]) -> Column:
-    """The most frequent of the met anchors, the first of equals; NO_TOPIC where there is none. ``met`` is a column of its own, so it is made once."""
-    each = F.transform(F.array_distinct(met), lambda a: F.struct(F.size(F.filter(met, lambda w: w == a)).alias("n"), (-F.array_position(F.lit(words), a)).alias("place"), a.alias("word")))
-    return F.coalesce(F.array_max(each)["word"], F.lit(NO_TOPIC))
+def topic_of(met: Column, words: Column) -> Column:
+    """The place of the most frequent of the met anchors, the first of equals; NO_TOPIC where there is none. ``met`` is a column of its own, so it is made once."""
+    each = F.transform(F.array_distinct(met), lambda a: F.struct(F.size(F.filter(met, lambda w: w == a)).alias("n"), (-F.array_position(words, a)).alias("place")))
+    return F.coalesce(F.concat(F.lit("t"), (-F.array_max(each)["place"]).cast("string")), F.lit(NO_TOPIC))
 
 
 def draw(doc_id: Column, seed: str) -> Column:
@@ -80,9 +80,13 @@ def celled(docs: DataFrame) -> DataFrame:
     if "topic" in names:
         own = own.select("*", *plain, F.coalesce(F.col(f"c{names.index('topic')}").cast("string"), F.lit("")).alias("k2"))
     else:
-        words = anchors(docs)
-        own = own.select("*", *plain, met_anchors(at["text"], words).alias("met"))
-        own = own.select("*", topic_of(F.col("met"), words).alias("k2")).drop("met")
+        scratch = C.Scratch(docs.sparkSession)
+        own = own.select("*", *plain)
+        table = scratch.keep(anchors(own.select(F.col("k1").alias("lang"), anchor_words(at["text"]).alias("words"))), "anchors")
+        own = own.join(F.broadcast(table.toDF("k1", "words")), "k1", "left")  # a row a language
+        met = F.filter(anchor_words(at["text"]), lambda w: F.array_contains("words", w))
+        own = own.withColumn("met", F.coalesce(met, F.array().cast("array<string>")))
+        own = own.withColumn("k2", topic_of(F.col("met"), F.col("words"))).drop("met", "words")
     return own.withColumn("n", n_tokens(at["text"]))
 
 
@@ -256,8 +260,9 @@ def oracle(seed: str = "mix") -> str:
     return f"""
 with recursive w as materialized (select row_number() over () i, doc_id, coalesce(source, '') source, coalesce(lang, '') lang, regexp_extract_all(translate(coalesce(text, ''), '{C.UPPER}', '{C.LOWER}'), '{ANCHOR}') ws,
   (len(regexp_extract_all(coalesce(text, ''), '{C.WORD}')) + 1)::bigint n_tokens from documents),
-anchor as materialized (select word, row_number() over (order by df desc, word) place from (select word, count(*) df from (select unnest(list_distinct(ws)) word from w) group by 1) where df <= {ANCHOR_SHARE} * (select count(*) from w) order by df desc, word limit {TOPICS}),
-met as (select i, arg_max(word, (n, -place)) topic from (select i, word, count(*) n from (select i, unnest(ws) word from w) group by 1, 2) join anchor using (word) group by 1),
+found as (select lang, word, count(*) df from (select lang, unnest(list_distinct(ws)) word from w) group by 1, 2),
+anchor as materialized (select lang, word, row_number() over (partition by lang order by df desc, word) place from found join (select lang, count(*) n from w group by 1) using (lang) where df <= {ANCHOR_SHARE} * n qualify place <= {TOPICS}),
+met as (select i, 't' || arg_max(place, (n, -place)) topic from (select i, lang, word, count(*) n from (select i, lang, unnest(ws) word from w) group by 1, 2, 3) join anchor using (lang, word) group by 1),
 r as materialized (select doc_id, source, lang, coalesce(topic, '{NO_TOPIC}') topic, n_tokens from w left join met using (i)),
 c as materialized (select source, lang, topic, sum(n_tokens)::bigint tokens from r group by all),
 b as materialized (select {FRACTION} * sum(tokens)::double budget, sum(tokens)::double total from c),

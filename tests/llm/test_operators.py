@@ -382,13 +382,19 @@ def test_budget_is_dealt_in_proportion():
 
 
 def test_topics_are_anchor_words(spark):
-    rows = [(k, f"alpha alpha bravo own{k}" if k < 3 else f"bravo charl x{k}" if k < 6 else None if k == 6 else f"rest{k}") for k in range(20)]
-    docs = spark.createDataFrame(rows, "doc_id long, text string")
-    words = mixing.anchors(docs, 2, 0.2)
-    assert words == ["alpha", "charl"]  # bravo stands in too many
-    met = docs.select("doc_id", mixing.met_anchors(docs.text, words).alias("met"))
-    topics = {r.doc_id: r.t for r in met.select("doc_id", mixing.topic_of(met.met, words).alias("t")).collect()}
-    assert topics == {k: "alpha" if k < 3 else "charl" if k < 6 else "other" for k in range(20)}
+    """Of either language the words in at most a fifth of its documents, by place; a place is a topic of both."""
+    rows = []
+    for lang, (often, rare) in {"en": ("alpha", "charl"), "de": ("birne", "kirsche")}.items():
+        for k in range(20):
+            rows.append((len(rows), lang, f"{often} {often} bravo own{k}" if k < 3 else f"bravo {rare} x{k}" if k < 6 else None if k == 6 else f"rest{k}"))
+    rows.append((99, None, "alpha"))
+    docs = spark.createDataFrame(rows, "doc_id long, lang string, text string").selectExpr("*", "'s' source")
+    found = {r.lang: list(r.words) for r in mixing.anchors(docs.select("lang", mixing.anchor_words(docs.text).alias("words")), 2, 0.2).collect()}
+    assert found == {"en": ["alpha", "charl"], "de": ["birne", "kirsche"]}  # bravo stands in too many
+    assert mixing.mix(docs).count() == 41
+    met = docs.withColumn("words", mixing.F.lit(["alpha", "charl", "bravo"])).withColumn("met", mixing.F.filter(mixing.anchor_words(docs.text), lambda w: w.isin("alpha", "charl", "bravo")))
+    got = {r.doc_id: r.t for r in met.select("doc_id", mixing.topic_of(mixing.F.col("met"), mixing.F.col("words")).alias("t")).collect()}
+    assert {got[k] for k in range(3)} == {"t1"} and {got[k] for k in range(3, 6)} == {"t2"} and got[6] == got[10] == "other" and got[99] == "t1"
 
 
 def test_mixture_spends_its_budget(spark):
