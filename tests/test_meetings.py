@@ -140,6 +140,17 @@ def test_nothing_new_changes_nothing():
     assert np.allclose(again.score, a.score, atol=1e-12) and again.ext.tolist() == a.ext.tolist()
 
 
+@pytest.mark.parametrize("merge", ["light", "full"])
+@pytest.mark.parametrize("combine", ["max_keep", "mean_rescale"])
+def test_owners_of_all_pages_keep_the_truth(merge, combine):
+    graph = random_graph(30, 5)
+    cfg = config.base(merge=merge, combine=combine, tol=1e-14, max_iter=2_000)
+    a, b = (start(range(30), graph, 30, cfg) for _ in range(2))
+    for _ in range(2):
+        a, b = kernel.meet(a, b, 30, cfg)[0], kernel.meet(b, a, 30, cfg)[0]
+    assert np.allclose(a.score, true_scores(graph, 30), atol=1e-12) and abs(a.world) < 1e-11
+
+
 def test_edges():
     cfg = config.light_max()
     empty = start((), TWO, 5, cfg)
