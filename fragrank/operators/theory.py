@@ -70,21 +70,59 @@ def sensitivity(matrix: np.ndarray, page: int, delta: float, damping: float) ->
     return (before - after) / before, after * damping * delta * first_passage(matrix)[page]
 
 
+def sparse_sensitivity(f: kernel.Fragment, q: float, n_total: int, page: int, delta: float, damping: float, steps: int = 400) -> tuple[float, float]:
+    """Both sides of the same identity from the links alone; ``steps`` damped steps leave nothing of a start.
+
+    The jump is of rank one: the passage h = 1 + (d P + jump) h is a multiple of y = 1 + d P y.
+    """
+    n, d = len(f.pages), damping
+    at, _ = kernel.find(f.pages, f.src)
+    to, inside = kernel.find(f.pages, f.dst)
+    share, empty = 1.0 / f.out[at], f.out == 0
+    ext_at, _ = kernel.find(f.ext, f.ext_src)
+    into, _ = kernel.find(f.pages, f.ext_dst)
+    row = np.bincount(into, f.ext_score[ext_at] / f.ext_out[ext_at] / q, n) if len(f.ext_src) else np.zeros(n)
+    row = row + f.ext_score[f.ext_out == 0].sum() / (n_total * q)
+    delta = min(delta, (d * (1 - row.sum()) + (1 - d) * (n_total - n) / n_total) / 2)
+    local, leaving = np.flatnonzero(inside), np.flatnonzero(~inside)
+
+    def outside(given: np.ndarray) -> float:
+        x, w = np.full(n, 1 / n_total), (n_total - n) / n_total
+        for _ in range(steps):
+            flow, lost = x[at] * share, x[empty].sum()
+            y = np.bincount(to[local], flow[local], n) + w * given + lost / n_total
+            y_w = flow[leaving].sum() + w * (1 - given.sum()) + lost * (n_total - n) / n_total
+            x, w = d * y + (1 - d) / n_total, d * y_w + (1 - d) * (n_total - n) / n_total
+            x, w = x / (whole := x.sum() + w), w / whole
+        return w
+
+    moved = row.copy()
+    moved[page] += delta
+    before, after = outside(row), outside(moved)
+    y = np.ones(n)
+    for _ in range(steps):
+        y = 1 + d * (np.bincount(at[local], share[local] * y[to[local]], n) + empty * y.sum() / n_total)
+    passage = y[page] / (1 - (1 - d) / n_total * y.sum())
+    return (before - after) / before, after * d * delta * passage
+
+
 def first_passages(state: DataFrame, n_total: int, damping: float = 0.85, delta: float = 1e-3, most: int = 400) -> DataFrame:
     """run, peer_id, gap: how far both sides of the identity differ on each owner's chain, relative to their size.
 
-    A chain is laid out whole, so owners with more than ``most`` pages are left to larger tasks: they raise.
+    A chain of at most ``most`` pages is laid out whole; a larger one is walked along its links.
+    An owner of all pages never leaves them and has no gap.
     """
     from .meetings import _columns, to_fragment
 
     def run(table: pa.Table) -> pa.Table:
         f = to_fragment(*_columns(table))
-        if len(f.pages) > most:
-            raise ValueError(f"a chain of more than {most} pages")
         gap = 0.0
-        if len(f.pages):
-            matrix = dense_chain(f, f.world_prev, n_total, damping)
-            left, right = sensitivity(matrix, 0, min(delta, matrix[-1, -1] / 2), damping)
+        if 0 < len(f.pages) < n_total:
+            if len(f.pages) > most:
+                left, right = sparse_sensitivity(f, f.world_prev, n_total, 0, delta, damping)
+            else:
+                matrix = dense_chain(f, f.world_prev, n_total, damping)
+                left, right = sensitivity(matrix, 0, min(delta, matrix[-1, -1] / 2), damping)
             gap = abs(left - right) / max(abs(left), 1e-300)
         return pa.table({"run": table["run"][:1], "peer_id": table["peer_id"][:1], "gap": [gap]})
 

@@ -131,6 +131,19 @@ def test_first_passage_identity():
     assert abs(left - right) < 1e-12 and left > 0
 
 
+def test_first_passages_of_large_owners(spark):
+    graph = random_graph(60, 8)
+    cfg = config.light_max(tol=1e-15, max_iter=5_000)
+    a, b = (start(held, graph, 60, cfg) for held in random_owners(60, 2, 8))
+    a = kernel.meet(a, b, 60, cfg)[0]
+    m = theory.dense_chain(a, a.world_prev, 60, 0.85)
+    delta = min(1e-3, m[-1, -1] / 2)
+    assert np.allclose(theory.sparse_sensitivity(a, a.world_prev, 60, 0, 1e-3, 0.85), theory.sensitivity(m, 0, delta, 0.85), atol=1e-12, rtol=1e-8)
+    state = spark.createDataFrame(meetings._table("r", 0, meetings.to_rows(a)))
+    gaps = [theory.first_passages(state, 60, most=k).first().gap for k in (0, 400)]
+    assert max(gaps) < 1e-9
+
+
 def test_nothing_new_changes_nothing():
     cfg = config.light_max(tol=1e-15, max_iter=5_000)
     a, b = start(A, TWO, 5, cfg), start(B, TWO, 5, cfg)
