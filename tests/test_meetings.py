@@ -290,3 +290,29 @@ def test_log_counts_messages(spark):
     assert metrics.mass_series(lab.log).first().rises == 0
     assert ranking.top_k(lab.ranking().select("page_id", "score"), 2).count() == 2
     assert meetings.LOG.count("long") == 3 and chain.OUTSIDE == -1
+
+
+@pytest.mark.parametrize("merge", ["light", "full"])
+def test_packed_rounds_are_the_long_ones(spark, merge):
+    """Resting owners pass by, and a query's runs are those it names."""
+    nodes, links = graphs.load_graph(spark, "/root/testdata/sf0.001", "products")
+    nodes, links = nodes.persist(), links.persist()
+    configs, n = {"x": config.base(merge=merge, fixed_iters=8)}, nodes.count()
+    state = create_state(crawl.crawl_fragments(nodes, links, 3), links, nodes, n, ["x"])
+    chosen = spark.createDataFrame([("x", 0, 1, "random", 0), ("x", 1, 0, "random", 0)], "run string, peer_id int, partner_id int, reason string, bytes_synopsis long")
+    rows = meetings.meeting_round(meetings.init_peers(state, n, configs), chosen, n, configs).persist()
+    packed = meetings.packed_round(meetings.packed_init(state, n, configs), chosen, n, configs).persist()
+    plain = lambda df, *names: sorted(tuple(round(x, 9) if isinstance(x, float) else x for x in r) for r in df.fillna(-9.0).select(*names).collect())
+    columns = ["run", "peer_id", "kind", "a", "b", "v", "w"]
+    assert plain(meetings.unpacked(packed), *columns) == plain(meetings.state_of(rows), *columns)
+    names = ["peer_id", "partner_id", "bytes_body", "bytes_needed", "iters", "world_before", "world_after", "row_clamped"]
+    assert plain(meetings.packed_log(packed, 1, chosen), *names) == plain(meetings.log_of(rows, 1, chosen), *names)
+    assert plain(meetings.packed_scores(packed), "peer_id", "page_id", "score") == plain(metrics.scores_of(meetings.state_of(rows)), "peer_id", "page_id", "score")
+
+
+def test_a_query_runs_what_it_needs(spark):
+    from fragrank.plans import workloads
+
+    first = workloads.runs_of(spark, "/root/testdata/sf0.001", "products", ["base"], 1)[0]
+    both = workloads.runs_of(spark, "/root/testdata/sf0.001", "products", ["base", "light_max"], 1)
+    assert list(first.lab.configs) == ["base"] and both[0] is first and list(both[1].lab.configs) == ["light_max"]
