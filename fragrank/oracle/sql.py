@@ -436,7 +436,7 @@ def union_oracle() -> dict[str, str]:
     sql["crawl_unlike_owners"] = f"{prod}, {crawled(PEERS, True)} select peer_id, page_id from frag"
     sql["synopsis_error"] = f"""{hosted}, {OWN_ROWS}, {SETS}, x as (select a.peer_id a, b.peer_id b, count(*) n from own a join own b using (page_id) where a.peer_id <> b.peer_id group by 1, 2)
         select a.peer_id peer_id_a, b.peer_id peer_id_b, round(x.n / b.n, 8) exact, round({CONTAINED}, 8) estimate from x join vectors a on a.peer_id = x.a and a.kind = 'local' join vectors b on b.peer_id = x.b and b.kind = 'local'"""
-    sql["crawl_feed"] = f"select (range % 700)::bigint src, {linear_sql('range', *seeded(FEED))} % 700 dst from range(5000)"
+    sql["crawl_feed"] = f"select (i % 700)::bigint src, {linear_sql('i', *seeded(FEED))} % 700 dst from (select l_orderkey * 8 + l_linenumber i from lineitem)"
     sql["components_products"] = f"""{prod}, few as (select src, min(dst) dst from links where src % 3 = 0 group by 1), both_ways as materialized (select src, dst from few union select dst, src from few),
         reach(page_id, here) as (select src, src from both_ways union select r.page_id, b.dst from reach r join both_ways b on b.src = r.here) select page_id, min(here) component from reach group by 1"""
     sql["levels_products"] = f"""{prod}, lv(page_id, "level") as (select 0::bigint, 0 union select dst, "level" + 1 from lv join links on src = page_id where "level" < 3) select page_id, min("level") "level" from lv group by 1"""

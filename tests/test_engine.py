@@ -408,6 +408,22 @@ def test_crawl_feed_streams_what_it_reads(spark, tmp_path):
     assert sorted(map(tuple, spark.read.parquet(f"{tmp_path}/out").collect())) == due and len(due) == 2_500
 
 
+def test_crawl_feed_and_schedule_read_tables(spark):
+    """The feed's links are those that the source makes of the same numbers, and a smaller table has fewer owners."""
+    from fragrank.sources import crawl_feed
+
+    numbers = range(3, 40_003, 4_000)
+    got = crawl_feed.links_of(spark.createDataFrame([(i,) for i in numbers], "i long"), 700).collect()
+    assert list(map(tuple, got)) == [next(crawl_feed.made(i, i + 1, 700)) for i in numbers]
+    for name, table in (("crawl_feed", "lineitem"), ("pair_schedule_random", "part")):
+        read = []
+        with pytest.MonkeyPatch.context() as patch:
+            at = "fragrank.registry.read_table" if name == "crawl_feed" else "fragrank.operators.graphs.read_table"
+            patch.setattr(at, lambda s, d, t: read.append(t) or spark.read.parquet(f"{d}/{t}.parquet"))
+            registry.queries()[name](spark, SMALL).count()
+        assert read == [table]
+
+
 def test_tables_are_checked(spark, tmp_path):
     spark.range(3).selectExpr("id doc_id", "1 quality", "'x' toxic").write.parquet(f"{tmp_path}/labels.parquet")
     with pytest.raises(ValueError, match="labels.toxic is string"):
