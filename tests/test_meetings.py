@@ -250,6 +250,22 @@ def test_solver_choice():
     assert choose_solver(config.light_max(solver="sql"), 1) == "sql"
 
 
+def test_small_owners_take_few_buckets(spark, monkeypatch):
+    from fragrank.sources.store import Store
+
+    seen, keep = [], Store.keep_bucketed
+    monkeypatch.setattr(Store, "keep_bucketed", lambda self, *a, **k: seen.append(self.spark.conf.get(chain.PARTITIONS)) or keep(self, *a, **k))
+    nodes, links = graphs.load_graph(spark, "/root/testdata/sf0.001", "products")
+    was = spark.conf.get(chain.PARTITIONS)
+    try:
+        spark.conf.set(chain.PARTITIONS, "64")
+        chain.init_peers_sql(create_state(crawl.single(nodes), links, nodes, nodes.count(), ["x"]), nodes.count(), config.light_max(fixed_iters=1))
+        assert set(seen) == {"4"} and spark.conf.get(chain.PARTITIONS) == "64"
+    finally:
+        spark.conf.set(chain.PARTITIONS, was)
+    assert chain.buckets_for(10**9, 200, 8) == 200 and chain.buckets_for(10**6, 200, 8) == 20 and chain.buckets_for(0, 4, 8) == 4
+
+
 def test_an_iteration_shuffles_flows_alone(spark):
     """The plan of the solver's own step over tables kept as it keeps them."""
     from fragrank.plans.explain import exchanges
