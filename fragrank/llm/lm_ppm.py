@@ -69,6 +69,18 @@ def _grams(texts: list[bytes], order: int) -> tuple[np.ndarray, np.ndarray]:
     return code[first], np.diff(np.append(first, len(code)))
 
 
+def _merged(tables: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct sorted grams and their counts of several tables; the list is emptied, as two copies of all would not fit beside the sort."""
+    codes, counts = (np.concatenate([t[k] for t in tables]) for k in (0, 1))
+    tables.clear()
+    order = np.argsort(codes)
+    codes = codes[order]
+    counts = counts[order]
+    del order
+    first = np.flatnonzero(np.append(True, codes[1:] != codes[:-1])) if len(codes) else np.zeros(0, np.int64)
+    return codes[first], np.add.reduceat(counts, first) if len(first) else counts
+
+
 COUNTS = "word binary, gram long, n long"
 
 
@@ -79,11 +91,6 @@ def _count(order: int):
         texts: list[bytes] = []
         size = 0
 
-        def merge():
-            codes = np.concatenate([x for x, _ in tables])
-            found, at = np.unique(codes, return_inverse=True)
-            return found, np.bincount(at, np.concatenate([n for _, n in tables])).astype(np.int64)
-
         def rows(words, grams):
             if words:
                 keys = list(words)
@@ -101,11 +108,11 @@ def _count(order: int):
                 words[b""] += 1  # the end
                 texts.append(text)
                 size += len(text) + 1
-                if size >= 4_000_000:
+                if size >= 1_000_000:  # a slice's positions take some 100 bytes each
                     tables.append(_grams(texts, order))
                     texts, size = [], 0
-                    if len(tables) >= 4:
-                        tables = [merge()]
+                    if len(tables) >= 8:
+                        tables.append(_merged(tables))
                         if len(tables[0][0]) >= 4_000_000:
                             yield from rows({}, tables.pop())
                 if len(words) >= FLUSH_WORDS:
@@ -113,7 +120,7 @@ def _count(order: int):
                     words = Counter()
         if texts:
             tables.append(_grams(texts, order))
-        yield from rows(words, merge() if tables else None)
+        yield from rows(words, _merged(tables) if tables else None)
 
     return run
 

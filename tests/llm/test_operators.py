@@ -634,3 +634,24 @@ def test_near_threshold_lines_are_counted_exactly(spark):
     for sites in (2, 5, 20, 33):
         assert line_dedup.boilerplate(spread, sites, lg_k=4).count() == 41 - sites
 
+
+
+def test_grams_are_merged_in_little_memory():
+    import tracemalloc
+
+    from fragrank.llm import lm_ppm
+
+    draw, n = np.random.default_rng(4), 200_000
+    codes = [np.unique(draw.integers(0, 2**40, n).astype(np.uint64) >> np.uint64(20)) for _ in range(4)]
+    tables = [(c, draw.integers(1, 9, len(c))) for c in codes]
+    found, at = np.unique(np.concatenate(codes), return_inverse=True)
+    due = np.bincount(at, np.concatenate([t[1] for t in tables])).astype(np.int64)
+    size = sum(map(len, codes))
+    tracemalloc.start()
+    got = lm_ppm._merged(tables)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert np.array_equal(got[0], found) and np.array_equal(got[1], due) and not tables
+    assert peak < 44 * size
+    empty = lm_ppm._merged([(np.zeros(0, np.uint64), np.zeros(0, np.int64))])
+    assert len(empty[0]) == len(empty[1]) == 0
