@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from fragrank.sources.store import Store
 from fragrank.sources.tables import read_table
 
 
@@ -98,25 +99,100 @@ def graph_products_hub(spark: SparkSession, sf_dir: str) -> DataFrame:
     return normalize_links(_sold_together(spark, sf_dir, 5))
 
 
+def _words(text: str, min_len: int = 4) -> Column:
+    return F.regexp_extract_all(F.lower(text), F.lit(rf"[\p{{L}}]{{{min_len},}}"), F.lit(0))
+
+
 def tokens(docs: DataFrame, min_len: int = 4, text: str = "text", key: str = "doc_id") -> DataFrame:
     """doc_id, term: every lower-cased run of letters of at least ``min_len``."""
-    return docs.select(key, F.explode(F.regexp_extract_all(F.lower(text), F.lit(rf"[\p{{L}}]{{{min_len},}}"), F.lit(0))).alias("term"))
+    return docs.select(key, F.explode(_words(text, min_len)).alias("term"))
 
 
 def documents_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read_table(spark, sf_dir, "documents").select(F.col("doc_id").alias("page_id"), F.pmod(F.substring("source", 4, 10).cast("int"), F.lit(10)).alias("category"))
 
 
-def graph_documents(spark: SparkSession, sf_dir: str, per_doc: int = 8) -> DataFrame:
-    """Each document's most common terms of middling frequency link to the document richest in the term."""
+MAX_TERMS = 100_000  # middling terms that every task holds
+
+
+def _richest_of_a_batch(batches):
+    """term, df, tf, dst of the documents of a batch: how many hold a term, and the one richest in it, least id first."""
+    import numpy as np
+    import pyarrow as pa
+
+    for batch in batches:
+        ids, parents, codes, words = _coded(batch)
+        held, tf = np.unique(parents * max(1, len(words)) + codes, return_counts=True)
+        doc, code = np.divmod(held, max(1, len(words)))
+        order = np.argsort(ids)
+        place = np.empty(len(ids), np.int64)
+        place[order] = np.arange(len(ids))
+        best = np.zeros(len(words), np.int64)
+        np.maximum.at(best, code, tf * len(ids) + (len(ids) - 1 - place[doc]))
+        most, last = np.divmod(best, max(1, len(ids)))
+        yield pa.RecordBatch.from_arrays([words, pa.array(np.bincount(code, minlength=len(words)).astype(np.int64)), pa.array(most), pa.array(ids[order[len(ids) - 1 - last]])], ["term", "df", "tf", "dst"])
+
+
+def _coded(batch):
+    """Ids of a batch's documents, and of each word of theirs its document's place and its own among the distinct words."""
+    import numpy as np
+    import pyarrow.compute as pc
+
+    found = batch["terms"].flatten().dictionary_encode()
+    return batch["doc_id"].to_numpy().astype(np.int64), pc.list_parent_indices(batch["terms"]).to_numpy().astype(np.int64), found.indices.to_numpy().astype(np.int64), found.dictionary
+
+
+def _best_terms(terms, top, per_doc: int):
+    """src, dst, rn of each document's first terms; ``terms`` stand in their order, ``top`` has the target of each."""
+    import numpy as np
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    def run(batches):
+        for batch in batches:
+            ids, parents, codes, words = _coded(batch)
+            place = pc.fill_null(pc.index_in(words, value_set=terms), -1).to_numpy().astype(np.int64)[codes]
+            held = np.unique(parents[place >= 0] * max(1, len(terms)) + place[place >= 0])
+            doc, place = np.divmod(held, max(1, len(terms)))
+            rn = np.arange(1, len(doc) + 1) - np.searchsorted(doc, doc)
+            first = rn <= per_doc
+            yield pa.RecordBatch.from_arrays([pa.array(ids[doc[first]]), pa.array(top[place[first]]), pa.array(rn[first])], ["src", "dst", "rn"])
+
+    return run
+
+
+def graph_documents(spark: SparkSession, sf_dir: str, per_doc: int = 8, max_terms: int = MAX_TERMS) -> DataFrame:
+    """Each document's most common terms of middling frequency link to the document richest in the term.
+
+    A document's words are counted where it is read, and only a row a term and
+    batch is shuffled. Then each document takes its terms from the ``max_terms``
+    most common middling ones; one that finds fewer than it shall take there goes
+    through all of them by joins, as do all if ids are null or repeat.
+    """
+    store = Store(spark)
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
-    tf = tokens(docs).groupBy("doc_id", "term").agg(F.count("*").alias("tf"))
-    n = docs.count()
-    df = tf.groupBy("term").agg(F.count("*").alias("df"), F.max(F.struct("tf", (-F.col("doc_id")).alias("first"))).alias("top"))
-    df = df.where((F.col("df") >= 2) & (F.col("df") * 10 <= n)).select("term", "df", (-F.col("top.first")).alias("dst"))
-    best = Window.partitionBy("doc_id").orderBy(F.desc("df"), F.desc("term"))
-    chosen = tf.join(df, "term").withColumn("rn", F.row_number().over(best)).where(F.col("rn") <= per_doc)
-    return normalize_links(chosen.select(F.col("doc_id").alias("src"), "dst"))
+    n, different = docs.agg(F.count("*"), F.count_distinct("doc_id")).first()
+    if n != different:
+        tf = tokens(docs).groupBy("doc_id", "term").agg(F.count("*").alias("tf"))
+        richest = tf.groupBy("term").agg(F.count("*").alias("df"), F.max(F.struct("tf", (-F.col("doc_id")).alias("first"))).alias("top"))
+    else:
+        words = docs.select("doc_id", F.coalesce(_words("text"), F.array().cast("array<string>")).alias("terms"))
+        parts = words.mapInArrow(_richest_of_a_batch, "term string, df long, tf long, dst long")
+        richest = parts.groupBy("term").agg(F.sum("df").alias("df"), F.max(F.struct("tf", (-F.col("dst")).alias("first"))).alias("top"))
+    df = store.keep(richest.where((F.col("df") >= 2) & (F.col("df") * 10 <= n)).select("term", "df", (-F.col("top.first")).alias("dst")), "terms")
+    by = (F.desc("df"), F.desc("term"))
+    best = Window.partitionBy("doc_id").orderBy(*by)
+    joined = lambda some: tokens(some).distinct().join(df, "term").withColumn("rn", F.row_number().over(best)).where(F.col("rn") <= per_doc).select(F.col("doc_id").alias("src"), "dst")
+    if n != different:
+        return normalize_links(joined(docs))
+    most = df.orderBy(*by).limit(max_terms).select("term", "dst").toArrow()
+    terms, top = (most[c].combine_chunks() for c in ("term", "dst"))
+    taken = store.keep(words.mapInArrow(_best_terms(terms, top.to_numpy(), per_doc), "src long, dst long, rn long"), "taken")
+    if df.count() <= max_terms:
+        return normalize_links(taken)
+    whole = taken.where(F.col("rn") == per_doc).select(F.col("src").alias("doc_id"))
+    short = docs.join(whole, "doc_id", "left_anti")
+    return normalize_links(taken.join(whole, taken["src"] == whole["doc_id"], "left_semi").select("src", "dst").unionByName(joined(short)))
 
 
 def embeddings_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
