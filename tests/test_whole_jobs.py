@@ -5,8 +5,8 @@ import re
 import numpy as np
 import pytest
 
-from fragrank.operators import graphs, kernel, meetings
-from fragrank.plans import workloads
+from fragrank.operators import crawl, graphs, kernel, meetings, selection
+from fragrank.plans import config, driver, workloads
 
 
 @pytest.mark.parametrize("kind", ["plain", "repeated"])
@@ -64,3 +64,19 @@ def test_packed_owners_with_narrow_and_wide_ids():
         back = meetings._owner(table, 0)
         assert table["narrow"][0].as_py() is narrow and len(table["pages"][0].as_py()) == (8 if narrow else 16)
         assert back.pages.tolist() == pages.tolist() and back.dst.tolist() == f.dst.tolist() and back.score.tolist() == f.score.tolist() and back.pages.dtype == np.int64
+
+
+def test_runs_of_a_lab_share_their_vectors(spark, monkeypatch):
+    """Vectors are made once for each number of permutations, and are those that each run would make."""
+    nodes, links = (x.persist() for x in graphs.load_graph(spark, "/root/testdata/sf0.001", "products"))
+    frag = crawl.crawl_fragments(nodes, links, 6, seeds=2, depth=1)
+    make, asked = selection.Vectors.of, []
+    monkeypatch.setattr(driver.Vectors, "of", lambda state, run, cfg: asked.append(run) or make(state, run, cfg))
+    configs = {"a": config.optimized(perms=8), "b": config.optimized(perms=8, cache_threshold=0.5), "c": config.optimized(perms=16), "d": config.light_max()}
+    lab = driver.Lab.create(nodes, links, frag, configs)
+    assert asked == ["a", "c"] and lab.selectors["d"].vectors is None
+    for run in "bc":
+        own, kept = make(lab.state, run, configs[run]), lab.selectors[run].vectors
+        assert (own.n_local, own.n_successors) == (kept.n_local, kept.n_successors)
+        for x, y in ((own.local, kept.local), (own.successors, kept.successors)):
+            assert x.keys() == y.keys() and all((x[p] == y[p]).all() for p in x)
