@@ -80,3 +80,49 @@ def test_runs_of_a_lab_share_their_vectors(spark, monkeypatch):
         assert (own.n_local, own.n_successors) == (kept.n_local, kept.n_successors)
         for x, y in ((own.local, kept.local), (own.successors, kept.successors)):
             assert x.keys() == y.keys() and all((x[p] == y[p]).all() for p in x)
+
+
+def test_packed_owners_of_many_links_have_many_rows(spark, tmp_path):
+    """No row of a packed owner is large, whatever the order of its rows it is put together whole, and no row group holds many such rows."""
+    import pyarrow.parquet as pq
+
+    from fragrank.sources.store import Store
+
+    draw = np.random.default_rng(5)
+    many = 3 * meetings.PIECE + 7
+    pages = np.arange(9)
+    f = kernel.Fragment(pages, np.ones(9, np.int64), np.full(9, 0.01), pages[:-1], pages[1:], np.arange(10, 10 + many), np.ones(many, np.int64), draw.random(many), np.arange(10, 10 + many), draw.integers(0, 9, many), 0.5, 0.6, 4)
+    table = meetings._packed("a", 1, f, dict.fromkeys(meetings.COSTS, 1))
+    assert table.num_rows == 4 and max(len(x) for x in table["ext_score"].to_pylist()) == 8 * meetings.PIECE
+    assert table["partner_id"].to_pylist() == [1, None, None, None]
+    back = meetings._owner(table.take([2, 0, 3, 1]))
+    assert all(getattr(back, n).tolist() == getattr(f, n).tolist() for n in meetings.ARRAYS) and (back.world, back.world_prev, back.meetings) == (0.5, 0.6, 4)
+    owners = spark.range(12).repartition(1).mapInArrow(lambda batches: (r for b in batches for i in b["id"].to_pylist() for r in meetings._pieces("a", i, f)), meetings.PACKED)
+    store = Store(spark, str(tmp_path))
+    kept = store.keep_wide(owners, "owners")
+    assert kept.count() == 48 and meetings.packed_scores(kept).count() == 12 * 9
+    groups = [pq.ParquetFile(x).metadata for x in tmp_path.glob("owners/*.parquet")]
+    assert max(g.row_group(k).num_rows for g in groups for k in range(g.num_row_groups)) < 24
+
+
+def test_a_meeting_holds_few_bytes_a_link():
+    """A meeting of owners that know many links needs little beside these, which stay as wide as they are kept."""
+    import tracemalloc
+
+    draw = np.random.default_rng(9)
+    many = 400_000
+
+    def owner(first: int) -> kernel.Fragment:
+        pages, ext = np.arange(first, first + 50), np.arange(1_000, 41_000)
+        src, dst = np.repeat(ext, many // len(ext)), draw.integers(first, first + 50, many)
+        f = kernel.Fragment(pages, np.ones(50, np.int64), np.full(50, 0.001), pages[:-1], pages[1:], ext, np.full(len(ext), 10), np.full(len(ext), 1e-6), *kernel.pairs((src, dst)), 0.9, 0.9)
+        return meetings._owner(meetings._packed("a", 1, f), 0)
+
+    a, b = owner(0), owner(40)
+    known = len(a.ext_src) + len(b.ext_src)
+    for cfg in (config.base(fixed_iters=3), config.light_max(fixed_iters=3)):
+        tracemalloc.start()
+        new = kernel.meet(a, b, 50_000, cfg)[0]
+        peak = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        assert new.ext_src.dtype == np.int32 and len(new.ext_src) > 0 and peak < 35 * known, peak / known
