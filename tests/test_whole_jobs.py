@@ -5,7 +5,7 @@ import re
 import numpy as np
 import pytest
 
-from fragrank.operators import crawl, graphs, kernel, meetings, selection
+from fragrank.operators import crawl, graphs, kernel, meetings, metrics, selection
 from fragrank.plans import config, driver, workloads
 
 
@@ -126,3 +126,34 @@ def test_a_meeting_holds_few_bytes_a_link():
         peak = tracemalloc.get_traced_memory()[1]
         tracemalloc.stop()
         assert new.ext_src.dtype == np.int32 and len(new.ext_src) > 0 and peak < 35 * known, peak / known
+
+
+def round_logs(spark, cfg):
+    """The logs of two rounds of few owners whose solver the size of the state chooses: within a task, then beyond it."""
+    nodes, links = (x.persist() for x in graphs.load_graph(spark, "/root/testdata/sf0.001", "products"))
+    frag = crawl.crawl_fragments(nodes, links, 4, seeds=2, depth=1)
+    logs = []
+    for most in (1 << 28, 0):
+        lab = driver.Lab.create(nodes, links, frag, {"x": cfg.but(arrow_max_bytes=most)})
+        assert lab.solvers() == {"x": "sql" if most == 0 else "arrow"}
+        for _ in range(2):
+            lab.step()
+        logs.append(lab.log)
+    return logs
+
+
+def assert_same_logs(logs):
+    names = ["round", "peer_id", "partner_id", "reason", "bytes_body", "bytes_synopsis", "bytes_needed", "iters", "row_clamped"]
+    few, joined = ([r for r in log.orderBy("round", "peer_id").collect()] for log in logs)
+    assert len(few) == 8 and [[r[n] for n in names] for r in few] == [[r[n] for n in names] for r in joined]
+    assert all(abs(a[n] - b[n]) < 1e-12 for a, b in zip(few, joined, strict=True) for n in ("world_before", "world_after"))
+    assert all(r.merge_ms > 0 for r in joined)
+
+
+@pytest.mark.parametrize("preset", ["light_max", "optimized"])
+def test_share_of_vectors_whatever_the_solver(spark, preset):
+    """w12: owners too large for a task log their messages too."""
+    logs = round_logs(spark, config.PRESETS[preset](fixed_iters=3))
+    assert_same_logs(logs)
+    shares = [[tuple(r) for r in metrics.synopsis_share(log).collect()] for log in logs]
+    assert shares[0] == shares[1] and len(shares[1]) == 1 and (shares[1][0][1] > 0) == (preset == "optimized")
