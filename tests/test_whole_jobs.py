@@ -157,3 +157,12 @@ def test_share_of_vectors_whatever_the_solver(spark, preset):
     assert_same_logs(logs)
     shares = [[tuple(r) for r in metrics.synopsis_share(log).collect()] for log in logs]
     assert shares[0] == shares[1] and len(shares[1]) == 1 and (shares[1][0][1] > 0) == (preset == "optimized")
+
+
+@pytest.mark.parametrize("preset", ["base", "light_mean"])
+def test_mass_series_whatever_the_solver(spark, preset):
+    """mass_series: rises of the outside's score and scaled rows are counted of owners too large for a task too."""
+    logs = round_logs(spark, config.PRESETS[preset](fixed_iters=3))
+    assert_same_logs(logs)
+    series = [[(r.run, r.rises, r.clamped) for r in metrics.mass_series(log).collect()] for log in logs]
+    assert series[0] == series[1] and len(series[1]) == 1
